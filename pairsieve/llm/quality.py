@@ -17,13 +17,14 @@ from .store import written
 #: Words, and the characters counted as symbols.
 WORD_SPLIT = r"[\x20\x09-\x0D]+"
 SYMBOLS = "#*$%&|<>"
-RULES = ("words", "word_length", "symbols", "letters", "shouting", "marks", "lines", "repeats", "stutter")
+PUNCTUATION = "-=_~^+.,;:!?/"
+RULES = ("words", "word_length", "symbols", "letters", "shouting", "marks", "lines", "repeats", "stutter", "bare")
 GOOD_FROM = 0.5
 
 
 def features(docs: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
     """keep, then (doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_lines, n_upper,
-    n_letters, n_marks, n_same) of whole texts.
+    n_letters, n_marks, n_same, n_bare) of whole texts.
 
     Null texts have no words. A document is handled in its own row, without a shuffle: 3-word windows become
     hashes, and only where some hash occurs twice are they sorted with their positions, so that equal windows are
@@ -50,13 +51,14 @@ def features(docs: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
         (F.length(text) - F.length(F.regexp_replace(text, r"\p{L}", ""))).cast("long").alias("n_letters"),
         (F.length(text) - F.length(F.translate(text, "!?.", ""))).cast("long").alias("n_marks"),
         F.size(F.filter(F.zip_with("w", F.slice("w", 2, F.greatest(F.size("w") - 1, F.lit(0))), lambda a, b: a == b), lambda x: x)).cast("long").alias("n_same"),
+        F.size(F.filter("w", lambda x: F.translate(x, SYMBOLS + PUNCTUATION, "") == "")).cast("long").alias("n_bare"),
         lines.alias("lines"),
         grams.alias("g"),
     )
     hashed = F.transform("g", lambda h, i: F.struct(h.alias("h"), i.alias("i")))
     ordered = F.array_sort(hashed)
     out = two.select(
-        "row", "doc_id", "n_words", "word_chars", "n_symbols", "n_upper", "n_letters", "n_marks", "n_same",
+        "row", "doc_id", "n_words", "word_chars", "n_symbols", "n_upper", "n_letters", "n_marks", "n_same", "n_bare",
         F.size("lines").cast("long").alias("n_lines"),
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
         F.when(F.size(F.array_distinct("g")) == F.size("g"), F.lit(0)).otherwise(_covered(ordered)).cast("long").alias("n_repeat_words"),
@@ -103,6 +105,7 @@ def votes(f: DataFrame) -> DataFrame:
         "letters": rule(F.col("n_letters") >= 0.8 * chars, F.col("n_letters") < 0.75 * chars),
         "marks": rule(F.col("n_marks") <= 0.4 * words, F.col("n_marks") > 0.8 * words),
         "stutter": rule(F.col("n_same") <= 0.02 * words, F.col("n_same") > 0.2 * words),
+        "bare": rule(F.col("n_bare") <= 0.05 * words, F.col("n_bare") > 0.2 * words),
         "lines": rule(dup <= 0.05, dup > 0.5),
         "repeats": rule(rep <= 0.1, rep > 0.4),
     }
