@@ -14,51 +14,51 @@ from pyspark.sql import functions as F
 
 from .store import written
 
-#: Words, and the characters counted as symbols.
-WORD_SPLIT = r"[\x20\x09-\x0D]+"
+#: The characters counted as symbols.
 SYMBOLS = "#*$%&|<>"
-PUNCTUATION = "-=_~^+.,;:!?/"
-RULES = ("words", "word_length", "symbols", "letters", "shouting", "marks", "lines", "repeats", "stutter", "bare")
+#: A word of symbols and punctuation alone.
+BARE = r"(?<![^\x20\x09-\x0D])[#*$%&|<>=_~^+.,;:!?/-]+(?![^\x20\x09-\x0D])"
+RULES = ("words", "word_length", "symbols", "letters", "shouting", "marks", "lines", "repeats", "variety", "bare")
 GOOD_FROM = 0.5
 
 
 def features(docs: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
     """keep, then (doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_lines, n_upper,
-    n_letters, n_marks, n_same, n_bare) of whole texts.
+    n_letters, n_marks, n_distinct, n_bare) of whole texts.
 
     Null texts have no words. A document is handled in its own row, without a shuffle: 3-word windows become
     hashes, and only where some hash occurs twice are they sorted with their positions, so that equal windows are
     neighbours and the covered words are a running sum over the sorted positions.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
-    no_space = F.translate(text, " \t\n\x0b\x0c\r", "")
-    words = F.filter(F.split(text, WORD_SPLIT), lambda w: w != "")
-    # lines that hold a word: blanks only are dropped, the rest compared as they are
-    lines = F.filter(F.split(text, "\n"), lambda x: F.translate(x, " \t\x0b\x0c\r", "") != "")
+    # blanks of one kind, so that the split needs no regular expression; empty pieces between two of them go
+    words = F.array_remove(F.split(F.regexp_replace(text, r"[\x09-\x0D]", " "), " "), "")
+    lines = F.filter(F.split(text, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     kept = F.struct(*[F.col(f"`{c}`") for c in keep]) if keep else F.lit(None).cast("int")
     one = docs.select(kept.alias("row"), F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), words.alias("w"))
     grams = F.when(
         F.size("w") >= 3,
         F.transform(F.sequence(F.lit(0), F.size("w") - 3), lambda i: F.xxhash64(F.get("w", i), F.get("w", i + 1), F.get("w", i + 2))),
     ).otherwise(F.expr("cast(array() as array<bigint>)"))
+    without = lambda pattern: F.length(text) - F.length(F.regexp_replace(text, pattern, ""))
     two = one.select(
         "row",
         "doc_id",
         F.size("w").cast("long").alias("n_words"),
-        F.length(no_space).cast("long").alias("word_chars"),
-        (F.length(text) - F.length(F.translate(text, SYMBOLS, ""))).cast("long").alias("n_symbols"),
-        (F.length(text) - F.length(F.regexp_replace(text, r"\p{Lu}", ""))).cast("long").alias("n_upper"),
-        (F.length(text) - F.length(F.regexp_replace(text, r"\p{L}", ""))).cast("long").alias("n_letters"),
-        (F.length(text) - F.length(F.translate(text, "!?.", ""))).cast("long").alias("n_marks"),
-        F.size(F.filter(F.zip_with("w", F.slice("w", 2, F.greatest(F.size("w") - 1, F.lit(0))), lambda a, b: a == b), lambda x: x)).cast("long").alias("n_same"),
-        F.size(F.filter("w", lambda x: F.translate(x, SYMBOLS + PUNCTUATION, "") == "")).cast("long").alias("n_bare"),
+        F.length(F.array_join("w", "")).cast("long").alias("word_chars"),
+        without(f"[{SYMBOLS}]+").cast("long").alias("n_symbols"),
+        without(r"\p{Lu}+").cast("long").alias("n_upper"),
+        F.length(F.regexp_replace(text, r"\P{L}+", "")).cast("long").alias("n_letters"),
+        without("[.!?]+").cast("long").alias("n_marks"),
+        F.size(F.array_distinct("w")).cast("long").alias("n_distinct"),
+        F.regexp_count(text, F.lit(BARE)).cast("long").alias("n_bare"),
         lines.alias("lines"),
         grams.alias("g"),
     )
     hashed = F.transform("g", lambda h, i: F.struct(h.alias("h"), i.alias("i")))
     ordered = F.array_sort(hashed)
     out = two.select(
-        "row", "doc_id", "n_words", "word_chars", "n_symbols", "n_upper", "n_letters", "n_marks", "n_same", "n_bare",
+        "row", "doc_id", "n_words", "word_chars", "n_symbols", "n_upper", "n_letters", "n_marks", "n_distinct", "n_bare",
         F.size("lines").cast("long").alias("n_lines"),
         (F.size("lines") - F.size(F.array_distinct("lines"))).cast("long").alias("n_dup_lines"),
         F.when(F.size(F.array_distinct("g")) == F.size("g"), F.lit(0)).otherwise(_covered(ordered)).cast("long").alias("n_repeat_words"),
@@ -104,7 +104,8 @@ def votes(f: DataFrame) -> DataFrame:
         "shouting": rule(upper <= 0.1, upper > 0.4),
         "letters": rule(F.col("n_letters") >= 0.8 * chars, F.col("n_letters") < 0.75 * chars),
         "marks": rule(F.col("n_marks") <= 0.4 * words, F.col("n_marks") > 0.8 * words),
-        "stutter": rule(F.col("n_same") <= 0.02 * words, F.col("n_same") > 0.2 * words),
+        # longer texts use most of their words again
+        "variety": rule((F.col("n_words") <= 2000) & (F.col("n_distinct") >= 0.4 * words), (F.col("n_words") <= 2000) & (F.col("n_distinct") < 0.25 * words)),
         "bare": rule(F.col("n_bare") <= 0.05 * words, F.col("n_bare") > 0.2 * words),
         "lines": rule(dup <= 0.05, dup > 0.5),
         "repeats": rule(rep <= 0.1, rep > 0.4),
@@ -112,51 +113,49 @@ def votes(f: DataFrame) -> DataFrame:
     return f.withColumns({f"v_{k}": cols[k] for k in RULES})
 
 
-#: Where the fit starts, by class (bad, good) and vote (bad, none, good): bad votes are rare on good documents.
-START = ((0.35, 0.25, 0.4), (0.01, 0.24, 0.75))
-START_GOOD = 0.9
-#: Pseudo-documents by which START is kept in every estimate.
+#: Where the fit starts: probabilities of (bad vote, none, good vote) on good documents, on bad documents of the kind
+#: that a rule is for, and on bad documents of another kind; and the share of good documents.
+GOOD_START, OWN_START, OTHER_START = (0.01, 0.24, 0.75), (0.9, 0.05, 0.05), (0.1, 0.2, 0.7)
+PRIOR_GOOD = 0.9
+#: Pseudo-documents by which the start is kept in every estimate.
 WEIGHT = 20.0
-#: The rules are written so that hardly any good document gets a bad vote; the fit holds each rule to that. Without it,
-#: a kind of junk that trips rules of its own would be taken for a habit of good documents.
-FALSE_ALARM = 0.02
+#: The rules are written so that hardly any good document gets a bad vote, and each finds most bad documents of its own
+#: kind; the fit holds them to that. Without it, junk that trips few rules would pass for a habit of good documents.
+FALSE_ALARM, OWN_LEAST = 0.02, 0.5
 
 
-def fit(counts: dict[tuple[int, ...], int], rounds: int = 200) -> tuple[float, list[list[float]]]:
-    """(bias, weight[rule][vote + 1]): the log-odds of good are the bias plus the weights of a document's votes.
+def fit(counts: dict[tuple[int, ...], int], rounds: int = 100) -> tuple[list[float], list[list[tuple[float, ...]]]]:
+    """(prior[class], p[class][rule] of votes -1, 0, 1) by expectation-maximisation; class 0 is good, class r + 1 bad as rule r tells.
 
-    counts: documents by pattern. Each rule has its own probability of each vote given the class (so abstaining
-    may itself tell); a bad vote is never taken as likelier among good documents than among bad ones.
+    counts: documents by vote pattern. Bad documents come in kinds that trip different rules, so each rule has a
+    class of its own; the rules' votes are taken as independent within a class.
     """
     k, total = len(RULES), sum(counts.values())
-    table = [[list(START[y]) for _ in range(k)] for y in (0, 1)]
-    prior = START_GOOD
-
-    def posterior(p):
-        bad, good = (math.log(w) + sum(math.log(table[y][r][v + 1]) for r, v in enumerate(p)) for y, w in ((0, 1 - prior), (1, prior)))
-        return 1 / (1 + math.exp(max(-700.0, min(700.0, bad - good))))
-
+    start = [[GOOD_START] * k] + [[OWN_START if r == j else OTHER_START for r in range(k)] for j in range(k)]
+    first = [PRIOR_GOOD] + [(1 - PRIOR_GOOD) / k] * k
+    table, prior = start, first
     for _ in range(rounds if total else 0):
-        post = {p: posterior(p) for p in counts}
-        new = (sum(post[p] * c for p, c in counts.items()) + WEIGHT * START_GOOD) / (total + WEIGHT)
-        for y in (0, 1):
-            weight = {p: c * (post[p] if y else 1 - post[p]) for p, c in counts.items()}
-            whole = sum(weight.values()) + WEIGHT
+        weight = []
+        for p, c in counts.items():
+            like = [w * math.prod(t[r][v + 1] for r, v in enumerate(p)) for w, t in zip(prior, table, strict=True)]
+            whole = sum(like)
+            weight.append((p, [c * x / whole for x in like]))
+        mass = [sum(w[y] for _, w in weight) for y in range(k + 1)]
+        new = [(m + WEIGHT * f) / (total + WEIGHT) for m, f in zip(mass, first, strict=True)]
+        table = []
+        for y in range(k + 1):
+            rows = []
             for r in range(k):
-                for v in (0, 1, 2):
-                    table[y][r][v] = (sum(w for p, w in weight.items() if p[r] == v - 1) + WEIGHT * START[y][v]) / whole
-        for r in range(k):
-            low, high = table[0][r], table[1][r]
-            if high[0] > FALSE_ALARM:
-                high[1:] = [x * (1 - FALSE_ALARM) / (1 - high[0]) for x in high[1:]]
-                high[0] = FALSE_ALARM
-            if low[0] < high[0]:
-                low[1:] = [x * (1 - high[0]) / (1 - low[0]) for x in low[1:]]
-                low[0] = high[0]
-        moved, prior = abs(new - prior), new
-        if moved < 1e-9:
+                votes = [sum(w[y] for p, w in weight if p[r] == v) for v in (-1, 0, 1)]
+                x = [(n + WEIGHT * s) / (mass[y] + WEIGHT) for n, s in zip(votes, start[y][r], strict=True)]
+                low, high = (0.0, FALSE_ALARM) if y == 0 else (OWN_LEAST if r == y - 1 else 0.0, 1.0)
+                held = min(high, max(low, x[0]))
+                rows.append((held, *(v * (1 - held) / (1 - x[0]) for v in x[1:])))
+            table.append(rows)
+        moved, prior = max(abs(a - b) for a, b in zip(new, prior, strict=True)), new
+        if moved < 1e-7:
             break
-    return math.log(prior / (1 - prior)), [[math.log(table[1][r][v] / table[0][r][v]) for v in range(3)] for r in range(k)]
+    return prior, table
 
 
 def quality(docs: DataFrame, good_from: float = GOOD_FROM) -> DataFrame:
@@ -173,12 +172,17 @@ def quality(docs: DataFrame, good_from: float = GOOD_FROM) -> DataFrame:
 def judged(f: DataFrame, counted: DataFrame, good_from: float) -> DataFrame:
     """f with p_good and kept, from the vote patterns of counted."""
     names = [f"v_{r}" for r in RULES]
-    counts = {tuple(r[:-1]): r[-1] for r in counted.groupBy(*names).agg(F.count("*")).collect()}  # at most 3 ** rules rows
-    bias, weight = fit(counts)
-    odds = F.lit(bias)
-    for name, w in zip(names, weight, strict=True):
-        odds = odds + F.when(F.col(name) < 0, w[0]).when(F.col(name) > 0, w[2]).otherwise(w[1])
-    p_good = 1 / (1 + F.exp(-odds))
+    counts = {tuple(r[:-1]): r[-1] for r in counted.groupBy(*names).agg(F.count("*")).collect()}  # at most 3 ** len(RULES) rows
+    prior, table = fit(counts)
+
+    def likelihood(y):
+        out = F.lit(math.log(prior[y]))
+        for name, p in zip(names, table[y], strict=True):
+            out = out + F.when(F.col(name) < 0, math.log(p[0])).when(F.col(name) > 0, math.log(p[2])).otherwise(math.log(p[1]))
+        return F.exp(out)
+
+    good = likelihood(0)
+    p_good = good / (good + sum((likelihood(y) for y in range(2, len(prior))), likelihood(1)))
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     return f.select("*", failed.alias("base_failed"), p_good.alias("p_good")).withColumn("kept", ~F.col("base_failed") & (F.col("p_good") >= good_from))
 

@@ -51,6 +51,12 @@ def op7_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return op(_table(spark, sf_dir, "pages"))
 
 
+def op10_lm(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .kneser_ney import op10_lm as op
+
+    return op(_table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
     return {k: f for k, f in globals().items() if k.startswith("op") and callable(f)}
 

@@ -57,7 +57,7 @@ def delete(spark: SparkSession, uri: str) -> None:
 
 def scan_bytes(df: DataFrame) -> int:
     """Catalyst's estimate of the input's size; a plan figure, no job runs."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
 
 
 def buckets(df: DataFrame, bytes_each: int, least: int = 8, most: int = 200_000) -> int:
