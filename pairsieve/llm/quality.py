@@ -197,5 +197,7 @@ def quality_filter(docs: DataFrame, good_from: float = GOOD_FROM) -> DataFrame:
     The rules run twice, once to count votes and once to filter, so no text is shuffled or joined.
     """
     columns = tuple(docs.columns)
-    out = judged(votes(features(docs, columns)), votes(features(docs)), good_from)
-    return out.where("kept").select("row.*")
+    # a column that is not deterministic keeps the filter above the votes; pushed below, it would hold every rule many times over
+    voted = votes(features(docs, columns)).withColumn("__fence", F.monotonically_increasing_id())
+    out = judged(voted, votes(features(docs)), good_from)
+    return out.where("kept AND __fence >= 0").select("row.*")
