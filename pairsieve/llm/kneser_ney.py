@@ -8,6 +8,7 @@ a batch of texts up in the maps.
 
 from __future__ import annotations
 
+import itertools
 import zlib
 from dataclasses import dataclass, field
 
@@ -43,15 +44,10 @@ def chunks(batch: pa.RecordBatch):
 
 def tokens(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(hashes, ends): word hashes of all texts one after another, each text's with the end token; ends is where each stops."""
-    texts = pc.fill_null(texts.cast(pa.large_string()), "")
-    lists = pc.ascii_split_whitespace(pc.ascii_lower(texts))
-    flat = lists.values.slice(lists.offsets[0].as_py(), lists.offsets[-1].as_py() - lists.offsets[0].as_py())
-    real = pc.not_equal(pc.binary_length(flat), 0)
-    upto = np.concatenate([[0], np.cumsum(real.to_numpy(zero_copy_only=False))])
-    words = upto[lists.offsets.to_numpy() - lists.offsets[0].as_py()]
-    coded = flat.filter(real).dictionary_encode()
+    words = [(t or "").encode("utf-8", "surrogatepass").lower().split() for t in texts.to_pylist()]
+    n = np.fromiter(map(len, words), np.int64, len(words))
+    coded = pa.array(list(itertools.chain.from_iterable(words)), pa.large_binary()).dictionary_encode()
     hashes = np.fromiter(map(xxhash.xxh64_intdigest, coded.dictionary.to_pylist()), np.uint64, len(coded.dictionary))
-    n = np.diff(words)
     ends = np.cumsum(n + 1)
     out = np.full(int(ends[-1]) if len(ends) else 0, END, np.uint64)
     keep = np.ones(len(out), bool)
