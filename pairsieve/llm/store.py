@@ -65,18 +65,22 @@ def buckets(df: DataFrame, bytes_each: int, least: int = 8, most: int = 200_000)
     return int(min(most, max(least, -(-scan_bytes(df) // bytes_each))))
 
 
+_FAST = zstandard.ZstdCompressor(level=1)
+_BACK = zstandard.ZstdDecompressor()
+
+
 def pack(*arrays: np.ndarray) -> bytes:
     """Arrays of one length as one compressed payload. 8-byte columns are byte-transposed first, which helps zstd."""
     raw = []
     for a in arrays:
         a = np.ascontiguousarray(a)
         raw.append(a.view(np.uint8).reshape(len(a), a.dtype.itemsize).T.tobytes())
-    return len(arrays[0]).to_bytes(8, "little") + zstandard.ZstdCompressor(level=1).compress(b"".join(raw))
+    return len(arrays[0]).to_bytes(8, "little") + _FAST.compress(b"".join(raw))
 
 
 def unpack(payload: bytes, *dtypes) -> list[np.ndarray]:
     n = int.from_bytes(payload[:8], "little")
-    raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(payload[8:]), np.uint8)
+    raw = np.frombuffer(_BACK.decompress(payload[8:]), np.uint8)
     out, at = [], 0
     for d in map(np.dtype, dtypes):
         part = raw[at : at + n * d.itemsize].reshape(d.itemsize, n).T

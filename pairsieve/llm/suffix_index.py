@@ -97,25 +97,35 @@ def anchors(text: Text, starts: np.ndarray):
 
 
 class Level:
-    """Entries sorted by key, then place; keys and places are tuples of columns. Each key is there once, at its first place."""
+    """Entries sorted by a 64-bit digest of their key, then by place; each key is there once, at its first place."""
 
-    def __init__(self, cols: list[np.ndarray]):
-        self.cols = cols
+    def __init__(self, head: np.ndarray, cols: list[np.ndarray]):
+        self.head, self.cols = head, cols
 
     def __len__(self):
-        return len(self.cols[0])
+        return len(self.head)
+
+    def without(self, drop: np.ndarray) -> Level:
+        return Level(self.head[~drop], [c[~drop] for c in self.cols])
 
 
 class Family:
-    """Levels of geometrically growing size. cols: n_key key columns, then place columns in order of precedence, then further ones."""
+    """Levels of geometrically growing size. cols: n_key key columns, then n_place columns in order of precedence, then others.
+
+    Of entries with equal keys the first stays; the others are gathered in ``later``.
+    """
 
-    def __init__(self, n_key: int, n_place: int, later):
-        self.k, self.p, self.later, self.levels = n_key, n_place, later, []
+    def __init__(self, n_key: int, n_place: int):
+        self.k, self.p = n_key, n_place
+        self.levels: list[Level] = []
+        self.later: list[list[np.ndarray]] = []
+
+    def __len__(self):
+        return sum(map(len, self.levels))
 
     def add(self, cols: list[np.ndarray]) -> None:
-        """A new batch: entries equal to an earlier one are handed to later(cols), whichever side they are on."""
-        new = self._firsts([cols])
-        keep: list[Level] = []
+        head = cols[0] if self.k == 1 else mix(cols[0] + cols[1] * np.uint64(BASE))
+        new, keep = self._firsts([Level(head, cols)]), []
         for level in self.levels:
             new, old = self._scan(new, level)
             if len(old):
@@ -123,29 +133,35 @@ class Family:
         self.levels = [*keep, new] if len(new) else keep
         while len(self.levels) > 1 and 2 * len(self.levels[-1]) > len(self.levels[-2]):
             b, a = self.levels.pop(), self.levels.pop()
-            self.levels.append(self._firsts([a.cols, b.cols]))
-
-    def _firsts(self, parts: list[list[np.ndarray]]) -> Level:
-        cols = [np.concatenate(x) for x in zip(*parts, strict=True)]
-        order = np.lexsort(cols[: self.k + self.p][::-1])
-        cols = [c[order] for c in cols]
+            self.levels.append(self._firsts([a, b]))
+
+    def _drop(self, level: Level, drop: np.ndarray) -> Level:
+        if not drop.any():
+            return level
+        self.later.append([c[drop] for c in level.cols])
+        return level.without(drop)
+
+    def _firsts(self, parts: list[Level]) -> Level:
+        head = np.concatenate([x.head for x in parts])
+        cols = [np.concatenate(x) for x in zip(*(x.cols for x in parts), strict=True)]
+        order = np.lexsort([*cols[self.k : self.k + self.p][::-1], *cols[: self.k][::-1], head])
+        level = Level(head[order], [c[order] for c in cols])
         again = np.zeros(len(order), bool)
         if len(order):
-            again[1:] = np.logical_and.reduce([c[1:] == c[:-1] for c in cols[: self.k]])
-        if again.any():
-            self.later([c[again] for c in cols])
-        return Level([c[~again] for c in cols])
+            again[1:] = np.logical_and.reduce([c[1:] == c[:-1] for c in (level.head, *level.cols[: self.k])])
+        return self._drop(level, again)
 
     def _scan(self, new: Level, old: Level) -> tuple[Level, Level]:
         """Walks a sorted batch along a sorted level; of equal keys the one at the later place leaves its side."""
-        at = np.searchsorted(old.cols[0], new.cols[0])
+        at, rows = np.searchsorted(old.head, new.head), np.arange(len(new))
         drop_new, drop_old = np.zeros(len(new), bool), np.zeros(len(old), bool)
-        rows = np.arange(len(new))
-        while len(rows):
-            at, rows = at[at < len(old)], rows[at < len(old)]
-            same_head = old.cols[0][at] == new.cols[0][rows]
-            at, rows = at[same_head], rows[same_head]
-            hit = np.logical_and.reduce([old.cols[i][at] == new.cols[i][rows] for i in range(self.k)]) if len(rows) else np.zeros(0, bool)
+        while len(rows):  # once, but for digests that collide
+            near = at < len(old)
+            near[near] = old.head[at[near]] == new.head[rows[near]]
+            at, rows = at[near], rows[near]
+            hit = np.ones(len(rows), bool)
+            for i in range(self.k):
+                hit &= old.cols[i][at] == new.cols[i][rows]
             a, b = at[hit], rows[hit]
             newer, tied = np.zeros(len(a), bool), np.ones(len(a), bool)
             for i in range(self.k, self.k + self.p):
@@ -154,14 +170,19 @@ class Family:
             drop_new[b[newer]] = True
             drop_old[a[~newer]] = True
             at, rows = at[~hit] + 1, rows[~hit]
-        for level, drop in ((new, drop_new), (old, drop_old)):
-            if drop.any():
-                self.later([c[drop] for c in level.cols])
-                level.cols = [c[~drop] for c in level.cols]
-        return new, old
+        return self._drop(new, drop_new), self._drop(old, drop_old)
 
     def all(self) -> list[np.ndarray]:
-        return self._firsts([x.cols for x in self.levels]).cols if self.levels else []
+        """What stays, sorted by the first key column."""
+        if not self.levels:
+            return []
+        cols = [np.concatenate(x) for x in zip(*(x.cols for x in self.levels), strict=True)]
+        order = np.argsort(cols[0], kind="stable")
+        return [c[order] for c in cols]
+
+    def repeats(self) -> list[np.ndarray]:
+        out, self.later = [np.concatenate(x) for x in zip(*self.later, strict=True)], []
+        return out
 
 
 # -- batches in the shared folder ------------------------------------------------------------------------------------
@@ -217,22 +238,20 @@ class Outbox:
     def __init__(self, n_key: int, n_place: int, n_buckets: int, covered):
         self.n, self.k, self.p, self.covered = n_buckets, n_key, n_place, covered
         self.rows: list[tuple] = []
-        self._reset()
-
-    def _reset(self):
-        self.family = Family(self.k, self.p, lambda cols: self.rows.extend(self.covered(cols)))
+        self.family = Family(n_key, n_place)
 
-    def add(self, cols):
+    def add(self, cols) -> bool:
         self.family.add(cols)
-        return sum(map(len, self.family.levels)) >= GATHER
+        return len(self.family) >= GATHER
 
     def flush(self):
-        cols = self.family.all()
+        cols, out = self.family.all(), self.rows
         if cols:
             at = np.searchsorted(_bucket(cols[0], self.n), np.arange(self.n + 1))
-            self.rows += [(int(b), ENTRIES, 0, pack(*[c[at[b] : at[b + 1]] for c in cols])) for b in np.nonzero(np.diff(at))[0]]
-        out, self.rows = self.rows, []
-        self._reset()
+            out += [(int(b), ENTRIES, 0, pack(*[c[at[b] : at[b + 1]] for c in cols])) for b in np.nonzero(np.diff(at))[0]]
+        if gone := self.family.repeats():
+            out += self.covered(gone)
+        self.rows, self.family = [], Family(self.k, self.p)
         for i in range(0, len(out), 256):
             yield _rows(out[i : i + 256])
 
@@ -283,29 +302,28 @@ def removed(docs: DataFrame):
     def settle(types, n_key, n_place, ranges, open_rows):
         """Feeds a bucket's sorted arrays to a level family; other rows pass."""
 
-        def run(batches):
-            now, family, rows = None, None, []
-
-            def done():
-                if family is not None and open_rows:
-                    rows.extend(open_rows(family.all()))
+        def done(family):
+            out = open_rows(family.all()) if open_rows else []
+            if gone := family.repeats():
+                out += ranges(gone)
+            for i in range(0, len(out), 256):
+                yield _rows(out[i : i + 256])
 
+        def run(batches):
+            now, family = None, Family(n_key, n_place)
             for b in batches:
+                rows = []
                 for bucket, kind, batch, payload in zip(*(b.column(i) for i in range(4)), strict=True):
                     bucket, kind = bucket.as_py(), kind.as_py()
                     if kind != ENTRIES:
                         rows.append((bucket, kind, batch.as_py(), payload.as_py()))
                         continue
                     if bucket != now:
-                        done()
-                        now, family = bucket, Family(n_key, n_place, lambda cols: rows.extend(ranges(cols)))
+                        yield from done(family)
+                        now, family = bucket, Family(n_key, n_place)
                     family.add(unpack(payload.as_py(), *types))
-                    if len(rows) > 1024:
-                        yield _rows(rows)
-                        rows.clear()
-            done()
-            for i in range(0, len(rows), 256):
-                yield _rows(rows[i : i + 256])
+                yield _rows(rows)
+            yield from done(family)
 
         return run
 
