@@ -93,7 +93,8 @@ def anchors(text: Text, starts: np.ndarray):
     at = chosen[first]
     doc = np.searchsorted(starts, at, "right") - 1
     around = text.ranges(np.maximum(at - REACH, starts[doc]), np.minimum(at + WINDOW, starts[doc + 1]))
-    return hashes[at], around, doc, at, windows[first], windows[last]
+    # chosen hashes are small ones; mixed once more they spread over the buckets evenly
+    return mix(hashes[at]), around, doc, at, windows[first], windows[last]
 
 
 class Level:
