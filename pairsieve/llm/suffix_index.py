@@ -26,7 +26,7 @@ from .store import buckets, delete, get_stream, new_path, pack, put, unpack, wri
 WINDOW, ANCHOR = 100, 48
 REACH = WINDOW - ANCHOR
 #: Bytes of text in a batch file, entries that a task gathers before it passes them on, input bytes a bucket.
-BATCH_BYTES, GATHER, INPUT_BYTES = 2 << 20, 1_000_000, 8 << 20
+BATCH_BYTES, GATHER, INPUT_BYTES = 1 << 20, 250_000, 4 << 20
 NO_ID = np.int64(2**63 - 1)
 
 #: Base of the rolling hash (odd, so that it has an inverse) and multiplier of the mixer.
@@ -37,7 +37,7 @@ _POWERS: list[np.ndarray] = []
 
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     if not _POWERS or len(_POWERS[0]) < n:
-        size = max(n, 2 * BATCH_BYTES)
+        size = max(n, BATCH_BYTES + (1 << 18))
         out = []
         for b in (BASE, pow(BASE, -1, 2**64)):
             x = np.full(size, b, np.uint64)
@@ -48,10 +48,13 @@ def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 def mix(x: np.ndarray) -> np.ndarray:
+    """Spreads every bit over all; one-to-one."""
+    x = x.copy()
     for _ in range(2):
-        x = x ^ (x >> np.uint64(32))
-        x = x * np.uint64(MULT)
-    return x ^ (x >> np.uint64(32))
+        x ^= x >> np.uint64(32)
+        x *= np.uint64(MULT)
+    x ^= x >> np.uint64(32)
+    return x
 
 
 class Text:
@@ -61,7 +64,9 @@ class Text:
         b = np.frombuffer(raw, np.uint8)
         self.n, (self.up, down) = len(b), _powers(len(b) + 1)
         self.sums = np.zeros(self.n + 1, np.uint64)
-        np.cumsum(_TABLE[b] * down[: self.n], out=self.sums[1:])
+        np.take(_TABLE, b, out=self.sums[1:])
+        self.sums[1:] *= down[: self.n]
+        np.cumsum(self.sums[1:], out=self.sums[1:])
 
     def ranges(self, start: np.ndarray, stop: np.ndarray) -> np.ndarray:
         return mix((self.sums[stop] - self.sums[start]) * self.up[start] + (stop - start).astype(np.uint64) * np.uint64(BASE))
@@ -76,7 +81,8 @@ def anchors(text: Text, starts: np.ndarray):
     if text.n < WINDOW:
         return none.astype(np.uint64), none.astype(np.uint64), none, none, none, none
     hashes = text.every(ANCHOR)
-    low = (hashes >> np.uint64(32) << np.uint64(32)) | np.arange(len(hashes), dtype=np.uint64)
+    low = np.arange(len(hashes), dtype=np.uint64)
+    low |= hashes & np.uint64(0xFFFFFFFF00000000)
     width, size = REACH + 1, 1
     while 2 * size <= width:
         low = np.minimum(low[:-size], low[size:])
