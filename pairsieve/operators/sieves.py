@@ -68,7 +68,7 @@ def inverted_index(blocks: DataFrame, order="asc", seed: int = 42) -> DataFrame:
     from .ordering import ordered
 
     o = ordered(blocks, order, seed)
-    return o.groupBy("side", "entity_id").agg(F.sort_array(F.collect_set(F.struct("o", F.xxhash64("block_key").alias("h"), "block_key"))).alias("ranks"))
+    return o.groupBy("side", "entity_id").agg(F.sort_array(F.collect_set(F.struct("o", "block_key", F.xxhash64("block_key").alias("h")))).alias("ranks"))
 
 
 def lowest_common_block(blocks: DataFrame, mode: str = "dirty", order="asc", how: str = "prefix", seed: int = 42) -> DataFrame:

@@ -62,21 +62,38 @@ SETTINGS = {
 def truth(spark: SparkSession, folder: str, setting: Setting, threshold: float = 0.5) -> DataFrame:
     """Pairs of the setting's profiles with word Jaccard from threshold up; for S4 containment of 0.9.
 
-    Two sets with Jaccard t share one of their first few words in any common order (a prefix filter by rarity), so
-    candidates come from an equi-join on rare words and no pair is missed.
+    Two sets with Jaccard t share one of the rarest few words of each, so candidates come from an equi-join on those,
+    with a bound on the sizes, and no pair is missed.
     """
+    from ..plans.scratch import written
+
     p = setting.profiles(spark, folder)
     two = setting.tables == ("documents", "benchmark")
     word = p.select("entity_id", "side", F.size("tokens").alias("n"), F.explode("tokens").alias("t"))
     df = word.groupBy("t").agg(F.count("*").alias("df"))
     ranked = word.join(df, "t").groupBy("entity_id", "side", "n").agg(F.transform(F.array_sort(F.collect_list(F.struct("df", "t"))), lambda x: x.t).alias("by"))
+    n = F.col("n")
+    # words of a set of n that must be looked at where at least `share` of it is shared
+    head = lambda share: (n - F.ceil(n * share) + 1).cast("int")
+    if two:
+        long_part, short_part = n.cast("int"), head(0.9)
+    else:
+        # the shorter of two sets shares 2t / (1 + t) of itself, the longer one t
+        long_part, short_part = head(threshold), head(2 * threshold / (1 + threshold))
+    keys = written(ranked.select("entity_id", "side", "n", F.posexplode("by").alias("at", "t"), long_part.alias("long_part"), short_part.alias("short_part")), "prefix")
+    x = keys.where("at < long_part").select(F.col("entity_id").alias("x"), F.col("side").alias("sx"), F.col("n").alias("nx"), "t")
+    y = keys.where("at < short_part").select(F.col("entity_id").alias("y"), F.col("side").alias("sy"), F.col("n").alias("ny"), "t")
+    both = x.join(y, "t")
     if two:
-        need = F.when(F.col("side") == 1, F.col("n") - F.ceil(F.col("n") * 0.9) + 1).otherwise(F.col("n"))
+        on = both.where("sx = 0 AND sy = 1").select(F.col("x").alias("i"), F.col("y").alias("j"))
     else:
-        need = F.col("n") - F.ceil(F.col("n") * threshold) + 1
-    keys = ranked.select("entity_id", "side", F.explode(F.slice("by", 1, need.cast("int"))).alias("t"))
-    x, y = keys.select(F.col("entity_id").alias("i"), F.col("side").alias("si"), "t"), keys.select(F.col("entity_id").alias("j"), F.col("side").alias("sj"), "t")
-    on = x.join(y, "t").where("si = 0 AND sj = 1" if setting.mode == "clean_clean" else "i < j").select("i", "j").distinct()
+        both = both.where((F.col("nx") >= F.col("ny")) & (F.col("ny") >= threshold * F.col("nx")))
+        if setting.mode == "clean_clean":
+            both = both.where("sx <> sy").select(F.when(F.col("sx") == 0, F.col("x")).otherwise(F.col("y")).alias("i"), F.when(F.col("sx") == 0, F.col("y")).otherwise(F.col("x")).alias("j"))
+        else:
+            both = both.where("x <> y").select(F.least("x", "y").alias("i"), F.greatest("x", "y").alias("j"))
+        on = both
+    on = on.distinct()
     from ..operators.match import scored
 
     fn = "containment" if two else "jaccard"
