@@ -67,8 +67,9 @@ class _FilterState(StatefulProcessor):
         self.pages = handle.getMapState("pages", "page long", "bits binary")
 
     def handleInputRows(self, key, rows, timers):
-        got = pd.concat(list(rows)).sort_values(["o", "block_key", "i", "j"], kind="stable")
-        a, b = got["__a"].to_numpy(), got["__b"].to_numpy()
+        got = pd.concat([r for r in rows if len(r)])
+        got = got.sort_values(["o", "block_key", "i", "j"], kind="stable")
+        a, b = got["hash_a"].to_numpy(), got["hash_b"].to_numpy()
         pos = (a[:, None] + np.arange(self.k)[None] * b[:, None]) % self.m
         page, inverse = np.unique(pos // PAGE, return_inverse=True)
         bits = np.zeros((len(page), PAGE), bool)
@@ -96,8 +97,8 @@ def bloom_sieve(pairs: DataFrame, m: int, k: int, shards: int = 8, family: str =
     """
     columns = [f.name for f in pairs.schema]
     a, b = halves(F.col("i"), F.col("j"), family)
-    keyed = pairs.withColumns({"__a": a, "__b": b, "__shard": shard(F.col("i"), F.col("j"), shards, family)})
-    return keyed.groupBy("__shard").transformWithStateInPandas(_FilterState(m, k, columns), pairs.schema, "append", "none")
+    keyed = pairs.withColumns({"hash_a": a, "hash_b": b, "shard": shard(F.col("i"), F.col("j"), shards, family)})
+    return keyed.groupBy("shard").transformWithStateInPandas(_FilterState(m, k, columns), pairs.schema, "append", "none")
 
 
 def candidate_pairs(arriving: DataFrame, index: DataFrame) -> DataFrame:
