@@ -1,8 +1,9 @@
 """Best-fit packing of tokenised documents, certified by lower bounds from dual feasible functions.
 
 Pieces are dealt to partitions of bounded size; each packs its own best-fit decreasing and compares its bins with a
-lower bound. Where they meet, the packing of that partition is optimal and done. Partitions with a gap put the
-pieces of their bins that are not full into a common pool, which is dealt anew to fewer partitions and packed again.
+lower bound. Where they meet, the packing of that partition is optimal, and all but its emptiest bin is done, which may
+yet be shared with other partitions. Partitions with a gap release more of their emptiest bins. What is released is a
+common pool, which is dealt anew to fewer partitions and packed again, until it fits one.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ from .store import forget, written
 CAPACITY = 2048
 #: Pieces that one partition packs, and rounds of exchange after the first packing.
 GROUP = 8192
-ROUNDS = 4
+ROUNDS = 8
 #: Texts of these characters only, without very long runs, go to the faster of two encoders with equal ids.
 PLAIN = re.compile(r"[\x00-ɏ‐-‧€]*\Z")
 RUN = re.compile(r"\s{256}|[^\W\d_]{4096}|\d{4096}|[^\w\s]{4096}")
@@ -136,8 +137,12 @@ def _packed(rows: DataFrame, groups: int, seed: int, capacity: int) -> DataFrame
         size = table["length"].to_numpy()
         where, offset, n = best_fit_decreasing(size, capacity)
         fill = np.bincount(where, size, n).astype(np.int64)
-        gap = n > lower_bound(size, capacity)
-        for name, col in (("bin", where), ("offset", offset), ("fill", fill[where]), ("open", gap & (fill[where] < capacity))):
+        gap = n - lower_bound(size, capacity)
+        release = max(4 * gap, n // 4) if gap else 1
+        free = np.zeros(n, bool)
+        free[np.argsort(fill, kind="stable")[:release]] = True
+        free &= fill < capacity
+        for name, col in (("bin", where), ("offset", offset), ("fill", fill[where]), ("open", free[where])):
             table = table.append_column(name, pa.array(col))
         return table
 
@@ -150,7 +155,7 @@ def packed(parts: DataFrame, capacity: int = CAPACITY, group: int = GROUP, round
     """Adds sequence_id and offset to pieces; parts must be a written table.
 
     Full pieces are sequences of their own. The rest is packed as described above; what a round leaves open is
-    exchanged until nothing is, the pool fits a single partition, or the rounds are used up.
+    exchanged until it fits a single partition, nothing is open, or the rounds are used up.
     """
     cols = ["doc_id", "piece", "start", "length", "ids_crc32"]
     full = parts.where(F.col("length") >= capacity).select(
@@ -194,6 +199,8 @@ def sequences(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None
     """(sequence_id, ids, doc_ids): the packed token sequences themselves, for a trainer's sink."""
     plan = written(pack_documents(docs, capacity, path), "plan")
     ids = pieces(docs, capacity, path, tokens=True).select("doc_id", "piece", "ids_crc32", "ids").dropDuplicates(["doc_id", "piece", "ids_crc32"])
-    both = plan.join(ids, ["doc_id", "piece", "ids_crc32"]).groupBy("sequence_id")
+    ids = ids.toDF("__doc", "__piece", "__crc", "ids")
+    on = F.col("doc_id").eqNullSafe(F.col("__doc")) & (F.col("piece") == F.col("__piece")) & (F.col("ids_crc32") == F.col("__crc"))
+    both = plan.join(ids, on).groupBy("sequence_id")
     both = both.agg(F.array_sort(F.collect_list(F.struct("offset", "doc_id", "ids"))).alias("x"))
     return both.select("sequence_id", F.flatten("x.ids").alias("ids"), F.col("x.doc_id").alias("doc_ids"))

@@ -142,7 +142,7 @@ def redact(docs: DataFrame) -> DataFrame:
     as one, under the first one's name.
     """
     cols = docs.columns
-    spans = secret_spans(docs).where(F.size("spans") > 0).groupBy("content").agg(F.first("spans").alias("__spans"))
+    spans = secret_spans(docs).where(F.size("spans") > 0).groupBy(F.col("content").alias("__key")).agg(F.first("spans").alias("__spans"))
     names = F.array(*[F.lit(k) for k in KINDS])
     text = F.col("text")
 
@@ -155,7 +155,7 @@ def redact(docs: DataFrame) -> DataFrame:
 
     zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     masked = F.aggregate("__spans", zero, step, lambda acc: F.concat(acc.out, F.substring(text, acc.at + 1, F.length(text))))
-    out = docs.withColumn("__content", F.xxhash64("doc_id", "text")).join(spans, F.col("__content") == spans.content, "left")
+    out = docs.withColumn("__content", F.xxhash64("doc_id", "text")).join(spans, F.col("__content") == F.col("__key"), "left")
     out = out.withColumn("text", F.when(F.col("__spans").isNotNull(), masked).otherwise(text))
     if "n_chars" in cols:
         kind = dict(docs.dtypes)["n_chars"]

@@ -16,6 +16,7 @@ import uuid
 import numpy as np
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 _OWN: list[str] = []
 
@@ -56,8 +57,13 @@ def delete(spark: SparkSession, uri: str) -> None:
 
 
 def scan_bytes(df: DataFrame) -> int:
-    """Catalyst's estimate of the input's size; a plan figure, no job runs."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    """Catalyst's estimate of the input's size, a plan figure; where it has none (rows from an RDD) the strings are measured."""
+    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    if size < 1 << 60:
+        return size
+    strings = [c for c, t in df.dtypes if t == "string"]
+    got = df.agg(F.count("*") * 16, *[F.sum(F.octet_length(c)) for c in strings]).first()
+    return sum(x or 0 for x in got)
 
 
 def buckets(df: DataFrame, bytes_each: int, least: int = 8, most: int = 200_000) -> int:
@@ -119,13 +125,17 @@ _MAPPED: dict[str, np.ndarray] = {}
 
 
 def mapped(uri: str, dtype) -> np.ndarray:
-    """A file of numbers as a read-only memory map, opened once in a worker.
+    """A file of numbers as a read-only memory map, opened once in a worker; one that no task had reason to write is empty.
 
     A mounted folder is mapped in place; from another store the file is first copied to the worker's own
     temporary folder, unlinked at once, and mapped there.
     """
     if uri not in _MAPPED:
         store, path = _filesystem(uri)
+        from pyarrow import fs
+
+        if store.get_file_info(path).type == fs.FileType.NotFound:
+            return np.zeros(0, dtype)
         if type(store).__name__ != "LocalFileSystem":
             with tempfile.NamedTemporaryFile() as f, store.open_input_stream(path, compression=None) as src:
                 while piece := src.read(1 << 24):

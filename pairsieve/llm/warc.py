@@ -39,7 +39,7 @@ def train(samples: list[bytes]) -> bytes:
     """A dictionary from sample payloads; empty where there is too little to learn from."""
     try:
         return zstandard.train_dictionary(DICT_BYTES, samples).as_bytes()
-    except zstandard.ZstdError:
+    except (zstandard.ZstdError, ValueError):
         return b""
 
 
