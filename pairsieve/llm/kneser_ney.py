@@ -19,7 +19,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .store import buckets, mapped, new_path, pack, put, unpack, written
+from .store import buckets, mapped, new_path, pack, put, text_batches, unpack, written
 
 #: The end token's text holds a blank, so no word equals it.
 END = xxhash.xxh64_intdigest(b" end")
@@ -233,7 +233,7 @@ def discounts(n1: int, n2: int, n3: int, n4: int) -> list[float]:
 
 
 def _texts(docs: DataFrame) -> DataFrame:
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    return text_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
 
 
 def train(docs: DataFrame, learn=lambda doc_id: not held_out(doc_id), folder: str | None = None) -> Model:

@@ -15,6 +15,8 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .store import text_batches
+
 #: Wordings of notices and license texts in public use, by SPDX identifier.
 TEMPLATES: dict[str, tuple[str, ...]] = {
     "Apache-2.0": (
@@ -140,7 +142,7 @@ def license_spans(docs: DataFrame, templates: dict[str, tuple[str, ...]] | None
             rows = [[dict(zip(("start", "end", "license", "saving", "wording"), x, strict=True)) for x in f] for f in found]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rows, kind)], ["doc_id", "licenses"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, f"doc_id long, licenses {SPANS}")
+    return text_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, f"doc_id long, licenses {SPANS}")
 
 
 def op5_licenses(docs: DataFrame) -> DataFrame:

@@ -8,6 +8,7 @@ common pool, which is dealt anew to fewer partitions and packed again, until it
 
 from __future__ import annotations
 
+import functools
 import re
 import zlib
 
@@ -16,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .store import forget, written
+from .store import text_batches, written
 
 CAPACITY = 2048
 #: Pieces that one partition packs, and rounds of exchange after the first packing.
@@ -40,11 +41,8 @@ class Encoder:
 
         from pairsieve import _tokenizer_assets
         import tiktoken
-        from tokenizers import Tokenizer
-
         path = path or _tokenizer_assets.path("byte_bpe_50k.json")
-        self.slow = Tokenizer.from_file(path)
-        self.slow.encode_special_tokens = True
+        self.path = path
         with open(path, encoding="utf-8") as f:
             model = json.load(f)["model"]
         # the byte alphabet of byte-level BPE: printable bytes stand for themselves, the others follow from U+0100
@@ -54,6 +52,14 @@ class Encoder:
         ranks = {bytes(byte[c] for c in token): i for token, i in model["vocab"].items() if all(c in byte for c in token) and token != "<|endoftext|>"}
         self.fast = tiktoken.Encoding("plain", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
+    @functools.cached_property
+    def slow(self):
+        from tokenizers import Tokenizer
+
+        out = Tokenizer.from_file(self.path)
+        out.encode_special_tokens = True
+        return out
+
     def ids(self, text: str) -> list[int]:
         if PLAIN.match(text) and not RUN.search(text):
             return self.fast.encode_ordinary(text)
@@ -83,7 +89,7 @@ def pieces(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None, t
             types = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int32())]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, types, strict=False)], names=[x.split()[0] for x in schema.split(", ")])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
+    return text_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
 
 
 def best_fit_decreasing(lengths: np.ndarray, capacity: int = CAPACITY) -> tuple[np.ndarray, np.ndarray, int]:

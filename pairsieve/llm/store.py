@@ -56,6 +56,21 @@ def delete(spark: SparkSession, uri: str) -> None:
     path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+#: Rows that Arrow hands a Python worker at once where rows hold whole texts.
+TEXT_ROWS = 1000
+
+
+def text_batches(df: DataFrame) -> DataFrame:
+    """df, with the session's Arrow batches bounded to TEXT_ROWS rows (a runtime setting; a smaller one stays).
+
+    Batches of Spark's default 10,000 texts cost executors and their workers hundreds of megabytes.
+    """
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(df.sparkSession.conf.get(key)) <= TEXT_ROWS:
+        df.sparkSession.conf.set(key, str(TEXT_ROWS))
+    return df
+
+
 def scan_bytes(df: DataFrame) -> int:
     """Catalyst's estimate of the input's size, a plan figure; where it has none (rows from an RDD) the strings are measured."""
     size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())

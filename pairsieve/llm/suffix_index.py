@@ -21,7 +21,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .store import buckets, delete, get_stream, new_path, pack, put, unpack, written
+from .store import buckets, delete, get_stream, new_path, pack, put, text_batches, unpack, written
 
 WINDOW, ANCHOR = 100, 48
 REACH = WINDOW - ANCHOR
@@ -343,7 +343,7 @@ def removed(docs: DataFrame):
         pick = same[1:] | same[:-1]
         return _by_batch(OPEN, cols[3][pick], [c[pick] for c in cols[4:7]], n)
 
-    base = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.spark_partition_id().cast("long").alias("part"))
+    base = text_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.spark_partition_id().cast("long").alias("part"))
     sent = base.mapInArrow(index, ROW).repartitionById(n, F.col("bucket")).sortWithinPartitions("bucket")
     first = written(sent.mapInArrow(settle(A_TYPES, 2, 3, anchor_ranges, contested), ROW), "anchors")
 
