@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components, forest
-from .store import forget, written
+from .store import forget, sampled, written
 
 COSINE = 0.93
 #: Vectors of the training sample (of all labels), rows an inverted list is meant to hold, and most lists a label.
@@ -107,9 +107,9 @@ def _matrix(column, dim: int) -> np.ndarray:
 
 
 def quantisers(units: DataFrame) -> dict[tuple[str, int], Quantiser]:
-    """One quantiser a label and dimension, from a sample of at most SAMPLE vectors in hash order."""
+    """One quantiser a label and dimension, from a sample of about SAMPLE vectors by hash, twice as many at most."""
     counts = {(r[0], r[1]): r[2] for r in units.groupBy("label", "dim").agg(F.count("*")).limit(SAMPLE).collect()}
-    rows = units.orderBy(F.xxhash64("vec_id"), "vec_id").limit(SAMPLE).select("label", "dim", "e").collect()
+    rows = sampled(units, "vec_id", SAMPLE).select("label", "dim", "e").collect()
     by: dict[tuple[str, int], list] = {}
     for label, dim, e in rows:
         by.setdefault((label, dim), []).append(e)

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components, forest
-from .store import forget, text_batches, written
+from .store import forget, sampled, text_batches, written
 
 TAU = 3
 SEED = 42
@@ -196,7 +196,7 @@ def plan(classes: DataFrame, tau: int = TAU, parts=PARTS) -> Allocation:
     flat = _counted(classes, histograms, int(starts[-1]))
     hists = iter([flat[a:b] for a, b in itertools.pairwise(starts)])
     tried = [Allocation(groups, [[next(hists) for _ in sub_parts(g)] for g in groups], n, tau) for groups in options]
-    rows = classes.select("fp").orderBy(F.xxhash64("fp"), "fp").limit(SAMPLE).collect()
+    rows = sampled(classes.select("fp"), "fp", SAMPLE).collect()
     sample = np.array([r[0] for r in rows], np.int64).view(np.uint64)
     return min(tried, key=lambda a: float(a.thresholds(sample)[1].sum()) if len(sample) else 0.0)
 

@@ -81,6 +81,13 @@ def scan_bytes(df: DataFrame) -> int:
     return sum(x or 0 for x in got)
 
 
+def sampled(df: DataFrame, key: str, rows: int) -> DataFrame:
+    """About ``rows`` rows of df by hash of a key, 2 * rows at most. Every task sends only its share of them, however
+    many tasks there are, which a top-k by hash would not do."""
+    n = df.count()
+    return df.where(F.pmod(F.xxhash64(key), F.lit(max(1, n))) < rows).limit(2 * rows)
+
+
 def buckets(df: DataFrame, bytes_each: int, least: int = 8, most: int = 200_000) -> int:
     """How many buckets keep each at about bytes_each of the input."""
     return int(min(most, max(least, -(-scan_bytes(df) // bytes_each))))

@@ -11,7 +11,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .store import delete, get_stream, new_path, put, text_batches, written
+from .store import delete, get_stream, new_path, put, sampled, text_batches, written
 
 #: Magic numbers of the dictionary frame and of a zstandard frame, version line, revisit profile.
 DICT_MAGIC = 0x184D2A5D
@@ -178,8 +178,8 @@ def write_archives(pages: DataFrame, folder: str, least: int = REVISIT_FROM) ->
     """
     have_url = F.col("url").cast("string") if "url" in pages.columns else F.lit(None).cast("string")
     base = text_batches(pages).select(F.col("page_id").cast("long").alias("page_id"), have_url.alias("url"), "html")
-    rows = base.where("html IS NOT NULL").orderBy(F.xxhash64("page_id"), "page_id").limit(SAMPLE_PAGES)
-    samples = [r[0].encode("utf-8", "surrogatepass") for r in rows.select(F.substring("html", 1, SAMPLE_BYTES).alias("h")).collect()]
+    rows = sampled(base.where("html IS NOT NULL").select("page_id", F.substring("html", 1, SAMPLE_BYTES).alias("h")), "page_id", SAMPLE_PAGES)
+    samples = [r[0].encode("utf-8", "surrogatepass") for r in rows.select("h").collect()]
     shared = train(samples)  # at most DICT_BYTES
     refers = written(originals(base, least).withColumnRenamed("page_id", "p"), "revisits")
     todo = base.join(refers, F.col("page_id") == F.col("p"), "left").withColumn("part", F.spark_partition_id())
