@@ -20,6 +20,7 @@ def main() -> None:
 
     from pairsieve.functions.similarity import edit
     from pairsieve.operators import match, pairs, sieves
+    from pairsieve.operators.blocking import with_token_hashes
     from pairsieve.plans.scratch import written
     from pairsieve.plans.settings import SETTINGS
 
@@ -44,7 +45,7 @@ def main() -> None:
 
     for name in ("S3", "S4", "S5", "S4d", "S7"):
         s = SETTINGS[name]
-        profiles = written(s.profiles(spark, folder).select("entity_id", "side", "tokens", F.substring(F.element_at("attrs", "text"), 1, 100).alias("head")), "profiles")
+        profiles = written(with_token_hashes(s.profiles(spark, folder)).select("entity_id", "side", "tokens", F.substring(F.element_at("attrs", "text"), 1, 100).alias("head")), "profiles")
         blocks = written(s.blocks(spark, folder), "blocks")
         n = pairs.comparisons(blocks, s.mode)
         counts[f"{name}_pairs"] = n
@@ -61,7 +62,7 @@ def main() -> None:
             if name != "S7":
                 timed(f"{name.lower()}_{kind}", lambda r=run: match.decide(r(), profiles, mode=s.mode).where("is_match"))
             else:
-                timed(f"s7_{kind}_no_match", run, 1)
+                timed(f"s7_{kind}_no_match", run)
         if name == "S3":  # a comparison that costs much more than a lookup
             for kind in ("bloom", "scalable", "common_block", "hash_set", "nothing"):
                 timed(f"{name.lower()}_{kind}_costly", lambda r=kinds[kind]: match.decide(r(), profiles, edit, 0.5, "head", s.mode).where("is_match"), 1)

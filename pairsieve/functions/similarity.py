@@ -6,16 +6,20 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 
-def jaccard(a: Column, b: Column) -> Column:
-    """Shared over all distinct tokens; 0 for two empty sets."""
+def _set_size(a: Column, distinct: bool) -> Column:
+    return F.size(a) if distinct else F.size(F.array_distinct(a))
+
+
+def jaccard(a: Column, b: Column, distinct: bool = False) -> Column:
+    """Shared over all distinct tokens; 0 for two empty sets. distinct: both hold no token twice, so nothing is removed first."""
     both = F.size(F.array_intersect(a, b))
-    all_ = F.size(F.array_distinct(a)) + F.size(F.array_distinct(b)) - both
+    all_ = _set_size(a, distinct) + _set_size(b, distinct) - both
     return F.when(all_ > 0, both / all_).otherwise(F.lit(0.0))
 
 
-def containment(a: Column, b: Column) -> Column:
+def containment(a: Column, b: Column, distinct: bool = False) -> Column:
     """Share of b's distinct tokens that a has."""
-    n = F.size(F.array_distinct(b))
+    n = _set_size(b, distinct)
     return F.when(n > 0, F.size(F.array_intersect(a, b)) / n).otherwise(F.lit(0.0))
 
 

@@ -31,6 +31,11 @@ def profiles(df: DataFrame, entity: str, columns: list[str] | None = None, side:
     )
 
 
+def with_token_hashes(p: DataFrame) -> DataFrame:
+    """profiles with 64-bit hashes for tokens: a fraction of the bytes, and set operations on longs. For matching, not for keys."""
+    return p.withColumn("tokens", F.transform("tokens", lambda t: F.xxhash64(t)))
+
+
 def _blocks(df: DataFrame, key: Column) -> DataFrame:
     return df.select(F.explode(key).alias("block_key"), "entity_id", "side")
 

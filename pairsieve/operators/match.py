@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import partial
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -10,8 +11,8 @@ from pyspark.sql import functions as F
 from ..functions import similarity as S
 
 FUNCTIONS: dict[str, tuple[str, Callable[[Column, Column], Column]]] = {
-    "jaccard": ("tokens", S.jaccard),
-    "containment": ("tokens", S.containment),
+    "jaccard": ("tokens", partial(S.jaccard, distinct=True)),
+    "containment": ("tokens", partial(S.containment, distinct=True)),
     "exact": ("tokens", S.exact),
 }
 
