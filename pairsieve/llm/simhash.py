@@ -320,14 +320,10 @@ def simhash_groups(docs: DataFrame, tau: int = TAU, shingle: int = SHINGLE, seed
     return prints.join(labels, "fp").select("doc_id", "fp", "component_id")
 
 
-def simhash_dedup(docs: DataFrame, tau: int = TAU) -> DataFrame:
-    """The rows of docs that stay: of each group the one of the smallest doc_id (one of equal rows).
-
-    Rows without a doc_id can't be told apart and all stay.
-    """
+def representatives(docs: DataFrame, groups: DataFrame) -> DataFrame:
+    """The rows of docs that name their group in groups(doc_id, component_id), one of equal rows; all without a doc_id."""
     from pyspark.sql import Window as W
 
-    groups = simhash_groups(docs, tau)
     stay = written(groups.where("doc_id = component_id").select("doc_id").distinct(), "stay")
     named = docs.where("doc_id IS NOT NULL").join(stay, "doc_id", "left_semi")
     rank = F.row_number().over(W.partitionBy("doc_id").orderBy(F.xxhash64("text")))
@@ -335,6 +331,14 @@ def simhash_dedup(docs: DataFrame, tau: int = TAU) -> DataFrame:
     return named.unionByName(docs.where("doc_id IS NULL"))
 
 
+def simhash_dedup(docs: DataFrame, tau: int = TAU) -> DataFrame:
+    """The rows of docs that stay: of each group the one of the smallest doc_id (one of equal rows).
+
+    Rows without a doc_id can't be told apart and all stay.
+    """
+    return representatives(docs, simhash_groups(docs, tau))
+
+
 def op9_simhash(docs: DataFrame) -> DataFrame:
     """The digest columns: fingerprint as 16 lower-case hex digits."""
     return simhash_groups(docs).select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
