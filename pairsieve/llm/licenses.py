@@ -1,15 +1,19 @@
 """License scans by conditional compression.
 
-A block of text that looks like a license notice is compressed with each template as zstandard raw dictionary. The
-template that saves most bytes, relative to plain compression of the block, is the candidate; an exact comparison of
-the two wordings then confirms or rejects it and lists what differs.
+Every window of a text that could hold a template's wording is compared with it exactly, however the text is wrapped
+or what else its lines hold. Of confirmed wordings that overlap, the one whose template, as zstandard raw dictionary,
+saves most bytes over plain compression of the span is the license.
 """
 
 from __future__ import annotations
 
+import bisect
 import difflib
+import math
 import re
+from collections import Counter
 
+import numpy as np
 import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame
@@ -45,38 +49,17 @@ TEMPLATES: dict[str, tuple[str, ...]] = {
     "CC0-1.0": ("Released under CC0 1.0 Universal.",),
     "Unlicense": ("This is free and unencumbered software released into the public domain.",),
 }
-#: Words that make a line a candidate; a candidate block is a run of lines with at most GAP other lines between.
+#: Every template has one of these; texts without any are not looked at further.
 HINT = re.compile(r"licen[cs]e|copyright|permission|redistribut|public domain|warranty|\bspdx\b|creative commons|\bcc0\b", re.I)
-GAP = 1
-#: Least saving over plain compression, as a share of it; least share of a template's words found in order; words that
+#: Least share of a template's words found in order, within a span of at most SPREAD times as many words; words that
 #: tell licenses of one family apart must agree exactly.
-SAVING, WORDING = 0.25, 0.8
+WORDING, SPREAD = 0.8, 2
 TELLING = re.compile(r"[0-9]+(?:\.[0-9]+)*|nc|sa|nd|by|lesser|affero|noncommercial|sharealike|noderivatives|mit|bsd|apache|gnu|mozilla|cc0?")
-#: Longest block compared as a whole; longer ones are cut into windows that overlap by half.
-BLOCK_CHARS = 8192
+WORD = re.compile(r"[A-Za-z0-9]+(?:\.[0-9]+)*")
 
 
 def normal(text: str) -> list[str]:
-    return re.findall(r"[a-z0-9]+(?:\.[0-9]+)*", text.lower())
-
-
-def candidate_blocks(text: str) -> list[tuple[int, int]]:
-    """(start, end) of runs of lines with a hint, in code points."""
-    out: list[tuple[int, int]] = []
-    at, gap = 0, GAP + 1
-    for line in text.split("\n"):
-        end = at + len(line)
-        if HINT.search(line):
-            if out and gap <= GAP:
-                out[-1] = (out[-1][0], end)
-            else:
-                out.append((at, end))
-            gap = 0
-        else:
-            gap += 1
-        at = end + 1
-    step = BLOCK_CHARS // 2
-    return [(s, min(e, s + BLOCK_CHARS)) for a, e in out for s in (range(a, max(a + 1, e - step), step) if e - a > BLOCK_CHARS else [a])]
+    return [w.lower() for w in WORD.findall(text)]
 
 
 class Scanner:
@@ -90,38 +73,78 @@ class Scanner:
                 raw = " ".join(words).encode()
                 d = zstandard.ZstdCompressionDict(raw, dict_type=zstandard.DICT_TYPE_RAWCONTENT)
                 self.each.append((name, words, zstandard.ZstdCompressor(level=9, dict_data=d)))
-
-    def savings(self, words: list[str]) -> list[tuple[float, int]]:
-        """(share saved, template), best first; equal savings by the template's order."""
+        self.counts = [Counter(words) for _, words, _ in self.each]
+        self.telling = [{w for w in c if TELLING.fullmatch(w)} for c in self.counts]
+        self.ids = {w: i for i, w in enumerate(sorted({w for c in self.counts for w in c}), 1)}
+        self.own = np.zeros((len(self.each), len(self.ids) + 1), np.int64)
+        for k, c in enumerate(self.counts):
+            self.own[k, [self.ids[w] for w in c]] = 1
+
+    def saving(self, words: list[str], k: int) -> tuple[int, float]:
+        """Bytes that template k saves over plain compression, and the same as a share of it."""
         raw = " ".join(words).encode()
         base = len(self.plain.compress(raw))
-        got = [((base - len(c.compress(raw))) / base, k) for k, (_, _, c) in enumerate(self.each)]
-        return sorted(got, key=lambda x: (-x[0], x[1]))
+        saved = base - len(self.each[k][2].compress(raw))
+        return saved, saved / base
 
     @staticmethod
-    def differences(template: list[str], words: list[str]) -> tuple[float, list[str]]:
-        """(share of the template's words found in order, its words that the block has not)."""
+    def differences(template: list[str], words: list[str]) -> tuple[float, list[str], int, int]:
+        """(share of the template's words found in order, its words that the window has not, first and end word found)."""
         match = difflib.SequenceMatcher(None, template, words, autojunk=False)
+        blocks = match.get_matching_blocks()
         found, missing, at = 0, [], 0
-        for a, _, n in match.get_matching_blocks():
+        for a, _, n in blocks:
             missing += template[at:a]
             found, at = found + n, a + n
-        return found / len(template), missing
+        return found / len(template), missing, blocks[0].b, max(b + n for _, b, n in blocks if n) if found else 0
+
+    def confirmed(self, words: list[str], ids: np.ndarray, k: int) -> list[tuple[int, int, float]]:
+        """(first word, end word, wording) of template k's disjoint places: the best wording first, then the shortest."""
+        template, n, got = self.each[k][1], len(self.each[k][1]), set()
+        need = math.ceil(WORDING * n - 1e-9)
+        total = np.concatenate([[0], np.cumsum(self.own[k][ids])])
+        # narrow windows part notices that follow each other, wide ones hold wordings with much put in between
+        for width, step in ((n + n // 4 + 2, n // 8 + 1), ((SPREAD + 1) * n, n)):
+            starts = np.arange(0, max(1, len(words) - width + step), step)
+            ends = np.minimum(starts + width, len(words))
+            for a, b in zip(starts[total[ends] - total[starts] >= need].tolist(), ends[total[ends] - total[starts] >= need].tolist(), strict=True):
+                here = Counter(words[a:b])
+                if sum(min(c, here[w]) for w, c in self.counts[k].items()) < need or not all(w in here for w in self.telling[k]):
+                    continue
+                share, missing, first, end = self.differences(template, words[a:b])
+                if share >= WORDING and end - first <= SPREAD * n and not any(TELLING.fullmatch(w) for w in missing):
+                    got.add((a + first, a + end, share))
+        return disjoint(sorted(got, key=lambda x: (-x[2], x[1] - x[0], x[0])))
 
     def scan(self, text: str) -> list[tuple[int, int, str, float, float]]:
-        """(start, end, license, saving, wording) of each confirmed block."""
-        out = []
-        for start, end in candidate_blocks(text):
-            words = normal(text[start:end])
-            for saving, k in self.savings(words) if words else []:
-                if saving < SAVING:
-                    break
-                name, template, _ = self.each[k]
-                share, missing = self.differences(template, words)
-                if share >= WORDING and not any(TELLING.fullmatch(w) for w in missing):
-                    out.append((start, end, name, round(saving, 4), round(share, 4)))
-                    break
-        return out
+        """(start, end, license, saving, wording) of each confirmed span, in code points."""
+        if not HINT.search(text):
+            return []
+        words = normal(text)
+        ids = np.array([self.ids.get(w, 0) for w in words], np.int64)
+        there, known = np.bincount(ids, minlength=len(self.ids) + 1), []
+        for k, c in enumerate(self.counts):
+            enough = sum(min(n, there[self.ids[w]]) for w, n in c.items()) >= WORDING * len(self.each[k][1])
+            if enough and all(there[self.ids[w]] for w in self.telling[k]):
+                for first, end, share in self.confirmed(words, ids, k):
+                    known.append((first, end, share, k, *self.saving(words[first:end], k)))
+        if not known:
+            return []
+        best = disjoint(sorted(known, key=lambda x: (-x[4], x[3], x[0])))
+        places = [m.span() for m in WORD.finditer(text)]
+        return sorted((places[a][0], places[b - 1][1], self.each[k][0], round(saving, 4), round(share, 4)) for a, b, share, k, _, saving in best)
+
+
+def disjoint(spans: list[tuple]) -> list[tuple]:
+    """Spans (first, end, ...) that overlap none before them."""
+    out: list[tuple] = []
+    taken: list[tuple[int, int]] = []
+    for x in spans:
+        at = bisect.bisect(taken, x[:2])
+        if (not at or taken[at - 1][1] <= x[0]) and (at == len(taken) or x[1] <= taken[at][0]):
+            taken.insert(at, x[:2])
+            out.append(x)
+    return out
 
 
 SPANS = "array<struct<start: int, end: int, license: string, saving: double, wording: double>>"
@@ -131,7 +154,8 @@ def license_spans(docs: DataFrame, templates: dict[str, tuple[str, ...]] | None
     """(doc_id, licenses) for every row of docs(doc_id, text, ...), in one pass without a shuffle.
 
     Texts are scanned whole. Null or empty texts have none; repeated rows are scanned each; an empty table gives an
-    empty one; other columns are not read. Of templates that save alike the first listed wins.
+    empty one; other columns are not read. Of templates that save alike the first listed
+    wins; a text may hold any number of notices.
     """
     kind = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32()), ("license", pa.string()), ("saving", pa.float64()), ("wording", pa.float64())]))
 
@@ -146,7 +170,7 @@ def license_spans(docs: DataFrame, templates: dict[str, tuple[str, ...]] | None
 
 
 def op5_licenses(docs: DataFrame) -> DataFrame:
-    """A row per document: number of license blocks, distinct identifiers, and each block's place, as strings."""
+    """A row per document: number of license notices, distinct identifiers, and each one's place, as strings."""
     found = license_spans(docs)
     names = F.array_join(F.array_sort(F.array_distinct(F.transform("licenses", lambda x: x.license))), ",")
     spans = F.array_join(F.transform("licenses", lambda x: F.concat_ws(":", x.license, x.start, x.end)), ",")
