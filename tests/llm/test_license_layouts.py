@@ -26,3 +26,28 @@ def test_wrapped_texts(name, width, mark):
     lines = [x for p in FULL[name].split("\n\n") for x in [*textwrap.wrap(p, width), ""]]
     text = "import os\n\n" + "\n".join(mark + x for x in lines) + "\n\ndef f():\n    return 1\n" * 20
     assert names(text) == [name]
+
+
+PROSE = "alpha beta gamma delta epsilon zeta eta theta iota kappa "
+
+
+@pytest.mark.parametrize("n", [5, 80, 2000])
+@pytest.mark.parametrize("name", TEMPLATES)
+def test_notice_within_a_line_of_prose(n, name):
+    prose = " ".join((PROSE * 200).split()[:n])
+    for text in TEMPLATES[name]:
+        assert names(f"{prose}. {text} {prose}.") == [name], text
+
+
+def test_adjacent_notices_are_found_each():
+    short = ["Released under the MIT License.", "Licensed under CC BY 4.0.", "This work is licensed under the GNU Lesser General Public License, version 3.", "This work is licensed under the GNU General Public License, version 3."]
+    want = ["MIT", "CC-BY-4.0", "LGPL-3.0-only", "GPL-3.0-only"]
+    assert names("\n".join(short)) == want and names(" ".join(short)) == want
+    assert names("\n".join(short * 10)) == want * 10
+    found = Scanner().scan("\n".join(short))
+    assert ["\n".join(short)[a:b] for a, b, *_ in found] == [x.rstrip(".") for x in short]
+
+
+def test_notice_among_many_hint_lines():
+    hints = "\n".join(f"copyright holder number {i} asks for permission and gives no warranty" for i in range(300))
+    assert names(f"{hints}\nReleased under the MIT License.\n{hints}") == ["MIT"]
