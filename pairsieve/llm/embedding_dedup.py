@@ -24,8 +24,9 @@ COSINE = 0.93
 SAMPLE, LIST_ROWS, MAX_LISTS = 20_000, 256, 1024
 #: Subspaces and codes a subspace.
 SUBSPACES, CODES = 8, 64
-#: Share of the search radius within which another list's boundary makes it worth a visit. 1 would lose nothing for
-#: any direction of the difference; two vectors differ in many dimensions, and little of it is along one normal.
+#: Share of the search radius within which another list's boundary makes it worth a visit. The distances of a pair's two
+#: ends to the boundary between their lists add up to the radius at most, so at half of it one end visits the other's
+#: list; the link counts for both. 1 makes both ends visit.
 REACH = 0.5
 #: Rows of one block; a list of more is dealt out as a grid of block pairs.
 BLOCK = 1024
@@ -78,7 +79,7 @@ class Quantiser:
         d = squared(x, self.coarse)
         home = d.argmin(1)
         to_boundary = (d - d.min(1)[:, None]) / (2 * self.gap[home])
-        return np.nonzero(to_boundary <= reach * radius)
+        return np.nonzero(to_boundary <= reach * radius + 1e-9)
 
     def bounds(self, q: np.ndarray, home: int, codes: np.ndarray) -> np.ndarray:
         """[query, member]: distances from queries to the members' coded positions in list ``home``, from tables."""
@@ -144,16 +145,17 @@ def near_duplicates(vectors: DataFrame, cosine: float = COSINE, reach: float = R
                     home, codes, err = q.encode(x)
                     row, lists = q.visits(x, radius, reach)
                 member = [part.column(0), part.column(1), pa.array(home.astype(np.int32)), pa.array(np.ones(len(x), bool)), part.column(3), part.column(4), part.column(2),
-                          pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(err)]
+                          pa.array([c.tobytes() for c in codes], pa.binary()), pa.array(err), pa.array(home.astype(np.int32)),
+                          pa.ListArray.from_arrays(np.searchsorted(row, np.arange(len(x) + 1)).astype(np.int32), lists.astype(np.int32))]
                 yield pa.RecordBatch.from_arrays(member, names)
                 for at in range(0, len(row), 4096):
                     r = pa.array(row[at : at + 4096])
                     taken = part.take(r)
                     n = len(r)
                     yield pa.RecordBatch.from_arrays([taken.column(0), taken.column(1), pa.array(lists[at : at + 4096].astype(np.int32)), pa.array(np.zeros(n, bool)), taken.column(3), taken.column(4), taken.column(2),
-                                                      pa.nulls(n, pa.binary()), pa.array(np.zeros(n))], names)
+                                                      pa.nulls(n, pa.binary()), pa.array(np.zeros(n)), pa.array(home[row[at : at + 4096]].astype(np.int32)), pa.nulls(n, pa.list_(pa.int32()))], names)
 
-    schema = "label string, dim int, list int, member boolean, rep long, m long, e array<double>, codes binary, err double"
+    schema = "label string, dim int, list int, member boolean, rep long, m long, e array<double>, codes binary, err double, home int, visits array<int>"
     names = [x.split()[0] for x in schema.split(", ")]
     rows = written(classes.select("label", "dim", "e", "rep", "m").mapInArrow(index, schema), "lists")
     key = ["label", "dim", "list"]
@@ -170,8 +172,13 @@ def near_duplicates(vectors: DataFrame, cosine: float = COSINE, reach: float = R
         mem, qry = table.filter(pa.array(is_member)), table.filter(pa.array(~is_member))
         x, y = _matrix(qry["e"], dim), _matrix(mem["e"], dim)
         u, v, weight = qry["rep"].to_numpy(), mem["rep"].to_numpy(), mem["m"].to_numpy()
-        count, links, q = np.zeros(len(u), np.int64), [], shared.value.get((label, dim))
+        count, back, links, q = np.zeros(len(u), np.int64), np.zeros(len(v), np.int64), [], shared.value.get((label, dim))
         if len(u) and len(v):
+            # [member, list]: visits of the members; a link that no visit of theirs finds counts for them here
+            own = np.zeros((len(v), len(q.coarse) if q is not None else 1), bool)
+            visits = mem["visits"].combine_chunks()
+            own[np.repeat(np.arange(len(v)), visits.value_lengths().to_numpy()), visits.flatten().to_numpy()] = True
+            come, worth = qry["home"].to_numpy(), qry["m"].to_numpy()
             if q is not None:
                 codes = np.frombuffer(b"".join(mem["codes"].to_pylist()), np.uint8).reshape(len(v), -1)
                 err = mem["err"].to_numpy()
@@ -186,15 +193,16 @@ def near_duplicates(vectors: DataFrame, cosine: float = COSINE, reach: float = R
                     continue
                 near = (x[rows_q] @ y[cols].T >= cosine) & (u[rows_q, None] != v[cols][None])
                 count[rows_q] += (near * weight[cols]).sum(1)
+                back[cols] += (near & ~own[cols][:, come[rows_q]].T).T @ worth[rows_q]
                 i, j = np.nonzero(near)
                 links.append((u[rows_q][i], v[cols][j]))
                 if sum(len(a) for a, _ in links) > 1 << 20:
                     links = [forest(*map(np.concatenate, zip(*links, strict=True)))]
         a, b = forest(*map(np.concatenate, zip(*links, strict=True))) if links else (u[:0], u[:0])
-        hit = np.nonzero(count)[0]
-        return pa.table({"u": np.concatenate([u[hit], a]), "v": pa.array(np.concatenate([u[hit], b])), "n": np.concatenate([count[hit], np.zeros(len(a), np.int64)])})
+        hit, too = np.nonzero(count)[0], np.nonzero(back)[0]
+        return pa.table({"u": np.concatenate([u[hit], v[too], a]), "v": np.concatenate([u[hit], v[too], b]), "n": np.concatenate([count[hit], back[too], np.zeros(len(a), np.int64)])})
 
-    cols = [*key, "mb", "qb", "member", "rep", "m", "e", "codes", "err"]
+    cols = [*key, "mb", "qb", "member", "rep", "m", "e", "codes", "err", "home", "visits"]
     found = written(both.select(*cols).groupBy(*key, "mb", "qb").applyInArrow(compare, "u long, v long, n long"), "found")
     forget(rows)
     comp = components(found.select("u", "v"))
