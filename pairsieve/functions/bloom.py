@@ -60,22 +60,37 @@ class Stage:
         return self.m * self.p ** (1 / self.k)
 
 
-def stages(s0: float, p0: float, theta: float = 0.9, sigma: float = 2, tightening: str = "geometric", sizing: str = "published", n: int = 24) -> list[Stage]:
-    """The first n filters of a list that grows.
+@dataclass(frozen=True)
+class Growth:
+    """The filters of a list that grows, as many as are asked for.
 
     geometric: p_i = p0 theta^i; printed: the second filter has the first one's error, then as geometric, one step late.
     Capacities are not rounded.
     """
-    if not 0 < theta < 1 or sigma < 1:
-        raise ValueError("need 0 < theta < 1 and sigma >= 1")
-    if tightening not in ("geometric", "printed"):
-        raise ValueError("tightening must be geometric or printed")
-    out = []
-    for i in range(n):
-        p = p0 * theta ** (i if tightening == "geometric" else max(0, i - 1))
-        m, k = size(s0 * sigma**i, p, sizing)
-        out.append(Stage(i, s0 * sigma**i, p, m, k))
-    return out
+
+    s0: float
+    p0: float
+    theta: float = 0.9
+    sigma: float = 2
+    tightening: str = "geometric"
+    sizing: str = "published"
+
+    def __post_init__(self):
+        if not 0 < self.theta < 1 or self.sigma < 1:
+            raise ValueError("need 0 < theta < 1 and sigma >= 1")
+        if self.tightening not in ("geometric", "printed"):
+            raise ValueError("tightening must be geometric or printed")
+
+    def stage(self, i: int) -> Stage:
+        p = max(1e-300, self.p0 * self.theta ** (i if self.tightening == "geometric" else max(0, i - 1)))
+        s = self.s0 * self.sigma**i
+        return Stage(i, s, p, *size(s, p, self.sizing))
+
+
+def stages(s0: float, p0: float, theta: float = 0.9, sigma: float = 2, tightening: str = "geometric", sizing: str = "published", n: int = 24) -> list[Stage]:
+    """The first n filters of a list that grows."""
+    growth = Growth(s0, p0, theta, sigma, tightening, sizing)
+    return [growth.stage(i) for i in range(n)]
 
 
 def compound_bound(p0: float, theta: float) -> float:

@@ -57,4 +57,5 @@ def shard(i: Column, j: Column, shards: int, family: str = "md5") -> Column:
 
 def positions(a: Column, b: Column, m: int | Column, k: int) -> Column:
     """The k bit positions of a pair in a filter of m bits."""
-    return F.array(*[F.pmod(a + q * b, F.lit(m) if isinstance(m, int) else m) for q in range(k)])
+    m = F.lit(m) if isinstance(m, int) else m
+    return F.array(*[F.pmod(F.pmod(a, m) + q * F.pmod(b, m), m) if q else F.pmod(a, m) for q in range(k)])

@@ -6,10 +6,14 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-#: Columns that order pairs totally.
+#: Columns that order pairs totally. Pairs of ranked blocks have no block_key, as their o tells blocks apart.
 ORDER = ("o", "block_key", "i", "j")
 
 
+def order_of(pairs: DataFrame) -> list[str]:
+    return [c for c in ORDER if c in pairs.columns]
+
+
 def order_key(how: str = "asc", seed: int = 42) -> Column:
     """The leading order column o of a block: its size, minus its size, or a seeded hash of its key."""
     if how == "asc":
@@ -30,15 +34,15 @@ def ordered(blocks: DataFrame, how: str | Column = "asc", seed: int = 42) -> Dat
     return blocks.withColumn("o", order_key(how, seed) if isinstance(how, str) else how)
 
 
-def numbered(pairs: DataFrame) -> DataFrame:
-    """Adds ord, the position from 0 in the sequence of all pairs.
+def numbered(rows: DataFrame, by: list[str] | None = None) -> DataFrame:
+    """Adds ord, the position from 0 in the sequence of all rows (of pairs, unless ``by`` names other columns).
 
     Rows are range-sorted; what reaches the driver is one count a partition of the sort, and each row's number is its
     partition's offset plus its place in the partition.
     """
     from ..plans.scratch import written
 
-    local = written(pairs.orderBy(*ORDER).withColumn("__id", F.monotonically_increasing_id()), "ordered")
+    local = written(rows.orderBy(*(by or order_of(rows))).withColumn("__id", F.monotonically_increasing_id()), "ordered")
     part = F.shiftright("__id", 33)
     start, at = {}, 0
     for p, n in sorted(map(tuple, local.groupBy(part.alias("p")).count().collect())):
@@ -47,6 +51,9 @@ def numbered(pairs: DataFrame) -> DataFrame:
     return local.withColumn("ord", F.element_at(offsets, part) + F.col("__id").bitwiseAND((1 << 33) - 1)).drop("__id")
 
 
-def running(pairs: DataFrame) -> W:
-    """A window over the whole sequence, for reports at test scale."""
-    return W.orderBy(*ORDER)
+def tiles(ordinal: Column, total: int | Column, n: int) -> Column:
+    """Which of n nearly equal runs, from 1, a position from 0 among total rows falls in; longer runs come first, as with ntile."""
+    total = F.lit(total) if isinstance(total, int) else total
+    size, more = F.floor(total / n), total % n
+    head = more * (size + 1)
+    return F.when(ordinal < head, F.floor(ordinal / (size + 1)) + 1).otherwise(more + F.floor((ordinal - head) / F.greatest(size, F.lit(1))) + 1).cast("int")

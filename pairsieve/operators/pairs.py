@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from ..plans.scratch import written
 from .cleaning import stats
-from .ordering import ordered
+from .ordering import numbered, ordered
 
 COLUMNS = ("o", "block_size", "block_key", "i", "j")
 
@@ -17,6 +19,7 @@ def enumerate_pairs(blocks: DataFrame, mode: str = "dirty", order: str | Column
 
     blocks carries block_size. dirty: i < j within a block; clean_clean: i from side 0, j from side 1. tile cuts
     blocks of more members into tiles and joins pairs of tiles, so the join's tasks stay even; the rows are the same.
+    A lazy plan with block keys; offer() ranks blocks first, after which pairs are three integers.
     """
     keep = [*(carry or [])]
     b = ordered(blocks, order, seed).select("o", "block_size", "block_key", "entity_id", "side", *keep)
@@ -28,29 +31,78 @@ def enumerate_pairs(blocks: DataFrame, mode: str = "dirty", order: str | Column
     return _joined(left, right, on, mode, keep)
 
 
-def _joined(left, right, on, mode, keep):
-    left = left.select("o", "block_size", *on, F.col("entity_id").alias("i"), *[F.col(c).alias(f"{c}_i") for c in keep])
-    right = right.select(*on, F.col("entity_id").alias("j"), *[F.col(c).alias(f"{c}_j") for c in keep])
+def _joined(left, right, on, mode, keep, cells=False):
+    lead = [c for c in COLUMNS if c in (*left.columns, "i", "j")] if "block_key" in on else ["o", "i", "j"]
+    own = [c for c in lead if c not in ("i", "j", *on)]
+    tile = cells and mode == "dirty"
+    left = left.select(*own, *on, F.col("entity_id").alias("i"), *(["t"] if tile else []), *[F.col(c).alias(f"{c}_i") for c in keep])
+    right = right.select(*on, F.col("entity_id").alias("j"), *(["t_j"] if tile else []), *[F.col(c).alias(f"{c}_j") for c in keep])
     out = left.join(right, on)
     out = out.where("i < j") if mode == "dirty" else out
-    return out.select(*COLUMNS, *[f"{c}_{s}" for c in keep for s in "ij"])
+    out = out.where("ta = tb OR t <> t_j") if tile else out
+    return out.select(*lead, *[f"{c}_{s}" for c in keep for s in "ij"])
 
 
-def _tiled(b: DataFrame, mode: str, tile: int, keep: list[str]) -> DataFrame:
-    # members get a tile by their place in the block; blocks up to one tile keep tile 0 and cost nothing extra
-    rn = F.row_number().over(W.partitionBy("block_key", "side").orderBy("entity_id"))
-    t = b.withColumn("t", ((rn - 1) / tile).cast("int"))
-    tops = t.groupBy("block_key", "side").agg(F.max("t").alias("top"))
-    last = lambda s: tops.where(F.col("side") == s).select("block_key", F.col("top"))
-    on = ["block_key", "ta", "tb"]
+def _tiled(b: DataFrame, mode: str, tile: int, keep: list[str], on: str = "block_key") -> DataFrame:
+    """A member's tile is a hash of its id, and it goes to every cell of two tiles that has its own, so no block is
+    ever sorted or counted as a whole; blocks up to one tile have one cell."""
+    n = F.ceil(F.col("block_size") / tile).cast("int")
+    t = b.withColumn("n", n).withColumn("t", F.pmod(F.xxhash64("entity_id"), F.col("n")).cast("int"))
+    t = t.withColumn("u", F.explode(F.sequence(F.lit(0), F.col("n") - 1)))
     if mode == "dirty":
-        t = t.join(tops.drop("side").groupBy("block_key").agg(F.max("top").alias("top")), "block_key")
-        left = t.withColumn("ta", F.col("t")).withColumn("tb", F.explode(F.sequence("t", "top")))
-        right = t.withColumn("tb", F.col("t")).withColumn("ta", F.explode(F.sequence(F.lit(0), F.col("t"))))
+        t = t.select("*", F.least("t", "u").alias("ta"), F.greatest("t", "u").alias("tb"))
+        left, right = t, t.select(on, "ta", "tb", "entity_id", F.col("t").alias("t_j"), *keep)
     else:
-        left = t.where("side = 0").join(last(1), "block_key").withColumn("ta", F.col("t")).withColumn("tb", F.explode(F.sequence(F.lit(0), F.col("top"))))
-        right = t.where("side = 1").join(last(0), "block_key").withColumn("tb", F.col("t")).withColumn("ta", F.explode(F.sequence(F.lit(0), F.col("top"))))
-    return _joined(left, right, on, mode, keep)
+        left = t.where("side = 0").select("*", F.col("t").alias("ta"), F.col("u").alias("tb"))
+        right = t.where("side = 1").select(on, F.col("u").alias("ta"), F.col("t").alias("tb"), "entity_id", F.lit(-1).alias("t_j"), *keep)
+    return _joined(left, right, [on, "ta", "tb"], mode, keep, cells=True)
+
+
+@dataclass(frozen=True)
+class Offered:
+    """Blocks in processing order, written once, and the pairs that they offer.
+
+    blocks(o, entity_id, side, block_size): o is the block's place in the order, so pairs need no key and no string
+    is shuffled or compared. heads(o, block_key, block_size, n0, n1). total: number of pairs, from block sizes.
+    """
+
+    blocks: DataFrame
+    heads: DataFrame
+    mode: str
+    total: int
+    largest: int
+    entries: int
+    tile: int = 4096
+
+    @property
+    def pairs(self) -> DataFrame:
+        """(o, i, j) for all pairs of each block, repeats across blocks included; giant blocks in tiles."""
+        return self.carrying([])
+
+    def carrying(self, keep: list[str], blocks: DataFrame | None = None) -> DataFrame:
+        b = self.blocks if blocks is None else blocks
+        if self.largest > self.tile:
+            return _tiled(b, self.mode, self.tile, keep, "o")
+        left = b if self.mode == "dirty" else b.where("side = 0")
+        right = b if self.mode == "dirty" else b.where("side = 1")
+        return _joined(left, right, ["o"], self.mode, keep)
+
+    def keyed(self, pairs: DataFrame) -> DataFrame:
+        """pairs with block_size and block_key."""
+        return pairs.join(self.heads.select("o", "block_size", "block_key"), "o").select("o", "block_size", "block_key", *[c for c in pairs.columns if c != "o"])
+
+
+def offer(blocks: DataFrame, mode: str = "dirty", order: str | Column = "asc", seed: int = 42, tile: int = 4096) -> Offered:
+    """Ranks blocks(block_key, entity_id, side, block_size): one pass over them, a range sort of the blocks' heads, one join."""
+    b = written(ordered(blocks, order, seed).select("o", "block_key", "entity_id", "side", "block_size"), "blocks")
+    heads = b.groupBy("block_key").agg(
+        F.min("o").alias("o"), F.min("block_size").alias("block_size"), F.count_if(F.col("side") == 0).alias("n0"), F.count_if(F.col("side") == 1).alias("n1")
+    )
+    heads = written(numbered(heads, ["o", "block_key"]).drop("o").withColumnRenamed("ord", "o"), "heads")
+    ranked = written(b.join(heads.select("block_key", "o").withColumnRenamed("o", "r"), "block_key").select(F.col("r").alias("o"), "entity_id", "side", "block_size"), "ranked")
+    count = F.expr("n0 * n1") if mode == "clean_clean" else F.expr("(n0 + n1) * (n0 + n1 - 1) div 2")
+    total, largest, entries = heads.agg(*[F.coalesce(x, F.lit(0)).cast("long") for x in (F.sum(count), F.max("block_size"), F.sum(F.expr("n0 + n1")))]).first()
+    return Offered(ranked, heads, mode, total, largest, entries, tile)
 
 
 def all_pairs(profiles: DataFrame, mode: str = "dirty") -> DataFrame:

@@ -1,12 +1,14 @@
 """Sieves: which of the offered pairs are compared.
 
-Every sieve takes pairs (o, block_size, block_key, i, j, ...) and returns a subset of their rows, each pair once at
-most and at its first occurrence in the order (o, block_key, i, j); ``none`` alone returns all. Results depend on the
-parameters and the number of shards, never on partitioning or the cluster.
+The functions take pairs (o, [block_size, block_key,] i, j, ...) and return a subset of their rows, each pair once at
+most and at its first occurrence in the order (o, [block_key,] i, j); ``none`` alone returns all. Results depend on the
+parameters and the number of shards, never on partitioning or the cluster. The classes at the end wrap them as layers of
+a pipeline, over ranked blocks.
 """
 
 from __future__ import annotations
 
+import sys
 from collections.abc import Callable
 from dataclasses import dataclass
 
@@ -18,23 +20,14 @@ from pyspark.sql import functions as F
 
 from ..functions import bloom as B
 from ..functions.keys import halves, positions, shard
+from ..plans import planner
 from ..plans.scratch import written
-from .ordering import ORDER
+from .ordering import order_of
+from .pairs import Offered
 
 ENGINES = ("sharded", "relational", "sequential")
-
-
-@dataclass(frozen=True)
-class Sieve:
-    """Any dictionary that tells first occurrences: select() gives the pairs to compare, space() its size in bits."""
-
-    name: str
-    select: Callable[[DataFrame], DataFrame]
-    space: Callable[[], float]
-
-
-def run(pairs: DataFrame, sieve: Sieve) -> DataFrame:
-    return sieve.select(pairs)
+#: Partitions that shards are dealt to at most; beyond it a task has several shards, one after another.
+MOST_TASKS = 1 << 16
 
 
 def none(pairs: DataFrame) -> DataFrame:
@@ -47,134 +40,144 @@ def none(pairs: DataFrame) -> DataFrame:
 
 def _first(pairs: DataFrame) -> tuple[list[str], list[str]]:
     rest = [c for c in pairs.columns if c not in ("i", "j")]
-    lead = ["o", "block_key"]
+    lead = [c for c in order_of(pairs) if c in rest]
     return rest, lead + [c for c in rest if c not in lead]
 
 
 def exact_set(pairs: DataFrame) -> DataFrame:
-    """First occurrence of every pair; the minimum is taken partially before the shuffle, so repeats hardly move."""
+    """First occurrence of every pair; the minimum is taken partially before the shuffle, so repeats hardly move.
+
+    Pairs of ranked blocks are integers alone, which a hash aggregate takes; others need a sort.
+    """
     rest, lead = _first(pairs)
+    if rest == ["o"]:
+        return pairs.groupBy("i", "j").agg(F.min("o").alias("o")).select(*pairs.columns)
     return pairs.groupBy("i", "j").agg(F.min(F.struct(*lead)).alias("f")).select(*[F.col("f." + c).alias(c) if c in rest else F.col(c) for c in pairs.columns])
 
 
 def exact_set_window(pairs: DataFrame) -> DataFrame:
     """The same by row number, which shuffles every occurrence."""
-    rn = F.row_number().over(W.partitionBy("i", "j").orderBy("o", "block_key"))
+    rn = F.row_number().over(W.partitionBy("i", "j").orderBy(*[c for c in order_of(pairs) if c not in ("i", "j")]))
     return pairs.withColumn("rn", rn).where("rn = 1").drop("rn")
 
 
-def inverted_index(blocks: DataFrame, order="asc", seed: int = 42) -> DataFrame:
-    """(side, entity_id, ranks): the blocks of each entity as sorted (o, key digest) structs, the lists of the common-block rule."""
-    from .ordering import ordered
+#: Bytes of block lists that every executor may hold a copy of.
+BROADCAST_BYTES = 64 << 20
+
 
-    o = ordered(blocks, order, seed)
-    return o.groupBy("side", "entity_id").agg(F.sort_array(F.collect_set(F.struct("o", "block_key", F.xxhash64("block_key").alias("h")))).alias("ranks"))
+def inverted_index(offered: Offered) -> DataFrame:
+    """(side, entity_id, ranks): the places of each entity's blocks, sorted; the lists of the common-block rule."""
+    return offered.blocks.groupBy("side", "entity_id").agg(F.sort_array(F.collect_set("o")).alias("ranks"))
 
 
-def lowest_common_block(blocks: DataFrame, mode: str = "dirty", order="asc", how: str = "prefix", seed: int = 42) -> DataFrame:
+def lowest_common_block(offered: Offered, how: str = "auto") -> DataFrame:
     """A pair is compared in the first block that both entities share, by block lists and without any shuffle of pairs.
 
-    prefix: an entity carries into each of its blocks the digests of its earlier ones, and a pair stays if the two
-    prefixes are disjoint. intersect: it carries the whole list, and the first common entry must be the block itself.
+    lookup: an entity's list is in memory once, and a pair carries the two places of its block in the lists; it stays
+    if the parts before them are disjoint. For lists of at most BROADCAST_BYTES in all. prefix: an entity carries the
+    part of its list before a block into that block, for lists of any size, at a cost of the list's length squared.
+    intersect: it carries the whole list, and the first common entry must be the block itself.
     """
-    from .pairs import COLUMNS, enumerate_pairs
-
-    index = inverted_index(blocks, order, seed)
-    each = index.select("side", "entity_id", F.col("ranks"), F.posexplode("ranks").alias("at", "r"))
-    digest = F.transform(F.slice("ranks", 1, F.col("at")) if how == "prefix" else F.col("ranks"), lambda x: x.h)
-    carried = each.select("side", "entity_id", F.col("r.block_key").alias("block_key"), F.col("r.h").alias("h"), digest.alias("list"))
-    sizes = blocks.select("side", "entity_id", "block_key", "block_size")
-    rows = sizes.join(carried, ["side", "entity_id", "block_key"])
-    pairs = enumerate_pairs(rows, mode, order, seed, carry=["list", "h"])
+    if how not in ("auto", "lookup", "prefix", "intersect"):
+        raise ValueError("how must be auto, lookup, prefix or intersect")
+    index = written(inverted_index(offered), "index")
+    size = 8 * offered.entries + 64 * index.count()
+    if how == "auto":
+        how = "lookup" if size <= BROADCAST_BYTES else "prefix"
+    if how == "lookup" and size > BROADCAST_BYTES:
+        raise ValueError("the block lists are too large to look up; use prefix")
+    each = index.select("side", "entity_id", "ranks", F.posexplode("ranks").alias("at", "o"))
+
+    def sized(rows):
+        return rows.join(offered.heads.select("o", "block_size"), "o") if offered.largest > offered.tile else rows
+
+    if how == "lookup":
+        rows = sized(each.select("o", "side", "entity_id", "at"))
+        disjoint = (F.col("at_i") == 0) | (F.col("at_j") == 0)
+        left = index.where("side = 0") if offered.mode == "clean_clean" else index
+        right = index.where("side = 1") if offered.mode == "clean_clean" else index
+        pairs = offered.carrying(["at"], rows)
+        pairs = pairs.join(F.broadcast(left.select(F.col("entity_id").alias("i"), F.col("ranks").alias("x"))), "i")
+        pairs = pairs.join(F.broadcast(right.select(F.col("entity_id").alias("j"), F.col("ranks").alias("y"))), "j")
+        kept = pairs.where(disjoint | ~F.arrays_overlap(F.slice("x", F.lit(1), F.col("at_i")), F.slice("y", F.lit(1), F.col("at_j"))))
+        return kept.select("o", "i", "j")
+    carried = F.slice("ranks", F.lit(1), F.col("at")) if how == "prefix" else F.col("ranks")
+    pairs = offered.carrying(["list"], sized(each.select("o", "side", "entity_id", carried.alias("list"))))
     if how == "prefix":
-        kept = pairs.where(~F.arrays_overlap("list_i", "list_j"))
-    elif how == "intersect":
-        # lists keep the processing order, and array_intersect keeps its first argument's
-        kept = pairs.where(F.get(F.array_intersect("list_i", "list_j"), 0) == F.col("h_i"))
-    else:
-        raise ValueError("how must be prefix or intersect")
-    return kept.select(*COLUMNS)
-
-
-# -- Bloom sieves ----------------------------------------------------------------------------------------------------
-
-
-def bloom(pairs: DataFrame, p_max: float = 0.5, s: float | None = None, k: int | None = None, sizing: str = "published", engine: str = "sharded", shards: int = 64, family: str = "xxhash") -> DataFrame:
-    """Pairs that find a bit unset in one filter for s keys (the pairs offered, where None) at error p_max.
-
-    An insertion that changes no bit could as well be made, so the filter before any pair is the union of all earlier
-    ones, and a pair is accepted exactly if it is the first to touch one of its positions. relational: that, as one
-    aggregate. sharded: pairs dealt by hash, each shard a bitmap of its share of the bits over its sorted rows.
-    sequential: one filter over one sorted partition, as a reference for tests.
-    """
-    s = pairs.count() if s is None else s
-    if engine == "relational":
-        m, k = B.size(s, p_max, sizing, k)
-        return bloom_relational(pairs, m, k, family)
-    shards = 1 if engine == "sequential" else shards
-    if engine not in ENGINES:
-        raise ValueError(f"engine must be one of {', '.join(ENGINES)}")
-    m, k = B.size(s / shards, p_max, sizing, k)
-    return _sharded(pairs, shards, family, lambda: _OneFilter(m, k))
+        return pairs.where(~F.arrays_overlap("list_i", "list_j")).select("o", "i", "j")
+    # lists keep the processing order, and array_intersect keeps its first argument's
+    return pairs.where(F.get(F.array_intersect("list_i", "list_j"), 0) == F.col("o")).select("o", "i", "j")
 
 
-def bloom_relational(pairs: DataFrame, m: int, k: int, family: str = "md5", by_shard: int | None = None) -> DataFrame:
-    """First toucher of every position; distinct, as one pair may be first at several. No state and no sort."""
-    rest, lead = _first(pairs)
-    a, b = halves(F.col("i"), F.col("j"), family)
-    where = [shard(F.col("i"), F.col("j"), by_shard, family).alias("shard")] if by_shard else []
-    touched = pairs.select(*where, F.explode(positions(a, b, m, k)).alias("pos"), F.struct("o", "block_key", "i", "j", *[c for c in lead[2:]]).alias("f"))
-    first = touched.groupBy(*(["shard"] if by_shard else []), "pos").agg(F.min("f").alias("f"))
-    return first.select("f").distinct().select(*[F.col("f." + c).alias(c) for c in pairs.columns])
+# -- dictionaries ----------------------------------------------------------------------------------------------------
+#
+# A dictionary is what a shard keeps of the pairs seen so far: feed(a, b) takes the hashes of rows in order and tells
+# which are let through, report() gives (stages, bits, bytes held, bits set). Any class with these two will do.
 
 
-class _OneFilter:
-    """A filter's bits and the batch step: a row is accepted if it owns the first touch of an unset position."""
+class OneFilter:
+    """A Bloom filter in packed bits. A row is let through if it is the first to touch one of its positions."""
 
     def __init__(self, m: int, k: int):
-        self.m, self.k, self.bits, self.set = m, k, np.zeros(m, bool), 0
+        self.m, self.k, self.bits, self.set = m, k, np.zeros((m + 7) // 8, np.uint8), 0
 
     def positions(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        return (a[:, None] + np.arange(self.k, dtype=np.int64)[None] * b[:, None]) % self.m
+        a, b = a % self.m, b % self.m
+        return a[:, None] if self.k == 1 else (a[:, None] + np.arange(self.k, dtype=np.int64)[None] * b[:, None]) % self.m
+
+    def has(self, pos: np.ndarray) -> np.ndarray:
+        return (self.bits[pos >> 3] >> (pos & 7).astype(np.uint8)) & 1 == 1
 
     def owners(self, pos: np.ndarray) -> np.ndarray:
-        """For every flat entry of pos: whether it is the first here to touch a position unset so far."""
+        """For every entry of pos: whether it is the first here to touch a position unset so far."""
         flat = pos.ravel()
-        fresh = np.nonzero(~self.bits[flat])[0]
+        fresh = np.nonzero(~self.has(flat))[0]
         _, first = np.unique(flat[fresh], return_index=True)
         own = np.zeros(len(flat), bool)
         own[fresh[first]] = True
         return own.reshape(pos.shape)
 
+    def add(self, fresh: np.ndarray) -> None:
+        """Sets distinct positions that are unset."""
+        fresh = np.sort(fresh)
+        byte = fresh >> 3
+        at = np.nonzero(np.diff(byte, prepend=-1))[0]
+        if len(at):
+            self.bits[byte[at]] |= np.bitwise_or.reduceat(np.uint8(1) << (fresh & 7).astype(np.uint8), at)
+        self.set += len(fresh)
+
     def feed(self, a, b) -> np.ndarray:
         pos = self.positions(a, b)
         own = self.owners(pos)
-        self.bits[pos.ravel()] = True
+        self.add(pos[own])
         return own.any(1)
 
+    def report(self) -> tuple[int, int, int, int]:
+        return 1, self.m, self.bits.nbytes, self.set
 
-class _Growing:
+
+class Growing:
     """A list of filters: rows that an older one knows are dropped, the others go to the newest, cut where it is full."""
 
-    def __init__(self, plan: list[B.Stage], full_rule: str):
-        self.plan, self.rule, self.old, self.at = plan, full_rule, [], 0
+    def __init__(self, growth: B.Growth, full_rule: str):
+        self.growth, self.rule, self.all = growth, full_rule, []
         self._open()
 
     def _open(self):
-        st = self.plan[self.at]
-        self.now, self.accepted = _OneFilter(st.m, st.k), 0
+        self.stage = self.growth.stage(len(self.all))
+        self.all.append(OneFilter(self.stage.m, self.stage.k))
+        self.accepted = 0
 
-    def _known(self, a, b) -> np.ndarray:
-        out = np.zeros(len(a), bool)
-        for f in self.old:
-            out |= f.bits[f.positions(a, b)].all(1)
-        return out
+    def _unknown(self, a, b, rows) -> np.ndarray:
+        for f in self.all[:-1]:
+            rows = rows[~f.has(f.positions(a[rows], b[rows])).all(1)]
+        return rows
 
     def feed(self, a, b) -> np.ndarray:
         out, rows = np.zeros(len(a), bool), np.arange(len(a))
         while len(rows):
-            rows = rows[~self._known(a[rows], b[rows])]
-            f, st = self.now, self.plan[self.at]
+            rows = self._unknown(a, b, rows)
+            f, st = self.all[-1], self.stage
             pos = f.positions(a[rows], b[rows])
             own = f.owners(pos)
             gain = own.sum(1)
@@ -182,109 +185,184 @@ class _Growing:
                 over = f.set + np.cumsum(gain) >= st.limit
             else:
                 over = self.accepted + np.cumsum(gain > 0) >= st.s
-            stop = int(np.argmax(over)) + 1 if len(over) and over.any() else len(rows)
-            f.bits[pos[:stop].ravel()] = True
-            f.set += int(gain[:stop].sum())
+            full = bool(len(over) and over.any())
+            stop = int(np.argmax(over)) + 1 if full else len(rows)
+            f.add(pos[:stop][own[:stop]])
             self.accepted += int((gain[:stop] > 0).sum())
             out[rows[:stop][gain[:stop] > 0]] = True
-            if not (len(over) and over.any()):
+            if not full:
                 break
             rows = rows[stop:]
-            self.old.append(f)
-            self.at += 1
-            if self.at == len(self.plan):
-                raise ValueError("more stages than planned for")
             self._open()
         return out
 
+    def report(self) -> tuple[int, int, int, int]:
+        each = [f.report() for f in self.all]
+        return len(each), *(sum(x[k] for x in each) for k in (1, 2, 3))
+
+
+class KeySet:
+    """An exact set of the pairs' 112 hash bits, the baseline's dictionary in the place of a filter."""
+
+    def __init__(self):
+        self.keys: set[int] = set()
+
+    def feed(self, a, b) -> np.ndarray:
+        out = np.zeros(len(a), bool)
+        for n, key in enumerate(zip(a.tolist(), b.tolist(), strict=True)):
+            key = key[0] << 56 | key[1]
+            if key not in self.keys:
+                self.keys.add(key)
+                out[n] = True
+        return out
+
+    def report(self) -> tuple[int, int, int, int]:
+        each = sys.getsizeof(next(iter(self.keys))) if self.keys else 0
+        held = sys.getsizeof(self.keys) + each * len(self.keys)
+        return 1, 8 * held, held, len(self.keys)
 
-def _sharded(pairs: DataFrame, shards: int, family: str, new_state) -> DataFrame:
-    """Repeats are first reduced to one row a pair where that is cheap: before the shuffle, in each task."""
-    columns, schema = pairs.columns, pairs.schema
+
+REPORT = "shard int, offered long, accepted long, stages long, bits long, bytes long, set_bits long"
+
+
+def by_dictionary(pairs: DataFrame, new: Callable[[], object], shards: int, family: str = "xxhash", report: bool = False) -> DataFrame:
+    """The pairs that dictionaries let through, one from new() a shard; report: one row a shard on its dictionary instead.
+
+    Pairs are dealt to shards by their hash and sorted inside them: one shuffle, of pairs as they are offered, since a
+    shard's own dictionary is what drops the repeats.
+    """
+    columns, order = pairs.columns, order_of(pairs)
+    tasks = min(shards, MOST_TASKS)
+    rows = pairs.withColumn("__shard", shard(F.col("i"), F.col("j"), shards, family))
+    rows = rows.repartitionById(tasks, F.col("__shard") if tasks == shards else F.pmod("__shard", F.lit(tasks)))
     a, b = halves(F.col("i"), F.col("j"), family)
-    # a repeat never changes a filter, so only first occurrences need to travel
-    firsts = exact_set(pairs)
-    rows = firsts.withColumns({"__a": a, "__b": b, "__shard": shard(F.col("i"), F.col("j"), shards, family)})
-    rows = rows.repartitionById(shards, F.col("__shard")).sortWithinPartitions("__shard", *ORDER)
+    rows = rows.sortWithinPartitions("__shard", *order).withColumns({"__a": a, "__b": b})
 
     def step(batches):
-        now, state = None, None
+        now, state, n, kept = None, None, 0, 0
+
+        def summary():
+            return pa.RecordBatch.from_pydict(dict(zip(("shard", "offered", "accepted", "stages", "bits", "bytes", "set_bits"), ([x] for x in (now, n, kept, *state.report())), strict=True)), schema)
+
+        schema = pa.schema([("shard", pa.int32()), *((c, pa.int64()) for c in ("offered", "accepted", "stages", "bits", "bytes", "set_bits"))])
         for batch in batches:
-            shard_of = batch.column("__shard").to_numpy()
+            of = batch.column("__shard").to_numpy()
             ha, hb = batch.column("__a").to_numpy(), batch.column("__b").to_numpy()
-            keep = np.zeros(len(shard_of), bool)
-            cuts = np.concatenate([[0], np.nonzero(np.diff(shard_of))[0] + 1, [len(shard_of)]]) if len(shard_of) else []
+            keep = np.zeros(len(of), bool)
+            cuts = np.concatenate([[0], np.nonzero(np.diff(of))[0] + 1, [len(of)]]) if len(of) else []
             for x, y in zip(cuts[:-1], cuts[1:], strict=True):
-                if shard_of[x] != now:
-                    now, state = shard_of[x], new_state()
+                if of[x] != now:
+                    if report and state:
+                        yield summary()
+                    now, state, n, kept = int(of[x]), new(), 0, 0
                 keep[x:y] = state.feed(ha[x:y], hb[x:y])
-            yield batch.filter(pa.array(keep)).select(columns)
+                n, kept = n + int(y - x), kept + int(keep[x:y].sum())
+            if not report:
+                yield batch.select(columns).filter(pa.array(keep))
+        if report and state:
+            yield summary()
 
-    return rows.mapInArrow(step, schema)
+    return rows.mapInArrow(step, REPORT if report else pairs.schema)
 
 
-def scalable_bloom(pairs: DataFrame, s0: float | None = None, s0_fraction: float = 0.5, p0: float = 0.5, theta: float = 0.9, sigma: float = 2, tightening: str = "geometric", full_rule: str = "fill", sizing: str = "published", engine: str = "sharded", shards: int = 64, family: str = "xxhash", max_stages: int = 24) -> DataFrame:
-    """The same with a list of filters that grows: looked up in all, inserted into the newest.
+# -- Bloom sieves ----------------------------------------------------------------------------------------------------
 
-    s0 is the first capacity (s0_fraction of the pairs offered, where None). full_rule fill: a filter is full once its
-    error estimate reaches its bound; count: once it has accepted as many keys as its capacity.
+
+def bloom(pairs: DataFrame, p_max: float = 0.5, s: float | None = None, k: int | None = None, sizing: str = "published", engine: str = "sharded", shards: int | None = None, family: str = "xxhash", report: bool = False) -> DataFrame:
+    """Pairs that find a bit unset in one filter for s keys at error p_max.
+
+    An insertion that changes no bit could as well be made, so the filter before any pair is the union of all earlier
+    ones, and a pair is accepted exactly if it is the first to touch one of its positions. relational: that, as one
+    aggregate. sharded: pairs dealt by hash, each shard a bitmap of its share of the bits over its sorted rows.
+    sequential: one filter over one sorted partition, as a reference for tests. s comes from block sizes
+    (Offered.total); only where it is None are the pairs counted. shards: as the planner says for s, where None.
+    """
+    s = pairs.count() if s is None else s
+    if engine not in ENGINES:
+        raise ValueError(f"engine must be one of {', '.join(ENGINES)}")
+    if engine == "relational":
+        m, k = B.size(s, p_max, sizing, k)
+        return bloom_relational(pairs, m, k, family)
+    shards = 1 if engine == "sequential" else shards or planner.shards_for(s, p_max)
+    m, k = B.size(s / shards, p_max, sizing, k)
+    return by_dictionary(pairs, lambda: OneFilter(m, k), shards, family, report)
+
+
+def bloom_relational(pairs: DataFrame, m: int, k: int, family: str = "md5", by_shard: int | None = None) -> DataFrame:
+    """First toucher of every position; distinct, as one pair may be first at several. No state and no sort."""
+    rest, lead = _first(pairs)
+    a, b = halves(F.col("i"), F.col("j"), family)
+    where = [shard(F.col("i"), F.col("j"), by_shard, family).alias("shard")] if by_shard else []
+    pos, order = positions(a, b, m, k), order_of(pairs)
+    touched = pairs.select(*where, (F.explode(pos) if k > 1 else F.get(pos, 0)).alias("pos"), F.struct(*order, *[c for c in lead if c not in order]).alias("f"))
+    first = touched.groupBy(*(["shard"] if by_shard else []), "pos").agg(F.min("f").alias("f")).select("f")
+    return (first.distinct() if k > 1 else first).select(*[F.col("f." + c).alias(c) for c in pairs.columns])
+
+
+def scalable_bloom(pairs: DataFrame, s0: float | None = None, s0_fraction: float = 0.5, p0: float = 0.5, theta: float = 0.9, sigma: float = 2, tightening: str = "geometric", full_rule: str = "fill", sizing: str = "published", engine: str = "sharded", shards: int | None = None, family: str = "xxhash", report: bool = False) -> DataFrame:
+    """The same with a list of filters that grows as long as it has to: looked up in all, inserted into the newest.
+
+    s0 is the first capacity (s0_fraction of the pairs offered, which are counted, where None). full_rule fill: a
+    filter is full once its error estimate reaches its bound; count: once it has accepted as many keys as its capacity.
     """
     if full_rule not in ("fill", "count"):
         raise ValueError("full_rule must be fill or count")
+    if engine not in ENGINES:
+        raise ValueError(f"engine must be one of {', '.join(ENGINES)}")
     s0 = s0_fraction * pairs.count() if s0 is None else s0
     if engine == "relational":
-        return scalable_relational(pairs, B.stages(s0, p0, theta, sigma, tightening, sizing, max_stages), full_rule, family)[0]
-    shards = 1 if engine == "sequential" else shards
-    plan = B.stages(s0 / shards, p0, theta, sigma, tightening, sizing, max_stages)
-    return _sharded(pairs, shards, family, lambda: _Growing(plan, full_rule))
+        return scalable_relational(pairs, B.Growth(s0, p0, theta, sigma, tightening, sizing), full_rule, family)[0]
+    shards = 1 if engine == "sequential" else shards or planner.shards_for(s0 / s0_fraction, p0)
+    growth = B.Growth(s0 / shards, p0, theta, sigma, tightening, sizing)
+    return by_dictionary(pairs, lambda: Growing(growth, full_rule), shards, family, report)
 
 
-def _cut(rows: DataFrame, limit: float):
+def _cut(rows: DataFrame, limit: float, order: list[str]):
     """The order key at which the running sum of w reaches limit, or None; one partition of a range sort is looked into."""
-    table = written(rows.repartitionByRange(*ORDER).withColumn("part", F.spark_partition_id()), "cut")
+    table = written(rows.repartitionByRange(*order).withColumn("part", F.spark_partition_id()), "cut")
     total = 0
     for part, n in sorted(map(tuple, table.groupBy("part").agg(F.sum("w")).collect())):
         if total + n >= limit:
-            run_sum = F.sum("w").over(W.partitionBy("part").orderBy(*ORDER).rowsBetween(W.unboundedPreceding, 0))
+            run_sum = F.sum("w").over(W.partitionBy("part").orderBy(*order).rowsBetween(W.unboundedPreceding, 0))
             hit = table.where(F.col("part") == part).withColumn("run", run_sum + total).where(F.col("run") >= limit)
-            return hit.orderBy(*ORDER).select(*ORDER).first()
+            return hit.orderBy(*order).select(*order).first()
         total += n
     return None
 
 
-def scalable_relational(pairs: DataFrame, plan: list[B.Stage], full_rule: str = "fill", family: str = "md5") -> tuple[DataFrame, int]:
+def scalable_relational(pairs: DataFrame, growth: B.Growth, full_rule: str = "fill", family: str = "md5") -> tuple[DataFrame, int]:
     """(accepted pairs, number of stages) with one global list of filters: a round of aggregates for each stage.
 
     Filters that are full are sets of positions; a round drops what they know, lets first touches decide in the new
     one, and cuts where it is full.
     """
     a, b = halves(F.col("i"), F.col("j"), family)
-    left = written(exact_set(pairs).withColumns({"__a": a, "__b": b}), "left")
-    key, out = F.struct(*ORDER), None
-    for st in plan:
-        touched = left.select(*pairs.columns, F.explode(F.array_distinct(positions(F.col("__a"), F.col("__b"), st.m, st.k))).alias("pos"))
+    left, order = written(pairs.withColumns({"__a": a, "__b": b}), "left"), order_of(pairs)
+    types, key, out, n = dict(pairs.dtypes), F.struct(*order), None, 0
+    while True:
+        st = growth.stage(n)
+        here = F.array_distinct(positions(F.col("__a"), F.col("__b"), st.m, st.k))
+        touched = left.select(*pairs.columns, F.explode(here).alias("pos"))
         first = written(touched.groupBy("pos").agg(F.min(key).alias("f")), "first")
         owners = first.groupBy("f").agg(F.count("*").alias("bits")).select("f.*", "bits")
-        at = _cut(owners.select(*ORDER, (F.col("bits") if full_rule == "fill" else F.lit(1)).alias("w")), st.limit if full_rule == "fill" else st.s)
-        upto = F.lit(True) if at is None else F.struct(*ORDER) <= F.struct(*[F.lit(x).cast(t).alias(c) for c, x, t in zip(ORDER, at, ("long", "string", "long", "long"), strict=True)])
-        got = left.join(owners.where(upto).select(*ORDER), list(ORDER), "left_semi").select(*pairs.columns)
+        at = _cut(owners.select(*order, (F.col("bits") if full_rule == "fill" else F.lit(1)).alias("w")), st.limit if full_rule == "fill" else st.s, order)
+        upto = F.lit(True) if at is None else F.struct(*order) <= F.struct(*[F.lit(x).cast(types[c]).alias(c) for c, x in zip(order, at, strict=True)])
+        got = left.join(owners.where(upto).select(*order), order, "left_semi").select(*pairs.columns)
         out = got if out is None else out.unionByName(got)
+        n += 1
         if at is None:
-            return out, st.stage + 1
+            return out, n
         known = first.select("f.*", "pos").where(upto).select("pos")
         rest = left.where(~upto)
-        hits = rest.select(*ORDER, F.explode(F.array_distinct(positions(F.col("__a"), F.col("__b"), st.m, st.k))).alias("pos"), F.size(F.array_distinct(positions(F.col("__a"), F.col("__b"), st.m, st.k))).alias("of"))
-        seen = hits.join(known, "pos", "left_semi").groupBy(*ORDER, "of").count().where(F.col("count") == F.col("of"))
-        left = written(rest.join(seen.select(*ORDER), list(ORDER), "left_anti"), "left")
-    raise ValueError("more stages than planned for")
+        hits = rest.select(*order, F.explode(here).alias("pos"), F.size(here).alias("of"))
+        seen = hits.join(known, "pos", "left_semi").groupBy(*order, "of").count().where(F.col("count") == F.col("of"))
+        left = written(rest.join(seen.select(*order), order, "left_anti"), "left")
 
 
-def chain(blocks: DataFrame, mode: str = "dirty", order="asc", **options) -> DataFrame:
+def chain(offered: Offered, **options) -> DataFrame:
     """The common-block rule first, then a Bloom sieve: the same pairs as the Bloom sieve alone, and no repeat is shuffled."""
-    from .pairs import comparisons
-
-    options.setdefault("s", comparisons(blocks, mode))
-    return bloom(lowest_common_block(blocks, mode, order), **options)
+    options.setdefault("s", offered.total)
+    return bloom(lowest_common_block(offered), **options)
 
 
 # -- filters as values -----------------------------------------------------------------------------------------------
@@ -331,3 +409,123 @@ def weighted_edges(pairs: DataFrame, weight: str = "cbs", prune: str = "wep", to
     both = e.select("i", "j", "weight", F.explode(F.array("i", "j")).alias("e"))
     rn = F.row_number().over(W.partitionBy("e").orderBy(F.desc("weight"), "i", "j"))
     return both.withColumn("rn", rn).where(F.col("rn") <= top).select("i", "j", "weight").distinct()
+
+
+# -- layers of a pipeline --------------------------------------------------------------------------------------------
+
+
+class Sieve:
+    """A comparison-cleaning layer: select() gives the pairs (o, i, j) to compare, space() one row (bits, bytes, stages)
+    of the memory that it holds for them, over all shards."""
+
+    def select(self, offered: Offered) -> DataFrame:
+        raise NotImplementedError
+
+    def space(self, offered: Offered) -> DataFrame:
+        """Nothing is held, unless a sieve says otherwise."""
+        return offered.heads.limit(0).agg(*[F.lit(0).cast("long").alias(c) for c in ("bits", "bytes", "stages")])
+
+
+def _sum(report: DataFrame) -> DataFrame:
+    return report.agg(*[F.coalesce(x, F.lit(0)).cast("long").alias(c) for c, x in (("bits", F.sum("bits")), ("bytes", F.sum("bytes")), ("stages", F.max("stages")))])
+
+
+@dataclass(frozen=True)
+class Nothing(Sieve):
+    def select(self, offered: Offered) -> DataFrame:
+        return offered.pairs
+
+
+@dataclass(frozen=True)
+class HashSet(Sieve):
+    """All pairs seen. space() measures a set a shard, as a single machine would hold it."""
+
+    def select(self, offered: Offered) -> DataFrame:
+        return exact_set(offered.pairs)
+
+    def space(self, offered: Offered) -> DataFrame:
+        return _sum(by_dictionary(offered.pairs, KeySet, planner.shards_for(offered.total, 0.5), report=True))
+
+
+@dataclass(frozen=True)
+class CommonBlock(Sieve):
+    """space() is that of the block lists in memory: their entries, and a header a list."""
+
+    how: str = "auto"
+
+    def select(self, offered: Offered) -> DataFrame:
+        return lowest_common_block(offered, self.how)
+
+    def space(self, offered: Offered) -> DataFrame:
+        held = F.sum(8 * F.size("ranks") + 16)
+        return inverted_index(offered).agg((8 * held).cast("long").alias("bits"), held.cast("long").alias("bytes"), F.lit(1).cast("long").alias("stages"))
+
+
+@dataclass(frozen=True)
+class Bloom(Sieve):
+    """One filter, for the pairs offered unless s says otherwise."""
+
+    p_max: float = 0.5
+    s: float | None = None
+    k: int | None = None
+    sizing: str = "published"
+    engine: str = "sharded"
+    shards: int | None = None
+    family: str = "xxhash"
+
+    def _run(self, offered: Offered, **more) -> DataFrame:
+        s = max(1, offered.total) if self.s is None else self.s
+        return bloom(offered.pairs, self.p_max, s, self.k, self.sizing, self.engine, self.shards, self.family, **more)
+
+    def select(self, offered: Offered) -> DataFrame:
+        return self._run(offered)
+
+    def space(self, offered: Offered) -> DataFrame:
+        return _sum(self._run(offered, report=True))
+
+
+@dataclass(frozen=True)
+class Scalable(Sieve):
+    """A list of filters that grows, from a share of the pairs offered or from s0."""
+
+    s0_fraction: float = 0.5
+    p0: float = 0.5
+    s0: float | None = None
+    theta: float = 0.9
+    sigma: float = 2
+    tightening: str = "geometric"
+    full_rule: str = "fill"
+    sizing: str = "published"
+    engine: str = "sharded"
+    shards: int | None = None
+    family: str = "xxhash"
+
+    def _run(self, offered: Offered, **more) -> DataFrame:
+        total = max(1, offered.total)
+        s0 = self.s0_fraction * total if self.s0 is None else self.s0
+        shards = self.shards or planner.shards_for(total, self.p0)
+        return scalable_bloom(offered.pairs, s0, self.s0_fraction, self.p0, self.theta, self.sigma, self.tightening, self.full_rule, self.sizing, self.engine, shards, self.family, **more)
+
+    def select(self, offered: Offered) -> DataFrame:
+        return self._run(offered)
+
+    def space(self, offered: Offered) -> DataFrame:
+        return _sum(self._run(offered, report=True))
+
+
+@dataclass(frozen=True)
+class Dictionary(Sieve):
+    """Any other dictionary: new() makes an empty one with feed(a, b) and report()."""
+
+    new: Callable[[], object]
+    shards: int | None = None
+    family: str = "xxhash"
+
+    def _run(self, offered: Offered, report: bool) -> DataFrame:
+        return by_dictionary(offered.pairs, self.new, self.shards or planner.shards_for(offered.total, 0.5), self.family, report)
+
+    def select(self, offered: Offered) -> DataFrame:
+        return self._run(offered, False)
+
+    def space(self, offered: Offered) -> DataFrame:
+        return _sum(self._run(offered, True))

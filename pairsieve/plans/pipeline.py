@@ -1,4 +1,4 @@
-"""Build, clean, order, sieve, match: one lazy plan."""
+"""Build, clean, order, sieve, match."""
 
 from __future__ import annotations
 
@@ -8,29 +8,31 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 
 from ..operators import blocking, cleaning, match, sieves
-from ..operators.pairs import enumerate_pairs
+from ..operators.pairs import Offered, offer
+from .scratch import written
 
 
 @dataclass
 class Pipeline:
-    """Each layer is a function of DataFrames and may be replaced."""
+    """Each layer may be replaced. Blocks are built once and written; all from the pairs on is one lazy plan."""
 
     mode: str = "dirty"
     build: Callable[[DataFrame], DataFrame] = blocking.token_blocks
     clean: Callable[[DataFrame], DataFrame] | None = None
     order: str = "asc"
-    sieve: Callable[[DataFrame], DataFrame] = sieves.bloom
+    sieve: sieves.Sieve = sieves.Bloom()  # noqa: RUF009 (frozen)
     fn: str = "jaccard"
     threshold: float = 0.5
     layers: dict[str, DataFrame] = field(default_factory=dict)
+    offered: Offered | None = None
 
     def run(self, profiles: DataFrame) -> DataFrame:
-        blocks = self.build(profiles)
+        blocks = written(self.build(profiles), "built")
         cleaned = self.clean(blocks) if self.clean else cleaning.purge(blocks, self.mode)
-        pairs = enumerate_pairs(cleaned, self.mode, self.order)
-        accepted = self.sieve(pairs)
+        self.offered = offer(cleaned, self.mode, self.order)
+        accepted = self.sieve.select(self.offered)
         matches = match.decide(accepted, profiles, self.fn, self.threshold, mode=self.mode)
-        self.layers = {"blocks": blocks, "cleaned": cleaned, "pairs": pairs, "accepted": accepted, "matches": matches}
+        self.layers = {"blocks": blocks, "cleaned": cleaned, "pairs": self.offered.pairs, "accepted": accepted, "matches": matches}
         return matches.where("is_match")
 
     def explain(self, layer: str = "matches") -> None:

@@ -8,8 +8,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import blocking, cleaning
-from ..operators.pairs import enumerate_pairs
+from ..operators.pairs import Offered, enumerate_pairs, offer
 from ..sources import load
+from .scratch import written
 
 
 @dataclass(frozen=True)
@@ -36,9 +37,13 @@ class Setting:
         return out
 
     def blocks(self, spark: SparkSession, folder: str) -> DataFrame:
+        """Cleaned blocks; what profiles give is written once, so that texts are not read again for block sizes."""
         p = self.profiles(spark, folder)
         b = blocking.line_blocks(p, 20) if self.keys == "lines" else blocking.token_blocks(p)
-        return cleaning.purge(b, self.mode, self.cap)
+        return cleaning.purge(written(b, "built"), self.mode, self.cap)
+
+    def offered(self, spark: SparkSession, folder: str, order="asc") -> Offered:
+        return offer(self.blocks(spark, folder), self.mode, order)
 
     def pairs(self, spark: SparkSession, folder: str, order="asc") -> DataFrame:
         return enumerate_pairs(self.blocks(spark, folder), self.mode, order)
@@ -65,8 +70,6 @@ def truth(spark: SparkSession, folder: str, setting: Setting, threshold: float =
     Two sets with Jaccard t share one of the rarest few words of each, so candidates come from an equi-join on those,
     with a bound on the sizes, and no pair is missed.
     """
-    from ..plans.scratch import written
-
     p = setting.profiles(spark, folder)
     two = setting.tables == ("documents", "benchmark")
     word = p.select("entity_id", "side", F.size("tokens").alias("n"), F.explode("tokens").alias("t"))

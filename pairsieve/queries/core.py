@@ -31,6 +31,10 @@ def _pairs(df):
     return df.select("block_key", "i", "j")
 
 
+def _keyed(offered, accepted):
+    return _pairs(offered.keyed(accepted))
+
+
 @query("m1_token_blocks", f"WITH {sql.blocks('S6')} SELECT k AS block_key, e AS entity_id, side FROM rb")
 def m1(spark, d):
     return _small(blocking.token_blocks(docs_profiles(spark, d)))
@@ -86,7 +90,8 @@ def m3b(spark, d):
 
 @query("m3c_pairs_tiled", f"WITH {sql.pairs('S5')} SELECT k AS block_key, i, j FROM p")
 def m3c(spark, d):
-    return _pairs(pairs.enumerate_pairs(S5.blocks(spark, d), "dirty", tile=3))
+    off = pairs.offer(S5.blocks(spark, d), "dirty", tile=3)
+    return _keyed(off, off.pairs)
 
 
 @query("m3c_pairs_tiled_clean", f"WITH {sql.pairs('S3')} SELECT k AS block_key, i, j FROM p")
@@ -99,13 +104,15 @@ for _how, _o in (("asc", "x.size"), ("desc", "-x.size"), ("random", _RANDOM)):
 
     @query(f"m4_order_{_how}", f"WITH {sql.pairs('S5', _o)}, {sql.first()} SELECT k AS block_key, i, j FROM u")
     def m4(spark, d, how=_how):
-        return _pairs(sieves.exact_set(S5.pairs(spark, d, how)))
+        off = S5.offered(spark, d, how)
+        return _keyed(off, sieves.exact_set(off.pairs))
 
 
 @query("m4d_order_by_column", f"WITH {sql.pairs('S5', 'length(x.k)')}, {sql.first()} SELECT k AS block_key, i, j FROM u")
 def m4d(spark, d):
     b = S5.blocks(spark, d).withColumn("n", F.length("block_key"))
-    return _pairs(sieves.exact_set(pairs.enumerate_pairs(b, "dirty", ordering.by("n"))))
+    off = pairs.offer(b, "dirty", ordering.by("n"))
+    return _keyed(off, sieves.exact_set(off.pairs))
 
 
 @query("m5_pair_key", f"WITH {sql.pairs('S5')} SELECT i, j, i * 1000 + j AS affine, (i + j) * (i + j + 1) // 2 + j AS cantor, md5(i || ':' || j) AS digest FROM p")
@@ -116,8 +123,8 @@ def m5(spark, d):
 
 def _bloom(name, p, engine, shards=None):
     def run(spark, d):
-        s = SETTINGS[name]
-        return _pairs(sieves.bloom(written(s.pairs(spark, d), "pairs"), p, engine=engine, shards=shards or 1, family="md5"))
+        off = SETTINGS[name].offered(spark, d)
+        return _keyed(off, sieves.Bloom(p, engine=engine, shards=shards, family="md5").select(off))
 
     return run
 
@@ -132,7 +139,8 @@ for _name, _set, _p, _engine, _shards in (
 
 @query("m7_chain", f"WITH {sql.pairs('S5')}, {sql.bloom(0.5, 1)} SELECT k AS block_key, i, j FROM acc")
 def m7_chain(spark, d):
-    return _pairs(sieves.chain(S5.blocks(spark, d), p_max=0.5, engine="relational", family="md5"))
+    off = S5.offered(spark, d)
+    return _keyed(off, sieves.chain(off, p_max=0.5, engine="relational", family="md5"))
 
 
 @query("m7_build_probe", f"WITH {sql.pairs('S5')}, {sql.first()}, q AS (SELECT i, j, {sql.HALVES} FROM u), f AS (SELECT DISTINCT (ha + g * hb) % 40000 AS pos FROM q, range(3) r(g) WHERE i % 2 = 0), e AS (SELECT i, j, (ha + g * hb) % 40000 AS pos FROM q, range(3) r(g)) SELECT i, j, bool_and(pos IN (SELECT pos FROM f)) AS maybe FROM e GROUP BY i, j")
@@ -158,7 +166,8 @@ def m9(spark, d):
 
 def _scalable(name, f, p, engine, **kw):
     def run(spark, d):
-        return _pairs(sieves.scalable_bloom(written(SETTINGS[name].pairs(spark, d), "pairs"), s0_fraction=f, p0=p, engine=engine, family="md5", **kw))
+        off = SETTINGS[name].offered(spark, d)
+        return _keyed(off, sieves.Scalable(f, p, engine=engine, family="md5", **kw).select(off))
 
     return run
 
@@ -167,9 +176,10 @@ for _name, _set, _f, _p, _n, _engine, _kw in (
     ("m10_scalable_star", "S5", 0.5, 0.5, 3, "relational", {}), ("m10_scalable_sequential", "S5", 0.5, 0.5, 3, "sequential", {}),
     ("m10_scalable_s10_p30", "S5", 0.1, 0.3, 4, "sequential", {}), ("m10_scalable_s1", "S1", 0.5, 0.5, 2, "sequential", {}),
     ("m10_scalable_sigma1", "S5", 0.5, 0.3, 5, "sequential", {"sigma": 1}), ("m10_scalable_printed", "S5", 0.5, 0.5, 3, "sequential", {"tightening": "printed"}),
-    ("m10_scalable_count", "S5", 0.5, 0.5, 3, "sequential", {"full_rule": "count"}),
+    ("m10_scalable_count", "S5", 0.5, 0.5, 3, "sequential", {"full_rule": "count"}), ("m10_scalable_sharded", "S5", 0.1, 0.5, 5, "sharded", {"shards": 8}),
+    ("m10_scalable_many_stages", "S5", 0.02, 0.5, 32, "sequential", {"sigma": 1}),
 ):
-    _sql = sql.scalable(_f, _p, _n, sigma=_kw.get("sigma", 2), tightening=_kw.get("tightening", "geometric"), rule=_kw.get("full_rule", "fill"))
+    _sql = sql.scalable(_f, _p, _n, sigma=_kw.get("sigma", 2), tightening=_kw.get("tightening", "geometric"), rule=_kw.get("full_rule", "fill"), shards=_kw.get("shards"))
     query(_name, f"WITH {sql.pairs(_set)}, {_sql} SELECT k AS block_key, i, j FROM acc")(_scalable(_set, _f, _p, _engine, **_kw))
 
 
@@ -208,7 +218,7 @@ for _fn, _e in (
         return match.decide(sieves.exact_set(S5.pairs(spark, d)), docs_profiles(spark, d), fn).select("i", "j", "is_match", "score")
 
 
-_VP = "SELECT x.vec_id AS i, y.vec_id AS j, round({e}, 9) AS score FROM embeddings x JOIN embeddings y ON x.label = y.label AND x.vec_id < y.vec_id WHERE x.vec_id % 10 = 0"
+_VP = "SELECT x.vec_id AS i, y.vec_id AS j, round({e}, 9) AS score FROM embeddings x JOIN embeddings y ON x.label = y.label AND x.vec_id < y.vec_id"
 
 
 @query("m13_cosine", _VP.format(e="list_cosine_similarity(x.embedding::DOUBLE[], y.embedding::DOUBLE[])"))
@@ -217,7 +227,7 @@ def m13_cosine(spark, d):
 
     v = load(spark, d, "embeddings")
     x, y = v.select(F.col("vec_id").alias("i"), F.col("embedding").alias("x"), "label"), v.select(F.col("vec_id").alias("j"), F.col("embedding").alias("y"), "label")
-    return x.where("i % 10 = 0").join(y, "label").where("i < j").select("i", "j", F.round(cosine(F.col("x"), F.col("y")), 9).alias("score"))
+    return x.join(y, "label").where("i < j").select("i", "j", F.round(cosine(F.col("x"), F.col("y")), 9).alias("score"))
 
 
 @query("m13_levenshtein", "SELECT x.s_suppkey AS i, y.s_suppkey AS j, round(1 - levenshtein(x.s_name, y.s_name) / greatest(length(x.s_name), length(y.s_name))::DOUBLE, 9) AS score FROM supplier x JOIN supplier y ON x.s_nationkey = y.s_nationkey AND x.s_suppkey < y.s_suppkey")
@@ -240,25 +250,42 @@ def m14(spark, d):
 
 @query("m15_pipeline", f"WITH {sql.pairs('S5')}, {sql.bloom(0.5, 1)}, {sql.truth()} SELECT acc.i, acc.j FROM acc JOIN tr ON tr.i = acc.i AND tr.j = acc.j")
 def m15(spark, d):
-    pipe = Pipeline(build=lambda p: blocking.line_blocks(p, 20), sieve=lambda p: sieves.bloom(p, 0.5, engine="relational", family="md5"))
+    pipe = Pipeline(build=lambda p: blocking.line_blocks(p, 20), sieve=sieves.Bloom(0.5, engine="relational", family="md5"))
     return pipe.run(docs_profiles(spark, d)).select("i", "j")
 
 
-@query("m16_presets")
+_M16 = f"SELECT * FROM (WITH {sql.pairs('S5')}, {sql.bloom(0.5, 1, 64)} SELECT 'bloom' AS sieve, count(*) AS accepted FROM acc) UNION ALL SELECT * FROM (WITH {sql.pairs('S5')}, {sql.scalable(0.5, 0.5, 4, shards=64)} SELECT 'scalable' AS sieve, count(*) AS accepted FROM acc)"
+
+
+@query("m16_presets", _M16)
 def m16(spark, d):
-    p = written(S5.pairs(spark, d), "pairs")
-    a, b = presets.bloom_star(p).withColumn("sieve", F.lit("bloom")), presets.scalable_star(p).withColumn("sieve", F.lit("scalable"))
-    return a.unionByName(b).groupBy("sieve").agg(F.count("*").alias("accepted"))
+    off = S5.offered(spark, d)
+    each = {"bloom": presets.bloom_star(family="md5"), "scalable": presets.scalable_star(family="md5")}
+    a, b = (sieve.select(off).agg(F.lit(name).alias("sieve"), F.count("*").alias("accepted")) for name, sieve in each.items())
+    return a.unionByName(b)
 
 
-@query("m17_expected")
+_M17 = " UNION ALL ".join(
+    f"SELECT {q}::DOUBLE AS p, round((SELECT sum(1 - pow(1 - exp(-{B.hashes(q)} * (x + 0.5::DOUBLE) * (u.c / 2000.0::DOUBLE) / m), {B.hashes(q)})) * u.c / 2000.0::DOUBLE FROM range(2000) r(x)), 1) AS expected, (SELECT count(*) FROM (WITH {sql.pairs('S5')}, {sql.bloom(q, B.hashes(q))} SELECT 1 FROM acc)) AS accepted "
+    f"FROM (WITH {sql.pairs('S5')} SELECT {sql.bits('count(*)', q)} AS m, count(DISTINCT (i, j)) AS c FROM p) u"
+    for q in (0.1, 0.5, 0.8)
+)
+
+
+@query("m17_expected", _M17)
 def m17(spark, d):
-    p = written(S5.pairs(spark, d), "pairs")
-    n, u = p.count(), measures.redundancy(p).first()["distinct_pairs"]
-    rows = [(q, B.expected_accepted(u, *B.size(n, q)), sieves.bloom(p, q, s=n, engine="relational", family="md5").count()) for q in (0.1, 0.5, 0.8)]
+    off = S5.offered(spark, d)
+    u = sieves.exact_set(off.pairs).count()
+    rows = [(q, B.expected_accepted(u, *B.size(off.total, q)), sieves.Bloom(q, engine="relational", family="md5").select(off).count()) for q in (0.1, 0.5, 0.8)]
     return spark.createDataFrame([(q, round(e, 1), a) for q, e, a in rows], "p double, expected double, accepted long")
 
 
+@query("m6_other_dictionary", f"WITH {sql.pairs('S5')}, {sql.first()} SELECT k AS block_key, i, j FROM u")
+def m6(spark, d):
+    off = S5.offered(spark, d)
+    return _keyed(off, sieves.Dictionary(sieves.KeySet, shards=16).select(off))
+
+
 # -- baselines -------------------------------------------------------------------------------------------------------
 
 _FIRST5 = f"WITH {sql.pairs('S5')}, {sql.first()} SELECT k AS block_key, i, j FROM u"
@@ -266,7 +293,8 @@ _FIRST5 = f"WITH {sql.pairs('S5')}, {sql.first()} SELECT k AS block_key, i, j FR
 
 @query("b1_hash_set", _FIRST5)
 def b1(spark, d):
-    return _pairs(sieves.exact_set(S5.pairs(spark, d)))
+    off = S5.offered(spark, d)
+    return _keyed(off, sieves.HashSet().select(off))
 
 
 @query("b1_hash_set_window", _FIRST5)
@@ -274,24 +302,24 @@ def b1w(spark, d):
     return _pairs(sieves.exact_set_window(S5.pairs(spark, d)))
 
 
-@query("b2_lowest_common_prefix", _FIRST5)
-def b2p(spark, d):
-    return _pairs(sieves.lowest_common_block(S5.blocks(spark, d)))
-
+for _how in ("lookup", "prefix", "intersect"):
 
-@query("b2_lowest_common_intersect", _FIRST5)
-def b2i(spark, d):
-    return _pairs(sieves.lowest_common_block(S5.blocks(spark, d), how="intersect"))
+    @query(f"b2_lowest_common_{_how}", _FIRST5)
+    def b2(spark, d, how=_how):
+        off = S5.offered(spark, d)
+        return _keyed(off, sieves.CommonBlock(how).select(off))
 
 
 @query("b2_lowest_common_clean", f"WITH {sql.pairs('S1')}, {sql.first()} SELECT k AS block_key, i, j FROM u")
 def b2c(spark, d):
-    return _pairs(sieves.lowest_common_block(SETTINGS["S1"].blocks(spark, d), "clean_clean"))
+    off = SETTINGS["S1"].offered(spark, d)
+    return _keyed(off, sieves.CommonBlock().select(off))
 
 
 @query("b3_nothing", f"WITH {sql.pairs('S5')} SELECT k AS block_key, i, j FROM p")
 def b3(spark, d):
-    return _pairs(sieves.none(S5.pairs(spark, d)))
+    off = S5.offered(spark, d)
+    return _keyed(off, sieves.Nothing().select(off))
 
 
 @query("b4_brute_force", "SELECT x.item_id AS i, y.item_id AS j FROM benchmark x JOIN benchmark y ON x.item_id < y.item_id")
@@ -513,4 +541,5 @@ def w11(spark, d):
 
 @query("w12_tiny_error", _FIRST5)
 def w12(spark, d):
-    return _pairs(sieves.bloom(written(S5.pairs(spark, d), "pairs"), 1e-9, engine="sharded", shards=8))
+    off = S5.offered(spark, d)
+    return _keyed(off, sieves.Bloom(1e-9, shards=8).select(off))

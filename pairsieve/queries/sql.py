@@ -51,28 +51,34 @@ def bloom(p: float, k: int, shards: int | None = None) -> str:
     )
 
 
-def scalable(s0: float, p0: float, n: int, theta: float = 0.9, sigma: int = 2, tightening: str = "geometric", rule: str = "fill") -> str:
-    """acc(o, k, i, j) of a list of n filters, one group of CTEs a stage."""
+def scalable(s0: float, p0: float, n: int, theta: float = 0.9, sigma: int = 2, tightening: str = "geometric", rule: str = "fill", shards: int | None = None) -> str:
+    """acc(o, k, i, j) of a list of n filters by shard, one group of CTEs a stage; sp(stages, bits) of the lists, all shards together."""
     from ..functions.bloom import hashes
 
-    out = [first(), f"w AS (SELECT *, row_number() OVER (ORDER BY o, k, i, j) AS n, {HALVES} FROM u)", "c0 AS (SELECT n, ha, hb FROM w)"]
+    shard = f"('0x' || substr(md5(i || ':' || j), 29, 4))::BIGINT % {shards}" if shards else "0"
+    out = [first(), f"v AS (SELECT *, {shard} AS sh FROM u)", f"w AS (SELECT *, row_number() OVER (PARTITION BY sh ORDER BY o, k, i, j) AS n, {HALVES} FROM v)", "c0 AS (SELECT sh, n, ha, hb FROM w)"]
     for i in range(n):
         p = p0 * theta ** (i if tightening == "geometric" else max(0, i - 1))
         k, lit = hashes(p), f"CAST('{p!r}' AS DOUBLE)"
-        s = f"{s0!r}::DOUBLE * count(*) * {sigma ** i}"
+        s = f"{s0!r}::DOUBLE * count(*) / {shards or 1} * {sigma ** i}"
         full = f"m * pow({lit}, 1.0 / {k})" if rule == "fill" else f"(SELECT {s} FROM p)"
         weight = "count(*)" if rule == "fill" else "1"
         out += [
             f"m{i} AS (SELECT ceil(1.44::DOUBLE * ({s}) * log2(1 / {lit}))::BIGINT AS m FROM p)",
-            f"t{i} AS (SELECT DISTINCT n, (ha + q * hb) % m AS pos FROM c{i}, m{i}, range({k}) r(q))",
-            f"f{i} AS (SELECT pos, min(n) AS n FROM t{i} GROUP BY pos)",
-            f"r{i} AS (SELECT n, sum(g) OVER (ORDER BY n) AS run FROM (SELECT n, {weight} AS g FROM f{i} GROUP BY n))",
-            f"x{i} AS (SELECT coalesce(min(n) FILTER (run >= {full}), 1::BIGINT << 60) AS cut FROM r{i}, m{i})",
-            f"a{i} AS (SELECT DISTINCT f{i}.n FROM f{i}, x{i} WHERE f{i}.n <= cut)",
-            f"c{i + 1} AS (SELECT c.* FROM c{i} c, x{i} WHERE c.n > cut AND EXISTS (SELECT 1 FROM t{i} t WHERE t.n = c.n AND t.pos NOT IN (SELECT pos FROM f{i}, x{i} WHERE f{i}.n <= cut)))",
+            f"t{i} AS (SELECT DISTINCT sh, n, (ha % m + q * (hb % m)) % m AS pos FROM c{i}, m{i}, range({k}) r(q))",
+            f"f{i} AS (SELECT sh, pos, min(n) AS n FROM t{i} GROUP BY sh, pos)",
+            f"r{i} AS (SELECT sh, n, sum(g) OVER (PARTITION BY sh ORDER BY n) AS run FROM (SELECT sh, n, {weight} AS g FROM f{i} GROUP BY sh, n))",
+            f"x{i} AS (SELECT sh, coalesce(min(n) FILTER (run >= {full}), 1::BIGINT << 60) AS cut FROM r{i}, m{i} GROUP BY sh)",
+            f"g{i} AS (SELECT f{i}.* FROM f{i} JOIN x{i} ON f{i}.sh = x{i}.sh WHERE n <= cut)",
+            f"a{i} AS (SELECT DISTINCT sh, n FROM g{i})",
+            f"e{i} AS (SELECT t.sh, t.n FROM t{i} t LEFT JOIN g{i} g ON g.sh = t.sh AND g.pos = t.pos GROUP BY t.sh, t.n HAVING count(*) > count(g.pos))",
+            f"c{i + 1} AS (SELECT c.* FROM c{i} c JOIN x{i} ON c.sh = x{i}.sh JOIN e{i} e ON e.sh = c.sh AND e.n = c.n WHERE c.n > cut)",
         ]
-    got = " UNION ALL ".join(f"SELECT n FROM a{i}" for i in range(n))
-    return ", ".join(out) + f", acc AS (SELECT o, k, i, j FROM w WHERE n IN ({got}))"
+    got = " UNION ALL ".join(f"SELECT sh, n FROM a{i}" for i in range(n))
+    # the next filter is there once one is full
+    opened = " UNION ALL ".join(["SELECT 0 AS st, sh FROM (SELECT DISTINCT sh FROM w)", *[f"SELECT {i + 1} AS st, sh FROM x{i} WHERE cut < 1::BIGINT << 60" for i in range(n - 1)]])
+    sizes = " UNION ALL ".join(f"SELECT {i} AS st, m FROM m{i}" for i in range(n))
+    return ", ".join(out) + f", ga AS ({got}), acc AS (SELECT o, k, i, j FROM w SEMI JOIN ga ON w.sh = ga.sh AND w.n = ga.n), sp AS (SELECT max(st) + 1 AS stages, sum(m)::BIGINT AS bits FROM ({opened}) op JOIN ({sizes}) sz USING (st))"
 
 
 def truth(name: str = "S5", t: float = 0.5) -> str:

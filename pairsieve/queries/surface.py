@@ -28,9 +28,9 @@ def p5(spark, d):
 # -- scans -----------------------------------------------------------------------------------------------------------
 
 
-@query("o1_scan_pruned", "SELECT doc_id, source FROM documents WHERE lang = 'fr' AND doc_id < 500")
+@query("o1_scan_pruned", "SELECT doc_id, source FROM documents WHERE lang = 'fr' AND n_chars >= 300")
 def o1(spark, d):
-    return load(spark, d, "documents", ["doc_id", "source", "lang"]).where("lang = 'fr' AND doc_id < 500").select("doc_id", "source")
+    return load(spark, d, "documents", ["doc_id", "source", "lang", "n_chars"]).where("lang = 'fr' AND n_chars >= 300").select("doc_id", "source")
 
 
 @query("o2_json_csv_orc", "SELECT c_custkey, c_name FROM customer")
@@ -99,9 +99,9 @@ def o14(spark, d):
     return load(spark, d, "documents", ["doc_id", "lang"]).sampleBy("lang", {"en": 0.1, "fr": 0.5, "de": 0.5, "es": 0.5}, seed=42)
 
 
-@query("o15_posexplode", "SELECT doc_id, g - 1 AS pos, w[g] AS word FROM (SELECT doc_id, string_split(substr(text, 1, 60), ' ') AS w, unnest(range(1, len(string_split(substr(text, 1, 60), ' ')) + 1)) AS g FROM documents)")
+@query("o15_posexplode", "SELECT doc_id, g - 1 AS pos, w[g] AS word FROM (SELECT doc_id, string_split(text, ' ') AS w, unnest(range(1, len(string_split(text, ' ')) + 1)) AS g FROM documents)")
 def o15(spark, d):
-    w = F.split(F.substring("text", 1, 60), " ")
+    w = F.split("text", " ")
     return load(spark, d, "documents", ["doc_id", "text"]).select("doc_id", F.posexplode(w).alias("pos", "word")).withColumn("pos", F.col("pos").cast("long"))
 
 
@@ -206,8 +206,9 @@ def a1(spark, d):
 
 @query("a2_inverted_index", f"WITH {sql.blocks('S5')} SELECT e AS entity_id, count(*) AS n_blocks, min(size)::BIGINT AS smallest FROM b GROUP BY e")
 def a2(spark, d):
-    i = sieves.inverted_index(S5.blocks(spark, d))
-    return i.select("entity_id", F.size("ranks").cast("long").alias("n_blocks"), F.get("ranks", 0).o.alias("smallest"))
+    off = S5.offered(spark, d)
+    i = sieves.inverted_index(off).select("entity_id", F.size("ranks").cast("long").alias("n_blocks"), F.get("ranks", 0).alias("o"))
+    return i.join(off.heads.select("o", F.col("block_size").alias("smallest")), "o").drop("o")
 
 
 @query("a2_block_lists", f"WITH {sql.blocks('S5')} SELECT k AS block_key, string_agg(e::VARCHAR, ',' ORDER BY e) AS members FROM b GROUP BY k")

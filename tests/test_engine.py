@@ -4,6 +4,7 @@ import math
 from itertools import combinations
 
 import pytest
+import xxhash
 
 from pairsieve.functions import bloom as B
 from pairsieve.operators import blocking, cleaning, match, pairs, sieves
@@ -19,8 +20,8 @@ def blocks_of(spark, lists, sides=None):
     return spark.createDataFrame(rows, "block_key string, entity_id long, side int")
 
 
-def keyed(df):
-    return sorted((r.block_key, r.i, r.j) for r in df.collect())
+def keyed(df, offered=None):
+    return sorted((r.block_key, r.i, r.j) for r in (offered.keyed(df) if offered else df).collect())
 
 
 @pytest.fixture(scope="module")
@@ -79,15 +80,22 @@ def test_tiny_dirty(spark):
     want = [("a", 1, 2), ("b", 1, 3), ("b", 2, 3), ("c", 1, 4), ("c", 2, 4), ("c", 3, 4)]
     assert p.count() == 10 and pairs.comparisons(b) == 10
     assert measures.redundancy(p).first()["redundancy"] == pytest.approx(0.4)
-    for got in (sieves.exact_set(p), sieves.exact_set_window(p), sieves.lowest_common_block(b), sieves.lowest_common_block(b, how="intersect"), sieves.bloom(p, 1e-9, engine="sharded", shards=4)):
+    for got in (sieves.exact_set(p), sieves.exact_set_window(p), sieves.bloom(p, 1e-9, engine="sharded", shards=4)):
         assert keyed(got) == want
+    off = pairs.offer(b)
+    assert (off.total, off.largest, off.entries) == (10, 4, 9)
+    for sieve in (sieves.HashSet(), *map(sieves.CommonBlock, ("lookup", "prefix", "intersect")), sieves.Bloom(1e-9), sieves.Scalable(p0=1e-9), sieves.Dictionary(sieves.KeySet, 3)):
+        assert keyed(sieve.select(off), off) == want
+    assert sieves.Nothing().select(off).count() == 10
 
 
 def test_tiny_two_sources(spark):
     b = cleaning.purge(blocks_of(spark, {"a": [1, 5], "b": [1, 2, 5], "c": [1, 2]}, {5: 1}), "clean_clean")
     p = pairs.enumerate_pairs(b, "clean_clean")
     assert keyed(p) == [("a", 1, 5), ("b", 1, 5), ("b", 2, 5)]
-    assert keyed(sieves.lowest_common_block(b, "clean_clean")) == keyed(sieves.exact_set(p)) == [("a", 1, 5), ("b", 2, 5)]
+    off = pairs.offer(b, "clean_clean")
+    for how in ("lookup", "prefix", "intersect"):
+        assert keyed(sieves.lowest_common_block(off, how), off) == keyed(sieves.exact_set(p)) == [("a", 1, 5), ("b", 2, 5)]
 
 
 def test_orders(spark):
@@ -102,7 +110,8 @@ def test_edge_blocks(spark, lists):
     b = cleaning.purge(blocks_of(spark, lists).distinct())
     p = pairs.enumerate_pairs(b)
     want = {x for es in lists.values() for x in combinations(sorted(set(es)), 2)}
-    for got in (sieves.exact_set(p), sieves.lowest_common_block(b), sieves.bloom(p, 1e-6, s=100, engine="relational"), sieves.scalable_bloom(p, s0=100, p0=1e-6, shards=2)):
+    off = pairs.offer(b)
+    for got in (sieves.exact_set(p), *(sieves.lowest_common_block(off, how) for how in ("auto", "prefix")), sieves.HashSet().select(off), sieves.bloom(p, 1e-6, s=100, engine="relational"), sieves.scalable_bloom(p, s0=100, p0=1e-6, shards=2)):
         assert {(r.i, r.j) for r in got.collect()} == want
 
 
@@ -110,7 +119,10 @@ def test_tiles_give_the_same_pairs(spark):
     lists = {"a": list(range(23)), "b": [1, 5, 9], "c": [2, 3]}
     for mode, side in (("dirty", {}), ("clean_clean", {e: e % 2 for e in range(23)})):
         b = cleaning.purge(blocks_of(spark, lists, side), mode)
-        assert keyed(pairs.enumerate_pairs(b, mode, tile=4)) == keyed(pairs.enumerate_pairs(b, mode))
+        want, off = keyed(pairs.enumerate_pairs(b, mode)), pairs.offer(b, mode, tile=4)
+        assert keyed(pairs.enumerate_pairs(b, mode, tile=4)) == want == keyed(off.pairs, off)
+        for how in ("lookup", "prefix"):
+            assert keyed(sieves.lowest_common_block(off, how), off) == keyed(sieves.exact_set(off.pairs), off)
 
 
 def test_profiles_of_any_schema(spark):
@@ -151,14 +163,14 @@ def test_sharded_equals_relational_by_shard(s5):
 def test_scalable_engines_agree(s5, f, q, accepted, kept, n):
     _, p, t = s5
     a = written(sieves.scalable_bloom(p, s0_fraction=f, p0=q, engine="sequential", family="md5"), "a")
-    b, stages = sieves.scalable_relational(p, B.stages(f * 12292, q), family="md5")
+    b, stages = sieves.scalable_relational(p, B.Growth(f * 12292, q), family="md5")
     assert a.count() == accepted and found(a, t) == kept and stages == n and keyed(a) == keyed(b)
 
 
 def test_scalable_count_rule_engines_agree(s5):
     _, p, _ = s5
     a = sieves.scalable_bloom(p, p0=0.3, full_rule="count", engine="sequential", family="md5")
-    assert keyed(a) == keyed(sieves.scalable_relational(p, B.stages(0.5 * 12292, 0.3), "count", "md5")[0])
+    assert keyed(a) == keyed(sieves.scalable_relational(p, B.Growth(0.5 * 12292, 0.3), "count", "md5")[0])
 
 
 def test_list_that_never_fills_is_one_filter(s5):
@@ -175,7 +187,90 @@ def test_ascending_order_keeps_more(s5, spark):
 
 def test_chain_equals_sieve_alone(s5):
     b, p, _ = s5
-    assert keyed(sieves.chain(b, p_max=0.5, engine="relational", family="md5")) == keyed(sieves.bloom(p, 0.5, engine="relational", family="md5"))
+    off = pairs.offer(b)
+    assert keyed(sieves.chain(off, p_max=0.5, engine="relational", family="md5"), off) == keyed(sieves.bloom(p, 0.5, engine="relational", family="md5"))
+
+
+def test_ranked_pairs_give_the_same_as_keyed_ones(s5):
+    b, p, _ = s5
+    off = pairs.offer(b)
+    assert off.total == 12292 and keyed(off.pairs, off) == keyed(p)
+    for layer, plain in (
+        (sieves.Bloom(0.1, engine="sequential", family="md5"), sieves.bloom(p, 0.1, engine="sequential", family="md5")),
+        (sieves.Scalable(0.1, 0.3, engine="relational", family="md5"), sieves.scalable_bloom(p, s0_fraction=0.1, p0=0.3, engine="sequential", family="md5")),
+    ):
+        assert keyed(layer.select(off), off) == keyed(plain)
+
+
+def _plan(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_bloom_sieves_shuffle_pairs_once_and_never_group_them(s5):
+    b, _, _ = s5
+    off = pairs.offer(b)
+    for sieve in (sieves.Bloom(0.5), sieves.Scalable()):
+        plan, base = _plan(sieve.select(off)), _plan(off.pairs)
+        assert "Aggregate" not in plan and plan.count("MapInArrow") == 1
+        assert plan.count("Exchange ") - plan.count("ReusedExchange ") - plan.count("BroadcastExchange ") == base.count("Exchange ") - base.count("ReusedExchange ") - base.count("BroadcastExchange ") + 1
+    assert "SortAggregate" not in _plan(sieves.HashSet().select(off))
+
+
+def _xx(i, j, family):
+    """Spark's hashes of a pair by the xxhash library: every column's bytes, seeded by the hash so far."""
+    h = 42
+    for x in (i, j) if family == "a" else (j, b"b", i):
+        h = xxhash.xxh64_intdigest(x if isinstance(x, bytes) else x.to_bytes(8, "little", signed=True), h)
+    return h & ((1 << 56) - 1)
+
+
+def _shard_of(i, j, n):
+    h = 42
+    for x in (b"shard", i, j):
+        h = xxhash.xxh64_intdigest(x if isinstance(x, bytes) else x.to_bytes(8, "little", signed=True), h)
+    return (h - (1 << 64) if h >> 63 else h) % n
+
+
+@pytest.mark.parametrize("growing", [False, True])
+def test_default_engine_against_a_loop(s5, growing):
+    """The production family and engine, one pair at a time with sets for bits."""
+    b, _, _ = s5
+    off, shards = pairs.offer(b), 8
+    seen, want = {}, []
+    for o, i, j in sorted(map(tuple, off.pairs.collect())):
+        filters = seen.setdefault(_shard_of(i, j, shards), [])
+        st = [B.stages(0.05 * off.total / shards, 0.3, n=len(filters) + 2), [B.Stage(0, 0, 0.1, *B.size(off.total / shards, 0.1))] * 2][not growing]
+        if not filters:
+            filters.append(set())
+        x, y = _xx(i, j, "a"), _xx(i, j, "b")
+        places = [{(x + q * y) % s.m for q in range(s.k)} for s, _ in zip(st, filters, strict=False)]
+        if any(pos <= f for pos, f in zip(places, filters, strict=True)):
+            continue
+        want.append((o, i, j))
+        filters[-1] |= places[-1]
+        if growing and len(filters[-1]) >= st[len(filters) - 1].limit:
+            filters.append(set())
+    sieve = sieves.Scalable(0.05, 0.3, shards=shards) if growing else sieves.Bloom(0.1, shards=shards)
+    assert sorted(map(tuple, sieve.select(off).collect())) == want
+    stages = max(len(f) for f in seen.values())
+    assert sieve.space(off).first()["stages"] == (stages if growing else 1)
+
+
+def test_space_is_what_is_held(s5):
+    b, _, _ = s5
+    off = pairs.offer(b)
+    m = B.size(off.total / 64, 0.5)[0]
+    assert tuple(sieves.Bloom(0.5).space(off).first()) == (64 * m, 64 * ((m + 7) // 8), 1)
+    assert sieves.Nothing().space(off).first()["bytes"] == 0
+    assert sieves.HashSet().space(off).first()["bytes"] > 60 * 11322
+    assert sieves.CommonBlock().space(off).first()["bytes"] >= 8 * off.entries
+
+
+def test_lists_grow_as_far_as_they_must(s5):
+    b, _, _ = s5
+    off = pairs.offer(b)
+    sieve = sieves.Scalable(0.0005, 0.5, sigma=1, engine="sequential")
+    assert sieve.space(off).first()["stages"] > 24
 
 
 def test_outcomes_add_up(s5):
