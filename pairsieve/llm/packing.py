@@ -23,17 +23,20 @@ CAPACITY = 2048
 #: Pieces that one partition packs, and rounds of exchange after the first packing.
 GROUP = 8192
 ROUNDS = 8
+#: Partitions that groups are dealt to at most; beyond it a task packs several, one after another.
+MOST_TASKS = 1 << 14
 #: Texts of these characters only, without very long runs, go to the faster of two encoders with equal ids.
 PLAIN = re.compile(r"[\x00-ɏ‐-‧€]*\Z")
 RUN = re.compile(r"\s{256}|[^\W\d_]{4096}|\d{4096}|[^\w\s]{4096}")
 
 
 class Encoder:
-    """Ids of byte_bpe_50k.json. Special tokens' strings in a text are ordinary text.
+    """Ids of byte_bpe_50k.json, as ``tokenizers`` gives them without added special tokens; one that a text itself
+    spells out is that token.
 
-    The ``tokenizers`` library defines the ids. Most texts go to ``tiktoken``, built from the same file's vocabulary,
-    whose merges are the same and several times faster; texts with other scripts or very long runs, where character
-    classes or limits of the two might differ, go to ``tokenizers`` itself.
+    Most texts go to ``tiktoken``, built from the same file's vocabulary, whose merges are the same and several times
+    faster; texts that spell a special token, and those with other scripts or very long runs, where character
+    classes or limits of the two might differ, go to ``tokenizers`` itself. The ids are equal either way.
     """
 
     def __init__(self, path: str | None = None):
@@ -44,24 +47,24 @@ class Encoder:
         path = path or _tokenizer_assets.path("byte_bpe_50k.json")
         self.path = path
         with open(path, encoding="utf-8") as f:
-            model = json.load(f)["model"]
+            whole = json.load(f)
+        model = whole["model"]
+        self.special = [t["content"] for t in whole.get("added_tokens", [])]
         # the byte alphabet of byte-level BPE: printable bytes stand for themselves, the others follow from U+0100
         printable = [*range(33, 127), *range(161, 173), *range(174, 256)]
         rest = [b for b in range(256) if b not in set(printable)]
         byte = {chr(b): b for b in printable} | {chr(256 + i): b for i, b in enumerate(rest)}
-        ranks = {bytes(byte[c] for c in token): i for token, i in model["vocab"].items() if all(c in byte for c in token) and token != "<|endoftext|>"}
+        ranks = {bytes(byte[c] for c in token): i for token, i in model["vocab"].items() if all(c in byte for c in token) and token not in self.special}
         self.fast = tiktoken.Encoding("plain", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
 
     @functools.cached_property
     def slow(self):
         from tokenizers import Tokenizer
 
-        out = Tokenizer.from_file(self.path)
-        out.encode_special_tokens = True
-        return out
+        return Tokenizer.from_file(self.path)
 
     def ids(self, text: str) -> list[int]:
-        if PLAIN.match(text) and not RUN.search(text):
+        if PLAIN.match(text) and not RUN.search(text) and not any(t in text for t in self.special):
             return self.fast.encode_ordinary(text)
         return self.slow.encode(text, add_special_tokens=False).ids
 
@@ -134,12 +137,19 @@ def lower_bound(lengths: np.ndarray, capacity: int = CAPACITY) -> int:
     return best
 
 
+COLS = ["doc_id", "piece", "start", "length", "ids_crc32"]
+
+
 def _packed(rows: DataFrame, groups: int, seed: int, capacity: int) -> DataFrame:
-    """rows(doc_id, piece, start, length, ids_crc32) dealt to groups by hash and packed; adds bin, offset, fill, open."""
-    schema = "doc_id long, piece int, start long, length long, ids_crc32 long, grp int, bin long, offset long, fill long, open boolean"
+    """rows(COLS, row) dealt to groups by a hash of row and packed; adds sequence_id, offset and open.
+
+    A sequence is called by the row at its start, so names never collide, however many there are.
+    """
+    schema = "doc_id long, piece int, start long, length long, ids_crc32 long, row long, sequence_id long, offset long, open boolean"
+    names = [x.split()[0] for x in schema.split(", ")]
 
     def pack(table: pa.Table) -> pa.Table:
-        table = table.sort_by([("length", "descending"), ("doc_id", "ascending"), ("piece", "ascending"), ("ids_crc32", "ascending")])
+        table = table.drop_columns("grp").sort_by([("length", "descending"), *((c, "ascending") for c in ("doc_id", "piece", "ids_crc32", "row"))])
         size = table["length"].to_numpy()
         where, offset, n = best_fit_decreasing(size, capacity)
         fill = np.bincount(where, size, n).astype(np.int64)
@@ -148,26 +158,42 @@ def _packed(rows: DataFrame, groups: int, seed: int, capacity: int) -> DataFrame
         free = np.zeros(n, bool)
         free[np.argsort(fill, kind="stable")[:release]] = True
         free &= fill < capacity
-        for name, col in (("bin", where), ("offset", offset), ("fill", fill[where]), ("open", free[where])):
+        first = np.empty(n, np.int64)
+        first[where[offset == 0]] = table["row"].to_numpy()[offset == 0]
+        for name, col in (("sequence_id", first[where]), ("offset", offset), ("open", free[where])):
             table = table.append_column(name, pa.array(col))
-        return table
+        return table.select(names)
 
-    cols = ["doc_id", "piece", "start", "length", "ids_crc32"]
-    grp = F.pmod(F.xxhash64("doc_id", "piece", F.lit(seed)), F.lit(groups)).cast("int")
-    return rows.select(*cols, grp.alias("grp")).groupBy("grp").applyInArrow(pack, schema)
+    def run(batches):
+        held, now = [], None
+        for b in batches:
+            grp = b.column(len(COLS) + 1).to_numpy()
+            for x, y in zip(*(lambda c: (np.append(0, c), np.append(c, len(grp))))(np.nonzero(np.diff(grp))[0] + 1), strict=True):
+                if y > x:
+                    if held and grp[x] != now:
+                        yield from pack(pa.Table.from_batches(held)).to_batches()
+                        held = []
+                    held.append(b.slice(int(x), int(y - x)))
+                    now = grp[x]
+        if held:
+            yield from pack(pa.Table.from_batches(held)).to_batches()
+
+    grp = F.pmod(F.xxhash64("row", F.lit(seed)), F.lit(groups)).cast("int")
+    tasks = min(groups, MOST_TASKS)
+    dealt = rows.select(*COLS, "row", grp.alias("grp")).repartitionById(tasks, F.pmod("grp", F.lit(tasks))).sortWithinPartitions("grp")
+    return dealt.mapInArrow(run, schema)
 
 
 def packed(parts: DataFrame, capacity: int = CAPACITY, group: int = GROUP, rounds: int = ROUNDS) -> DataFrame:
-    """Adds sequence_id and offset to pieces; parts must be a written table.
+    """Adds sequence_id and offset to pieces; parts(COLS, row) must be a written table, row unique.
 
     Full pieces are sequences of their own. The rest is packed as described above; what a round leaves open is
-    exchanged until it fits a single partition, nothing is open, or the rounds are used up.
+    exchanged until it fits a single partition, nothing is open, or the rounds are used up. Groups are dealt by row,
+    so they stay even where ids repeat or are missing. An empty table gives an empty one.
     """
-    cols = ["doc_id", "piece", "start", "length", "ids_crc32"]
-    full = parts.where(F.col("length") >= capacity).select(
-        *cols, F.lit(-1).alias("round"), F.xxhash64("doc_id", "piece").alias("grp"), F.monotonically_increasing_id().alias("bin"), F.lit(0).cast("long").alias("offset")
-    )
-    done, pool = [full], parts.where(F.col("length") < capacity)
+    cols = [*COLS, "sequence_id", "offset"]
+    out = parts.where(F.col("length") >= capacity).select(*COLS, F.col("row").alias("sequence_id"), F.lit(0).cast("long").alias("offset"))
+    pool = parts.where(F.col("length") < capacity)
     for k in range(rounds + 1):
         n = pool.count()
         if not n and k:
@@ -175,17 +201,11 @@ def packed(parts: DataFrame, capacity: int = CAPACITY, group: int = GROUP, round
         groups = max(1, -(-n // group))
         now = written(_packed(pool, groups, k, capacity), "packed")
         last = k == rounds or groups == 1
-        closed = now if last else now.where("NOT open")
-        done.append(closed.select(*cols, F.lit(k).alias("round"), F.col("grp").cast("long").alias("grp"), "bin", "offset"))
+        out = out.unionByName((now if last else now.where("NOT open")).select(*cols))
         if last:
             break
         pool = now.where("open")
-    out = done[0]
-    for d in done[1:]:
-        out = out.unionByName(d)
-    # full pieces are numbered by their row, the others by round, partition and bin
-    number = F.when(F.col("round") < 0, F.col("bin")).otherwise(-(((F.col("round") * (1 << 40)) + F.col("grp")) * (1 << 14) + F.col("bin") + 1))
-    return out.select(*cols, number.alias("sequence_id"), "offset")
+    return out
 
 
 def pack_documents(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None) -> DataFrame:
@@ -194,15 +214,19 @@ def pack_documents(docs: DataFrame, capacity: int = CAPACITY, path: str | None =
     Repeated rows are packed each; rows without doc_id too; an empty table gives an empty one; other columns are not
     read. Texts are tokenised once; only piece lengths move between machines.
     """
-    return packed(written(pieces(docs, capacity, path), "pieces"), capacity)
+    return packed(written(pieces(docs, capacity, path).withColumn("row", F.monotonically_increasing_id()), "pieces"), capacity)
 
 
 def op2_packing(docs: DataFrame) -> DataFrame:
+    """pack_documents at its defaults."""
     return pack_documents(docs)
 
 
 def sequences(docs: DataFrame, capacity: int = CAPACITY, path: str | None = None) -> DataFrame:
-    """(sequence_id, ids, doc_ids): the packed token sequences themselves, for a trainer's sink."""
+    """(sequence_id, ids, doc_ids): the packed token sequences themselves, for a trainer's sink.
+
+    A row for every sequence of pack_documents, which says what becomes of nulls and repeats; an empty table gives none.
+    """
     plan = written(pack_documents(docs, capacity, path), "plan")
     ids = pieces(docs, capacity, path, tokens=True).select("doc_id", "piece", "ids_crc32", "ids").dropDuplicates(["doc_id", "piece", "ids_crc32"])
     ids = ids.toDF("__doc", "__piece", "__crc", "ids")

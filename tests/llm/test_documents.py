@@ -141,6 +141,16 @@ def test_base_spans(spark):
         assert got[i]["base_sha256"] == hashlib.sha256(text.encode()).hexdigest(), t
 
 
+def test_generic_spans_of_any_length(spark):
+    """Which kinds of characters a value mixes is seen wherever in it they are."""
+    from pairsieve.llm.secrets import op3_secrets
+
+    values = ["x" * n + tail for n in (18, 45, 60, 5000) for tail in ("B7", "7B")] + ["X" * 300 + "b" + "0" * 3, "x" * 100 + "B" * 100]
+    rows = [(i, f"x {v} y") for i, v in enumerate(values)]
+    got = {r.doc_id: r.spans for r in op3_secrets(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {i: f"generic:2:{2 + len(v)}" if any(c.isdigit() for c in v) else "" for i, v in enumerate(values)}
+
+
 def test_ownership_separates_examples_from_live(spark):
     from pairsieve.llm.secrets import op3_secrets, redact
 
@@ -315,7 +325,6 @@ def test_packing_round_trip(docs, texts):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
     want = Counter()
     for d, x in texts:
         ids = np.array([*t.encode(x or "", add_special_tokens=False).ids, 0], "<u4")
@@ -354,12 +363,37 @@ def test_exchange_closes_gaps(spark):
     from pairsieve.llm.store import written
 
     rng = np.random.default_rng(8)
-    rows = [(i, 0, 0, int(x), i) for i, x in enumerate(rng.integers(20, 900, 3000))]
-    parts = written(spark.createDataFrame(rows, "doc_id long, piece int, start long, length long, ids_crc32 long"), "pieces")
+    rows = [(i, 0, 0, int(x), i, i) for i, x in enumerate(rng.integers(20, 900, 3000))]
+    parts = written(spark.createDataFrame(rows, "doc_id long, piece int, start long, length long, ids_crc32 long, row long"), "pieces")
     n = packed(parts, group=100).select("sequence_id").distinct().count()
     assert n <= -(-sum(r[3] for r in rows) // 2048) + 3
 
 
+def test_packing_rows_without_ids(spark):
+    """Most rows share a null or equal id, and no two fit one sequence: as many sequences as rows, none overfull."""
+    from pairsieve.llm.packing import packed
+    from pairsieve.llm.store import written
+    from pyspark.sql import functions as F
+
+    n = 40_000
+    some = F.when(F.col("row") < n // 2, F.lit(None)).when(F.col("row") < n - 1000, F.lit(7)).otherwise(F.col("row"))
+    parts = spark.range(n).withColumnRenamed("id", "row").select(some.cast("long").alias("doc_id"), F.lit(0).alias("piece"), F.lit(0).cast("long").alias("start"), F.lit(1500).cast("long").alias("length"), F.lit(1).cast("long").alias("ids_crc32"), "row")
+    got = packed(written(parts, "pieces"), group=512).groupBy("sequence_id").agg(F.sum("length").alias("n"), F.max("offset").alias("o"))
+    assert tuple(got.agg(F.count("*"), F.max("n"), F.max("o")).first()) == (n, 1500, 0)
+
+
+def test_special_token_in_a_text():
+    """The contract's call, with no switch set: a special token's string is that token."""
+    from pairsieve import _tokenizer_assets
+    from pairsieve.llm.packing import Encoder
+    from tokenizers import Tokenizer
+
+    plain = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+    for t in ("a <|endoftext|> b", "<|endoftext|>", "<|endoftext|><|endoftext|>x", "<|endoftext|", "漢 <|endoftext|>"):
+        assert Encoder().ids(t) == plain.encode(t, add_special_tokens=False).ids
+    assert 50256 in Encoder().ids("a <|endoftext|> b")
+
+
 def test_both_encoders_agree(spark, sf):
     from pairsieve.llm.packing import Encoder
 
