@@ -154,35 +154,33 @@ def read_page(fields: dict[str, str], block: bytes) -> tuple:
 
 
 def originals(pages: DataFrame, least: int = REVISIT_FROM) -> DataFrame:
-    """(page_id, refers_to): for every page whose payload equals that of a smaller page_id, the smallest such page.
+    """(page_id, sha, refers_to): for every page and payload equal to that of a smaller page_id, the smallest such page.
 
-    Digests are grouped with partial aggregation, so one payload on a third of all pages reaches a task only as one
-    row from each of the others.
+    Null html is an empty payload; rows without page_id neither refer nor are referred to. Digests are grouped with
+    partial aggregation, so one payload on a third of all pages reaches a task only as one row from each of the others.
     """
-
-    def run(batches):
-        for b in batches:
-            raw = [(x.as_py() or "").encode("utf-8", "surrogatepass") for x in b.column(1)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([hashlib.sha1(x).digest() for x in raw], pa.binary()), pa.array(map(len, raw), pa.int64())], ["page_id", "sha", "n"])
-
-    small = written(pages.select(F.col("page_id").cast("long").alias("page_id"), "html").mapInArrow(run, "page_id long, sha binary, n long"), "digests")
-    first = written(small.where(F.col("n") >= least).groupBy("sha").agg(F.min("page_id").alias("refers_to"), F.count("*").alias("c")).where("c > 1").drop("c"), "first")
-    return small.join(first, "sha").where("page_id > refers_to").select("page_id", "refers_to").distinct()
+    html = F.coalesce("html", F.lit(""))
+    small = pages.select(F.col("page_id").cast("long").alias("page_id"), F.sha1(html.cast("binary")).alias("sha"), F.octet_length(html).alias("n"))
+    small = written(small.where((F.col("n") >= least) & F.col("page_id").isNotNull()).select("page_id", "sha").distinct(), "digests")
+    first = written(small.groupBy("sha").agg(F.min("page_id").alias("refers_to"), F.count("*").alias("c")).where("c > 1").drop("c"), "first")
+    return small.join(first, "sha").where("page_id > refers_to").select("page_id", "sha", "refers_to")
 
 
 def write_archives(pages: DataFrame, folder: str, least: int = REVISIT_FROM) -> DataFrame:
     """Writes all of pages(page_id, url, html) as .warc.zst files under folder; returns (archive, records) of those written.
 
-    Null html is an empty payload. Rows of equal page_id and payload have equal records; rows without page_id are
-    responses. A repeated task writes the same names again, so nothing is there twice.
+    Null html is an empty payload. A repeated page_id with another payload has a record of its own; rows of equal
+    page_id and payload have equal records; rows without page_id are responses; an empty table writes nothing; other
+    columns are not read. A repeated task writes the same names again, so nothing is there twice.
     """
     have_url = F.col("url").cast("string") if "url" in pages.columns else F.lit(None).cast("string")
     base = text_batches(pages).select(F.col("page_id").cast("long").alias("page_id"), have_url.alias("url"), "html")
     rows = sampled(base.where("html IS NOT NULL").select("page_id", F.substring("html", 1, SAMPLE_BYTES).alias("h")), "page_id", SAMPLE_PAGES)
     samples = [r[0].encode("utf-8", "surrogatepass") for r in rows.select("h").collect()]
     shared = train(samples)  # at most DICT_BYTES
-    refers = written(originals(base, least).withColumnRenamed("page_id", "p"), "revisits")
-    todo = base.join(refers, F.col("page_id") == F.col("p"), "left").withColumn("part", F.spark_partition_id())
+    refers = written(originals(base, least).toDF("p", "s", "refers_to"), "revisits")
+    sha = F.sha1(F.coalesce("html", F.lit("")).cast("binary"))
+    todo = base.withColumn("sha", sha).join(refers, (F.col("page_id") == F.col("p")) & (F.col("sha") == F.col("s")), "left").withColumn("part", F.spark_partition_id())
 
     def run(batches):
         archive, n, k, part, done = None, 0, 0, None, []
@@ -210,7 +208,10 @@ def write_archives(pages: DataFrame, folder: str, least: int = REVISIT_FROM) ->
 
 
 def read_archives(archives: DataFrame, payload: bool = True) -> DataFrame:
-    """Every response and revisit record of archives(archive, ...): ids, lengths, digests, type, and the payload as text."""
+    """Every response and revisit record of archives(archive, ...): ids, lengths, digests, type, and the payload as text.
+
+    A revisit's payload is null; a malformed archive raises WarcError; no archives give no rows.
+    """
     schema = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long, url string" + (", html string" if payload else "")
     names = [x.split()[0] for x in schema.split(", ")]
     types = {"long": pa.int64(), "string": pa.string()}

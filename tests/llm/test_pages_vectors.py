@@ -31,6 +31,17 @@ def test_archives_round_trip(spark):
     assert op7_warc(df.limit(0)).count() == 0
 
 
+def test_repeated_page_id_keeps_its_own_payload(spark):
+    from pairsieve.llm.store import new_path
+    from pairsieve.llm.warc import read_archives, write_archives
+
+    rows = [(1, "A"), (2, "A"), (2, "B"), (3, "B"), (None, "A"), (None, None), (4, None)]
+    back = read_archives(write_archives(spark.createDataFrame(rows, "page_id long, html string"), new_path(spark, "warc-test"))).collect()
+    assert Counter((r.page_id, r.record_type, r.refers_to, r.html) for r in back) == Counter(
+        [(1, "response", None, "A"), (2, "revisit", 1, None), (2, "response", None, "B"), (3, "revisit", 2, None), (None, "response", None, "A"), (None, "response", None, ""), (4, "response", None, "")]
+    )
+
+
 def test_reader_uses_the_dictionary_and_refuses_bad_archives():
     from pairsieve.llm import warc
 
