@@ -17,7 +17,7 @@ from .store import written
 ASSIGN = r"""(?i)(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
 ACCESS = r"AKIA[A-Z0-9]{16,}"
 HEX = r"[0-9a-f]{24,}"
-GENERIC = r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]{0,40}[0-9])(?=[a-z0-9+/_=-]{0,40}[A-Z])(?=[A-Z0-9+/_=-]{0,40}[a-z])[A-Za-z0-9+/_=-]{20,}"
+GENERIC = r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]*+[0-9])(?=[a-z0-9+/_=-]*+[A-Z])(?=[A-Z0-9+/_=-]*+[a-z])[A-Za-z0-9+/_=-]{20,}"
 KINDS = ("assign", "access", "hex", "generic")
 #: A value is an example once it is seen with at least so many owners and in at least so many repositories.
 EXAMPLE_OWNERS = 5
@@ -121,6 +121,7 @@ def listed(spans: Column) -> Column:
 
 
 def op3_secrets(docs: DataFrame) -> DataFrame:
+    """secret_spans as counts, a digest of the base spans, and a list of all spans."""
     spans = F.col("spans")
     n = lambda k: F.size(F.filter(spans, lambda s: s.kind == k)).cast("long")
     return secret_spans(docs).select(
@@ -138,8 +139,9 @@ def op3_secrets(docs: DataFrame) -> DataFrame:
 def redact(docs: DataFrame) -> DataFrame:
     """docs with every reported span replaced by ``[SECRET:kind]``, or ``[EXAMPLE:kind]`` for widely copied values.
 
-    All rows stay; n_chars, where there is such a column, is set to the new length. Overlapping spans are masked
-    as one, under the first one's name.
+    All rows stay, null texts as they are; n_chars, where there is such a column, is set to the new length. Overlapping
+    spans are masked as one, under the first one's name. Rows equal in doc_id and text are masked alike; an empty
+    table gives an empty one; other columns are kept whatever they are called.
     """
     cols = docs.columns
     spans = secret_spans(docs).where(F.size("spans") > 0).groupBy(F.col("content").alias("__key")).agg(F.first("spans").alias("__spans"))
