@@ -104,8 +104,8 @@ def votes(f: DataFrame) -> DataFrame:
         "shouting": rule(upper <= 0.1, upper > 0.4),
         "letters": rule(F.col("n_letters") >= 0.8 * chars, F.col("n_letters") < 0.75 * chars),
         "marks": rule(F.col("n_marks") <= 0.4 * words, F.col("n_marks") > 0.8 * words),
-        # longer texts use most of their words again
-        "variety": rule((F.col("n_words") <= 2000) & (F.col("n_distinct") >= 0.4 * words), (F.col("n_words") <= 2000) & (F.col("n_distinct") < 0.25 * words)),
+        # distinct words grow about with the root of a text's length
+        "variety": rule(F.col("n_distinct") >= 5 * F.sqrt(words), F.col("n_distinct") < 4 * F.sqrt(words)),
         "bare": rule(F.col("n_bare") <= 0.05 * words, F.col("n_bare") > 0.2 * words),
         "lines": rule(dup <= 0.05, dup > 0.5),
         "repeats": rule(rep <= 0.1, rep > 0.4),
@@ -188,16 +188,17 @@ def judged(f: DataFrame, counted: DataFrame, good_from: float) -> DataFrame:
 
 
 def op4_quality(docs: DataFrame) -> DataFrame:
+    """The base features and verdicts of quality()."""
     return quality(docs).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "p_good")
 
 
 def quality_filter(docs: DataFrame, good_from: float = GOOD_FROM) -> DataFrame:
-    """The rows of docs that are kept, with the columns of docs.
+    """The rows of docs that are kept, with the columns of docs; what becomes of nulls, repeats and an empty table is as in quality().
 
-    The rules run twice, once to count votes and once to filter, so no text is shuffled or joined.
+    The rules run once: rows are written beside their votes, which are counted and then judged, so no text is
+    shuffled or joined.
     """
-    columns = tuple(docs.columns)
-    # a column that is not deterministic keeps the filter above the votes; pushed below, it would hold every rule many times over
-    voted = votes(features(docs, columns)).withColumn("__fence", F.monotonically_increasing_id())
-    out = judged(voted, votes(features(docs)), good_from)
-    return out.where("kept AND __fence >= 0").select("row.*")
+    voted = votes(features(docs, tuple(docs.columns)))
+    # a column that is not deterministic keeps the votes a projection of their own; merged, every rule would repeat its features
+    voted = written(voted.select("row", "n_words", "n_repeat_words", *[f"v_{r}" for r in RULES]), "voted")
+    return judged(voted, voted, good_from).where("kept").select("row.*")
