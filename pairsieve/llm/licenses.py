@@ -21,6 +21,15 @@ from pyspark.sql import functions as F
 
 from .store import text_batches
 
+def gnu(name: str, version: str, later: bool) -> str:
+    """The notice that the licenses of this family ask for."""
+    which = f"either version {version} of the License, or (at your option) any later version" if later else f"version {version} of the License"
+    return (
+        f"This program is free software: you can redistribute it and/or modify it under the terms of the GNU {name} as published by the Free Software Foundation, {which}. "
+        "This program is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE."
+    )
+
+
 #: Wordings of notices and license texts in public use, by SPDX identifier.
 TEMPLATES: dict[str, tuple[str, ...]] = {
     "Apache-2.0": (
@@ -31,12 +40,14 @@ TEMPLATES: dict[str, tuple[str, ...]] = {
         "Released under the MIT License.",
         'Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software.',
     ),
-    "GPL-3.0-only": (
-        "This work is licensed under the GNU General Public License, version 3.",
-        "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version. This program is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.",
-    ),
-    "GPL-2.0-only": ("This work is licensed under the GNU General Public License, version 2.",),
+    "GPL-3.0-only": ("This work is licensed under the GNU General Public License, version 3.", gnu("General Public License", "3", False)),
+    "GPL-3.0-or-later": (gnu("General Public License", "3", True),),
+    "GPL-2.0-only": ("This work is licensed under the GNU General Public License, version 2.", gnu("General Public License", "2", False)),
+    "GPL-2.0-or-later": (gnu("General Public License", "2", True),),
     "LGPL-3.0-only": ("This work is licensed under the GNU Lesser General Public License, version 3.",),
+    "LGPL-3.0-or-later": (gnu("Lesser General Public License", "3", True),),
+    "LGPL-2.1-or-later": (gnu("Lesser General Public License", "2.1", True),),
+    "AGPL-3.0-or-later": (gnu("Affero General Public License", "3", True),),
     "BSD-3-Clause": (
         "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.",
         "Released under the BSD 3-Clause License.",
@@ -54,7 +65,7 @@ HINT = re.compile(r"licen[cs]e|copyright|permission|redistribut|public domain|wa
 #: Least share of a template's words found in order, within a span of at most SPREAD times as many words; words that
 #: tell licenses of one family apart must agree exactly.
 WORDING, SPREAD = 0.8, 2
-TELLING = re.compile(r"[0-9]+(?:\.[0-9]+)*|nc|sa|nd|by|lesser|affero|noncommercial|sharealike|noderivatives|mit|bsd|apache|gnu|mozilla|cc0?")
+TELLING = re.compile(r"[0-9]+(?:\.[0-9]+)*|nc|sa|nd|by|lesser|affero|noncommercial|sharealike|noderivatives|mit|bsd|apache|gnu|mozilla|cc0?|later")
 WORD = re.compile(r"[A-Za-z0-9]+(?:\.[0-9]+)*")
 
 
@@ -170,7 +181,10 @@ def license_spans(docs: DataFrame, templates: dict[str, tuple[str, ...]] | None
 
 
 def op5_licenses(docs: DataFrame) -> DataFrame:
-    """A row per document: number of license notices, distinct identifiers, and each one's place, as strings."""
+    """A row per document: number of license notices, distinct identifiers, and each one's place, as strings.
+
+    license_spans says what becomes of nulls, repeated rows and an empty table.
+    """
     found = license_spans(docs)
     names = F.array_join(F.array_sort(F.array_distinct(F.transform("licenses", lambda x: x.license))), ",")
     spans = F.array_join(F.transform("licenses", lambda x: F.concat_ws(":", x.license, x.start, x.end)), ",")

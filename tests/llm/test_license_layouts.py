@@ -4,7 +4,7 @@ import textwrap
 
 import pytest
 
-from pairsieve.llm.licenses import TEMPLATES, Scanner
+from pairsieve.llm.licenses import normal, TEMPLATES, Scanner
 
 BSD = (
     "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:\n\n"
@@ -12,7 +12,7 @@ BSD = (
     "2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.\n\n"
     "3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission."
 )
-FULL = {"MIT": TEMPLATES["MIT"][1].replace(" The above", "\n\nThe above"), "BSD-3-Clause": BSD, "GPL-3.0-only": TEMPLATES["GPL-3.0-only"][1], "Apache-2.0": TEMPLATES["Apache-2.0"][1]}
+FULL = {"MIT": TEMPLATES["MIT"][1].replace(" The above", "\n\nThe above"), "BSD-3-Clause": BSD, "GPL-3.0-or-later": TEMPLATES["GPL-3.0-or-later"][0], "Apache-2.0": TEMPLATES["Apache-2.0"][1]}
 
 
 def names(text):
@@ -51,3 +51,51 @@ def test_adjacent_notices_are_found_each():
 def test_notice_among_many_hint_lines():
     hints = "\n".join(f"copyright holder number {i} asks for permission and gives no warranty" for i in range(300))
     assert names(f"{hints}\nReleased under the MIT License.\n{hints}") == ["MIT"]
+
+
+def test_versions_and_later_ones_are_told_apart():
+    for name in ("GPL-2.0-only", "GPL-2.0-or-later", "GPL-3.0-only", "GPL-3.0-or-later", "LGPL-3.0-or-later", "LGPL-2.1-or-later", "AGPL-3.0-or-later"):
+        for text in TEMPLATES[name]:
+            assert names(text) == [name]
+
+
+def test_long_text_reports_each_notice_once():
+    """A notice anywhere in a text of many thousand characters, over every boundary that a window could have."""
+    filler = "plain words about permission and a license, said once more. " * 400
+    for at in range(0, 9000, 701):
+        assert names(filler[:at] + " Licensed under the Apache License, Version 2.0. " + filler[at:]) == ["Apache-2.0"]
+
+
+@pytest.mark.parametrize("seed", range(6))
+def test_confirmed_wordings_match_brute_force(seed):
+    """Every template against every span of a text: where some span holds enough of its words in order, a notice of it
+    or of a template that saves more there is found, and nowhere else is any."""
+    import random
+
+    from pairsieve.llm.licenses import SPREAD, TELLING, WORDING
+
+    rng = random.Random(seed)
+    short = {n: tuple(t for t in ts if len(normal(t)) <= 14) for n, ts in TEMPLATES.items()}
+    scanner = Scanner({n: ts for n, ts in short.items() if ts})
+    pool = [w for n in short for t in short[n] for w in normal(t)] + ["license", "plain", "words"]
+    text = []
+    for _ in range(4):
+        text += rng.choices(pool, k=rng.randrange(6))
+        words = normal(rng.choice([t for ts in short.values() for t in ts]))
+        if rng.random() < 0.5:
+            words.pop(rng.randrange(len(words)))
+        if rng.random() < 0.5:
+            words.insert(rng.randrange(len(words)), "zzz")
+        text += words
+    spans = {}
+    for k, (name, template, _) in enumerate(scanner.each):
+        for a in range(len(text)):
+            for b in range(a + 1, min(len(text), a + SPREAD * len(template)) + 1):
+                share, missing, _, _ = scanner.differences(template, text[a:b])
+                if share >= WORDING and all(w in text[a:b] for w in scanner.telling[k]) and not any(TELLING.fullmatch(w) for w in missing):
+                    spans.setdefault(name, []).append((a, b))
+    got = [(len(" ".join(text)[:a].split()), len(" ".join(text)[:b].split()), name) for a, b, name, _, _ in scanner.scan(" ".join(text))]
+    for a, b, name in got:
+        assert any(x < b and a < y for x, y in spans.get(name, [])), (name, text)
+    for name, each in spans.items():
+        assert all(any(x < b and a < y for a, b, _ in got) for x, y in each), (name, each, got, text)
