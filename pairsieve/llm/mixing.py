@@ -66,17 +66,35 @@ def water_fill(sources: DataFrame, epochs: int = MAX_EPOCHS) -> DataFrame:
     return sources.withColumn("target", F.when(F.col("weight") * F.lit(level_num) > cap * F.lit(level_den), cap.cast("double")).otherwise(share))
 
 
-def _cut(sized: DataFrame, by: list[str], need: str, key: Column) -> DataFrame:
-    """Per group of ``by``: the last key whose documents are wholly below the words needed, and the words before it.
+#: Keys of one run of a running sum, as bits.
+RUN_BITS = 8
 
-    Counting is by a fixed number of key values a group, so a source of any size is a bounded histogram.
+
+def running(rows: DataFrame, by: str, key: str) -> DataFrame:
+    """rows(by, key, words, ...) with upto, the running sum of words in a group in the order of key, which is distinct there.
+
+    In two steps, so that a group of any size is in no single task: sums of runs of 2 ** RUN_BITS keys, their running
+    sum, and the sums inside each run on top. Keys have at most 2 * HALF_BITS bits.
     """
     from pyspark.sql import Window as W
 
-    hist = sized.groupBy(*by, key.alias("k")).agg(F.sum("size").alias("words"), F.first(need).alias(need))
-    run = W.partitionBy(*by).orderBy("k").rowsBetween(W.unboundedPreceding, 0)
-    hist = hist.withColumn("upto", F.sum("words").over(run))
-    return hist.where(F.col("upto") <= F.col(need)).groupBy(*by).agg(F.max("k").alias("k"), F.max("upto").alias("done"))
+    rows = written(rows.withColumn("__run", F.shiftright(key, RUN_BITS)), "runs")
+    runs = rows.groupBy(F.col(by).alias("__by"), F.col("__run").alias("__r")).agg(F.sum("words").alias("__w"))
+    upto = F.sum("__w").over(W.partitionBy("__by").orderBy("__r").rowsBetween(W.unboundedPreceding, 0))
+    runs = runs.select("__by", "__r", (upto - F.col("__w")).alias("__before"))
+    inner = F.sum("words").over(W.partitionBy(by, "__run").orderBy(key).rowsBetween(W.unboundedPreceding, 0))
+    out = rows.withColumn("__inner", inner).join(runs, F.col(by).eqNullSafe(F.col("__by")) & (F.col("__run") == F.col("__r")))
+    return out.withColumn("upto", F.col("__before") + F.col("__inner")).drop("__by", "__r", "__run", "__before", "__inner")
+
+
+def _cut(sized: DataFrame, by: str, need: str, key: Column) -> DataFrame:
+    """Per group of ``by``: the last key whose documents are wholly below the words needed, and the words before it.
+
+    Counting is by a fixed number of key values a group, so a source of any size is a bounded histogram.
+    """
+    hist = sized.groupBy(by, key.alias("k")).agg(F.sum("size").alias("words"), F.first(need).alias(need))
+    hist = running(hist, by, "k")
+    return hist.where(F.col("upto") <= F.col(need)).groupBy(by).agg(F.max("k").alias("k"), F.max("upto").alias("done"))
 
 
 def mix(docs: DataFrame, weights=WEIGHTS, epochs: int = MAX_EPOCHS, seed: int = SEED) -> DataFrame:
@@ -103,7 +121,7 @@ def mix(docs: DataFrame, weights=WEIGHTS, epochs: int = MAX_EPOCHS, seed: int =
     each = sized.withColumnRenamed("source", "s").join(goals, F.col("s").eqNullSafe(F.col("source"))).drop("s")
     high, low = F.shiftright("place", HALF_BITS), F.col("place").bitwiseAND((1 << HALF_BITS) - 1)
     # the cut to 2 ** 16 values of the order's high half, then the same inside the one value that is cut through
-    coarse = _cut(each, ["source"], "need", high).withColumnsRenamed({"source": "s1", "k": "k1", "done": "done1"})
+    coarse = _cut(each, "source", "need", high).withColumnsRenamed({"source": "s1", "k": "k1", "done": "done1"})
     coarse = written(coarse, "cut")
     near = each.join(coarse, F.col("source").eqNullSafe(F.col("s1")), "left").drop("s1")
     near = near.withColumn("k1", F.coalesce("k1", F.lit(-1))).withColumn("done1", F.coalesce("done1", F.lit(0)))
@@ -111,12 +129,9 @@ def mix(docs: DataFrame, weights=WEIGHTS, epochs: int = MAX_EPOCHS, seed: int =
     edge = near.join(nxt, F.col("source").eqNullSafe(F.col("s2"))).where(high == F.col("edge"))
     edge = edge.withColumn("rest", F.col("need") - F.col("done1"))
     edge = written(edge.select("source", "place", "size", "rest"), "edge")
-    from pyspark.sql import Window as W
-
     # one of 65,536 slices of a source: its distinct places, running words, and the crossing place if that is nearer
     steps = edge.groupBy("source", "place").agg(F.sum("size").alias("words"), F.first("rest").alias("rest"))
-    run = W.partitionBy("source").orderBy("place").rowsBetween(W.unboundedPreceding, 0)
-    steps = steps.withColumn("upto", F.sum("words").over(run))
+    steps = running(steps, "source", "place")
     fits = (F.col("upto") <= F.col("rest")) | (F.col("upto") - F.col("words") / 2 <= F.col("rest"))
     extra = steps.where(fits).groupBy("source").agg(F.max("place").alias("last")).withColumnRenamed("source", "s3")
     cuts = goals.select("source").join(coarse, F.col("source").eqNullSafe(F.col("s1")), "left").drop("s1")
@@ -131,13 +146,15 @@ def mix(docs: DataFrame, weights=WEIGHTS, epochs: int = MAX_EPOCHS, seed: int =
 
 
 def op8_mixing(docs: DataFrame) -> DataFrame:
+    """The plan of mix, without places and repetitions."""
     return mix(docs).select("doc_id", "size", "source_size", "target", "taken")
 
 
 def mixed(docs: DataFrame) -> DataFrame:
     """docs with every row repeated as often as the mix takes it (not at all where reps is 0), columns unchanged.
 
-    A row's verdict depends on its source and place alone, so it is joined on these and never on the text.
+    A row's verdict depends on its source and place alone, so it is joined on these and never on the text. Nulls,
+    repeated rows and an empty table are as in mix().
     """
     plan = mix(docs).select(F.col("source").alias("__s"), F.col("place").alias("__p"), F.col("reps").alias("__reps")).distinct()
     plan = written(plan, "mix")
