@@ -7,7 +7,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..operators.cleaning import stats
-from ..operators.ordering import ORDER
+from ..operators.ordering import numbered, tiles
 
 
 def comparisons(blocks: DataFrame, mode: str = "dirty") -> DataFrame:
@@ -60,15 +60,15 @@ def outcome_counts(labelled: DataFrame) -> DataFrame:
 
 def error_curve(labelled: DataFrame, buckets: int = 10) -> DataFrame:
     """(bucket, tn, fp, error) over first occurrences, by progress."""
-    first = labelled.where("first").withColumn("bucket", F.ntile(buckets).over(W.orderBy(*ORDER)))
+    first = numbered(labelled.where("first"))
+    first = first.withColumn("bucket", tiles(F.col("ord"), first.count(), buckets))
     out = first.groupBy("bucket").agg(F.count_if(F.col("outcome") == "tn").cast("long").alias("tn"), F.count_if(F.col("outcome") == "fp").cast("long").alias("fp"))
     return out.withColumn("error", F.col("fp") / (F.col("fp") + F.col("tn")))
 
 
 def similarity_by_position(firsts: DataFrame, least: float = 0.5) -> DataFrame:
     """(x, i, j, score): scored first occurrences by their place in the order, from ``least`` up."""
-    x = F.row_number().over(W.orderBy(*ORDER)).cast("long")
-    return firsts.withColumn("x", x).where(F.col("score") >= least).select("x", "i", "j", "score")
+    return numbered(firsts).withColumn("x", F.col("ord") + 1).where(F.col("score") >= least).select("x", "i", "j", "score")
 
 
 def quality(executed: DataFrame, matches: DataFrame, truth: DataFrame, ceiling: int) -> DataFrame:

@@ -346,9 +346,9 @@ def b5c(spark, d):
 
 @query("c2_space", f"WITH {sql.pairs('S5')}, {sql.first()}, n AS (SELECT count(*) AS c FROM p) SELECT {sql.bits('c', 0.5)} AS filter_bits, (SELECT count(*) FROM u) AS set_keys, (SELECT count(*) FROM b) AS index_entries FROM n")
 def c2(spark, d):
-    b = written(S5.blocks(spark, d), "blocks")
-    u = sieves.exact_set(pairs.enumerate_pairs(b)).agg(F.count("*").alias("set_keys"))
-    return u.select(F.lit(B.bits(pairs.comparisons(b), 0.5)).cast("long").alias("filter_bits"), "set_keys", F.lit(b.count()).cast("long").alias("index_entries"))
+    off = S5.offered(spark, d)
+    u = sieves.exact_set(off.pairs).agg(F.count("*").alias("set_keys"))
+    return u.select(F.lit(B.bits(off.total, 0.5)).cast("long").alias("filter_bits"), "set_keys", F.lit(off.entries).cast("long").alias("index_entries"))
 
 
 @query("c3_recall", f"WITH {sql.pairs('S5')}, {sql.bloom(0.5, 1)}, {sql.truth()} SELECT count(acc.i) AS found, count(*) AS truth, count(acc.i) / count(*)::DOUBLE AS recall FROM tr LEFT JOIN acc ON acc.i = tr.i AND acc.j = tr.j")
@@ -432,14 +432,35 @@ def w1(spark, d):
     return docs.unionByName(n.select(F.lit("part").alias("name"), "n0", F.lit(None).cast("long").alias("duplicates"), (F.col("n0") * F.col("n1")).alias("brute_force")))
 
 
-_W2 = " UNION ALL ".join(f"SELECT '{s}' AS setting, * FROM (WITH {sql.pairs(s)} SELECT count(*) AS comparisons, count(DISTINCT (i, j)) AS distinct_pairs FROM p)" for s in ("S1", "S2", "S3", "S4", "S4d", "S5"))
+_CANON = "least({x}.i, {x}.j) = least(tr.i, tr.j) AND greatest({x}.i, {x}.j) = greatest(tr.i, tr.j)"
+ALL = ("S1", "S2", "S3", "S4", "S4d", "S5", "S6", "S7")
+#: Settings with truth pairs and few enough pairs for the grids' SQL.
+GRID_SETS = ("S1", "S3", "S4", "S4d", "S5")
+
+
+def _on(name, x):
+    """Which rows of x are truth pairs: tables are told apart in S4, elsewhere (i, j) may come either way round."""
+    return f"{x}.i = tr.i AND {x}.j = tr.j" if name == "S4" else _CANON.format(x=x)
+
+
+def _w2_sql(name):
+    reach = f"(SELECT count(*) FROM tr SEMI JOIN dp ON {_on(name, 'dp')}) / (SELECT count(*) FROM tr)::DOUBLE" if name != "S2" else "NULL::DOUBLE"
+    tr = f", {sql.truth(name)}" if name != "S2" else ""
+    return f"SELECT '{name}' AS setting, * FROM (WITH {sql.pairs(name)}, dp AS (SELECT i, j, count(*) AS c FROM p GROUP BY i, j){tr} SELECT sum(c)::BIGINT AS comparisons, count(*) AS distinct_pairs, round(1 - count(*) / sum(c)::DOUBLE, 9) AS redundancy, round({reach}, 9) AS max_recall FROM dp)"
 
 
-@query("w2_settings", _W2)
+@query("w2_settings", " UNION ALL ".join(map(_w2_sql, ALL)))
 def w2(spark, d):
     out = None
-    for name in ("S1", "S2", "S3", "S4", "S4d", "S5"):
-        row = measures.redundancy(SETTINGS[name].pairs(spark, d)).select(F.lit(name).alias("setting"), F.col("offered").alias("comparisons"), "distinct_pairs")
+    for name in ALL:
+        s = SETTINGS[name]
+        off = s.offered(spark, d)
+        u = written(sieves.exact_set(off.pairs).select("i", "j"), "distinct")
+        row = u.agg(F.count("*").alias("distinct_pairs"))
+        best = F.lit(None).cast("double")
+        if name != "S2":
+            best = F.lit(measures.recall(u, truth(spark, d, s), "two_tables" if name == "S4" else s.mode).first()["recall"])
+        row = row.select(F.lit(name).alias("setting"), F.lit(off.total).cast("long").alias("comparisons"), "distinct_pairs", F.round(1 - F.col("distinct_pairs") / F.lit(off.total), 9).alias("redundancy"), F.round(best, 9).alias("max_recall"))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -451,12 +472,10 @@ def _order_sql(setting, how, o):
 def _order_study(setting):
     def run(spark, d):
         s, out = SETTINGS[setting], None
-        t = written(truth(spark, d, s), "truth")
-        b = written(s.blocks(spark, d), "blocks")
-        from pyspark.sql import Window as W
-
+        t, b = written(truth(spark, d, s), "truth"), written(s.blocks(spark, d), "blocks")
         for how in ("asc", "desc", "random"):
-            u = sieves.exact_set(pairs.enumerate_pairs(b, s.mode, how)).withColumn("decile", F.ntile(10).over(W.orderBy(*ordering.ORDER)))
+            u = ordering.numbered(sieves.exact_set(pairs.offer(b, s.mode, how).pairs))
+            u = u.withColumn("decile", ordering.tiles(F.col("ord"), u.count(), 10))
             one = u.join(t, ["i", "j"], "left_semi").groupBy("decile").agg(F.count("*").alias("n")).select(F.lit(how).alias("how"), "decile", "n")
             out = one if out is None else out.unionByName(one)
         return out
@@ -468,74 +487,161 @@ for _set in ("S4d", "S5", "S6"):
     query(f"w3_order_{_set.lower()}", " UNION ALL ".join(_order_sql(_set, h, o) for h, o in (("asc", "x.size"), ("desc", "-x.size"), ("random", _RANDOM))))(_order_study(_set))
 
 
-def _grid_cells(spark, d, name, bf=True):
-    s = SETTINGS[name]
-    p, t = written(s.pairs(spark, d), "pairs"), written(truth(spark, d, s), "truth")
-    n = p.count()
-    cells = [("bloom", 1.0, q) for q in presets.GRID["bloom"]] if bf else [("scalable", f, q) for f, q in presets.GRID["scalable"]]
+def _series_sql(how, o):
+    return f"SELECT '{how}' AS how, x, score FROM (WITH {sql.pairs('S4d', o)}, {sql.first()}, {_W}, x AS (SELECT *, row_number() OVER (ORDER BY o, k, i, j) AS x FROM u) SELECT x, len(list_intersect(a.w, c.w))::DOUBLE / len(list_distinct(a.w || c.w)) AS score FROM x JOIN w a ON a.e = i JOIN w c ON c.e = j) WHERE score >= 0.5"
+
+
+@query("w3_similarity_series", " UNION ALL ".join(_series_sql(h, o) for h, o in (("asc", "x.size"), ("desc", "-x.size"), ("random", _RANDOM))))
+def w3_series(spark, d):
+    s, out = SETTINGS["S4d"], None
+    b, prof = written(s.blocks(spark, d), "blocks"), s.profiles(spark, d)
+    for how in ("asc", "desc", "random"):
+        u = sieves.exact_set(pairs.offer(b, s.mode, how).pairs)
+        one = measures.similarity_by_position(match.scored(u, prof)).select(F.lit(how).alias("how"), "x", "score")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+#: Shards of the study's filters, so that the reference SQL and the production engine do the same.
+SHARDS = 8
+CELLS = [("bloom", 1.0, q) for q in presets.GRID["bloom"]] + [("scalable", f, q) for f, q in presets.GRID["scalable"]]
+
+
+def _sieve(kind, f, q):
+    if kind == "bloom":
+        return sieves.Bloom(q, shards=SHARDS, family="md5")
+    return sieves.Scalable(f, q, shards=SHARDS, family="md5")
+
+
+def _cell_sql(kind, f, q):
+    """acc, and sp(stages, bits, bytes) of a cell."""
+    if kind == "bloom":
+        return f"{sql.bloom(q, B.hashes(q), SHARDS)}, sp AS (SELECT 1 AS stages, {SHARDS} * m AS bits, {SHARDS} * ((m + 7) // 8) AS bytes FROM mm)"
+    return sql.scalable(f, q, {0.01: 9, 0.1: 6, 0.5: 4}[f], shards=SHARDS)
+
+
+def _hits(name, accepted, t):
+    """(executed, found) of the comparisons made."""
+    form = (lambda x: x.select("i", "j")) if name == "S4" else measures.canonical
+    if t is None:
+        return accepted.agg(F.count("*").alias("executed"), F.lit(None).cast("long").alias("found"))
+    return form(accepted).join(form(t).withColumn("t", F.lit(1)), ["i", "j"], "left").agg(F.count("*").alias("executed"), F.count("t").alias("found"))
+
+
+def _labels(kind, name, f, q):
+    return [F.lit(name).alias("setting"), F.lit(kind).alias("sieve"), F.lit(f).alias("s0"), F.lit(q).alias("p")]
+
+
+def _grid(spark, d, names, cells, space=False):
     out = None
-    for kind, f, q in cells:
-        a = sieves.bloom(p, q, s=n, engine="sequential", family="md5") if bf else sieves.scalable_bloom(p, s0=f * n, p0=q, engine="sequential", family="md5")
-        a = measures.canonical(a).join(measures.canonical(t).withColumn("t", F.lit(1)), ["i", "j"], "left").agg(F.count("*").alias("accepted"), F.count("t").alias("found"))
-        a = a.select(F.lit(name).alias("setting"), F.lit(kind).alias("sieve"), F.lit(f).alias("s0"), F.lit(q).alias("p"), "accepted", "found")
-        out = a if out is None else out.unionByName(a)
+    for name in names:
+        s = SETTINGS[name]
+        off, t = s.offered(spark, d), None if space else written(truth(spark, d, s), "truth")
+        for kind, f, q in cells:
+            one = _sieve(kind, f, q)
+            row = one.space(off) if space else _hits(name, one.select(off), t)
+            row = row.select(*_labels(kind, name, f, q), *row.columns)
+            out = row if out is None else out.unionByName(row)
     return out
 
 
-def _bf_sql(name, p):
-    form = "least(acc.i, acc.j) = least(tr.i, tr.j) AND greatest(acc.i, acc.j) = greatest(tr.i, tr.j)"
-    return f"SELECT '{name}' AS setting, 'bloom' AS sieve, 1.0::DOUBLE AS s0, {p}::DOUBLE AS p, * FROM (WITH {sql.pairs(name)}, {sql.bloom(p, B.hashes(p))}, {sql.truth(name)} SELECT count(*) AS accepted, count(tr.i) AS found FROM acc LEFT JOIN tr ON {form})"
+def _grid_sql(names, cells, space=False):
+    def one(name, kind, f, q):
+        head = f"SELECT '{name}' AS setting, '{kind}' AS sieve, {f}::DOUBLE AS s0, {q}::DOUBLE AS p, * FROM (WITH {sql.pairs(name)}, {_cell_sql(kind, f, q)}"
+        if space:
+            return f"{head} SELECT bits, bytes, stages FROM sp)"
+        return f"{head}, {sql.truth(name)} SELECT count(*) AS executed, count(tr.i) AS found FROM acc LEFT JOIN tr ON {_on(name, 'acc')})"
+
+    return " UNION ALL ".join(one(n, *c) for n in names for c in cells)
+
+
+query("w4_bf_grid", _grid_sql(GRID_SETS, CELLS[:3]))(lambda spark, d: _grid(spark, d, GRID_SETS, CELLS[:3]))
+for _set in ("S1", "S3", "S4", "S4d", "S5"):
+    query(f"w5_sbf_grid_{_set.lower()}", _grid_sql((_set,), CELLS[3:]))(lambda spark, d, name=_set: _grid(spark, d, (name,), CELLS[3:]))
 
 
-@query("w4_bf_grid", " UNION ALL ".join(_bf_sql(s, p) for s in ("S1", "S3", "S5") for p in (0.1, 0.5, 0.8)))
-def w4(spark, d):
-    out = [_grid_cells(spark, d, s) for s in ("S1", "S3", "S5")]
-    return out[0].unionByName(out[1]).unionByName(out[2])
+def _w6_sql(name):
+    tr = f"(WITH {sql.pairs(name)}, {sql.truth(name)} SELECT count(*) AS truth, count(*) FILTER (EXISTS (SELECT 1 FROM p WHERE {_on(name, 'p')})) AS reach FROM tr)"
+    return f"SELECT setting, sieve, s0, g.p, executed, round(found / truth::DOUBLE, 9) AS recall, round((reach - found) / truth::DOUBLE, 9) AS loss FROM ({_grid_sql((name,), CELLS)}) g, {tr}"
 
 
-for _set in ("S1", "S3", "S5"):
+def _w6(name):
+    def run(spark, d):
+        s = SETTINGS[name]
+        t = written(truth(spark, d, s), "truth")
+        best = measures.recall(s.offered(spark, d).pairs, t, s.mode).first()
+        got = _grid(spark, d, (name,), CELLS)
+        loss = (F.lit(best["found"]) - F.col("found")) / F.lit(best["truth"])
+        return got.select("setting", "sieve", "s0", "p", "executed", F.round(F.col("found") / F.lit(best["truth"]), 9).alias("recall"), F.round(loss, 9).alias("loss"))
+
+    return run
 
-    @query(f"w5_sbf_grid_{_set.lower()}")
-    def w5(spark, d, name=_set):
-        return _grid_cells(spark, d, name, bf=False)
 
+# the two settings of the study's curves, of high and of low redundancy
+for _set in ("S1", "S3"):
+    query(f"w6_recall_grid_{_set.lower()}", _w6_sql(_set))(_w6(_set))
 
-@query("w8_space_grid", " UNION ALL ".join(f"SELECT '{s}' AS setting, {p}::DOUBLE AS p, m AS filter_bits FROM (WITH {sql.pairs(s)} SELECT {sql.bits('count(*)', p)} AS m FROM p)" for s in ("S1", "S3", "S5") for p in (0.1, 0.5, 0.8)))
-def w8(spark, d):
-    rows = [(s, p, B.bits(pairs.comparisons(SETTINGS[s].blocks(spark, d), SETTINGS[s].mode), p)) for s in ("S1", "S3", "S5") for p in (0.1, 0.5, 0.8)]
-    return spark.createDataFrame(rows, "setting string, p double, filter_bits long")
+query("w8_space_grid", _grid_sql(("S1", "S3", "S5"), CELLS, True))(lambda spark, d: _grid(spark, d, ("S1", "S3", "S5"), CELLS, True))
 
+_STARS = (("bloom", 1.0, 0.5), ("scalable", 0.5, 0.5))
+_SETS = ("S1", "S2", "S3", "S4", "S4d", "S5")
 
-def _w9_sql(s):
-    form = "least(x.i, x.j) = least(tr.i, tr.j) AND greatest(x.i, x.j) = greatest(tr.i, tr.j)"
-    head = f"WITH {sql.pairs(s)}, {sql.first()}, {sql.bloom(0.5, 1)}, {sql.truth(s)}"
-    one = lambda name, src: f"SELECT '{s}' AS setting, '{name}' AS sieve, count(*) AS executed, count(tr.i) AS found FROM {src} x LEFT JOIN tr ON {form}"
-    return f"SELECT * FROM ({head} {one('bloom', 'acc')} UNION ALL {one('common_block', 'u')} UNION ALL {one('hash_set', 'u')})"
 
+def _w9_sql(name):
+    tr = sql.truth(name) if name != "S2" else "tr AS (SELECT NULL::BIGINT AS i, NULL::BIGINT AS j)"
+    found = "count(tr.i)" if name != "S2" else "NULL::BIGINT"
 
-@query("w9_quality", " UNION ALL ".join(_w9_sql(s) for s in ("S1", "S3", "S5")))
+    def one(sieve, ctes, made):
+        return f"SELECT '{name}' AS setting, '{sieve}' AS sieve, * FROM (WITH {sql.pairs(name)}, {ctes}, {tr} SELECT count(*) AS executed, {found} AS found FROM {made} x LEFT JOIN tr ON {_on(name, 'x')})"
+
+    each = [("bloom", _cell_sql(*_STARS[0]), "acc"), ("scalable", _cell_sql(*_STARS[1]), "acc"), ("common_block", sql.first(), "u"), ("hash_set", sql.first(), "u")]
+    return " UNION ALL ".join(one(*x) for x in each)
+
+
+@query("w9_quality", " UNION ALL ".join(map(_w9_sql, _SETS)))
 def w9(spark, d):
     out = None
-    for name in ("S1", "S3", "S5"):
+    for name in _SETS:
         s = SETTINGS[name]
-        b, t = written(s.blocks(spark, d), "blocks"), written(truth(spark, d, s), "truth")
-        p = pairs.enumerate_pairs(b, s.mode)
-        for kind, a in (("bloom", sieves.bloom(p, 0.5, s=pairs.comparisons(b, s.mode), engine="sequential", family="md5")), ("common_block", sieves.lowest_common_block(b, s.mode)), ("hash_set", sieves.exact_set(p))):
-            r = measures.canonical(a).join(measures.canonical(t).withColumn("t", F.lit(1)), ["i", "j"], "left").agg(F.count("*").alias("executed"), F.count("t").alias("found"))
+        off, t = s.offered(spark, d), None if name == "S2" else written(truth(spark, d, s), "truth")
+        for kind, sieve in (("bloom", _sieve(*_STARS[0])), ("scalable", _sieve(*_STARS[1])), ("common_block", sieves.CommonBlock()), ("hash_set", sieves.HashSet())):
+            r = _hits(name, sieve.select(off), t)
             r = r.select(F.lit(name).alias("setting"), F.lit(kind).alias("sieve"), "executed", "found")
             out = r if out is None else out.unionByName(r)
     return out
 
 
-@query("w11_space", " UNION ALL ".join(f"SELECT '{s}' AS setting, * FROM (WITH {sql.pairs(s)}, {sql.first()} SELECT (SELECT {sql.bits('count(*)', 0.5)} FROM p) AS filter_bits, (SELECT count(*) FROM b) * 4 AS index_bytes, count(*) * 90 AS set_bytes FROM u)" for s in ("S1", "S3", "S5")))
+def _w11_sql(name):
+    texts = {"S2": "SELECT sum(strlen(lower(concat_ws(' ', p_name, p_brand, p_type, 'size' || p_size)))) FROM part", "S4": "SELECT (SELECT sum(strlen(text)) FROM documents) + (SELECT sum(strlen(text)) FROM benchmark)"}
+    held = "least(bloom_bytes, scalable_bytes)"
+    return (
+        f"SELECT '{name}' AS setting, *, round((index_bytes - {held}) / index_bytes::DOUBLE, 9) AS gain FROM (SELECT (WITH {sql.pairs(name)}, {_cell_sql(*_STARS[0])} SELECT bytes FROM sp) AS bloom_bytes, (WITH {sql.pairs(name)}, {_cell_sql(*_STARS[1])} SELECT bytes FROM sp) AS scalable_bytes, "
+        f"(WITH {sql.blocks(name)} SELECT (count(*) * 8 + count(DISTINCT (side, e)) * 16)::BIGINT FROM b) AS index_bytes, (WITH {sql.pairs(name)} SELECT count(DISTINCT (i, j)) * {measures.SET_ENTRY_BYTES} FROM p) AS set_bytes, ({texts.get(name, 'SELECT sum(strlen(text)) FROM documents')})::BIGINT AS dataset_bytes)"
+    )
+
+
+@query("w11_space", " UNION ALL ".join(map(_w11_sql, _SETS)))
 def w11(spark, d):
     out = None
-    for name in ("S1", "S3", "S5"):
+    for name in _SETS:
         s = SETTINGS[name]
-        b = written(s.blocks(spark, d), "blocks")
-        u = sieves.exact_set(pairs.enumerate_pairs(b, s.mode)).agg((F.count("*") * measures.SET_ENTRY_BYTES).alias("set_bytes"))
-        u = u.select(F.lit(name).alias("setting"), F.lit(B.bits(pairs.comparisons(b, s.mode), 0.5)).cast("long").alias("filter_bits"), F.lit(b.count() * measures.LIST_ENTRY_BYTES).cast("long").alias("index_bytes"), "set_bytes")
-        out = u if out is None else out.unionByName(u)
+        off = s.offered(spark, d)
+        row = sieves.exact_set(off.pairs).agg((F.count("*") * measures.SET_ENTRY_BYTES).alias("set_bytes"))
+        for column, sieve in (("bloom_bytes", _sieve(*_STARS[0])), ("scalable_bytes", _sieve(*_STARS[1])), ("index_bytes", sieves.CommonBlock())):
+            row = row.crossJoin(sieve.space(off).select(F.col("bytes").alias(column)))
+        row = row.crossJoin(s.profiles(spark, d).agg(F.sum(F.octet_length(F.element_at("attrs", "text"))).cast("long").alias("dataset_bytes")))
+        gain = (F.col("index_bytes") - F.least("bloom_bytes", "scalable_bytes")) / F.col("index_bytes")
+        row = row.select(F.lit(name).alias("setting"), *row.columns, F.round(gain, 9).alias("gain"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("c2_space_measured")
+def c2_measured(spark, d):
+    off, out = S5.offered(spark, d), None
+    for kind, sieve in (("bloom", sieves.Bloom()), ("scalable", sieves.Scalable()), ("common_block", sieves.CommonBlock()), ("hash_set", sieves.HashSet())):
+        row = sieve.space(off).select(F.lit(kind).alias("sieve"), "bits", "bytes", "stages")
+        out = row if out is None else out.unionByName(row)
     return out
 
 

@@ -40,12 +40,12 @@ def bits(s: str, p: float) -> str:
     return f"ceil(1.44::DOUBLE * ({s}) * log2(1 / {p}::DOUBLE))::BIGINT"
 
 
-def bloom(p: float, k: int, shards: int | None = None) -> str:
+def bloom(p: float, k: int, shards: int | None = None, m: int | None = None) -> str:
     """acc(o, k, i, j): first touchers of each position, over p."""
     n = shards or 1
     shard = f"('0x' || substr(md5(i || ':' || j), 29, 4))::BIGINT % {n}" if shards else "0"
     return (
-        f"mm AS (SELECT {bits(f'count(*)::DOUBLE / {n}', p)} AS m FROM p), h AS (SELECT o, k, i, j, {shard} AS sh, {HALVES} FROM p), "
+        f"mm AS (SELECT {f'{m}::BIGINT AS m' if m else bits(f'count(*)::DOUBLE / {n}', p) + ' AS m FROM p'}), h AS (SELECT o, k, i, j, {shard} AS sh, {HALVES} FROM p), "
         f"t AS (SELECT o, k, i, j, sh, (ha + q * hb) % m AS pos FROM h, mm, range({k}) r(q)), "
         "acc AS (SELECT DISTINCT o, k, i, j FROM (SELECT *, row_number() OVER (PARTITION BY sh, pos ORDER BY o, k, i, j) AS rn FROM t) WHERE rn = 1)"
     )
@@ -78,7 +78,7 @@ def scalable(s0: float, p0: float, n: int, theta: float = 0.9, sigma: int = 2, t
     # the next filter is there once one is full
     opened = " UNION ALL ".join(["SELECT 0 AS st, sh FROM (SELECT DISTINCT sh FROM w)", *[f"SELECT {i + 1} AS st, sh FROM x{i} WHERE cut < 1::BIGINT << 60" for i in range(n - 1)]])
     sizes = " UNION ALL ".join(f"SELECT {i} AS st, m FROM m{i}" for i in range(n))
-    return ", ".join(out) + f", ga AS ({got}), acc AS (SELECT o, k, i, j FROM w SEMI JOIN ga ON w.sh = ga.sh AND w.n = ga.n), sp AS (SELECT max(st) + 1 AS stages, sum(m)::BIGINT AS bits FROM ({opened}) op JOIN ({sizes}) sz USING (st))"
+    return ", ".join(out) + f", ga AS ({got}), acc AS (SELECT o, k, i, j FROM w SEMI JOIN ga ON w.sh = ga.sh AND w.n = ga.n), sp AS (SELECT max(st) + 1 AS stages, sum(m)::BIGINT AS bits, sum((m + 7) // 8)::BIGINT AS bytes FROM ({opened}) op JOIN ({sizes}) sz USING (st))"
 
 
 def truth(name: str = "S5", t: float = 0.5) -> str:

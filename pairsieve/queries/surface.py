@@ -9,8 +9,8 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .. import sources, streaming
-from ..functions import sqlapi
-from ..operators import blocking, cleaning, pairs, sieves
+from ..functions import keys, sqlapi
+from ..operators import blocking, cleaning, ordering, pairs, sieves
 from ..operators.ordering import ORDER
 from ..plans.scratch import folder, written
 from ..plans.settings import SETTINGS, truth
@@ -62,7 +62,7 @@ def o5(spark, d):
     return sieves.filter_fill(written(sieves.build_filter(p5(spark, d), 58800, 3), "pages"))
 
 
-@query("o8_synthetic_pairs")
+@query("o8_synthetic_pairs", "SELECT 4::BIGINT AS block_size, printf('b%09d', b) AS block_key, 2 * b + x AS i, 2 * b + y AS j FROM range(50) r(b), range(4) s(x), range(4) t(y) WHERE x < y")
 def o8(spark, d):
     spark.dataSource.register(sources.SyntheticPairs)
     return spark.read.format("synthetic_pairs").option("blocks", 50).load()
@@ -295,7 +295,8 @@ def n1(spark, d):
 
 @query("n2_ntile_progress", f"WITH {sql.pairs('S5')} SELECT i, j, k AS block_key, ntile(10) OVER (ORDER BY o, k, i, j)::INT AS decile FROM p")
 def n2(spark, d):
-    return p5(spark, d).select("i", "j", "block_key", F.ntile(10).over(W.orderBy(*ORDER)).alias("decile"))
+    n = ordering.numbered(p5(spark, d))
+    return n.select("i", "j", "block_key", ordering.tiles(F.col("ord"), n.count(), 10).alias("decile"))
 
 
 @query("n3_lag_lead", "SELECT event_id, event_id - lag(event_id) OVER w AS back, lead(event_type) OVER w AS nxt, first_value(event_id) OVER w AS f FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
@@ -308,7 +309,7 @@ def n3(spark, d):
 def n4(spark, d):
     p = written(p5(spark, d), "pairs")
     a = sieves.bloom(p, 0.5, engine="relational", family="md5")
-    return a.select("i", "j", F.count("*").over(W.orderBy(*ORDER)).alias("set_bits"))
+    return ordering.numbered(a).select("i", "j", (F.col("ord") + 1).alias("set_bits"))
 
 
 @query("n5_range_frame", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 HOUR PRECEDING AND CURRENT ROW) AS hour_before FROM events")
@@ -478,13 +479,15 @@ def t1x(spark, d):
 def _replayed(spark, df, tag, run, files=4, by=None):
     """Writes df as files, streams them through run and gives back what the sink has."""
     base = f"{folder(spark)}/{tag}-{uuid.uuid4().hex}"
-    (df.repartitionByRange(files, *by) if by else df.repartition(files)).write.parquet(f"{base}/in")
+    staged = written((df.repartitionByRange(files, *by) if by else df.repartition(files)).withColumn("__part", F.spark_partition_id()), tag)
+    for part in range(files):  # one after another, as a stream takes files by age
+        staged.where(F.col("__part") == part).drop("__part").coalesce(1).write.mode("append").parquet(f"{base}/in")
     stream = streaming.source(spark, "parquet", f"{base}/in", df.schema, maxFilesPerTrigger=2)
     streaming.sink(run(stream), "parquet", f"{base}/state", f"{base}/out").awaitTermination()
     return spark.read.parquet(f"{base}/out")
 
 
-@query("t2_watermarked")
+@query("t2_watermarked", "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events WHERE date_trunc('day', ts) + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR GROUP BY ALL")
 def t2(spark, d):
     out = _replayed(spark, load(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp")), "t2", lambda s: streaming.tumbling(streaming.event_time(s), "1 day"), by=["ts"])
     return _shown(out, "event_type")
@@ -495,7 +498,7 @@ def t3(spark, d):
     return _replayed(spark, p5(spark, d), "t3", streaming.exact_dedup).select("i", "j")
 
 
-@query("t4_stream_bloom")
+@query("t4_stream_bloom", f"WITH {sql.pairs('S5')}, {sql.bloom(0.5, 1, 8, m=2213)} SELECT i, j FROM acc")
 def t4(spark, d):
     if "RocksDB" not in (spark.conf.get("spark.sql.streaming.stateStore.providerClass", "") or ""):
         spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
@@ -531,11 +534,11 @@ def t7(spark, d):
 # -- user functions --------------------------------------------------------------------------------------------------
 
 
-@query("x1_sql_functions", f"WITH {sql.pairs('S5')}, {sql.first()} SELECT i, j, i * 1000 + j AS key, ceil(1.44::DOUBLE * (i + 1) * log2(10))::BIGINT AS m, round(1 - exp(-i / 1000.0::DOUBLE), 9) AS e FROM u")
+@query("x1_sql_functions", f"WITH {sql.pairs('S5')}, {sql.first()} SELECT i, j, i * 1000 + j AS key, ceil(1.44::DOUBLE * (i + 1) * log2(10))::BIGINT AS m, round(1 - exp(-i / 1000.0::DOUBLE), 9) AS e, round(CASE WHEN i % 7 = 0 THEN 0.0::DOUBLE ELSE 1.0::DOUBLE / 3 END, 9) AS jac FROM u")
 def x1(spark, d):
     sqlapi.register(spark)
     sieves.exact_set(p5(spark, d)).createOrReplaceTempView("ps_firsts")
-    return spark.sql("SELECT i, j, pair_key(i, j, 1000) AS key, bloom_bits(i + 1, 0.1D) AS m, round(bloom_error(1000, 1, i), 9) AS e FROM ps_firsts")
+    return spark.sql("SELECT i, j, pair_key(i, j, 1000) AS key, bloom_bits(i + 1, 0.1D) AS m, round(bloom_error(1000, 1, i), 9) AS e, round(jaccard(IF(i % 7 = 0, array(), array('a', 'b')), IF(i % 7 = 0, array(), array('b', 'c'))), 9) AS jac FROM ps_firsts")
 
 
 @query("x2_arrow_match", f"WITH {sql.pairs('S5')}, {sql.first()} SELECT i, j, abs(x.n_chars - y.n_chars) AS gap FROM u JOIN documents x ON x.doc_id = i JOIN documents y ON y.doc_id = j")
@@ -560,14 +563,14 @@ def x3(spark, d):
     return load(spark, d, "documents", ["source", "n_chars"]).groupBy("source").agg(spread("n_chars").alias("spread"))
 
 
-@query("x4_udtf_sieve", f"WITH {sql.pairs('S5')}, {sql.bloom(0.5, 1)} SELECT k AS block_key, i, j FROM acc")
+@query("x4_udtf_sieve", f"WITH {sql.pairs('S5')}, {sql.bloom(0.5, 1, 8)} SELECT k AS block_key, i, j FROM acc")
 def x4(spark, d):
     from ..functions.bloom import bits
 
     sqlapi.register(spark)
     p = written(p5(spark, d), "pairs")
-    p.withColumn("shard", F.lit(0)).createOrReplaceTempView("ps_pairs")
-    return spark.sql(f"SELECT block_key, i, j FROM clean_comparisons(TABLE(ps_pairs) PARTITION BY shard ORDER BY (block_size, block_key, i, j), {bits(p.count(), 0.5)}, 1)")
+    p.withColumn("shard", keys.shard(F.col("i"), F.col("j"), 8)).createOrReplaceTempView("ps_pairs")
+    return spark.sql(f"SELECT block_key, i, j FROM clean_comparisons(TABLE(ps_pairs) PARTITION BY shard ORDER BY (block_size, block_key, i, j), {bits(p.count() / 8, 0.5)}, 1)")
 
 
 @query("x5_cogroup", "SELECT source, count(*) AS docs, (SELECT count(*) FROM labels l JOIN documents e ON e.doc_id = l.doc_id WHERE e.source = d.source) AS labelled FROM documents d GROUP BY source")
