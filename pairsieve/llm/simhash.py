@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components, forest
-from .store import forget, sampled, text_batches, written
+from .store import bounded, forget, sampled, text_batches, written
 
 TAU = 3
 SEED = 42
@@ -321,14 +321,22 @@ def simhash_groups(docs: DataFrame, tau: int = TAU, shingle: int = SHINGLE, seed
 
 
 def representatives(docs: DataFrame, groups: DataFrame) -> DataFrame:
-    """The rows of docs that name their group in groups(doc_id, component_id), one of equal rows; all without a doc_id."""
-    from pyspark.sql import Window as W
-
-    stay = written(groups.where("doc_id = component_id").select("doc_id").distinct(), "stay")
-    named = docs.where("doc_id IS NOT NULL").join(stay, "doc_id", "left_semi")
-    rank = F.row_number().over(W.partitionBy("doc_id").orderBy(F.xxhash64("text")))
-    named = named.withColumn("__rank", rank).where("__rank = 1").select(*docs.columns)
-    return named.unionByName(docs.where("doc_id IS NULL"))
+    """The rows of docs that name their group in groups(doc_id, component_id), one of equal rows; all without a doc_id.
+
+    Texts stay where they are while the ids that go are few enough to broadcast; ids that repeat are settled apart,
+    by a partial aggregate.
+    """
+    each = groups.where("doc_id IS NOT NULL").groupBy("doc_id").agg(F.min("component_id").alias("c"), F.count("*").alias("n"))
+    each = written(each.where("doc_id <> c OR n > 1"), "gone")
+    ids = docs.withColumn("__id", F.col("doc_id").cast("long"))
+    gone = bounded(each.select(F.col("doc_id").alias("__id")))
+    kept = ids.join(gone, "__id", "left_anti").select(*docs.columns)
+    again = each.where("doc_id = c").select(F.col("doc_id").alias("__id"))
+    if again.isEmpty():
+        return kept
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    once = ids.join(bounded(again), "__id", "left_semi").groupBy("__id").agg(F.min_by(row, F.xxhash64("text")).alias("r"))
+    return kept.unionByName(once.select("r.*"))
 
 
 def simhash_dedup(docs: DataFrame, tau: int = TAU) -> DataFrame:

@@ -36,11 +36,15 @@ def new_path(spark: SparkSession, tag: str) -> str:
     return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
 
 
+#: Bytes of a row group that a task holds while it writes.
+ROW_GROUP = 32 << 20
+
+
 def written(df: DataFrame, tag: str) -> DataFrame:
     """df, computed once and read back from a table in the shared folder."""
     spark = df.sparkSession
     path = new_path(spark, tag)
-    df.write.option("compression", "zstd").parquet(path)
+    df.write.options(**{"compression": "zstd", "parquet.block.size": ROW_GROUP}).parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._scratch = path
     return out
@@ -71,6 +75,15 @@ def text_batches(df: DataFrame) -> DataFrame:
     return df
 
 
+#: Rows of a few numbers that are sent to every executor at most.
+BROADCAST_ROWS = 1_000_000
+
+
+def bounded(df: DataFrame) -> DataFrame:
+    """A table of numbers marked to be broadcast where it has at most BROADCAST_ROWS rows, counted here; else as it is."""
+    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+
+
 def scan_bytes(df: DataFrame) -> int:
     """Catalyst's estimate of the input's size, a plan figure; where it has none (rows from an RDD) the strings are measured."""
     size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
