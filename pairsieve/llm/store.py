@@ -60,6 +60,14 @@ def delete(spark: SparkSession, uri: str) -> None:
     path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
+def remove(spark: SparkSession, pattern: str) -> None:
+    """Delete the files that a pattern names."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(pattern)
+    store = path.getFileSystem(spark._jsc.hadoopConfiguration())
+    for found in store.globStatus(path) or []:
+        store.delete(found.getPath(), False)
+
+
 #: Rows that Arrow hands a Python worker at once where rows hold whole texts.
 TEXT_ROWS = 1000
 
@@ -151,6 +159,17 @@ def put(uri: str, data) -> None:
     store.move(draft, path)
 
 
+def get_bytes(uri: str) -> bytes | None:
+    """A whole file, or None where there is none."""
+    from pyarrow import fs
+
+    store, path = _filesystem(uri)
+    if store.get_file_info(path).type == fs.FileType.NotFound:
+        return None
+    with store.open_input_stream(path, compression=None) as f:
+        return f.read()
+
+
 def get_stream(uri: str):
     store, path = _filesystem(uri)
     return store.open_input_stream(path, compression=None)

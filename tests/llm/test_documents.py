@@ -242,6 +242,78 @@ def test_suffix_dedup_matches_brute_force(spark):
     same(got, brute_removed(texts))
 
 
+@pytest.fixture(scope="module")
+def copied(spark):
+    """Texts of few pieces in many orders, and the same with one piece in most of them, at batches of any size."""
+    import random
+
+    rng = random.Random(4)
+    pool = ["".join(rng.choice("abcdefgh ") for _ in range(rng.randrange(40, 220))) for _ in range(30)]
+    hot = "".join(rng.choice("xyz ") for _ in range(60))
+    return [(i, "".join(rng.choice(pool) for _ in range(rng.randrange(0, 5))) + (hot + rng.choice(pool) if rng.random() < 0.6 else "")) for i in range(160)]
+
+
+def digests(spark, index, ranges, texts):
+    """What brute_removed gives, from an index and the ranges that its batches returned."""
+    from pairsieve.llm import suffix_index as X
+
+    out, where = [], {}
+    rows = [r for one in ranges for r in one.collect()]
+    for batch in sorted({r.batch for r in rows if r.kind == X.BATCH}):
+        doc, null, starts, raw = X.load_batch(index.folder, batch)
+        gone = np.zeros(len(raw) + 1, bool)
+        for r in rows:
+            if r.batch == batch and r.kind == X.COVERED:
+                for a, b in zip(*X.unpack(r.payload, np.uint32, np.uint32)):
+                    gone[a:b] = True
+        for d, x, y in zip(doc.tolist(), starts[:-1], starts[1:]):
+            g = np.append(gone[x:y], False)
+            kept = bytes(c for c, z in zip(raw[x:y], g) if not z)
+            out.append((d, int(y - x), int(g.sum()), int((g[1:] & ~g[:-1]).sum() + g[0]), hashlib.sha256(kept).hexdigest()))
+    return out
+
+
+@pytest.mark.parametrize(("k", "buckets", "shuffled"), [(1, 7, False), (6, 7, False), (9, 40, True)])
+def test_batches_one_by_one_equal_brute_force(spark, copied, monkeypatch, k, buckets, shuffled):
+    """Any number of batches in any order, small ids after large ones too, against stored levels; few levels are left,
+    and an index that is opened again goes on where it was."""
+    import random
+
+    from pairsieve.llm import suffix_index as X
+
+    monkeypatch.setattr(X, "BATCH_BYTES", 2048)
+    monkeypatch.setattr(X, "GATHER", 200)
+    rows = list(copied)
+    random.Random(k).shuffle(rows) if shuffled else rows.sort()
+    table = spark.createDataFrame(rows, "doc_id long, text string")
+    index, ranges = X.SuffixIndex.create(table, n=buckets), []
+    for x in range(k):
+        part = spark.createDataFrame(rows[x * len(rows) // k : (x + 1) * len(rows) // k], "doc_id long, text string").repartition(2)
+        ranges.append(index.add_batch(part))
+        index = X.SuffixIndex.open(spark, index.folder)
+    same(digests(spark, index, ranges, rows), brute_removed(rows))
+    assert len(index.levels) <= 1 + math.log2(k) + 1 and sorted((n for _, n in index.levels), reverse=True) == [n for _, n in index.levels]
+    index.delete()
+
+
+def test_batch_added_twice_goes_whole(spark, copied):
+    """The same documents under larger ids lose every byte that a window covers, and a failed batch changes nothing."""
+    from pairsieve.llm import suffix_index as X
+
+    first = spark.createDataFrame(copied, "doc_id long, text string")
+    index = X.SuffixIndex.create(first, n=5)
+    a = index.add_batch(first)
+    before = X.get_bytes(f"{index.folder}/manifest")
+    with pytest.raises(Exception):
+        index.add_batch(first.selectExpr("doc_id", "raise_error('lost') AS text"))
+    assert X.get_bytes(f"{index.folder}/manifest") == before
+    again = [(1000 + i, t) for i, t in copied]
+    index = X.SuffixIndex.open(spark, index.folder)
+    b = index.add_batch(spark.createDataFrame(again, "doc_id long, text string"), keep=False)
+    same(digests(spark, index, [a, b], copied), brute_removed(copied + again))
+    index.delete()
+
+
 def test_suffix_dedup_on_odd_rows(docs, texts):
     from pairsieve.llm.suffix_index import dedup_texts, op6_suffix
 
@@ -256,9 +328,10 @@ def test_level_family_stays_logarithmic():
     rng, f, all_ = np.random.default_rng(1), Family(1, 1), []
     for n in range(64):
         keys = rng.integers(0, 5000, 200).astype(np.uint64)
-        f.add([keys, np.full(200, n, np.int64)])
+        f.add([keys, n * 200 + np.arange(200)])
         all_.append(keys)
     assert len(f.levels) <= 8
+    assert sum(len(x[0]) for x in f.later) + len(f) == sum(map(len, all_))
     assert len(f.all()[0]) == len(np.unique(np.concatenate(all_)))
     assert len(f.repeats()[0]) + len(f.all()[0]) == 64 * 200
 
