@@ -1,9 +1,10 @@
-"""Interpolated modified Kneser-Ney bigram model: counted in Spark, kept as sorted arrays that workers memory-map.
+"""Interpolated modified Kneser-Ney n-gram model: counted in Spark, kept as sorted arrays that workers memory-map.
 
-The vocabulary is a sorted array of word hashes; a word's id is its place in it. Bigrams are sorted arrays of
-(context id, word id) keys with their counts. Both are cut into shards of contiguous ranges, each written by one task
-to the shared folder, so neither the driver nor any task ever holds the model. Scoring looks sorted, distinct keys of
-a batch of texts up in the maps.
+The vocabulary is a sorted array of word hashes; a word's id is its place in it. A level of the model holds all n-grams
+of one length as a sorted array of contexts, each with the sorted ids of the words after it and their counts: raw counts
+at the highest level, numbers of distinct words to the left below it. Levels are cut into shards at points of their own
+order, each written by one task to the shared folder, so neither the driver nor any task ever holds the model, and a
+context of any size may be cut. Scoring looks sorted, distinct n-grams of a batch of texts up in the maps.
 """
 
 from __future__ import annotations
@@ -19,12 +20,19 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .store import buckets, mapped, new_path, pack, put, text_batches, unpack, written
+from .store import buckets, mapped, new_path, pack, put, put_arrays, sampled, text_batches, unpack, written
+from .suffix_index import cuts, order
 
+#: Words that a probability looks at, the last one included; 2 to 4.
+ORDER = 3
 #: The end token's text holds a blank, so no word equals it.
 END = xxhash.xxh64_intdigest(b" end")
 #: Bytes of text that a worker tokenises at once, keys it gathers before passing them on, input bytes and keys a shard.
 TEXT_BYTES, GATHER, INPUT_BYTES, SHARD_KEYS = 4 << 20, 2_000_000, 16 << 20, 2_000_000
+#: Documents, and n-grams of each, that the points between shards come from.
+SAMPLE_DOCS, SAMPLE_GRAMS = 2048, 128
+#: Counts from here on are kept apart in full; contexts with more words than this have their sums kept.
+LARGE, MANY = 255, 64
 HELD_OUT = (7, 2)
 
 
@@ -56,60 +64,76 @@ def tokens(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return out, ends
 
 
+# -- n-grams as columns of ids -----------------------------------------------------------------------------------------
+
+
+def packed(cols: list[np.ndarray]) -> list[np.ndarray]:
+    """The same rows in fewer columns of the same order: ids of 32 bits, two to a number."""
+    return [a.astype(np.uint64) << np.uint64(32) | b.astype(np.uint64) for a, b in zip(cols[::2], cols[1::2], strict=False)] + ([cols[-1].astype(np.uint64)] if len(cols) % 2 else [])
+
+
+def sorted_rows(cols: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """(permutation that sorts the rows, which sorted rows differ from the one before)."""
+    keys = packed(cols)
+    at = order(keys, len(keys), 0)
+    new = np.ones(len(at), bool)
+    if len(at):
+        new[1:] = np.logical_or.reduce([(k := key[at])[1:] != k[:-1] for key in keys])
+    return at, new
+
+
+def merged(parts: list[list[np.ndarray]]) -> list[np.ndarray]:
+    """Rows of parts (ids ..., counts) sorted, each once, counts added."""
+    *cols, counts = [np.concatenate(x) for x in zip(*parts, strict=True)]
+    at, new = sorted_rows(cols)
+    first = np.nonzero(new)[0]
+    return [*(c[at][first] for c in cols), np.add.reduceat(counts[at], first) if len(first) else counts]
+
+
 class Gathered:
-    """Sorted keys with counts, merged as they come; full ones are passed on in range buckets."""
+    """Sorted rows with counts, merged as they come; full ones are passed on by shard."""
 
     def __init__(self, cut, n_buckets: int):
         self.cut, self.n, self.parts, self.size = cut, n_buckets, [], 0
+        self.most = max(GATHER, 8 * n_buckets)
 
-    def add(self, keys: np.ndarray, counts: np.ndarray | None = None):
-        if counts is None:
-            keys, counts = np.unique(keys, return_counts=True)
-        self.parts.append((keys, counts.astype(np.int64)))
-        self.size += len(keys)
-        if self.size >= 2 * GATHER:
+    def add(self, cols: list[np.ndarray], counts: np.ndarray | None = None) -> bool:
+        counts = np.ones(len(cols[0]), np.uint64) if counts is None else counts.astype(np.uint64)
+        self.parts.append(merged([[*cols, counts]]))
+        self.size += len(self.parts[-1][0])
+        if self.size >= 2 * self.most:
             self.parts = [merged(self.parts)]
             self.size = len(self.parts[0][0])
-        return self.size >= GATHER
+        return self.size >= self.most
 
     def rows(self):
         if self.parts:
-            keys, counts = merged(self.parts)
-            at = np.searchsorted(self.cut(keys), np.arange(self.n + 1))
+            cols = merged(self.parts)
+            at = self.cut(cols[:-1])
             full = np.nonzero(np.diff(at))[0]
-            blobs = [pack(keys[at[b] : at[b + 1]], counts[at[b] : at[b + 1]].astype(np.uint64)) for b in full]
-            yield pa.RecordBatch.from_arrays([pa.array(full.astype(np.int32)), pa.array(blobs, pa.binary())], ["bucket", "payload"])
+            for i in range(0, len(full), 256):
+                some = full[i : i + 256]
+                blobs = [pack(*[c[at[b] : at[b + 1]] for c in cols]) for b in some]
+                yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(blobs, pa.binary())], ["bucket", "payload"])
         self.parts, self.size = [], 0
 
 
-def merged(parts: list[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
-    if len(parts) == 1:
-        return parts[0]
-    keys, counts = (np.concatenate(x) for x in zip(*parts, strict=True))
-    order = np.argsort(keys, kind="stable")
-    keys, counts = keys[order], counts[order]
-    new = np.ones(len(keys), bool)
-    new[1:] = keys[1:] != keys[:-1]
-    at = np.nonzero(new)[0]
-    return keys[at], np.add.reduceat(counts, at) if len(at) else counts
-
-
-def by_bucket(rows: DataFrame, n_buckets: int, finish, schema: str) -> DataFrame:
-    """finish(bucket, keys, counts) -> RecordBatch, for every bucket of rows(bucket, payload); one bucket in memory at a time."""
+def by_bucket(rows: DataFrame, n_buckets: int, types: list, finish, schema: str) -> DataFrame:
+    """finish(bucket, merged columns) -> RecordBatches, for every bucket of rows(bucket, payload); one bucket in memory at a time."""
 
     def run(batches):
         now, parts = None, []
         for b in batches:
             for bucket, payload in zip(b.column(0).to_pylist(), b.column(1), strict=True):
                 if bucket != now and parts:
-                    yield finish(now, *merged(parts))
+                    yield from finish(now, merged(parts))
                     parts = []
                 now = bucket
-                parts.append(tuple(unpack(payload.as_py(), np.uint64, np.uint64)))
-                if sum(len(k) for k, _ in parts) > 4 * GATHER:
+                parts.append(unpack(payload.as_py(), *types))
+                if sum(len(x[0]) for x in parts) > 4 * GATHER:
                     parts = [merged(parts)]
         if parts:
-            yield finish(now, *merged(parts))
+            yield from finish(now, merged(parts))
 
     return rows.repartitionById(n_buckets, F.col("bucket")).sortWithinPartitions("bucket").mapInArrow(run, schema)
 
@@ -118,15 +142,123 @@ def _file(folder: str, name: str, shard: int) -> str:
     return f"{folder}/{name}-{shard:06d}"
 
 
+# -- a level's shards --------------------------------------------------------------------------------------------------
+
+
+def _starts(new: np.ndarray) -> np.ndarray:
+    return np.nonzero(new)[0]
+
+
+def _changed(cols: list[np.ndarray]) -> np.ndarray:
+    out = np.ones(len(cols[0]), bool)
+    out[1:] = np.logical_or.reduce([c[1:] != c[:-1] for c in cols])
+    return out
+
+
+def sums(counts: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    """Per run of counts: their sum, and how many are 1, 2, and 3 or more."""
+    parts = [counts, counts == 1, counts == 2, counts >= 3]
+    return np.stack([np.add.reduceat(x.astype(np.int64), starts) if len(starts) else np.zeros(0, np.int64) for x in parts], 1)
+
+
+def shard_arrays(cols: list[np.ndarray], counts: np.ndarray) -> list[np.ndarray]:
+    """What a shard's file has: distinct beginnings of contexts, where each one's contexts start, the contexts' last
+    words, where each one's words start, the words, their counts up to LARGE; places and values of larger counts;
+    contexts of over MANY words and their sums."""
+    counts = counts.astype(np.int64)
+    ctx = _starts(_changed(cols[:-1]))
+    head = packed([c[ctx] for c in cols[:-2]])[0] if len(cols) > 2 else np.zeros(len(ctx), np.uint64)
+    top = _starts(_changed([head])) if len(head) else np.zeros(0, int)
+    size = np.diff(np.append(ctx, len(counts)))
+    large, many = np.nonzero(counts >= LARGE)[0], np.nonzero(size > MANY)[0]
+    return [
+        head[top], np.append(top, len(ctx)).astype(np.uint32), cols[-2][ctx].astype(np.uint32), np.append(ctx, len(counts)).astype(np.uint32),
+        cols[-1].astype(np.uint32), np.minimum(counts, LARGE).astype(np.uint8), large.astype(np.uint32), counts[large], many.astype(np.uint32), sums(counts, ctx)[many],
+    ]
+
+
+ARRAY_TYPES = (np.uint64, np.uint32, np.uint32, np.uint32, np.uint32, np.uint8, np.uint32, np.int64, np.uint32, np.int64)
+
+
+def within(a: np.ndarray, low: np.ndarray, high: np.ndarray, x: np.ndarray) -> np.ndarray:
+    """Places of x in the sorted runs a[low:high], -1 where it is not."""
+    low, end = low.astype(np.int64), high.astype(np.int64)
+    high = end.copy()
+    live = np.nonzero(low < high)[0]
+    while len(live):
+        mid = (low[live] + high[live]) >> 1
+        less = a[mid] < x[live]
+        low[live[less]], high[live[~less]] = mid[less] + 1, mid[~less]
+        live = live[low[live] < high[live]]
+    hit = low < end
+    hit[hit] = a[low[hit]] == x[hit]
+    return np.where(hit, low, -1)
+
+
+def look_up(shard: list[np.ndarray], cols: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """(counts, sums of the context) of n-grams in a shard; zeros for what is not there."""
+    heads, head_at, last, word_at, words, small, large_at, large, many_at, many = shard
+    n = len(cols[0])
+    count, stats = np.zeros(n, np.int64), np.zeros((n, 4), np.int64)
+    if not len(last):
+        return count, stats
+
+    def counts_of(at):
+        out = small[at].astype(np.int64)
+        big = out == LARGE
+        out[big] = large[np.searchsorted(large_at, at[big])]
+        return out
+
+    head = packed(cols[:-2])[0] if len(cols) > 2 else np.zeros(n, np.uint64)
+    at = np.minimum(np.searchsorted(heads, head), len(heads) - 1)
+    there = heads[at] == head
+    ctx = within(last, np.where(there, head_at[at], 0), np.where(there, head_at[at + 1], 0), cols[-2])
+    rows = np.nonzero(ctx >= 0)[0]
+    each, back = np.unique(ctx[rows], return_inverse=True)
+    low, high = word_at[each].astype(np.int64), word_at[each + 1].astype(np.int64)
+    found = np.zeros((len(each), 4), np.int64)
+    few = np.nonzero(high - low <= MANY)[0]
+    if len(few):
+        size = (high - low)[few]
+        starts = np.cumsum(size) - size
+        flat = np.repeat(low[few] - starts, size) + np.arange(size.sum())
+        found[few] = sums(counts_of(flat), starts)
+    rest = np.nonzero(high - low > MANY)[0]
+    found[rest] = many.reshape(-1, 4)[np.searchsorted(many_at, each[rest])]
+    stats[rows] = found[back]
+    word = within(words, low[back], high[back], cols[-1][rows])
+    hit = word >= 0
+    count[rows[hit]] = counts_of(word[hit])
+    return count, stats
+
+
+@dataclass
+class Level:
+    """n-grams of one length: the points between shards, discounts, and the sums of contexts that a point cuts."""
+
+    n: int
+    points: list[np.ndarray]
+    discounts: list[float] = field(default_factory=list)
+    split: dict[tuple[int, ...], tuple[int, ...]] = field(default_factory=dict)
+
+    @property
+    def shards(self) -> int:
+        return len(self.points[0]) + 1
+
+    def cut(self, cols: list[np.ndarray]) -> np.ndarray:
+        return cuts(cols, self.points)
+
+
 @dataclass
 class Model:
-    """Where the arrays are, and the few numbers beside them. Small: two lists with an entry a shard, and constants."""
+    """Where the arrays are, and what is small beside them: a few numbers a shard."""
 
     folder: str
     v_starts: list[int]  # id of the first word of each vocabulary shard, and the number of words
-    n_bigram: int
     train_tokens: int
-    discounts: list[list[float]] = field(default_factory=list)  # of bigram counts and of continuation counts
+    order: int = ORDER
+    levels: dict[int, Level] = field(default_factory=dict)
+    discounts: list[float] = field(default_factory=list)  # of single words' continuation counts
     continuations: int = 0
     uniform: float = 0.0  # weight left for words never seen as a continuation
 
@@ -138,73 +270,70 @@ class Model:
         """Ids of sorted distinct hashes, -1 where unknown."""
         out, n = np.full(len(hashes), -1, np.int64), len(self.v_starts) - 1
         for s, (a, b) in _ranges(_shard_of_hash(hashes, n)):
-            keys = mapped(_file(self.folder, "words", s), np.uint64)
+            keys = mapped(_file(self.folder, "words", s), (np.uint64,))[0]
             at = np.searchsorted(keys, hashes[a:b])
             hit = at < len(keys)
             hit[hit] = keys[at[hit]] == hashes[a:b][hit]
             out[a:b][hit] = at[hit] + self.v_starts[s]
         return out
 
-    def numbers(self, name: str, ids: np.ndarray, dtype=np.int64, width: int = 1) -> np.ndarray:
+    def numbers(self, name: str, ids: np.ndarray) -> np.ndarray:
         """Entries of a per-word array at sorted ids."""
-        out = np.zeros((len(ids), width), dtype)
+        out = np.zeros(len(ids), np.int64)
         shard = np.searchsorted(np.array(self.v_starts), ids, "right") - 1
         for s, (a, b) in _ranges(shard):
-            out[a:b] = mapped(_file(self.folder, name, s), dtype).reshape(-1, width)[ids[a:b] - self.v_starts[s]]
-        return out[:, 0] if width == 1 else out
-
-    def bigram_counts(self, keys: np.ndarray) -> np.ndarray:
-        out = np.zeros(len(keys), np.int64)
-        for s, (a, b) in _ranges(self.shard_of_context(keys >> np.uint64(32))):
-            have = mapped(_file(self.folder, "pairs", s), np.uint64)
-            at = np.searchsorted(have, keys[a:b])
-            hit = at < len(have)
-            hit[hit] = have[at[hit]] == keys[a:b][hit]
-            out[a:b][hit] = mapped(_file(self.folder, "pair-counts", s), np.uint32)[at[hit]]
+            have = mapped(_file(self.folder, name, s), (np.int64,))[0]
+            out[a:b] = have[ids[a:b] - self.v_starts[s]] if len(have) else 0
         return out
 
-    def shard_of_context(self, ids: np.ndarray) -> np.ndarray:
-        """Contexts are word ids, and n_words for the start of a text; equal ranges of them share a shard."""
-        return (ids.astype(np.int64) * self.n_bigram // (self.n_words + 1)).astype(np.int64)
-
-    def context_numbers(self, ids: np.ndarray) -> np.ndarray:
-        """(total count, continuations of count 1, 2, 3 and more) of sorted contexts."""
-        out = np.zeros((len(ids), 4), np.int64)
-        for s, (a, b) in _ranges(self.shard_of_context(ids)):
-            have = mapped(_file(self.folder, "contexts", s), np.int64).reshape(-1, 5)
-            at = np.searchsorted(have[:, 0], ids[a:b])
-            hit = at < len(have)
-            hit[hit] = have[at[hit], 0] == ids[a:b][hit]
-            out[a:b][hit] = have[at[hit], 1:]
+    def grams(self, ids: np.ndarray, starts: np.ndarray, n: int) -> list[np.ndarray]:
+        """The n-gram that ends at every token, as columns; before a text's start stands the number of words."""
+        out, place = [ids], np.arange(len(ids)) - np.repeat(starts, np.diff(np.append(starts, len(ids))))
+        for back in range(1, n):
+            x = np.full(len(ids), self.n_words, np.int64)
+            x[back:] = ids[:-back] if back < len(ids) else ids[:0]
+            out.insert(0, np.where(place >= back, x, self.n_words))
+        return out
+
+    def probability(self, cols: list[np.ndarray]) -> np.ndarray:
+        """p(last | others) of distinct n-grams, columns of ids; -1 is unknown."""
+        if len(cols) == 1:
+            return self.lower(cols[0])
+        rest = [c + 1 for c in cols[1:]]
+        at, new = sorted_rows(rest)
+        back = np.empty(len(at), np.int64)
+        back[at] = np.cumsum(new) - 1
+        low = self.probability([c[at[new]] for c in cols[1:]])[back]
+        out, level = low.copy(), self.levels[len(cols)]
+        seen = np.nonzero(np.logical_and.reduce([c >= 0 for c in cols[:-1]]))[0]
+        # a word that is not known has no count, whatever number stands for it
+        some = [c[seen] for c in cols[:-1]] + [np.where(cols[-1][seen] >= 0, cols[-1][seen], self.n_words + 1)]
+        turn, _ = sorted_rows(some)
+        some, seen = [c[turn] for c in some], seen[turn]
+        count, stats = np.zeros(len(seen), np.int64), np.zeros((len(seen), 4), np.int64)
+        ends = level.cut(some)
+        for s in np.nonzero(np.diff(ends))[0]:
+            a, b = ends[s], ends[s + 1]
+            count[a:b], stats[a:b] = look_up(mapped(_file(self.folder, f"level{level.n}", s), ARRAY_TYPES), [c[a:b] for c in some])
+        for ctx, whole in level.split.items():
+            low_, high_ = 0, len(seen)
+            for c, x in zip(some, ctx, strict=False):
+                low_, high_ = low_ + np.searchsorted(c[low_:high_], x), low_ + np.searchsorted(c[low_:high_], x, "right")
+            stats[low_:high_] = whole
+        good = stats[:, 0] > 0
+        seen, count, stats = seen[good], count[good], stats[good]
+        d = level.discounts
+        out[seen] = (np.maximum(count - discount(count, d), 0) + (stats[:, 1:] @ np.array(d)) * low[seen]) / stats[:, 0]
         return out
 
     def lower(self, ids: np.ndarray) -> np.ndarray:
         """Probability of words as continuations, interpolated with a uniform share for all words and one unknown."""
-        a = np.where(ids >= 0, 0, 0)
+        a = np.zeros(len(ids), np.int64)
         known = np.nonzero(ids >= 0)[0]
-        order = known[np.argsort(ids[known], kind="stable")]
-        a[order] = self.numbers("continuations", ids[order])
+        turn = known[np.argsort(ids[known], kind="stable")]
+        a[turn] = self.numbers("continuations", ids[turn])
         share = self.uniform / (self.n_words + 1)
-        return np.maximum(a - discount(a, self.discounts[1]), 0) / max(1, self.continuations) + share
-
-    def log10(self, context: np.ndarray, word: np.ndarray) -> np.ndarray:
-        """log10 p(word | context) of id arrays; -1 is unknown."""
-        low = self.lower(word)
-        out = low.copy()
-        seen = np.nonzero(context >= 0)[0]
-        ctx, back = np.unique(context[seen], return_inverse=True)
-        stats = self.context_numbers(ctx)[back]
-        total = stats[:, 0]
-        some = total > 0
-        seen, stats, total = seen[some], stats[some], total[some]
-        count = np.zeros(len(seen), np.int64)
-        both = np.nonzero(word[seen] >= 0)[0]
-        keys = (context[seen[both]].astype(np.uint64) << np.uint64(32)) | word[seen[both]].astype(np.uint64)
-        uniq, inv = np.unique(keys, return_inverse=True)
-        count[both] = self.bigram_counts(uniq)[inv]
-        d = self.discounts[0]
-        out[seen] = (np.maximum(count - discount(count, d), 0) + (stats[:, 1:] @ np.array(d)) * low[seen]) / total
-        return np.log10(out)
+        return np.maximum(a - discount(a, self.discounts), 0) / max(1, self.continuations) + share
 
 
 def _ranges(shards: np.ndarray):
@@ -236,8 +365,48 @@ def _texts(docs: DataFrame) -> DataFrame:
     return text_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
 
 
-def train(docs: DataFrame, learn=lambda doc_id: not held_out(doc_id), folder: str | None = None) -> Model:
-    """Counts docs whose id learn() accepts and writes the model; the driver gets an entry a shard and eight totals."""
+def _columns(cols: list[np.ndarray]) -> list[np.ndarray]:
+    return [c.astype(np.uint32) for c in cols]
+
+
+def _points(docs: DataFrame, model: Model) -> dict[int, list[np.ndarray]]:
+    """Points between the shards of every level, from evenly spaced n-grams of some documents."""
+    n = int(max(4, -(-model.train_tokens // SHARD_KEYS)))
+
+    def run(batches):
+        for b in batches:
+            for part in chunks(b):
+                hashes, ends = tokens(part.column(1))
+                uniq, inv = np.unique(hashes, return_inverse=True)
+                starts = np.append(0, ends[:-1])
+                cols = model.grams(model.word_ids(uniq)[inv], starts, model.order)
+                pick = np.unique(np.concatenate([np.linspace(x, y - 1, min(SAMPLE_GRAMS, y - x)).astype(int) for x, y in zip(starts, ends, strict=True)]))
+                pick = pick[np.logical_and.reduce([c[pick] >= 0 for c in cols])]
+                yield pa.RecordBatch.from_arrays([pa.array([pack(*_columns([c[pick] for c in cols]))], pa.binary())], ["payload"])
+
+    rows = sampled(docs, "doc_id", SAMPLE_DOCS).mapInArrow(run, "payload binary").collect()
+    got = [unpack(r[0], *[np.uint32] * model.order) for r in rows] or [[np.zeros(0, np.uint32)] * model.order]
+    cols = [np.concatenate(x).astype(np.int64) for x in zip(*got, strict=True)]
+    out = {}
+    for k in range(2, model.order + 1):
+        some = cols[-k:]
+        at, _ = sorted_rows(some)
+        some = [c[at] for c in some]
+        pick = np.unique(np.arange(1, n) * len(at) // n) if len(at) else np.zeros(0, int)
+        some = [c[pick] for c in some]
+        at, new = sorted_rows(some)
+        out[k] = [c[at][new] for c in some]
+    return out
+
+
+def train(docs: DataFrame, learn=lambda doc_id: not held_out(doc_id), folder: str | None = None, n: int = ORDER) -> Model:
+    """Counts docs whose id learn() accepts and writes the model of order n; the driver gets a few numbers a shard.
+
+    Null texts are the end token alone; repeated rows count each; an empty table gives a model that knows no word;
+    other columns are not read.
+    """
+    if not 2 <= n <= 4:
+        raise ValueError("the order must be 2, 3 or 4")
     spark = docs.sparkSession
     folder = folder or new_path(spark, "lm")
     docs = _texts(docs)
@@ -250,73 +419,107 @@ def train(docs: DataFrame, learn=lambda doc_id: not held_out(doc_id), folder: st
             yield from chunks(batch.filter(mask))
 
     def unigrams(batches):
-        held = Gathered(lambda k: _shard_of_hash(k, n_vocab), n_vocab)
+        held = Gathered(lambda cols: np.searchsorted(_shard_of_hash(cols[0], n_vocab), np.arange(n_vocab + 1)), n_vocab)
         for part in each(batches):
-            if held.add(tokens(part.column(1))[0]):
+            keys, counts = np.unique(tokens(part.column(1))[0], return_counts=True)
+            held.parts.append([keys, counts.astype(np.uint64)])
+            held.size += len(keys)
+            if held.size >= held.most:
                 yield from held.rows()
         yield from held.rows()
 
-    def write_words(shard, keys, counts):
-        put(_file(folder, "words", shard), keys.tobytes())
-        put(_file(folder, "word-counts", shard), counts.astype(np.int64).tobytes())
-        return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([len(keys)], pa.int64()), pa.array([int(counts.sum())], pa.int64())], ["shard", "n", "t"])
+    def write_words(shard, cols):
+        keys, counts = cols
+        put_arrays(_file(folder, "words", shard), [keys])
+        put_arrays(_file(folder, "word-counts", shard), [counts.astype(np.int64)])
+        yield pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([len(keys)], pa.int64()), pa.array([int(counts.sum())], pa.int64())], ["shard", "n", "t"])
 
     rows = docs.mapInArrow(unigrams, "bucket int, payload binary")
-    got = {r[0]: (r[1], r[2]) for r in by_bucket(rows, n_vocab, write_words, "shard int, n long, t long").collect()}
+    got = {r[0]: (r[1], r[2]) for r in by_bucket(rows, n_vocab, [np.uint64, np.uint64], write_words, "shard int, n long, t long").collect()}
     starts = np.concatenate([[0], np.cumsum([got.get(s, (0, 0))[0] for s in range(n_vocab)])]).tolist()
-    if starts[-1] >= (1 << 32) - 1:
+    if starts[-1] >= (1 << 32) - 2:
         raise ValueError("more than 2 ** 32 distinct words")
     total = sum(t for _, t in got.values())
-    model = Model(folder, [int(x) for x in starts], int(max(8, -(-total // SHARD_KEYS))), int(total))
+    model = Model(folder, [int(x) for x in starts], int(total), n)
+    model.levels = {k: Level(k, p) for k, p in _points(docs, model).items()}
+    bos = model.n_words
 
-    def bigrams(batches):
-        held = Gathered(lambda k: model.shard_of_context(k >> np.uint64(32)), model.n_bigram)
+    def highest(batches):
+        held = Gathered(model.levels[n].cut, model.levels[n].shards)
         for part in each(batches):
             hashes, ends = tokens(part.column(1))
             uniq, inv = np.unique(hashes, return_inverse=True)
-            ids = model.word_ids(uniq)[inv].astype(np.uint64)
-            before = np.empty(len(ids), np.uint64)
-            before[1:] = ids[:-1]
-            before[np.append(0, ends[:-1])] = model.n_words
-            if held.add((before << np.uint64(32)) | ids):
+            if held.add(_columns(model.grams(model.word_ids(uniq)[inv], np.append(0, ends[:-1]), n))):
                 yield from held.rows()
         yield from held.rows()
 
-    def write_pairs(shard, keys, counts):
-        put(_file(folder, "pairs", shard), keys.tobytes())
-        put(_file(folder, "pair-counts", shard), np.minimum(counts, 2**32 - 1).astype(np.uint32).tobytes())
-        ctx, at = np.unique(keys >> np.uint64(32), return_index=True)
-        c = counts.astype(np.int64)
-        stats = [ctx.astype(np.int64), np.add.reduceat(c, at), *(np.add.reduceat(np.asarray(m, np.int64), at) for m in (c == 1, c == 2, c >= 3))]
-        put(_file(folder, "contexts", shard), np.ascontiguousarray(np.stack(stats, 1)).tobytes())
-        word, n = np.unique(keys & np.uint64(0xFFFFFFFF), return_counts=True)
-        v = np.searchsorted(np.array(model.v_starts), word.astype(np.int64), "right") - 1
-        out = [(s, pack(word[a:b], n[a:b].astype(np.uint64))) for s, (a, b) in _ranges(v)]
-        tops = [int((c == k).sum()) for k in (1, 2, 3, 4)]
-        n_rows = len(out)
-        cols = [pa.array([s for s, _ in out], pa.int32()), pa.array([p for _, p in out], pa.binary())]
-        return pa.RecordBatch.from_arrays(cols + [pa.array([t] + [0] * (n_rows - 1), pa.int64()) for t in tops], ["bucket", "payload", "n1", "n2", "n3", "n4"])
-
-    pairs = docs.mapInArrow(bigrams, "bucket int, payload binary")
-    back = written(by_bucket(pairs, model.n_bigram, write_pairs, "bucket int, payload binary, n1 long, n2 long, n3 long, n4 long"), "continuations")
-    tops = back.agg(*[F.coalesce(F.sum(f"n{k}"), F.lit(0)) for k in (1, 2, 3, 4)]).first()
-
-    def write_continuations(shard, words, counts):
-        size = model.v_starts[shard + 1] - model.v_starts[shard]
-        dense = np.zeros(size, np.int64)
+    schema = "bucket int, payload binary, numbers array<long>"
+
+    def writer(level):
+        """Writes a shard, and sends each n-gram less its first word on, once; numbers: counts of counts, then the
+        sums of the shard's first and last context."""
+
+        def write(shard, got):
+            *cols, counts = got
+            put_arrays(_file(folder, f"level{level.n}", shard), shard_arrays(cols, counts))
+            # what starts at a text's start has no word to its left, so its own count goes on
+            more = np.where((cols[0] == bos) & (cols[1] == bos), counts, 1).astype(np.uint64)
+            next_ = merged([[*cols[1:], more]])
+            if level.n > 2:
+                lower = model.levels[level.n - 1]
+                at, m = lower.cut(next_[:-1]), lower.shards
+            else:
+                at, m = np.searchsorted(np.searchsorted(np.array(model.v_starts), next_[0].astype(np.int64), "right") - 1, np.arange(n_vocab + 1)), n_vocab
+            ctx = _starts(_changed(cols[:-1]))
+            some = sums(counts, ctx)
+            numbers = [int((counts == k).sum()) for k in (1, 2, 3, 4)]
+            for k in (0, len(ctx) - 1):
+                numbers += [*(int(c[ctx[k]]) for c in cols[:-1]), *some[k].tolist()]
+            numbers = numbers if len(ctx) > 1 else numbers[: 4 + level.n - 1 + 4]
+            full = np.nonzero(np.diff(at))[0]
+            for i in range(0, len(full), 256):
+                blobs = [pack(*[c[at[b] : at[b + 1]] for c in next_]) for b in full[i : i + 256]]
+                told = [numbers if i == k == 0 else None for k in range(len(blobs))]
+                yield pa.RecordBatch.from_arrays([pa.array(full[i : i + 256].astype(np.int32)), pa.array(blobs, pa.binary()), pa.array(told, pa.list_(pa.int64()))], ["bucket", "payload", "numbers"])
+
+        return write
+
+    rows = docs.mapInArrow(highest, "bucket int, payload binary")
+    for k in range(n, 1, -1):
+        level = model.levels[k]
+        rows = written(by_bucket(rows, level.shards, [*[np.uint32] * k, np.uint64], writer(level), schema), f"level{k}")
+        told = [r[0] for r in rows.where("numbers IS NOT NULL").select("numbers").collect()]
+        level.discounts = discounts(*[sum(x[i] for x in told) for i in range(4)])
+        cut = {tuple(int(c[i]) for c in level.points[:-1]) for i in range(level.shards - 1)}
+        found = {ctx: np.zeros(4, np.int64) for ctx in cut}
+        for x in told:
+            for at in range(4, len(x), k + 3):
+                ctx = tuple(x[at : at + k - 1])
+                if ctx in found:
+                    found[ctx] += np.array(x[at + k - 1 : at + k + 3])
+        level.split = {ctx: tuple(int(v) for v in x) for ctx, x in found.items()}
+        rows = rows.select("bucket", "payload")
+
+    def write_continuations(shard, cols):
+        words, counts = cols
+        dense = np.zeros(model.v_starts[shard + 1] - model.v_starts[shard], np.int64)
         dense[words.astype(np.int64) - model.v_starts[shard]] = counts
-        put(_file(folder, "continuations", shard), dense.tobytes())
-        return pa.RecordBatch.from_arrays([pa.array([int(x)], pa.int64()) for x in (dense.sum(), *((dense == k).sum() for k in (1, 2, 3, 4)), (dense >= 3).sum())], ["a", "n1", "n2", "n3", "n4", "n3p"])
+        put_arrays(_file(folder, "continuations", shard), [dense])
+        yield pa.RecordBatch.from_arrays([pa.array([int(x)], pa.int64()) for x in (dense.sum(), *((dense == k).sum() for k in (1, 2, 3, 4)), (dense >= 3).sum())], ["a", "n1", "n2", "n3", "n4", "n3p"])
 
-    low = by_bucket(back.select("bucket", "payload"), n_vocab, write_continuations, "a long, n1 long, n2 long, n3 long, n4 long, n3p long")
+    low = by_bucket(rows, n_vocab, [np.uint32, np.uint64], write_continuations, "a long, n1 long, n2 long, n3 long, n4 long, n3p long")
     a, m1, m2, m3, m4, m3p = low.agg(*[F.coalesce(F.sum(c), F.lit(0)) for c in ("a", "n1", "n2", "n3", "n4", "n3p")]).first()
-    model.discounts = [discounts(*tops), discounts(m1, m2, m3, m4)]
+    model.discounts = discounts(m1, m2, m3, m4)
     model.continuations = int(a)
-    d = model.discounts[1]
+    d = model.discounts
     model.uniform = (d[0] * m1 + d[1] * m2 + d[2] * m3p) / a if a else 1.0
     return model
 
 
+def _texts(docs: DataFrame) -> DataFrame:
+    return text_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+
+
 def score(docs: DataFrame, model: Model) -> DataFrame:
     """(doc_id, n_tokens, n_known, base_score, score) for every row of docs; texts are whole and read once.
 
@@ -335,12 +538,11 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
                 counts = np.zeros(len(uniq), np.int64)
                 counts[ids >= 0] = model.numbers("word-counts", ids[ids >= 0])
                 base = (np.log10(counts + 1) - np.log10(n + v + 1))[inv]
-                word = ids[inv]
-                before = np.append(-1, word[:-1])
-                before[starts] = v
-                key = ((before + 1).astype(np.uint64) << np.uint64(32)) | (word + 1).astype(np.uint64)
-                pairs, at = np.unique(key, return_inverse=True)
-                p = model.log10((pairs >> np.uint64(32)).astype(np.int64) - 1, (pairs & np.uint64(0xFFFFFFFF)).astype(np.int64) - 1)[at]
+                cols = model.grams(ids[inv], starts, model.order)
+                at, new = sorted_rows([c + 1 for c in cols])
+                back = np.empty(len(at), np.int64)
+                back[at] = np.cumsum(new) - 1
+                p = np.log10(model.probability([c[at[new]] for c in cols]))[back]
                 known = (counts > 0)[inv]
                 cols = [part.column(0), pa.array(ends - starts), pa.array(np.add.reduceat(known.astype(np.int64), starts)), pa.array(np.add.reduceat(base, starts)), pa.array(np.add.reduceat(p, starts))]
                 yield pa.RecordBatch.from_arrays(cols, ["doc_id", "n_tokens", "n_known", "base_score", "score"])
@@ -354,6 +556,7 @@ def perplexity(scored: DataFrame) -> DataFrame:
 
 
 def op10_lm(docs: DataFrame) -> DataFrame:
+    """Scores of all texts by a model of those that are not held out."""
     model = train(docs)
     mod, rest = HELD_OUT
     out = F.pmod(F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")), F.lit(mod)) == rest

@@ -7,6 +7,7 @@ executors share, so a lost executor costs at most the tasks that it was running.
 from __future__ import annotations
 
 import atexit
+import collections
 import os
 import shutil
 import tempfile
@@ -175,11 +176,22 @@ def get_stream(uri: str):
     return store.open_input_stream(path, compression=None)
 
 
-_MAPPED: dict[str, np.ndarray] = {}
+def put_arrays(uri: str, arrays: list[np.ndarray]) -> None:
+    """Arrays in one file: a header with their lengths in bytes, then each from a multiple of eight bytes on."""
+    head = np.array([len(arrays), *(a.nbytes for a in arrays)], np.int64)
+    parts = [head.tobytes()]
+    for a in arrays:
+        parts += [np.ascontiguousarray(a).tobytes(), bytes(-a.nbytes % 8)]
+    put(uri, parts)
+
 
+_MAPPED: collections.OrderedDict[str, np.ndarray] = collections.OrderedDict()
+#: Files that a worker keeps mapped at a time.
+MOST_MAPPED = 4096
 
-def mapped(uri: str, dtype) -> np.ndarray:
-    """A file of numbers as a read-only memory map, opened once in a worker; one that no task had reason to write is empty.
+
+def mapped(uri: str, dtypes: tuple) -> list[np.ndarray]:
+    """The arrays of a file by put_arrays, as read-only views of one memory map; one that no task had reason to write is empty.
 
     A mounted folder is mapped in place; from another store the file is first copied to the worker's own
     temporary folder, unlinked at once, and mapped there.
@@ -189,13 +201,21 @@ def mapped(uri: str, dtype) -> np.ndarray:
         from pyarrow import fs
 
         if store.get_file_info(path).type == fs.FileType.NotFound:
-            return np.zeros(0, dtype)
+            return [np.zeros(0, t) for t in dtypes]
         if type(store).__name__ != "LocalFileSystem":
             with tempfile.NamedTemporaryFile() as f, store.open_input_stream(path, compression=None) as src:
                 while piece := src.read(1 << 24):
                     f.write(piece)
                 f.flush()
-                _MAPPED[uri] = np.memmap(f.name, dtype, "r") if os.path.getsize(f.name) else np.zeros(0, dtype)
+                _MAPPED[uri] = np.memmap(f.name, np.uint8, "r")
         else:
-            _MAPPED[uri] = np.memmap(path, dtype, "r") if os.path.getsize(path) else np.zeros(0, dtype)
-    return _MAPPED[uri]
+            _MAPPED[uri] = np.memmap(path, np.uint8, "r")
+        while len(_MAPPED) > MOST_MAPPED:
+            _MAPPED.popitem(last=False)
+    raw = _MAPPED[uri]
+    _MAPPED.move_to_end(uri)
+    sizes, at, out = raw[8 : 8 + 8 * len(dtypes)].view(np.int64), 8 + 8 * len(dtypes), []
+    for size, t in zip(sizes.tolist(), dtypes, strict=True):
+        out.append(np.asarray(raw[at : at + size]).view(t))
+        at += size + -size % 8
+    return out

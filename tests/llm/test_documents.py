@@ -339,18 +339,30 @@ def test_level_family_stays_logarithmic():
 # -- language model --------------------------------------------------------------------------------------------------
 
 
-def test_kneser_ney_matches_direct_computation(docs, texts):
-    from pairsieve.llm.kneser_ney import op10_lm
+@pytest.mark.parametrize(("n", "keys"), [(2, 2_000_000), (3, 2_000_000), (3, 300), (4, 500)])
+def test_kneser_ney_matches_direct_computation(docs, texts, monkeypatch, n, keys):
+    """Every order, and shards so small that contexts are cut."""
+    from pairsieve.llm import kneser_ney as K
 
+    monkeypatch.setattr(K, "SHARD_KEYS", keys)
+    monkeypatch.setattr(K, "GATHER", 5000)
     low = lambda t: (t or "").encode().lower().split() + [None]
     held = lambda d: zlib.crc32(b"" if d is None else str(d).encode()) % 7 == 2
-    c, big = Counter(), Counter()
+
+    def grams(t):
+        w = ["<s>"] * (n - 1) + low(t)
+        return list(zip(*(w[i:] for i in range(n)), strict=False))
+
+    c, level = Counter(), {n: Counter()}
     for d, t in texts:
         if not held(d):
-            w = low(t)
-            c.update(w)
-            big.update(zip(["<s>", *w[:-1]], w))
-    n, v = sum(c.values()), len(c)
+            c.update(low(t))
+            level[n].update(grams(t))
+    for m in range(n - 1, 0, -1):
+        level[m] = Counter()
+        for g, k in level[m + 1].items():
+            level[m][g[1:]] += k if g[0] == g[1] == "<s>" else 1
+    total_words, v = sum(c.values()), len(c)
 
     def discounts(x):
         if min(x[1], x[2], x[3]) <= 0:
@@ -359,27 +371,59 @@ def test_kneser_ney_matches_direct_computation(docs, texts):
         raw = [1 - 2 * y * x[2] / x[1], 2 - 3 * y * x[3] / x[2], 3 - 4 * y * x[4] / x[3]]
         return [0, *(min(k - 0.01, max(0.01, r)) for k, r in enumerate(raw, 1))]
 
-    d2, cont = discounts(Counter(big.values())), Counter(w for _, w in big)
-    d1, a = discounts(Counter(cont.values())), len(big)
-    uniform = sum(d1[min(x, 3)] for x in cont.values()) / a / (v + 1)
+    d = {m: discounts(Counter(level[m].values())) for m in level}
+    a = sum(level[1].values())
+    uniform = sum(d[1][min(x, 3)] for x in level[1].values()) / a / (v + 1)
     total, back = Counter(), defaultdict(float)
-    for (x, _), k in big.items():
-        total[x] += k
-        back[x] += d2[min(k, 3)]
-
-    def p(x, w):
-        lower = max(cont[w] - d1[min(cont[w], 3)], 0) / a + uniform
-        k = big[x, w]
-        return (max(k - d2[min(k, 3)], 0) + back[x] * lower) / total[x] if total[x] else lower
-
-    assert math.isclose(sum(p("<s>", w) for w in c) + p("<s>", b"never seen"), 1)
-    got, want = group(op10_lm(docs).collect()), defaultdict(list)
-    for d, t in texts:
+    for m in range(2, n + 1):
+        for g, k in level[m].items():
+            total[g[:-1]] += k
+            back[g[:-1]] += d[m][min(k, 3)]
+
+    def p(g):
+        k, m = level[len(g)][g], len(g)
+        if m == 1:
+            return max(k - d[1][min(k, 3)], 0) / a + uniform
+        lower, ctx = p(g[1:]), g[:-1]
+        return (max(k - d[m][min(k, 3)], 0) + back[ctx] * lower) / total[ctx] if total[ctx] else lower
+
+    for ctx in [("<s>",) * (n - 1), (*["<s>"] * (n - 2), low(texts[0][1])[0])]:
+        assert math.isclose(sum(p((*ctx, w)) for w in c) + p((*ctx, b"never seen")), 1)
+    model = K.train(docs, n=n)
+    assert min(x.shards for x in model.levels.values()) > 3 or keys > 1000
+    got, want = group(K.score(docs, model).collect()), defaultdict(list)
+    for i, t in texts:
         w = low(t)
-        want[d].append((d, held(d), len(w), sum(c[x] > 0 for x in w), n, sum(math.log10((c[x] + 1) / (n + v + 1)) for x in w), sum(math.log10(p(x, y)) for x, y in zip(["<s>", *w[:-1]], w))))
-    for d, rows in want.items():
-        for g, e in zip(sorted(got[d], key=lambda r: r[5]), sorted(rows, key=lambda r: r[5]), strict=True):
-            assert g[:5] == e[:5] and math.isclose(g[5], e[5], abs_tol=1e-6) and math.isclose(g[6], e[6], abs_tol=1e-6)
+        want[i].append((i, len(w), sum(c[x] > 0 for x in w), sum(math.log10((c[x] + 1) / (total_words + v + 1)) for x in w), sum(math.log10(p(g)) for g in grams(t))))
+    for i, rows in want.items():
+        for g, e in zip(sorted(got[i], key=lambda r: r[3]), sorted(rows, key=lambda r: r[3]), strict=True):
+            assert g[:3] == e[:3] and math.isclose(g[3], e[3], abs_tol=1e-6) and math.isclose(g[4], e[4], abs_tol=1e-6)
+    if n == K.ORDER and keys > 1000:
+        rows = [tuple(r) for r in K.op10_lm(docs).select("doc_id", "n_tokens", "n_known", "held_out", "train_tokens").collect()]
+        same(rows, [(i, len(low(t)), sum(c[x] > 0 for x in low(t)), held(i), total_words) for i, t in texts])
+
+
+@pytest.mark.parametrize("n", [2, 3, 4])
+def test_shard_look_up(monkeypatch, n):
+    """Counts and sums of contexts, with counts and contexts of every size and n-grams that are not there."""
+    from pairsieve.llm import kneser_ney as K
+
+    monkeypatch.setattr(K, "LARGE", 5)
+    monkeypatch.setattr(K, "MANY", 4)
+    rng = np.random.default_rng(n)
+    rows = np.minimum(rng.geometric(0.25, (4000, n)), 30)
+    want = Counter(map(tuple, rows.tolist()))
+    cols = K.merged([[*(rows[:, i].astype(np.uint32) for i in range(n)), np.ones(len(rows), np.uint64)]])
+    shard = K.shard_arrays(cols[:-1], cols[-1])
+    asked = np.unique(np.concatenate([rows, rng.integers(0, 40, (3000, n))]), axis=0)
+    count, stats = K.look_up(shard, [asked[:, i] for i in range(n)])
+    by = defaultdict(list)
+    for g, k in want.items():
+        by[g[:-1]].append(k)
+    for g, c, x in zip(map(tuple, asked.tolist()), count.tolist(), stats.tolist(), strict=True):
+        ks = by[g[:-1]]
+        assert c == want[g] and x == [sum(ks), ks.count(1), ks.count(2), sum(k > 2 for k in ks)]
+    assert max(want.values()) > 2**3 and not K.look_up(K.shard_arrays([c[:0] for c in cols[:-1]], cols[-1][:0]), [asked[:, i] for i in range(n)])[0].any()
 
 
 def test_model_beats_unigrams_on_held_out_text(spark, sf):
