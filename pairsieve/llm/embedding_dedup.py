@@ -20,8 +20,9 @@ from .components import components, forest
 from .store import forget, sampled, written
 
 COSINE = 0.93
-#: Vectors of the training sample (of all labels), rows an inverted list is meant to hold, and most lists a label.
-SAMPLE, LIST_ROWS, MAX_LISTS = 20_000, 256, 1024
+#: Vectors of the training sample (of all labels), rows an inverted list is meant to hold, most lists a label, and
+#: vectors of the sample for each list at least. Beyond MAX_LISTS * LIST_ROWS vectors of a label lists grow longer.
+SAMPLE, LIST_ROWS, MAX_LISTS, LIST_SAMPLE = 65_536, 256, 16_384, 4
 #: Subspaces and codes a subspace.
 SUBSPACES, CODES = 8, 64
 #: Share of the search radius within which another list's boundary makes it worth a visit. The distances of a pair's two
@@ -58,13 +59,10 @@ class Quantiser:
     """Coarse centroids and subspace codebooks of the unit vectors of one label and dimension."""
 
     def __init__(self, sample: np.ndarray, rows: int):
-        self.coarse = kmeans(sample, min(MAX_LISTS, max(1, rows // LIST_ROWS)))
+        self.coarse = kmeans(sample, max(1, min(MAX_LISTS, rows // LIST_ROWS, len(sample) // LIST_SAMPLE)))
         rest = sample - self.coarse[nearest(sample, self.coarse)]
         self.cuts = [p for p in np.array_split(np.arange(sample.shape[1]), min(SUBSPACES, sample.shape[1]))]
         self.books = [kmeans(rest[:, p], CODES, seed=SEED + 1 + i) for i, p in enumerate(self.cuts)]
-        gap = squared(self.coarse, self.coarse)
-        np.fill_diagonal(gap, np.inf)
-        self.gap = np.sqrt(np.maximum(gap, 1e-12))
 
     def encode(self, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(list, codes, coding error) of each vector."""
@@ -76,10 +74,16 @@ class Quantiser:
 
     def visits(self, x: np.ndarray, radius: float, reach: float = REACH) -> tuple[np.ndarray, np.ndarray]:
         """(row, list) pairs: lists on the far side of a boundary at most reach * radius away, and the own list."""
-        d = squared(x, self.coarse)
-        home = d.argmin(1)
-        to_boundary = (d - d.min(1)[:, None]) / (2 * self.gap[home])
-        return np.nonzero(to_boundary <= reach * radius + 1e-9)
+        rows, lists = [], []
+        for at in range(0, len(x), 256):
+            d = squared(x[at : at + 256], self.coarse)
+            home = d.argmin(1)
+            gap = np.sqrt(np.maximum(squared(self.coarse[home], self.coarse), 1e-12))
+            gap[np.arange(len(home)), home] = np.inf
+            row, one = np.nonzero((d - d.min(1)[:, None]) / (2 * gap) <= reach * radius + 1e-9)
+            rows.append(row + at)
+            lists.append(one)
+        return (np.concatenate(rows), np.concatenate(lists)) if rows else (np.zeros(0, int), np.zeros(0, int))
 
     def bounds(self, q: np.ndarray, home: int, codes: np.ndarray) -> np.ndarray:
         """[query, member]: distances from queries to the members' coded positions in list ``home``, from tables."""
@@ -109,12 +113,14 @@ def _matrix(column, dim: int) -> np.ndarray:
 
 def quantisers(units: DataFrame) -> dict[tuple[str, int], Quantiser]:
     """One quantiser a label and dimension, from a sample of about SAMPLE vectors by hash, twice as many at most."""
-    counts = {(r[0], r[1]): r[2] for r in units.groupBy("label", "dim").agg(F.count("*")).limit(SAMPLE).collect()}
-    rows = sampled(units, "vec_id", SAMPLE).select("label", "dim", "e").collect()
-    by: dict[tuple[str, int], list] = {}
-    for label, dim, e in rows:
-        by.setdefault((label, dim), []).append(e)
-    return {k: Quantiser(np.array(v), counts.get(k, len(v))) for k, v in by.items()}
+    table = sampled(units, "vec_id", SAMPLE).select("label", "dim", "e").toArrow()
+    if not table.num_rows:
+        return {}
+    labels, dims = np.array(table["label"].to_pylist(), object), table["dim"].to_numpy()
+    each = sorted(set(zip(labels.tolist(), dims.tolist(), strict=True)))
+    keys = F.broadcast(units.sparkSession.createDataFrame(each, "label string, dim int"))  # no more than the sample
+    counts = {(r[0], r[1]): r[2] for r in units.join(keys, ["label", "dim"]).groupBy("label", "dim").agg(F.count("*")).collect()}
+    return {k: Quantiser(_matrix(table.filter(pa.array((labels == k[0]) & (dims == k[1])))["e"], k[1]), counts[k]) for k in each}
 
 
 def near_duplicates(vectors: DataFrame, cosine: float = COSINE, reach: float = REACH) -> DataFrame:
@@ -218,4 +224,5 @@ def near_duplicates(vectors: DataFrame, cosine: float = COSINE, reach: float = R
 
 
 def op1_embeddings(vectors: DataFrame) -> DataFrame:
+    """near_duplicates at its defaults."""
     return near_duplicates(vectors)
