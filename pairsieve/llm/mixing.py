@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .store import written
+from .store import bounded, written
 
 WEIGHTS = (5, 2, 1)
 MAX_EPOCHS = 3
@@ -97,14 +97,9 @@ def _cut(sized: DataFrame, by: str, need: str, key: Column) -> DataFrame:
     return hist.where(F.col("upto") <= F.col(need)).groupBy(by).agg(F.max("k").alias("k"), F.max("upto").alias("done"))
 
 
-def mix(docs: DataFrame, weights=WEIGHTS, epochs: int = MAX_EPOCHS, seed: int = SEED) -> DataFrame:
-    """(doc_id, size, source_size, target, reps, taken) for every row of docs(doc_id, text, source).
-
-    reps is the whole part of target / source_size, plus one for the documents first in a seeded order whose words
-    fit into the fractional part; the document at the cut comes in when that is nearer to the target. Null texts
-    have size 0, a null source is a source of its own, repeated rows share a place and their verdict, an empty
-    table gives an empty one. Sources are the only thing gathered, and they stay distributed.
-    """
+def plan(docs: DataFrame, weights=WEIGHTS, epochs: int = MAX_EPOCHS, seed: int = SEED) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, source, size, place) of every row, and (source, source_size, target, whole, need, top) of every source: its
+    documents come whole times, and those up to place top once more."""
     sized = written(
         docs.select(
             F.col("doc_id").cast("long").alias("doc_id"), "source", size_in_words(F.col("text")).alias("size"),
@@ -138,10 +133,26 @@ def mix(docs: DataFrame, weights=WEIGHTS, epochs: int = MAX_EPOCHS, seed: int =
     cuts = cuts.join(extra, F.col("source").eqNullSafe(F.col("s3")), "left").drop("s3")
     # every place up to the end of the last whole slice, and up to the crossing place after it
     top = F.greatest(F.coalesce(F.shiftleft(F.col("k1") + 1, HALF_BITS) - 1, F.lit(-1)), F.coalesce("last", F.lit(-1)))
-    cuts = written(cuts.select(F.col("source").alias("s4"), top.alias("top")), "cuts")
-    out = each.join(cuts, F.col("source").eqNullSafe(F.col("s4"))).drop("s4")
-    reps = F.col("whole") + F.when((F.col("place") <= F.col("top")) & (F.col("need") > 0) & (F.col("whole") < epochs), 1).otherwise(0)
-    out = out.withColumn("reps", reps)
+    cuts = cuts.select(F.col("source").alias("s4"), top.alias("top"))
+    goals = goals.join(cuts, F.col("source").eqNullSafe(F.col("s4"))).select("source", "source_size", "target", "whole", "need", "top")
+    return sized, written(goals, "plan")
+
+
+def _reps(epochs: int, lead: str = "") -> Column:
+    place, top, need, whole = (F.col(lead + c) for c in ("place", "top", "need", "whole"))
+    return whole + F.when((place <= top) & (need > 0) & (whole < epochs), 1).otherwise(0)
+
+
+def mix(docs: DataFrame, weights=WEIGHTS, epochs: int = MAX_EPOCHS, seed: int = SEED) -> DataFrame:
+    """(doc_id, size, source_size, target, reps, taken) for every row of docs(doc_id, text, source).
+
+    reps is the whole part of target / source_size, plus one for the documents first in a seeded order whose words
+    fit into the fractional part; the document at the cut comes in when that is nearer to the target. Null texts
+    have size 0, a null source is a source of its own, repeated rows share a place and their verdict, an empty
+    table gives an empty one. Sources are the only thing gathered, and they stay distributed.
+    """
+    sized, goals = plan(docs, weights, epochs, seed)
+    out = sized.withColumnRenamed("source", "s").join(bounded(goals), F.col("s").eqNullSafe(F.col("source"))).drop("s").withColumn("reps", _reps(epochs))
     return out.select("doc_id", "source", "place", "size", "source_size", "target", "reps", (F.col("size") * F.col("reps")).alias("taken"))
 
 
@@ -153,13 +164,13 @@ def op8_mixing(docs: DataFrame) -> DataFrame:
 def mixed(docs: DataFrame) -> DataFrame:
     """docs with every row repeated as often as the mix takes it (not at all where reps is 0), columns unchanged.
 
-    A row's verdict depends on its source and place alone, so it is joined on these and never on the text. Nulls,
-    repeated rows and an empty table are as in mix().
+    A row's verdict depends on its place and on three numbers of its source, so texts stay where they are while the
+    sources are few enough to broadcast. Nulls, repeated rows and an empty table are as in mix().
     """
-    plan = mix(docs).select(F.col("source").alias("__s"), F.col("place").alias("__p"), F.col("reps").alias("__reps")).distinct()
-    plan = written(plan, "mix")
-    out = docs.withColumn("__place", place(F.col("doc_id")))
-    out = out.join(plan, (F.col("__place") == F.col("__p")) & F.col("source").eqNullSafe(F.col("__s")))
+    _, goals = plan(docs)
+    goals = goals.select(F.col("source").alias("__s"), "whole", "need", "top").withColumnsRenamed({c: f"__{c}" for c in ("whole", "need", "top")})
+    out = docs.withColumn("__place", place(F.col("doc_id"))).join(bounded(goals), F.col("source").eqNullSafe(F.col("__s")))
+    out = out.withColumn("__reps", _reps(MAX_EPOCHS, "__"))
     return out.withColumn("__n", F.explode(F.expr("sequence(1, greatest(__reps, 1))"))).where("__reps > 0").select(*docs.columns)
 
 

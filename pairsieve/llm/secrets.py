@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .store import written
+from .store import bounded, written
 
 #: The patterns of the base kinds, in the order in which ties are listed.
 ASSIGN = r"""(?i)(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
@@ -141,10 +141,12 @@ def redact(docs: DataFrame) -> DataFrame:
 
     All rows stay, null texts as they are; n_chars, where there is such a column, is set to the new length. Overlapping
     spans are masked as one, under the first one's name. Rows equal in doc_id and text are masked alike; an empty
-    table gives an empty one; other columns are kept whatever they are called.
+    table gives an empty one; other columns are kept whatever they are called. Rows without spans stay where they are
+    while the keys of the others are few enough to broadcast.
     """
     cols = docs.columns
     spans = secret_spans(docs).where(F.size("spans") > 0).groupBy(F.col("content").alias("__key")).agg(F.first("spans").alias("__spans"))
+    spans = written(spans, "masks")
     names = F.array(*[F.lit(k) for k in KINDS])
     text = F.col("text")
 
@@ -157,9 +159,9 @@ def redact(docs: DataFrame) -> DataFrame:
 
     zero = F.struct(F.lit(0).alias("at"), F.lit("").alias("out"))
     masked = F.aggregate("__spans", zero, step, lambda acc: F.concat(acc.out, F.substring(text, acc.at + 1, F.length(text))))
-    out = docs.withColumn("__content", F.xxhash64("doc_id", "text")).join(spans, F.col("__content") == F.col("__key"), "left")
-    out = out.withColumn("text", F.when(F.col("__spans").isNotNull(), masked).otherwise(text))
+    keyed = docs.withColumn("__key", F.xxhash64("doc_id", "text"))
+    some = bounded(spans.select("__key"))
+    out = keyed.join(some, "__key", "left_semi").join(spans, "__key").withColumn("text", masked)
     if "n_chars" in cols:
-        kind = dict(docs.dtypes)["n_chars"]
-        out = out.withColumn("n_chars", F.when(F.col("__spans").isNotNull(), F.length("text").cast(kind)).otherwise(F.col("n_chars")))
-    return out.select(*cols)
+        out = out.withColumn("n_chars", F.length("text").cast(dict(docs.dtypes)["n_chars"]))
+    return keyed.join(some, "__key", "left_anti").select(*cols).unionByName(out.select(*cols))
