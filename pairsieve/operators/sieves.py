@@ -14,6 +14,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
@@ -233,28 +234,32 @@ def by_dictionary(pairs: DataFrame, new: Callable[[], object], shards: int, fami
     """
     columns, order = pairs.columns, order_of(pairs)
     tasks = min(shards, MOST_TASKS)
-    rows = pairs.withColumn("__shard", shard(F.col("i"), F.col("j"), shards, family))
-    rows = rows.repartitionById(tasks, F.col("__shard") if tasks == shards else F.pmod("__shard", F.lit(tasks)))
+    of = shard(F.col("i"), F.col("j"), shards, family)
+    if tasks == shards:  # a partition is a shard, and the order's own column leads its sort
+        rows = pairs.repartitionById(tasks, of).sortWithinPartitions(*order)
+    else:
+        rows = pairs.withColumn("__shard", of).repartitionById(tasks, F.pmod("__shard", F.lit(tasks))).sortWithinPartitions("__shard", *order)
     a, b = halves(F.col("i"), F.col("j"), family)
-    rows = rows.sortWithinPartitions("__shard", *order).withColumns({"__a": a, "__b": b})
+    rows = rows.withColumns({"__a": a, "__b": b})
 
     def step(batches):
         now, state, n, kept = None, None, 0, 0
+        schema = pa.schema([("shard", pa.int32()), *((c, pa.int64()) for c in ("offered", "accepted", "stages", "bits", "bytes", "set_bits"))])
 
         def summary():
-            return pa.RecordBatch.from_pydict(dict(zip(("shard", "offered", "accepted", "stages", "bits", "bytes", "set_bits"), ([x] for x in (now, n, kept, *state.report())), strict=True)), schema)
+            name = TaskContext.get().partitionId() if tasks == shards else now
+            return pa.RecordBatch.from_pydict(dict(zip(schema.names, ([x] for x in (name, n, kept, *state.report())), strict=True)), schema)
 
-        schema = pa.schema([("shard", pa.int32()), *((c, pa.int64()) for c in ("offered", "accepted", "stages", "bits", "bytes", "set_bits"))])
         for batch in batches:
-            of = batch.column("__shard").to_numpy()
             ha, hb = batch.column("__a").to_numpy(), batch.column("__b").to_numpy()
-            keep = np.zeros(len(of), bool)
-            cuts = np.concatenate([[0], np.nonzero(np.diff(of))[0] + 1, [len(of)]]) if len(of) else []
+            keep = np.zeros(len(ha), bool)
+            mine = np.zeros(len(ha), np.int32) if tasks == shards else batch.column("__shard").to_numpy()
+            cuts = np.concatenate([[0], np.nonzero(np.diff(mine))[0] + 1, [len(mine)]]) if len(mine) else []
             for x, y in zip(cuts[:-1], cuts[1:], strict=True):
-                if of[x] != now:
+                if mine[x] != now:
                     if report and state:
                         yield summary()
-                    now, state, n, kept = int(of[x]), new(), 0, 0
+                    now, state, n, kept = int(mine[x]), new(), 0, 0
                 keep[x:y] = state.feed(ha[x:y], hb[x:y])
                 n, kept = n + int(y - x), kept + int(keep[x:y].sum())
             if not report:

@@ -10,11 +10,15 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 _OWN: list[str] = []
+_MADE: list[str] = []
 
 
 def folder(spark: SparkSession) -> str:
+    """The checkpoint folder of the session; only on one machine may it be unset, and is a temporary one then."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         if not _OWN:
             _OWN.append(tempfile.mkdtemp(prefix="pairsieve-"))
             atexit.register(shutil.rmtree, _OWN[0], ignore_errors=True)
@@ -23,7 +27,29 @@ def folder(spark: SparkSession) -> str:
 
 
 def written(df: DataFrame, tag: str) -> DataFrame:
+    """df, computed once and read back; sweep() removes the table once nothing reads it any more."""
     spark = df.sparkSession
     path = f"{folder(spark)}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    if not _MADE:
+        atexit.register(_at_exit)
+    _MADE.append(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def sweep(spark: SparkSession) -> int:
+    """Deletes all tables that written() has made so far in this process; returns how many."""
+    n = len(_MADE)
+    while _MADE:
+        path = spark._jvm.org.apache.hadoop.fs.Path(_MADE.pop())
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+    return n
+
+
+def _at_exit() -> None:
+    spark = SparkSession.getActiveSession()
+    if spark is not None and spark.sparkContext._jsc is not None:
+        try:
+            sweep(spark)
+        except Exception:  # the JVM may be gone before us; a temporary folder goes anyway
+            pass

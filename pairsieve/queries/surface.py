@@ -505,6 +505,18 @@ def t4(spark, d):
     return _replayed(spark, p5(spark, d), "t4", lambda s: streaming.bloom_sieve(s, 2213, 1, 8), files=2, by=list(ORDER)).select("i", "j")
 
 
+@query("t6_rotation")
+def t6(spark, d):
+    if "RocksDB" not in (spark.conf.get("spark.sql.streaming.stateStore.providerClass", "") or ""):
+        spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    return _replayed(spark, p5(spark, d), "t6", lambda s: streaming.rotating_sieve(s, 300, 0.1, 4), files=3, by=list(ORDER)).select("block_key", "i", "j")
+
+
+@query("o6_stream_roundtrip", "SELECT event_id, event_type FROM events")
+def o6(spark, d):
+    return _replayed(spark, load(spark, d, "events", ["event_id", "event_type"]), "o6", lambda s: s)
+
+
 @query("t5_stream_static", f"WITH {sql.blocks('S5')} SELECT x.k AS block_key, x.e AS i, y.e AS j FROM b x JOIN b y ON x.k = y.k AND x.e <> y.e WHERE x.e % 2 = 0 AND y.e % 2 = 1")
 def t5(spark, d):
     b = written(S5.blocks(spark, d), "blocks")

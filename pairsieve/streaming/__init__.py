@@ -8,7 +8,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.stateful_processor import StatefulProcessor, StatefulProcessorHandle
 
+from ..functions.bloom import size
 from ..functions.keys import halves, shard
+from ..operators.sieves import OneFilter
 
 PAGE = 4096
 
@@ -101,6 +103,51 @@ def bloom_sieve(pairs: DataFrame, m: int, k: int, shards: int = 8, family: str =
     return keyed.groupBy("shard").transformWithStateInPandas(_FilterState(m, k, columns), pairs.schema, "append", "none")
 
 
+class _RotatingState(_FilterState):
+    """Two generations of bits: a pair that either knows is dropped, others go to the younger one, which becomes the
+    older once it has let ``capacity`` pairs through; what the older one knew is then forgotten."""
+
+    def __init__(self, m: int, k: int, columns: list[str], capacity: int):
+        super().__init__(m, k, columns)
+        self.capacity = capacity
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.state = handle.getValueState("generations", "young binary, old binary, accepted long")
+
+    def handleInputRows(self, key, rows, timers):
+        got = pd.concat([r for r in rows if len(r)]).sort_values(["o", "block_key", "i", "j"], kind="stable")
+        a, b = got["hash_a"].to_numpy(), got["hash_b"].to_numpy()
+        young, old, n = OneFilter(self.m, self.k), OneFilter(self.m, self.k), 0
+        if self.state.exists():
+            x, y, n = self.state.get()
+            young.bits, old.bits = np.frombuffer(x, np.uint8).copy(), np.frombuffer(y, np.uint8).copy()
+        keep, todo = np.zeros(len(got), bool), np.arange(len(got))
+        while len(todo):
+            rows = todo[~old.has(old.positions(a[todo], b[todo])).all(1)]
+            pos = young.positions(a[rows], b[rows])
+            own = young.owners(pos)
+            full = np.nonzero(n + np.cumsum(own.any(1)) >= self.capacity)[0]
+            stop = int(full[0]) + 1 if len(full) else len(rows)
+            young.add(pos[:stop][own[:stop]])
+            keep[rows[:stop][own[:stop].any(1)]] = True
+            n += int(own[:stop].any(1).sum())
+            if not len(full):
+                break
+            # what the older generation knew may be new again after it
+            todo = todo[todo > rows[stop - 1]]
+            young, old, n = OneFilter(self.m, self.k), young, 0
+        self.state.update((young.bits.tobytes(), old.bits.tobytes(), n))
+        yield got[keep][self.columns]
+
+
+def rotating_sieve(pairs: DataFrame, capacity: int, p: float = 0.1, shards: int = 8, family: str = "md5") -> DataFrame:
+    """A stream without end through filters that forget: each shard remembers its last ``capacity`` to twice as many pairs."""
+    columns = [f.name for f in pairs.schema]
+    a, b = halves(F.col("i"), F.col("j"), family)
+    keyed = pairs.withColumns({"hash_a": a, "hash_b": b, "shard": shard(F.col("i"), F.col("j"), shards, family)})
+    return keyed.groupBy("shard").transformWithStateInPandas(_RotatingState(*size(capacity, p), columns, capacity), pairs.schema, "append", "none")
+
+
 def candidate_pairs(arriving: DataFrame, index: DataFrame) -> DataFrame:
     """Stream-static: arriving entities' blocks joined with a stored block index (block_key, entity_id)."""
     old = index.select("block_key", F.col("entity_id").alias("i"))

@@ -269,7 +269,7 @@ def test_space_is_what_is_held(s5):
 def test_lists_grow_as_far_as_they_must(s5):
     b, _, _ = s5
     off = pairs.offer(b)
-    sieve = sieves.Scalable(0.0005, 0.5, sigma=1, engine="sequential")
+    sieve = sieves.Scalable(0.01, 0.05, sigma=1, engine="sequential")
     assert sieve.space(off).first()["stages"] > 24
 
 
@@ -307,6 +307,59 @@ def test_filter_pages_have_no_false_negative(s5):
     assert wrong / n < 2 * (1 - math.exp(-3 * some.count() / 60000)) ** 3 + 0.01
 
 
+def test_rotating_filters_against_a_loop(s5, spark):
+    """Two generations of sets, one pair at a time in the order of the micro-batches."""
+    import hashlib
+
+    from pairsieve.queries.surface import t6
+
+    _, p, _ = s5
+    m, k = B.size(300, 0.1)
+    state, want = {}, []
+    for r in sorted(p.collect(), key=lambda r: (r.o, r.block_key, r.i, r.j)):
+        h = hashlib.md5(f"{r.i}:{r.j}".encode()).hexdigest()
+        x, y = int(h[:14], 16), int(h[14:28], 16)
+        young, old, n = state.setdefault(int(h[28:32], 16) % 4, [set(), set(), 0])
+        pos = {(x + q * y) % m for q in range(k)}
+        if pos <= old or pos <= young:
+            continue
+        want.append((r.block_key, r.i, r.j))
+        now = [young | pos, old, n + 1]
+        state[int(h[28:32], 16) % 4] = [set(), now[0], 0] if now[2] == 300 else now
+    assert keyed(t6(spark, SF)) == sorted(want)
+
+
+def test_scratch_tables_are_swept(spark):
+    from pairsieve.plans import scratch
+
+    t = scratch.written(spark.range(3), "x")
+    assert t.count() == 3 and scratch.sweep(spark) > 0
+    with pytest.raises(Exception):
+        t.count()
+
+
+def test_submit_table_and_stream_sink(spark, tmp_path):
+    rows = spark.createDataFrame([(1, 2, 0.5), (3, 4, 0.9)], "i long, j long, score double")
+    match.submit_table(rows, "ps_matches", buckets=2)
+    assert spark.table("ps_matches").count() == 2
+    assert "bucket" in spark.sql("DESCRIBE EXTENDED ps_matches").where("lower(col_name) LIKE '%bucket%'").first()[0].lower()
+    spark.sql("DROP TABLE ps_matches")
+    match.submit(rows, "", "noop")
+    with pytest.raises(ValueError):
+        B.capacity(10, how="given")
+    assert (B.capacity(10, 30, 7, 5, "pairs"), B.capacity(10, 30, 7, 5, "squares"), B.capacity(10, 30, 7, 5, "distinct_estimate"), B.capacity(10, 30, 7, 5, "given")) == (10, 30, 7, 5)
+
+
+def test_wide_keys_tell_all_pairs_apart(spark):
+    from pairsieve.functions.keys import pair_key
+    from pyspark.sql import functions as F
+
+    ids = [0, 1, 2**31, 2**62, 2**63 - 1]
+    df = spark.createDataFrame([(a, b) for a in ids for b in ids], "i long, j long")
+    for how in ("wide", "digest"):
+        assert df.select(pair_key(F.col("i"), F.col("j"), how=how)).distinct().count() == 25
+
+
 def test_registry_pairs_queries_with_sql():
     import __spark_entry__ as e
 
