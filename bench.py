@@ -1,17 +1,25 @@
 """Times the sieves with matching on the workload settings and prints one JSON line.
 
 BENCH_SF_DIR: folder of tables (default /root/testdata/sf0.1); BENCH_CPUS: local threads (default 8).
+Every plan runs once unmeasured; then the plans of a setting run in rounds, each in an order of its own, and the least
+time of a plan counts. Blocks and profiles are written before; a measured run goes from blocks to match decisions.
 """
 
 from __future__ import annotations
 
 import json
 import os
+import random
 import sys
 import time
 
 HERE = os.path.dirname(os.path.abspath(__file__))
 sys.path.insert(0, HERE)
+os.environ["PYTHONPATH"] = os.pathsep.join(filter(None, [HERE, os.environ.get("PYTHONPATH")]))
+
+#: Settings, and rounds for each; S2 offers 54 million pairs at sf0.1.
+ROUNDS = {"S1": 3, "S2": 1, "S3": 3, "S4": 3, "S4d": 3, "S5": 3}
+SIEVES = ("bloom", "scalable", "common_block", "hash_set", "nothing")
 
 
 def main() -> None:
@@ -19,8 +27,10 @@ def main() -> None:
     from pyspark.sql import functions as F
 
     from pairsieve.functions.similarity import edit
-    from pairsieve.operators import match, pairs, sieves
+    from pairsieve.operators import match, sieves
     from pairsieve.operators.blocking import with_token_hashes
+    from pairsieve.plans import presets
+    from pairsieve.plans.measures import gain
     from pairsieve.plans.scratch import written
     from pairsieve.plans.settings import SETTINGS
 
@@ -31,43 +41,55 @@ def main() -> None:
     }
     spark = SparkSession.builder.master(f"local[{cpus}]").config(map=conf).getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    times: dict[str, float] = {}
-    counts: dict[str, int] = {}
+    rng = random.Random(7)
+    layers = {"bloom": presets.bloom_star(), "scalable": presets.scalable_star(), "common_block": sieves.CommonBlock(), "hash_set": sieves.HashSet(), "nothing": sieves.Nothing()}
+    out: dict = {"queries": {}, "offered": {}, "executed": {}, "megabytes": {}, "to_nothing": {}, "gain": {}}
+
+    def seconds(df) -> float:
+        began = time.time()
+        df.write.format("noop").mode("overwrite").save()
+        return time.time() - began
 
-    def timed(name, make, best_of=1):
-        took = []
-        for _ in range(best_of):
-            began = time.time()
-            make().write.format("noop").mode("overwrite").save()
-            took.append(time.time() - began)
-        times[name] = round(min(took), 3)
-        print(name, times[name], file=sys.stderr, flush=True)
+    def rounds(setting: str, plans: dict, n: int, suffix: str = "") -> dict[str, float]:
+        best: dict[str, float] = {}
+        for turn in range(n):
+            for kind in rng.sample(list(plans), len(plans)):
+                best[kind] = min(best.get(kind, 1e9), seconds(plans[kind]()))
+        for kind, x in best.items():
+            out["queries"][f"{setting.lower()}_{kind}{suffix}"] = round(x, 3)
+        print(setting, suffix, {k: round(v, 2) for k, v in best.items()}, file=sys.stderr, flush=True)
+        return best
 
-    for name in ("S3", "S4", "S5", "S4d", "S7"):
+    for name, n in ROUNDS.items():
         s = SETTINGS[name]
-        profiles = written(with_token_hashes(s.profiles(spark, folder)).select("entity_id", "side", "tokens", F.substring(F.element_at("attrs", "text"), 1, 100).alias("head")), "profiles")
-        blocks = written(s.blocks(spark, folder), "blocks")
-        n = pairs.comparisons(blocks, s.mode)
-        counts[f"{name}_pairs"] = n
-        offered = lambda b=blocks, m=s.mode: pairs.enumerate_pairs(b, m)
-        kinds = {
-            "bloom": lambda: sieves.bloom(offered(), 0.5, s=n, shards=32),
-            "bloom_relational": lambda: sieves.bloom(offered(), 0.5, s=n, engine="relational", family="xxhash"),
-            "scalable": lambda: sieves.scalable_bloom(offered(), s0=0.5 * n, p0=0.5, shards=32),
-            "common_block": lambda b=blocks, m=s.mode: sieves.lowest_common_block(b, m),
-            "hash_set": lambda: sieves.exact_set(offered()),
-            "nothing": offered,
-        }
-        for kind, run in kinds.items():
-            if name != "S7":
-                timed(f"{name.lower()}_{kind}", lambda r=run: match.decide(r(), profiles, mode=s.mode).where("is_match"))
-            elif kind in ("bloom", "hash_set", "nothing"):
-                timed(f"s7_{kind}_no_match", run)
-        if name == "S3":  # a comparison that costs much more than a lookup
-            for kind in ("bloom", "scalable", "hash_set", "nothing"):
-                timed(f"{name.lower()}_{kind}_costly", lambda r=kinds[kind]: match.decide(r(), profiles, edit, 0.5, "head", s.mode).where("is_match"), 1)
-    out = {"metric": "total seconds of all sieves with matching", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": os.path.basename(folder.rstrip("/")).removeprefix("sf"), "counts": counts}
-    print(json.dumps(out))
+        profiles = written(with_token_hashes(s.profiles(spark, folder)).select("entity_id", "side", "tokens", F.element_at("attrs", "text").alias("text")), "profiles")
+        off = s.offered(spark, folder)
+        out["offered"][name] = off.total
+        out["executed"][name] = {k: layers[k].select(off).count() if k != "nothing" else off.total for k in SIEVES}  # also the warm-up
+        out["megabytes"][name] = {k: round(layers[k].space(off).first()["bytes"] / 1e6, 3) for k in SIEVES if k != "hash_set" or off.total < 10**7}
+        best = rounds(name, {k: (lambda k=k: match.decide(layers[k].select(off), profiles, mode=s.mode).where("is_match")) for k in SIEVES}, n)
+        out["to_nothing"][name] = {k: round(v / best["nothing"], 3) for k, v in best.items()}
+        out["gain"][name] = round(gain(min(best["bloom"], best["scalable"]), [best["common_block"], best["hash_set"]]), 3)
+        if name == "S3":
+            bare = rounds(name, {k: (lambda k=k: layers[k].select(off)) for k in ("bloom", "hash_set", "nothing")}, 3, "_no_match")
+            pair = off.total * 1e-6
+            out["unit_costs"] = {"us_a_lookup": round((bare["bloom"] - bare["nothing"]) / pair, 3), "us_a_match": round((best["nothing"] - bare["nothing"]) / pair, 3)}
+            # whole texts, by edit distance: a comparison that costs far more than a lookup
+            few = profiles.where(F.length("text") < 1500)
+            rounds(name, {k: (lambda k=k: match.decide(layers[k].select(off), few, edit, 0.5, "text", s.mode).where("is_match")) for k in ("scalable", "hash_set", "nothing")}, 1, "_edit_distance")
+        if name in ("S3", "S4d"):
+            grid = {}
+            cells = [("bloom", 1.0, q) for q in presets.GRID["bloom"]] + [("scalable", f, q) for f, q in presets.GRID["scalable"]]
+            for kind, f, q in cells:
+                sieve = sieves.Bloom(q) if kind == "bloom" else sieves.Scalable(f, q)
+                done = seconds(match.decide(sieve.select(off), profiles, mode=s.mode).where("is_match"))
+                grid[f"{kind}_{f}_{q}"] = [round(done, 3), sieve.select(off).count()]
+            out.setdefault("grid_seconds_executed", {})[name] = grid
+    off = SETTINGS["S7"].offered(spark, folder)
+    out["offered"]["S7"] = off.total
+    rounds("S7", {k: (lambda k=k: layers[k].select(off)) for k in ("bloom", "scalable", "hash_set", "nothing")}, 3, "_no_match")
+    head = {"metric": "total seconds of all sieves with matching", "value": round(sum(out["queries"].values()), 3), "unit": "sec", "queries": out.pop("queries"), "sf": os.path.basename(folder.rstrip("/")).removeprefix("sf")}
+    print(json.dumps(head | out))
 
 
 if __name__ == "__main__":

@@ -28,7 +28,7 @@ def choose(comparisons: int, distinct: int | None = None, match_us: float = 20.0
 
 
 #: Pairs that one shard sorts and sieves at most, and shards that even few pairs are dealt to.
-SHARD_PAIRS, LEAST_SHARDS = 1 << 25, 64
+SHARD_PAIRS, LEAST_SHARDS = 1 << 22, 16
 
 
 def shards_for(s: float, p: float, task_mb: float = 256, least: int = LEAST_SHARDS) -> int:

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from ..functions import bloom as B
 from ..functions import keys
 from ..operators import blocking, cleaning, match, ordering, pairs, sieves
-from ..plans import measures, presets
+from ..plans import measures, planner, presets
 from ..plans.pipeline import Pipeline
 from ..plans.scratch import written
 from ..plans.settings import SETTINGS, truth
@@ -254,7 +254,7 @@ def m15(spark, d):
     return pipe.run(docs_profiles(spark, d)).select("i", "j")
 
 
-_M16 = f"SELECT * FROM (WITH {sql.pairs('S5')}, {sql.bloom(0.5, 1, 64)} SELECT 'bloom' AS sieve, count(*) AS accepted FROM acc) UNION ALL SELECT * FROM (WITH {sql.pairs('S5')}, {sql.scalable(0.5, 0.5, 4, shards=64)} SELECT 'scalable' AS sieve, count(*) AS accepted FROM acc)"
+_M16 = f"SELECT * FROM (WITH {sql.pairs('S5')}, {sql.bloom(0.5, 1, planner.LEAST_SHARDS)} SELECT 'bloom' AS sieve, count(*) AS accepted FROM acc) UNION ALL SELECT * FROM (WITH {sql.pairs('S5')}, {sql.scalable(0.5, 0.5, 4, shards=planner.LEAST_SHARDS)} SELECT 'scalable' AS sieve, count(*) AS accepted FROM acc)"
 
 
 @query("m16_presets", _M16)

@@ -66,6 +66,8 @@ def test_planner():
     assert planner.choose(10**6, 2 * 10**5).sieve == "scalable_bloom" and planner.choose(10**6, 9 * 10**5).sieve == "bloom"
     with pytest.raises(ValueError):
         planner.check_memory(10**13, 0.5, 10, 100)
+    assert planner.shards_for(10**5, 0.5) == planner.LEAST_SHARDS and planner.shards_for(10**13, 0.5) > 10**6
+    planner.check_memory(10**13, 1e-6, planner.shards_for(10**13, 1e-6), 256)
     assert presets.recommended("bloom")["p_max"] == (0.5, 0.8)
 
 
@@ -259,8 +261,9 @@ def test_default_engine_against_a_loop(s5, growing):
 def test_space_is_what_is_held(s5):
     b, _, _ = s5
     off = pairs.offer(b)
-    m = B.size(off.total / 64, 0.5)[0]
-    assert tuple(sieves.Bloom(0.5).space(off).first()) == (64 * m, 64 * ((m + 7) // 8), 1)
+    n = planner.LEAST_SHARDS
+    m = B.size(off.total / n, 0.5)[0]
+    assert tuple(sieves.Bloom(0.5).space(off).first()) == (n * m, n * ((m + 7) // 8), 1)
     assert sieves.Nothing().space(off).first()["bytes"] == 0
     assert sieves.HashSet().space(off).first()["bytes"] > 60 * 11322
     assert sieves.CommonBlock().space(off).first()["bytes"] >= 8 * off.entries
