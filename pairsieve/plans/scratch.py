@@ -31,14 +31,19 @@ def written(df: DataFrame, tag: str) -> DataFrame:
     spark = df.sparkSession
     path = f"{folder(spark)}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    made(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def made(path: str) -> None:
+    """Notes a path under folder() for sweep(), which runs at the process's end at the latest."""
     if not _MADE:
         atexit.register(_at_exit)
     _MADE.append(path)
-    return spark.read.schema(df.schema).parquet(path)
 
 
 def sweep(spark: SparkSession) -> int:
-    """Deletes all tables that written() has made so far in this process; returns how many."""
+    """Deletes everything noted by made() so far in this process; returns how many paths."""
     n = len(_MADE)
     while _MADE:
         path = spark._jvm.org.apache.hadoop.fs.Path(_MADE.pop())
