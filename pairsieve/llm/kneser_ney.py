@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .store import buckets, mapped, new_path, pack, put, put_arrays, sampled, text_batches, unpack, written
+from .store import buckets, delete, forget, mapped, new_path, pack, put, put_arrays, sampled, text_batches, unpack, written
 from .suffix_index import cuts, order
 
 #: Words that a probability looks at, the last one included; 2 to 4.
@@ -484,7 +484,7 @@ def train(docs: DataFrame, learn=lambda doc_id: not held_out(doc_id), folder: st
 
         return write
 
-    rows = docs.mapInArrow(highest, "bucket int, payload binary")
+    rows, done = docs.mapInArrow(highest, "bucket int, payload binary"), []
     for k in range(n, 1, -1):
         level = model.levels[k]
         rows = written(by_bucket(rows, level.shards, [*[np.uint32] * k, np.uint64], writer(level), schema), f"level{k}")
@@ -498,6 +498,7 @@ def train(docs: DataFrame, learn=lambda doc_id: not held_out(doc_id), folder: st
                 if ctx in found:
                     found[ctx] += np.array(x[at + k - 1 : at + k + 3])
         level.split = {ctx: tuple(int(v) for v in x) for ctx, x in found.items()}
+        done.append(rows)
         rows = rows.select("bucket", "payload")
 
     def write_continuations(shard, cols):
@@ -509,6 +510,8 @@ def train(docs: DataFrame, learn=lambda doc_id: not held_out(doc_id), folder: st
 
     low = by_bucket(rows, n_vocab, [np.uint32, np.uint64], write_continuations, "a long, n1 long, n2 long, n3 long, n4 long, n3p long")
     a, m1, m2, m3, m4, m3p = low.agg(*[F.coalesce(F.sum(c), F.lit(0)) for c in ("a", "n1", "n2", "n3", "n4", "n3p")]).first()
+    for table in done:
+        forget(table)
     model.discounts = discounts(m1, m2, m3, m4)
     model.continuations = int(a)
     d = model.discounts
@@ -556,8 +559,11 @@ def perplexity(scored: DataFrame) -> DataFrame:
 
 
 def op10_lm(docs: DataFrame) -> DataFrame:
-    """Scores of all texts by a model of those that are not held out."""
+    """Scores of all texts by a model of those that are not held out; the model is removed once the rows are kept."""
     model = train(docs)
     mod, rest = HELD_OUT
     out = F.pmod(F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")), F.lit(mod)) == rest
-    return score(docs, model).select("doc_id", out.alias("held_out"), "n_tokens", "n_known", F.lit(model.train_tokens).cast("long").alias("train_tokens"), "base_score", "score")
+    out = score(docs, model).select("doc_id", out.alias("held_out"), "n_tokens", "n_known", F.lit(model.train_tokens).cast("long").alias("train_tokens"), "base_score", "score")
+    out = written(out, "scores")
+    delete(docs.sparkSession, model.folder)
+    return out

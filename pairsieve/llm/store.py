@@ -6,10 +6,8 @@ executors share, so a lost executor costs at most the tasks that it was running.
 
 from __future__ import annotations
 
-import atexit
 import collections
 import os
-import shutil
 import tempfile
 import urllib.parse
 import uuid
@@ -19,22 +17,13 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_OWN: list[str] = []
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The checkpoint folder of the session. Where none is set (tests on one machine) a temporary one is made."""
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        if not _OWN:
-            _OWN.append(tempfile.mkdtemp(prefix="pairsieve-"))
-            atexit.register(shutil.rmtree, _OWN[0], ignore_errors=True)
-        base = "file://" + _OWN[0]
-    return base.rstrip("/") + "/pairsieve"
-
+from ..plans.scratch import folder, made
 
 def new_path(spark: SparkSession, tag: str) -> str:
-    return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+    """A new path in the shared folder, swept at the process's end if nothing deletes it before."""
+    path = f"{folder(spark)}/{tag}-{uuid.uuid4().hex}"
+    made(path)
+    return path
 
 
 #: Bytes of a row group that a task holds while it writes.

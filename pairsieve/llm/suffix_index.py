@@ -26,7 +26,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .store import buckets, delete, get_bytes, new_path, pack, put, remove, sampled, text_batches, unpack, written
+from .store import buckets, delete, forget, get_bytes, new_path, pack, put, remove, sampled, text_batches, unpack, written
 
 WINDOW, ANCHOR = 100, 48
 REACH = WINDOW - ANCHOR
@@ -453,6 +453,7 @@ class SuffixIndex:
     n: int
     generation: int = 0
     levels: list[tuple[int, int]] = field(default_factory=list)
+    returned: list[DataFrame] = field(default_factory=list)
 
     @classmethod
     def create(cls, docs: DataFrame, folder: str | None = None, n: int | None = None) -> SuffixIndex:
@@ -531,6 +532,7 @@ class SuffixIndex:
         second = written(_dealt(todo.mapInArrow(windows, ROW), self.n).mapInArrow(_settler(folder, WINDOWS, levels, generation, keep), ROW), "windows")
         size = first.where(F.col("kind") == SIZE).agg(F.coalesce(F.sum("batch"), F.lit(0))).first()[0]
         self.generation = generation
+        self.returned += [first, second]
         if keep:
             self.levels.append((generation, size))
             self._merge()
@@ -570,11 +572,14 @@ class SuffixIndex:
         return int(rows.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0])
 
     def delete(self) -> None:
+        """Removes the index and the ranges that its batches have returned."""
         delete(self.spark, self.folder)
+        for table in self.returned:
+            forget(table)
 
 
 def removed(docs: DataFrame, shares: tuple[float, ...] = SHARES):
-    """(ranges that go, folder with the texts) for docs(doc_id, text, ...), taken in batches by a hash of the row.
+    """(ranges that go, index with the texts) for docs(doc_id, text, ...), taken in batches by a hash of the row.
 
     The last batch is compared with the levels of those before and not stored, as no other follows.
     """
@@ -584,7 +589,7 @@ def removed(docs: DataFrame, shares: tuple[float, ...] = SHARES):
         last = k + 1 == len(shares)
         ranges = index.add_batch(docs.where(at >= low) if last else docs.where((at >= low) & (at < low + share)), keep=not last)
         out, low = ranges if out is None else out.unionByName(ranges), low + share
-    return out, index.folder
+    return out, index
 
 
 def _groups(batches):
@@ -622,8 +627,8 @@ def dedup_digest(docs: DataFrame) -> DataFrame:
     columns are not read. docs should be a table or another plan that gives the same partitions when run again.
     Documents come in batches by a hash of their id, so all rows of one id are of one batch.
     """
-    spark = docs.sparkSession
-    ranges, folder = removed(docs)
+    ranges, index = removed(docs)
+    folder = index.folder
     schema = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"
 
     def digest(batches):
@@ -644,7 +649,7 @@ def dedup_digest(docs: DataFrame) -> DataFrame:
 
     out = ranges.repartition(buckets(docs, INPUT_BYTES), "batch").sortWithinPartitions("batch").mapInArrow(digest, schema)
     out = written(out, "kept")
-    delete(spark, folder)
+    index.delete()
     return out
 
 
@@ -653,8 +658,8 @@ def dedup_texts(docs: DataFrame) -> DataFrame:
 
     Nulls, repeats, ties and an empty table are as in dedup_digest().
     """
-    spark = docs.sparkSession
-    ranges, folder = removed(docs)
+    ranges, index = removed(docs)
+    folder = index.folder
 
     def cut(batches):
         for doc, null, starts, raw, gone in _removal(batches, folder):
@@ -664,7 +669,7 @@ def dedup_texts(docs: DataFrame) -> DataFrame:
 
     out = ranges.repartition(buckets(docs, INPUT_BYTES), "batch").sortWithinPartitions("batch").mapInArrow(cut, "doc_id long, text string")
     out = written(out, "cut")
-    delete(spark, folder)
+    index.delete()
     return out
 
 
