@@ -254,6 +254,12 @@ def m15(spark, d):
     return pipe.run(docs_profiles(spark, d)).select("i", "j")
 
 
+@query("m15_planned", f"WITH {sql.pairs('S5')}, {sql.first()}, {sql.truth()} SELECT u.i, u.j FROM u JOIN tr ON tr.i = u.i AND tr.j = u.j")
+def m15_planned(spark, d):
+    pipe = Pipeline(build=lambda p: blocking.line_blocks(p, 20), sieve=None, wishes={"need_all": True})
+    return pipe.run(docs_profiles(spark, d)).select("i", "j")
+
+
 _M16 = f"SELECT * FROM (WITH {sql.pairs('S5')}, {sql.bloom(0.5, 1, planner.LEAST_SHARDS)} SELECT 'bloom' AS sieve, count(*) AS accepted FROM acc) UNION ALL SELECT * FROM (WITH {sql.pairs('S5')}, {sql.scalable(0.5, 0.5, 4, shards=planner.LEAST_SHARDS)} SELECT 'scalable' AS sieve, count(*) AS accepted FROM acc)"
 
 

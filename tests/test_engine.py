@@ -258,6 +258,16 @@ def test_default_engine_against_a_loop(s5, growing):
     assert sieve.space(off).first()["stages"] == (stages if growing else 1)
 
 
+def test_planned_sieves(s5, spark):
+    from pairsieve.plans.pipeline import planned
+
+    off = pairs.offer(s5[0])
+    assert planned(off, need_all=True) == sieves.CommonBlock() and planned(off, match_us=0.5) == sieves.Nothing()
+    assert planned(off) == sieves.Bloom(0.5, shards=planner.LEAST_SHARDS)
+    many = pairs.offer(cleaning.purge(blocks_of(spark, {f"b{n}": [1, 2, 3] for n in range(9)})))
+    assert isinstance(planned(many), sieves.Scalable)
+
+
 def test_space_is_what_is_held(s5):
     b, _, _ = s5
     off = pairs.offer(b)
