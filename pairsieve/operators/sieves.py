@@ -226,6 +226,28 @@ class KeySet:
 REPORT = "shard int, offered long, accepted long, stages long, bits long, bytes long, set_bits long"
 
 
+def _ties_sorted(batches):
+    """Batches sorted by o, with the rows of equal o sorted by (i, j). The rows of the last o wait for the next batch; they
+    are pairs of one block in one shard."""
+    rest = []
+    for batch in batches:
+        o = batch.column("o").to_numpy()
+        if not len(o):
+            continue
+        last = int(np.searchsorted(o, o[-1]))
+        if last or (rest and rest[-1].column("o")[-1].as_py() != o[0]):
+            yield _by_pair([*rest, batch.slice(0, last)])
+            rest = []
+        rest.append(batch.slice(last))
+    if rest:
+        yield _by_pair(rest)
+
+
+def _by_pair(parts):
+    batch = parts[0] if len(parts) == 1 else pa.Table.from_batches(parts).combine_chunks().to_batches()[0]
+    return batch.take(pa.array(np.lexsort([batch.column(c).to_numpy() for c in ("j", "i", "o")])))
+
+
 def by_dictionary(pairs: DataFrame, new: Callable[[], object], shards: int, family: str = "xxhash", report: bool = False) -> DataFrame:
     """The pairs that dictionaries let through, one from new() a shard; report: one row a shard on its dictionary instead.
 
@@ -235,8 +257,9 @@ def by_dictionary(pairs: DataFrame, new: Callable[[], object], shards: int, fami
     columns, order = pairs.columns, order_of(pairs)
     tasks = min(shards, MOST_TASKS)
     of = shard(F.col("i"), F.col("j"), shards, family)
-    if tasks == shards:  # a partition is a shard, and the order's own column leads its sort
-        rows = pairs.repartitionById(tasks, of).sortWithinPartitions(*order)
+    ranked = order == ["o", "i", "j"]
+    if tasks == shards:  # a partition is a shard; ranked pairs are sorted by one number, and ties settled below
+        rows = pairs.repartitionById(tasks, of).sortWithinPartitions(*(["o"] if ranked else order))
     else:
         rows = pairs.withColumn("__shard", of).repartitionById(tasks, F.pmod("__shard", F.lit(tasks))).sortWithinPartitions("__shard", *order)
     a, b = halves(F.col("i"), F.col("j"), family)
@@ -250,7 +273,7 @@ def by_dictionary(pairs: DataFrame, new: Callable[[], object], shards: int, fami
             name = TaskContext.get().partitionId() if tasks == shards else now
             return pa.RecordBatch.from_pydict(dict(zip(schema.names, ([x] for x in (name, n, kept, *state.report())), strict=True)), schema)
 
-        for batch in batches:
+        for batch in _ties_sorted(batches) if ranked and tasks == shards else batches:
             ha, hb = batch.column("__a").to_numpy(), batch.column("__b").to_numpy()
             keep = np.zeros(len(ha), bool)
             mine = np.zeros(len(ha), np.int32) if tasks == shards else batch.column("__shard").to_numpy()
