@@ -22,6 +22,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -260,12 +261,22 @@ def _rows(rows: list[tuple]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(list(c), t) for c, t in zip(cols, types, strict=True)], ["bucket", "kind", "batch", "payload"])
 
 
-def _by_batch(kind: int, batch: np.ndarray, cols: list[np.ndarray]) -> list[tuple]:
+#: Payloads of rows by batch: ranges of bytes, and anchors with the distances to their first and last window.
+RANGE, OPENED = np.dtype([("low", "<u4"), ("high", "<u4")]), np.dtype([("at", "<u4"), ("first", "u1"), ("last", "u1")])
+
+
+def _by_batch(kind: int, batch: np.ndarray, cols: list[np.ndarray], dtype: np.dtype) -> list[pa.RecordBatch]:
     """One row a batch with that batch's entries."""
+    if not len(batch):
+        return []
     order = np.argsort(batch, kind="stable")
-    batch, cols = batch[order], [c[order] for c in cols]
-    cut = np.concatenate([[0], np.nonzero(np.diff(batch))[0] + 1, [len(batch)]]) if len(batch) else np.zeros(1, int)
-    return [(0, kind, int(batch[a]), pack(*[c[a:b] for c in cols])) for a, b in zip(cut[:-1], cut[1:], strict=True)]
+    batch, rows = batch[order], np.empty(len(batch), dtype)
+    for name, c in zip(dtype.names, cols, strict=True):
+        rows[name] = c[order]
+    cut = np.nonzero(np.diff(batch, prepend=batch[0] - 1))[0]
+    ends = np.append(cut, len(batch)).astype(np.int32) * np.int32(dtype.itemsize)
+    payload = pa.Array.from_buffers(pa.binary(), len(cut), [None, pa.py_buffer(ends.astype(np.int32).tobytes()), pa.py_buffer(rows.tobytes())])
+    return [pa.RecordBatch.from_arrays([pa.array(np.zeros(len(cut), np.int32)), pa.array(np.full(len(cut), kind, np.int8)), pa.array(batch[cut]), payload], ["bucket", "kind", "batch", "payload"])]
 
 
 @dataclass(frozen=True)
@@ -277,14 +288,14 @@ class Kind:
     k: int
     string: int
 
-    def covered(self, cols: list[np.ndarray]) -> list[tuple]:
+    def covered(self, cols: list[np.ndarray]) -> list[pa.RecordBatch]:
         """Rows on the byte ranges that entries' windows cover."""
         at = cols[self.k + 2].astype(np.int64)
         if self.name == "windows":
             low, high = at, at + WINDOW
         else:
             low, high = at - cols[self.k + 3], at - cols[self.k + 4] + WINDOW
-        return _by_batch(COVERED, cols[self.k + 1], [low.astype(np.uint32), high.astype(np.uint32)])
+        return _by_batch(COVERED, cols[self.k + 1], [low, high], RANGE)
 
 
 # first eight bytes, hash of the anchor string, hash of all bytes reached; document, batch, anchor; anchor - first and - last window
@@ -309,11 +320,11 @@ class Outbox:
         if cols:
             at = cuts(cols, self.splitters)
             out += [(int(b), ENTRIES, 0, pack(*[c[at[b] : at[b + 1]] for c in cols])) for b in np.nonzero(np.diff(at))[0]]
-        if self.family.later:
-            out += self.kind.covered(self.family.repeats())
-        self.rows, self.family = [], Family(self.kind.k, 3)
         for i in range(0, len(out), 256):
             yield _rows(out[i : i + 256])
+        if self.family.later:
+            yield from self.kind.covered(self.family.repeats())
+        self.rows, self.family = [], Family(self.kind.k, 3)
 
 
 def _strings(cols: list[np.ndarray]) -> np.ndarray:
@@ -385,36 +396,33 @@ def _settler(folder: str, kind: Kind, levels: list[int], level: int, keep: bool)
                 open_ |= mixed
                 fresh = old_mixed.copy()
                 fresh[old_mixed] = ~np.isin(_strings([c[old_mixed] for c in old[:2]]), known)
-                out += _by_batch(OPEN, old[k + 1][fresh], [c[fresh] for c in old[k + 2 :]])
+                out += _by_batch(OPEN, old[k + 1][fresh], [c[fresh] for c in old[k + 2 :]], OPENED)
         if gone.any():
             out += kind.covered([c[gone] for c in new])
         if kind.string:
             pick = open_ & ~gone
-            out += _by_batch(OPEN, new[k + 1][pick], [c[pick] for c in new[k + 2 :]])
+            out += _by_batch(OPEN, new[k + 1][pick], [c[pick] for c in new[k + 2 :]], OPENED)
             opened = np.setdiff1d(_strings([c[open_] for c in new[:2]]), known)
         left = [c[~gone] for c in new]
         if keep:
             _save_level(folder, kind, level, bucket, left, opened)
-        out.append((bucket, SIZE, len(left[0]), b""))
-        for i in range(0, len(out), 256):
-            yield _rows(out[i : i + 256])
+        yield from out
+        yield _rows([(bucket, SIZE, len(left[0]), b"")])
 
     def run(batches):
         now, family = None, Family(kind.k, 3)
         for b in batches:
-            rows = []
-            for bucket, what, batch, payload in zip(*(b.column(i) for i in range(4)), strict=True):
-                bucket, what = bucket.as_py(), what.as_py()
+            passed = b.filter(pc.not_equal(b.column(1), ENTRIES))
+            if passed.num_rows:
+                yield passed
+            for bucket, what, payload in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(3), strict=True):
                 if what != ENTRIES:
-                    rows.append((bucket, what, batch.as_py(), payload.as_py()))
                     continue
                 if bucket != now:
                     if now is not None:
                         yield from settle(now, family)
                     now, family = bucket, Family(kind.k, 3)
                 family.add(unpack(payload.as_py(), *kind.types))
-            if rows:
-                yield _rows(rows)
         if now is not None:
             yield from settle(now, family)
 
@@ -518,8 +526,8 @@ class SuffixIndex:
             for batch, parts in _groups(batches):
                 doc, _, starts, raw = load_batch(folder, batch)
                 text = Text(raw)
-                at, to_first, to_last = (np.concatenate(x) for x in zip(*(unpack(p, np.uint32, np.uint8, np.uint8) for _, p in parts), strict=True))
-                low, count = at.astype(np.int64) - to_first, to_first.astype(np.int64) - to_last + 1
+                rows = np.frombuffer(b"".join(p for _, p in parts), OPENED)
+                low, count = rows["at"].astype(np.int64) - rows["first"], rows["first"].astype(np.int64) - rows["last"] + 1
                 s = np.repeat(low - np.concatenate([[0], np.cumsum(count)[:-1]]), count) + np.arange(count.sum())
                 names = doc[np.searchsorted(starts, s, "right") - 1]
                 if out.add([text.words(s), text.ranges(s, s + WINDOW), names, np.full(len(s), batch, np.int64), s.astype(np.uint32)]):
@@ -596,12 +604,12 @@ def _groups(batches):
     """(batch, [(kind, payload)]) of rows sorted by batch."""
     now, parts = None, []
     for b in batches:
-        for kind, batch, payload in zip(b.column(1), b.column(2), b.column(3), strict=True):
-            if batch.as_py() != now:
+        for kind, batch, payload in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), b.column(3).to_pylist(), strict=True):
+            if batch != now:
                 if parts:
                     yield now, parts
-                now, parts = batch.as_py(), []
-            parts.append((kind.as_py(), payload.as_py()))
+                now, parts = batch, []
+            parts.append((kind, payload))
     if parts:
         yield now, parts
 
@@ -610,12 +618,8 @@ def _removal(batches, folder: str):
     """(ids, nulls, starts, text, mask of removed bytes) of every batch."""
     for batch, parts in _groups(batches):
         doc, null, starts, raw = load_batch(folder, batch)
-        change = np.zeros(len(raw) + 1, np.int32)
-        for kind, payload in parts:
-            if kind == COVERED:
-                a, b = unpack(payload, np.uint32, np.uint32)
-                np.add.at(change, a, 1)
-                np.add.at(change, b, -1)
+        rows = np.frombuffer(b"".join(p for kind, p in parts if kind == COVERED), RANGE)
+        change = np.bincount(rows["low"], minlength=len(raw) + 1) - np.bincount(rows["high"], minlength=len(raw) + 1)
         yield doc, null, starts, raw, np.cumsum(change[:-1]) > 0
 
 

@@ -264,7 +264,7 @@ def digests(spark, index, ranges, texts):
         gone = np.zeros(len(raw) + 1, bool)
         for r in rows:
             if r.batch == batch and r.kind == X.COVERED:
-                for a, b in zip(*X.unpack(r.payload, np.uint32, np.uint32)):
+                for a, b in np.frombuffer(r.payload, X.RANGE).tolist():
                     gone[a:b] = True
         for d, x, y in zip(doc.tolist(), starts[:-1], starts[1:]):
             g = np.append(gone[x:y], False)
