@@ -162,9 +162,9 @@ def sums(counts: np.ndarray, starts: np.ndarray) -> np.ndarray:
 
 
 def shard_arrays(cols: list[np.ndarray], counts: np.ndarray) -> list[np.ndarray]:
-    """What a shard's file has: distinct beginnings of contexts, where each one's contexts start, the contexts' last
-    words, where each one's words start, the words, their counts up to LARGE; places and values of larger counts;
-    contexts of over MANY words and their sums."""
+    """What a shard's file has: distinct beginnings of contexts; contexts as numbers of their beginning and last word;
+    where each one's words start, the words, their counts up to LARGE; places and values of larger counts; contexts of
+    over MANY words and their sums."""
     counts = counts.astype(np.int64)
     ctx = _starts(_changed(cols[:-1]))
     head = packed([c[ctx] for c in cols[:-2]])[0] if len(cols) > 2 else np.zeros(len(ctx), np.uint64)
@@ -172,23 +172,23 @@ def shard_arrays(cols: list[np.ndarray], counts: np.ndarray) -> list[np.ndarray]
     size = np.diff(np.append(ctx, len(counts)))
     large, many = np.nonzero(counts >= LARGE)[0], np.nonzero(size > MANY)[0]
     return [
-        head[top], np.append(top, len(ctx)).astype(np.uint32), cols[-2][ctx].astype(np.uint32), np.append(ctx, len(counts)).astype(np.uint32),
+        head[top], (np.cumsum(_changed([head])) - 1).astype(np.uint64) << np.uint64(32) | cols[-2][ctx].astype(np.uint64), np.append(ctx, len(counts)).astype(np.uint32),
         cols[-1].astype(np.uint32), np.minimum(counts, LARGE).astype(np.uint8), large.astype(np.uint32), counts[large], many.astype(np.uint32), sums(counts, ctx)[many],
     ]
 
 
-ARRAY_TYPES = (np.uint64, np.uint32, np.uint32, np.uint32, np.uint32, np.uint8, np.uint32, np.int64, np.uint32, np.int64)
+ARRAY_TYPES = (np.uint64, np.uint64, np.uint32, np.uint32, np.uint8, np.uint32, np.int64, np.uint32, np.int64)
 
 
 def within(a: np.ndarray, low: np.ndarray, high: np.ndarray, x: np.ndarray) -> np.ndarray:
     """Places of x in the sorted runs a[low:high], -1 where it is not."""
-    low, end = low.astype(np.int64), high.astype(np.int64)
+    low, end = low.copy(), high
     high = end.copy()
-    live = np.nonzero(low < high)[0]
+    live = np.nonzero(low + 1 < high)[0]  # what has one place is compared below
     while len(live):
         mid = (low[live] + high[live]) >> 1
         less = a[mid] < x[live]
-        low[live[less]], high[live[~less]] = mid[less] + 1, mid[~less]
+        low[live], high[live] = np.where(less, mid + 1, low[live]), np.where(less, high[live], mid)
         live = live[low[live] < high[live]]
     hit = low < end
     hit[hit] = a[low[hit]] == x[hit]
@@ -196,11 +196,11 @@ def within(a: np.ndarray, low: np.ndarray, high: np.ndarray, x: np.ndarray) -> n
 
 
 def look_up(shard: list[np.ndarray], cols: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
-    """(counts, sums of the context) of n-grams in a shard; zeros for what is not there."""
-    heads, head_at, last, word_at, words, small, large_at, large, many_at, many = shard
+    """(counts, sums of the context) of sorted n-grams in a shard; zeros for what is not there."""
+    heads, contexts, word_at, words, small, large_at, large, many_at, many = shard
     n = len(cols[0])
     count, stats = np.zeros(n, np.int64), np.zeros((n, 4), np.int64)
-    if not len(last):
+    if not len(contexts):
         return count, stats
 
     def counts_of(at):
@@ -209,27 +209,27 @@ def look_up(shard: list[np.ndarray], cols: list[np.ndarray]) -> tuple[np.ndarray
         out[big] = large[np.searchsorted(large_at, at[big])]
         return out
 
-    head = packed(cols[:-2])[0] if len(cols) > 2 else np.zeros(n, np.uint64)
+    new = _changed(cols[:-1])
+    first, group = np.nonzero(new)[0], np.cumsum(new) - 1
+    head = packed([c[first] for c in cols[:-2]])[0] if len(cols) > 2 else np.zeros(len(first), np.uint64)
     at = np.minimum(np.searchsorted(heads, head), len(heads) - 1)
-    there = heads[at] == head
-    ctx = within(last, np.where(there, head_at[at], 0), np.where(there, head_at[at + 1], 0), cols[-2])
-    rows = np.nonzero(ctx >= 0)[0]
-    each, back = np.unique(ctx[rows], return_inverse=True)
-    low, high = word_at[each].astype(np.int64), word_at[each + 1].astype(np.int64)
-    found = np.zeros((len(each), 4), np.int64)
-    few = np.nonzero(high - low <= MANY)[0]
+    key = at.astype(np.uint64) << np.uint64(32) | cols[-2][first].astype(np.uint64)
+    ctx = np.minimum(np.searchsorted(contexts, key), len(contexts) - 1)
+    there = (heads[at] == head) & (contexts[ctx] == key)
+    ctx = np.where(there, ctx, 0)
+    low, high = np.where(there, word_at[ctx], 0).astype(np.int64), np.where(there, word_at[ctx + 1], 0).astype(np.int64)
+    size = high - low
+    found = np.zeros((len(first), 4), np.int64)
+    few = np.nonzero(there & (size <= MANY))[0]
     if len(few):
-        size = (high - low)[few]
-        starts = np.cumsum(size) - size
-        flat = np.repeat(low[few] - starts, size) + np.arange(size.sum())
-        found[few] = sums(counts_of(flat), starts)
-    rest = np.nonzero(high - low > MANY)[0]
-    found[rest] = many.reshape(-1, 4)[np.searchsorted(many_at, each[rest])]
-    stats[rows] = found[back]
-    word = within(words, low[back], high[back], cols[-1][rows])
+        starts = np.cumsum(size[few]) - size[few]
+        found[few] = sums(counts_of(np.repeat(low[few] - starts, size[few]) + np.arange(size[few].sum())), starts)
+    rest = np.nonzero(size > MANY)[0]
+    found[rest] = many.reshape(-1, 4)[np.searchsorted(many_at, ctx[rest])]
+    word = within(words, low[group], high[group], cols[-1])
     hit = word >= 0
-    count[rows[hit]] = counts_of(word[hit])
-    return count, stats
+    count[hit] = counts_of(word[hit])
+    return count, found[group]
 
 
 @dataclass
@@ -287,7 +287,9 @@ class Model:
         return out
 
     def grams(self, ids: np.ndarray, starts: np.ndarray, n: int) -> list[np.ndarray]:
-        """The n-gram that ends at every token, as columns; before a text's start stands the number of words."""
+        """The n-gram that ends at every token, as columns; before a text's start stands the number of words, and for an
+        unknown word the number after it, neither of which is any word's."""
+        ids = np.where(ids < 0, self.n_words + 1, ids)
         out, place = [ids], np.arange(len(ids)) - np.repeat(starts, np.diff(np.append(starts, len(ids))))
         for back in range(1, n):
             x = np.full(len(ids), self.n_words, np.int64)
@@ -296,42 +298,34 @@ class Model:
         return out
 
     def probability(self, cols: list[np.ndarray]) -> np.ndarray:
-        """p(last | others) of distinct n-grams, columns of ids; -1 is unknown."""
+        """p(last | others) of sorted distinct n-grams as grams() gives them."""
         if len(cols) == 1:
             return self.lower(cols[0])
-        rest = [c + 1 for c in cols[1:]]
-        at, new = sorted_rows(rest)
+        at, new = sorted_rows(cols[1:])
         back = np.empty(len(at), np.int64)
         back[at] = np.cumsum(new) - 1
         low = self.probability([c[at[new]] for c in cols[1:]])[back]
-        out, level = low.copy(), self.levels[len(cols)]
-        seen = np.nonzero(np.logical_and.reduce([c >= 0 for c in cols[:-1]]))[0]
-        # a word that is not known has no count, whatever number stands for it
-        some = [c[seen] for c in cols[:-1]] + [np.where(cols[-1][seen] >= 0, cols[-1][seen], self.n_words + 1)]
-        turn, _ = sorted_rows(some)
-        some, seen = [c[turn] for c in some], seen[turn]
-        count, stats = np.zeros(len(seen), np.int64), np.zeros((len(seen), 4), np.int64)
-        ends = level.cut(some)
+        level = self.levels[len(cols)]
+        count, stats = np.zeros(len(low), np.int64), np.zeros((len(low), 4), np.int64)
+        ends = level.cut(cols)
         for s in np.nonzero(np.diff(ends))[0]:
             a, b = ends[s], ends[s + 1]
-            count[a:b], stats[a:b] = look_up(mapped(_file(self.folder, f"level{level.n}", s), ARRAY_TYPES), [c[a:b] for c in some])
+            count[a:b], stats[a:b] = look_up(mapped(_file(self.folder, f"level{level.n}", s), ARRAY_TYPES), [c[a:b] for c in cols])
         for ctx, whole in level.split.items():
-            low_, high_ = 0, len(seen)
-            for c, x in zip(some, ctx, strict=False):
-                low_, high_ = low_ + np.searchsorted(c[low_:high_], x), low_ + np.searchsorted(c[low_:high_], x, "right")
-            stats[low_:high_] = whole
-        good = stats[:, 0] > 0
-        seen, count, stats = seen[good], count[good], stats[good]
-        d = level.discounts
+            first, end = 0, len(low)
+            for c, x in zip(cols, ctx, strict=False):
+                first, end = first + np.searchsorted(c[first:end], x), first + np.searchsorted(c[first:end], x, "right")
+            stats[first:end] = whole
+        seen = np.nonzero(stats[:, 0])[0]
+        count, stats, out, d = count[seen], stats[seen], low.copy(), level.discounts
         out[seen] = (np.maximum(count - discount(count, d), 0) + (stats[:, 1:] @ np.array(d)) * low[seen]) / stats[:, 0]
         return out
 
     def lower(self, ids: np.ndarray) -> np.ndarray:
-        """Probability of words as continuations, interpolated with a uniform share for all words and one unknown."""
+        """Probability of sorted words as continuations, interpolated with a uniform share for all words and one unknown."""
         a = np.zeros(len(ids), np.int64)
-        known = np.nonzero(ids >= 0)[0]
-        turn = known[np.argsort(ids[known], kind="stable")]
-        a[turn] = self.numbers("continuations", ids[turn])
+        known = np.searchsorted(ids, self.n_words)
+        a[:known] = self.numbers("continuations", ids[:known])
         share = self.uniform / (self.n_words + 1)
         return np.maximum(a - discount(a, self.discounts), 0) / max(1, self.continuations) + share
 
@@ -381,7 +375,7 @@ def _points(docs: DataFrame, model: Model) -> dict[int, list[np.ndarray]]:
                 starts = np.append(0, ends[:-1])
                 cols = model.grams(model.word_ids(uniq)[inv], starts, model.order)
                 pick = np.unique(np.concatenate([np.linspace(x, y - 1, min(SAMPLE_GRAMS, y - x)).astype(int) for x, y in zip(starts, ends, strict=True)]))
-                pick = pick[np.logical_and.reduce([c[pick] >= 0 for c in cols])]
+                pick = pick[np.logical_and.reduce([c[pick] <= model.n_words for c in cols])]
                 yield pa.RecordBatch.from_arrays([pa.array([pack(*_columns([c[pick] for c in cols]))], pa.binary())], ["payload"])
 
     rows = sampled(docs, "doc_id", SAMPLE_DOCS).mapInArrow(run, "payload binary").collect()
@@ -542,7 +536,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
                 counts[ids >= 0] = model.numbers("word-counts", ids[ids >= 0])
                 base = (np.log10(counts + 1) - np.log10(n + v + 1))[inv]
                 cols = model.grams(ids[inv], starts, model.order)
-                at, new = sorted_rows([c + 1 for c in cols])
+                at, new = sorted_rows(cols)
                 back = np.empty(len(at), np.int64)
                 back[at] = np.cumsum(new) - 1
                 p = np.log10(model.probability([c[at[new]] for c in cols]))[back]
