@@ -72,10 +72,10 @@ def packed(cols: list[np.ndarray]) -> list[np.ndarray]:
     return [a.astype(np.uint64) << np.uint64(32) | b.astype(np.uint64) for a, b in zip(cols[::2], cols[1::2], strict=False)] + ([cols[-1].astype(np.uint64)] if len(cols) % 2 else [])
 
 
-def sorted_rows(cols: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+def sorted_rows(cols: list[np.ndarray], runs: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """(permutation that sorts the rows, which sorted rows differ from the one before)."""
     keys = packed(cols)
-    at = order(keys, len(keys), 0)
+    at = order(keys, len(keys), 0, runs)
     new = np.ones(len(at), bool)
     if len(at):
         new[1:] = np.logical_or.reduce([(k := key[at])[1:] != k[:-1] for key in keys])
@@ -85,7 +85,7 @@ def sorted_rows(cols: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
 def merged(parts: list[list[np.ndarray]]) -> list[np.ndarray]:
     """Rows of parts (ids ..., counts) sorted, each once, counts added."""
     *cols, counts = [np.concatenate(x) for x in zip(*parts, strict=True)]
-    at, new = sorted_rows(cols)
+    at, new = sorted_rows(cols, len(parts) > 1)
     first = np.nonzero(new)[0]
     return [*(c[at][first] for c in cols), np.add.reduceat(counts[at], first) if len(first) else counts]
 

@@ -126,9 +126,9 @@ def anchors(text: Text, starts: np.ndarray):
 # sorted by keys and place, and has each key once, at its first place.
 
 
-def order(cols: list[np.ndarray], k: int, p: int) -> np.ndarray:
-    """The permutation that sorts by keys and place; two sorted runs one after the other are merged in one pass."""
-    out = np.argsort(cols[0], kind="stable")
+def order(cols: list[np.ndarray], k: int, p: int, runs: bool = False) -> np.ndarray:
+    """The permutation that sorts by keys and place; sorted runs one after the other are merged where runs is true."""
+    out = np.argsort(cols[0], kind="stable" if runs else None)
     first = cols[0][out]
     tie = np.zeros(len(out) + 1, bool)
     tie[1:-1] = first[1:] == first[:-1]
@@ -147,9 +147,9 @@ def _alike(cols: list[np.ndarray], start: int, stop: int) -> np.ndarray:
     return out
 
 
-def firsts(cols: list[np.ndarray], k: int, p: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
+def firsts(cols: list[np.ndarray], k: int, p: int, runs: bool = False) -> tuple[list[np.ndarray], list[np.ndarray]]:
     """(array, what is left over: later places of its keys); one place that comes twice is one entry."""
-    cut = order(cols, k, p)
+    cut = order(cols, k, p, runs)
     cols = [c[cut] for c in cols]
     again = _alike(cols, 0, k)
     later = again & ~_alike(cols, 0, k + p)
@@ -164,7 +164,7 @@ def scan(new: list[np.ndarray], old: list[np.ndarray], k: int, p: int, string: i
     """Walks an array along another: (rows of new, rows of old that are the later of two equal ones, and rows of each
     whose string, the first ``string`` columns, is there in new and with several keys in both together)."""
     n, cols = len(new[0]), joined([new, old])
-    at = order(cols, k, p)
+    at = order(cols, k, p, True)
     cols = [c[at] for c in cols[: k + p]]
     equal = _alike(cols, 0, k)
     later, twin = equal & ~_alike(cols, 0, k + p), equal & _alike(cols, 0, k + p)
@@ -192,8 +192,8 @@ class Family:
     def __len__(self):
         return sum(len(x[0]) for x in self.levels)
 
-    def _put(self, cols: list[np.ndarray]) -> None:
-        array, later = firsts(cols, self.k, self.p)
+    def _put(self, cols: list[np.ndarray], runs: bool = False) -> None:
+        array, later = firsts(cols, self.k, self.p, runs)
         self.levels.append(array)
         if len(later[0]):
             self.later.append(later)
@@ -202,13 +202,13 @@ class Family:
         self._put(cols)
         while len(self.levels) > 1 and 2 * len(self.levels[-1][0]) > len(self.levels[-2][0]):
             b, a = self.levels.pop(), self.levels.pop()
-            self._put(joined([a, b]))
+            self._put(joined([a, b]), True)
 
     def all(self) -> list[np.ndarray]:
         """Everything as one array."""
         while len(self.levels) > 1:
             b, a = self.levels.pop(), self.levels.pop()
-            self._put(joined([a, b]))
+            self._put(joined([a, b]), True)
         return self.levels[0] if self.levels else []
 
     def repeats(self) -> list[np.ndarray]:
@@ -570,7 +570,7 @@ class SuffixIndex:
                     size = 0
                     for kind in (ANCHORS, WINDOWS):
                         (x, ox), (y, oy) = (_load_level(folder, kind, level, bucket) for level in (a, b))
-                        cols = firsts(joined([x, y]), kind.k, 3)[0]
+                        cols = firsts(joined([x, y]), kind.k, 3, True)[0]
                         if len(cols[0]) or len(ox) or len(oy):
                             _save_level(folder, kind, name, bucket, cols, np.union1d(ox, oy))
                         size += len(cols[0]) if kind is ANCHORS else 0
