@@ -101,7 +101,7 @@ def secret_spans(docs: DataFrame, owner: str = "source", repo: tuple[str, ...] =
     found = written(candidates(docs, owner, repo), "secrets")
     verdict = written(ownership(found, owners, repos), "owners")
     each = found.where(F.size("spans") > 0).select("row", F.explode("spans").alias("s"))
-    each = each.withColumn("value_hash", F.xxhash64("s.value")).join(verdict, "value_hash")
+    each = each.withColumn("value_hash", F.xxhash64("s.value")).join(bounded(verdict), "value_hash")
     each = each.groupBy("row").agg(
         F.array_sort(F.collect_list(F.struct("s.start", "s.kind", "s.end", "s.value", "example", "n_owners", "n_repos"))).alias("spans")
     )
