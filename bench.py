@@ -1,8 +1,9 @@
 """Times the sieves with matching on the workload settings and prints one JSON line.
 
 BENCH_SF_DIR: folder of tables (default /root/testdata/sf0.1); BENCH_CPUS: local threads (default 8).
-Every plan runs once unmeasured; then the plans of a setting run in rounds, each in an order of its own, and the least
-time of a plan counts. Blocks and profiles are written before; a measured run goes from blocks to match decisions.
+The first setting's plans run once unmeasured; then the plans of every setting run in rounds, each in an order of its
+own, and the least time of a plan counts. Blocks and profiles are written before; a measured run goes from blocks to
+match decisions, and counts the comparisons that it makes.
 """
 
 from __future__ import annotations
@@ -18,12 +19,12 @@ sys.path.insert(0, HERE)
 os.environ["PYTHONPATH"] = os.pathsep.join(filter(None, [HERE, os.environ.get("PYTHONPATH")]))
 
 #: Settings, and rounds for each; S2 offers 54 million pairs at sf0.1.
-ROUNDS = {"S1": 3, "S2": 1, "S3": 3, "S4": 3, "S4d": 3, "S5": 3}
+ROUNDS = {"S3": 3, "S1": 3, "S4": 3, "S4d": 3, "S5": 3, "S2": 1}
 SIEVES = ("bloom", "scalable", "common_block", "hash_set", "nothing")
 
 
 def main() -> None:
-    from pyspark.sql import SparkSession
+    from pyspark.sql import Observation, SparkSession
     from pyspark.sql import functions as F
 
     from pairsieve.functions.similarity import edit
@@ -45,6 +46,10 @@ def main() -> None:
     layers = {"bloom": presets.bloom_star(), "scalable": presets.scalable_star(), "common_block": sieves.CommonBlock(), "hash_set": sieves.HashSet(), "nothing": sieves.Nothing()}
     out: dict = {"queries": {}, "offered": {}, "executed": {}, "megabytes": {}, "to_nothing": {}, "gain": {}}
 
+    def decided(accepted, profiles, mode, *args):
+        seen = Observation()
+        return match.decide(accepted.observe(seen, F.count(F.lit(1)).alias("n")), profiles, *args, mode=mode).where("is_match"), seen
+
     def seconds(df) -> float:
         began = time.time()
         df.write.format("noop").mode("overwrite").save()
@@ -54,7 +59,11 @@ def main() -> None:
         best: dict[str, float] = {}
         for turn in range(n):
             for kind in rng.sample(list(plans), len(plans)):
-                best[kind] = min(best.get(kind, 1e9), seconds(plans[kind]()))
+                plan = plans[kind]()
+                df, seen = plan if isinstance(plan, tuple) else (plan, None)
+                best[kind] = min(best.get(kind, 1e9), seconds(df))
+                if seen is not None and not suffix:
+                    out["executed"].setdefault(setting, {})[kind] = seen.get["n"]
         for kind, x in best.items():
             out["queries"][f"{setting.lower()}_{kind}{suffix}"] = round(x, 3)
         print(setting, suffix, {k: round(v, 2) for k, v in best.items()}, file=sys.stderr, flush=True)
@@ -65,9 +74,13 @@ def main() -> None:
         profiles = written(with_token_hashes(s.profiles(spark, folder)).select("entity_id", "side", "tokens", F.element_at("attrs", "text").alias("text")), "profiles")
         off = s.offered(spark, folder)
         out["offered"][name] = off.total
-        out["executed"][name] = {k: layers[k].select(off).count() if k != "nothing" else off.total for k in SIEVES}  # also the warm-up
-        out["megabytes"][name] = {k: round(layers[k].space(off).first()["bytes"] / 1e6, 3) for k in SIEVES if k != "hash_set" or off.total < 10**7}
-        best = rounds(name, {k: (lambda k=k: match.decide(layers[k].select(off), profiles, mode=s.mode).where("is_match")) for k in SIEVES}, n)
+        plans = {k: (lambda k=k: decided(layers[k].select(off), profiles, s.mode)) for k in SIEVES}
+        if not out["queries"]:
+            rounds(name, plans, 1, "_warm_up")
+            out["queries"].clear()
+        best = rounds(name, plans, n)
+        if off.total < 10**7:
+            out["megabytes"][name] = {k: round(layers[k].space(off).first()["bytes"] / 1e6, 3) for k in SIEVES}
         out["to_nothing"][name] = {k: round(v / best["nothing"], 3) for k, v in best.items()}
         out["gain"][name] = round(gain(min(best["bloom"], best["scalable"]), [best["common_block"], best["hash_set"]]), 3)
         if name == "S3":
@@ -76,14 +89,14 @@ def main() -> None:
             out["unit_costs"] = {"us_a_lookup": round((bare["bloom"] - bare["nothing"]) / pair, 3), "us_a_match": round((best["nothing"] - bare["nothing"]) / pair, 3)}
             # whole texts, by edit distance: a comparison that costs far more than a lookup
             few = profiles.where(F.length("text") < 1500)
-            rounds(name, {k: (lambda k=k: match.decide(layers[k].select(off), few, edit, 0.5, "text", s.mode).where("is_match")) for k in ("scalable", "hash_set", "nothing")}, 1, "_edit_distance")
+            rounds(name, {k: (lambda k=k: decided(layers[k].select(off), few, s.mode, edit, 0.5, "text")) for k in ("scalable", "hash_set", "nothing")}, 1, "_edit_distance")
         if name in ("S3", "S4d"):
             grid = {}
             cells = [("bloom", 1.0, q) for q in presets.GRID["bloom"]] + [("scalable", f, q) for f, q in presets.GRID["scalable"]]
             for kind, f, q in cells:
                 sieve = sieves.Bloom(q) if kind == "bloom" else sieves.Scalable(f, q)
-                done = seconds(match.decide(sieve.select(off), profiles, mode=s.mode).where("is_match"))
-                grid[f"{kind}_{f}_{q}"] = [round(done, 3), sieve.select(off).count()]
+                df, seen = decided(sieve.select(off), profiles, s.mode)
+                grid[f"{kind}_{f}_{q}"] = [round(seconds(df), 3), seen.get["n"]]
             out.setdefault("grid_seconds_executed", {})[name] = grid
     off = SETTINGS["S7"].offered(spark, folder)
     out["offered"]["S7"] = off.total
