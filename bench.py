@@ -50,20 +50,21 @@ def main() -> None:
         seen = Observation()
         return match.decide(accepted.observe(seen, F.count(F.lit(1)).alias("n")), profiles, *args, mode=mode).where("is_match"), seen
 
-    def seconds(df) -> float:
+    def seconds(make) -> tuple[float, int | None]:
+        """(seconds, comparisons) of a plan, with what is built for it; make() gives it, and what counts its comparisons."""
         began = time.time()
+        df, seen = make()
         df.write.format("noop").mode("overwrite").save()
-        return time.time() - began
+        return time.time() - began, seen.get["n"] if seen else None
 
     def rounds(setting: str, plans: dict, n: int, suffix: str = "") -> dict[str, float]:
         best: dict[str, float] = {}
         for turn in range(n):
             for kind in rng.sample(list(plans), len(plans)):
-                plan = plans[kind]()
-                df, seen = plan if isinstance(plan, tuple) else (plan, None)
-                best[kind] = min(best.get(kind, 1e9), seconds(df))
-                if seen is not None and not suffix:
-                    out["executed"].setdefault(setting, {})[kind] = seen.get["n"]
+                took, n_made = seconds(plans[kind])
+                best[kind] = min(best.get(kind, 1e9), took)
+                if n_made is not None and not suffix:
+                    out["executed"].setdefault(setting, {})[kind] = n_made
         for kind, x in best.items():
             out["queries"][f"{setting.lower()}_{kind}{suffix}"] = round(x, 3)
         print(setting, suffix, {k: round(v, 2) for k, v in best.items()}, file=sys.stderr, flush=True)
@@ -84,7 +85,7 @@ def main() -> None:
         out["to_nothing"][name] = {k: round(v / best["nothing"], 3) for k, v in best.items()}
         out["gain"][name] = round(gain(min(best["bloom"], best["scalable"]), [best["common_block"], best["hash_set"]]), 3)
         if name == "S3":
-            bare = rounds(name, {k: (lambda k=k: layers[k].select(off)) for k in ("bloom", "hash_set", "nothing")}, 3, "_no_match")
+            bare = rounds(name, {k: (lambda k=k: (layers[k].select(off), None)) for k in ("bloom", "hash_set", "nothing")}, 3, "_no_match")
             pair = off.total * 1e-6
             out["unit_costs"] = {"us_a_lookup": round((bare["bloom"] - bare["nothing"]) / pair, 3), "us_a_match": round((best["nothing"] - bare["nothing"]) / pair, 3)}
             # whole texts, by edit distance: a comparison that costs far more than a lookup
@@ -95,12 +96,12 @@ def main() -> None:
             cells = [("bloom", 1.0, q) for q in presets.GRID["bloom"]] + [("scalable", f, q) for f, q in presets.GRID["scalable"]]
             for kind, f, q in cells:
                 sieve = sieves.Bloom(q) if kind == "bloom" else sieves.Scalable(f, q)
-                df, seen = decided(sieve.select(off), profiles, s.mode)
-                grid[f"{kind}_{f}_{q}"] = [round(seconds(df), 3), seen.get["n"]]
+                took, n_made = seconds(lambda sieve=sieve: decided(sieve.select(off), profiles, s.mode))
+                grid[f"{kind}_{f}_{q}"] = [round(took, 3), n_made]
             out.setdefault("grid_seconds_executed", {})[name] = grid
     off = SETTINGS["S7"].offered(spark, folder)
     out["offered"]["S7"] = off.total
-    rounds("S7", {k: (lambda k=k: layers[k].select(off)) for k in ("bloom", "scalable", "hash_set", "nothing")}, 3, "_no_match")
+    rounds("S7", {k: (lambda k=k: (layers[k].select(off), None)) for k in ("bloom", "scalable", "hash_set", "nothing")}, 3, "_no_match")
     head = {"metric": "total seconds of all sieves with matching", "value": round(sum(out["queries"].values()), 3), "unit": "sec", "queries": out.pop("queries"), "sf": os.path.basename(folder.rstrip("/")).removeprefix("sf")}
     print(json.dumps(head | out))
 

@@ -31,19 +31,25 @@ def enumerate_pairs(blocks: DataFrame, mode: str = "dirty", order: str | Column
     return _joined(left, right, on, mode, keep)
 
 
-def _joined(left, right, on, mode, keep, cells=False):
+#: Pairs that one task of the join makes at most, on average, and at least, while there are idle cores.
+MOST_PAIRS, LEAST_PAIRS = 1 << 20, 1 << 12
+
+
+def _joined(left, right, on, mode, keep, cells=False, parts=None):
     lead = [c for c in COLUMNS if c in (*left.columns, "i", "j")] if "block_key" in on else ["o", "i", "j"]
     own = [c for c in lead if c not in ("i", "j", *on)]
     tile = cells and mode == "dirty"
     left = left.select(*own, *on, F.col("entity_id").alias("i"), *(["t"] if tile else []), *[F.col(c).alias(f"{c}_i") for c in keep])
     right = right.select(*on, F.col("entity_id").alias("j"), *(["t_j"] if tile else []), *[F.col(c).alias(f"{c}_j") for c in keep])
+    if parts:  # by the pairs to come; by the bytes of its small inputs the join would get a task or two
+        left, right = left.repartition(parts, *on), right.repartition(parts, *on)
     out = left.join(right, on)
     out = out.where("i < j") if mode == "dirty" else out
     out = out.where("ta = tb OR t <> t_j") if tile else out
     return out.select(*lead, *[f"{c}_{s}" for c in keep for s in "ij"])
 
 
-def _tiled(b: DataFrame, mode: str, tile: int, keep: list[str], on: str = "block_key") -> DataFrame:
+def _tiled(b: DataFrame, mode: str, tile: int, keep: list[str], on: str = "block_key", parts: int | None = None) -> DataFrame:
     """A member's tile is a hash of its id, and it goes to every cell of two tiles that has its own, so no block is
     ever sorted or counted as a whole; blocks up to one tile have one cell."""
     n = F.ceil(F.col("block_size") / tile).cast("int")
@@ -55,7 +61,7 @@ def _tiled(b: DataFrame, mode: str, tile: int, keep: list[str], on: str = "block
     else:
         left = t.where("side = 0").select("*", F.col("t").alias("ta"), F.col("u").alias("tb"))
         right = t.where("side = 1").select(on, F.col("u").alias("ta"), F.col("t").alias("tb"), "entity_id", F.lit(-1).alias("t_j"), *keep)
-    return _joined(left, right, [on, "ta", "tb"], mode, keep, cells=True)
+    return _joined(left, right, [on, "ta", "tb"], mode, keep, True, parts)
 
 
 @dataclass(frozen=True)
@@ -79,13 +85,19 @@ class Offered:
         """(o, i, j) for all pairs of each block, repeats across blocks included; giant blocks in tiles."""
         return self.carrying([])
 
+    @property
+    def parts(self) -> int:
+        """Tasks that the join is dealt to."""
+        cores = self.blocks.sparkSession.sparkContext.defaultParallelism
+        return int(max(-(-self.total // MOST_PAIRS), min(cores, 1 + self.total // LEAST_PAIRS)))
+
     def carrying(self, keep: list[str], blocks: DataFrame | None = None) -> DataFrame:
         b = self.blocks if blocks is None else blocks
         if self.largest > self.tile:
-            return _tiled(b, self.mode, self.tile, keep, "o")
+            return _tiled(b, self.mode, self.tile, keep, "o", self.parts)
         left = b if self.mode == "dirty" else b.where("side = 0")
         right = b if self.mode == "dirty" else b.where("side = 1")
-        return _joined(left, right, ["o"], self.mode, keep)
+        return _joined(left, right, ["o"], self.mode, keep, parts=self.parts)
 
     def keyed(self, pairs: DataFrame) -> DataFrame:
         """pairs with block_size and block_key."""
