@@ -50,18 +50,22 @@ def chunks(batch: pa.RecordBatch):
             yield batch.slice(int(first), int(last - first))
 
 
-def tokens(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """(hashes, ends): word hashes of all texts one after another, each text's with the end token; ends is where each stops."""
+def tokens(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(sorted distinct word hashes, each token's place among them, ends) of all texts one after another, each with the
+    end token; ends is where each text stops."""
     words = [(t or "").encode("utf-8", "surrogatepass").lower().split() for t in texts.to_pylist()]
     n = np.fromiter(map(len, words), np.int64, len(words))
     coded = pa.array(list(itertools.chain.from_iterable(words)), pa.large_binary()).dictionary_encode()
-    hashes = np.fromiter(map(xxhash.xxh64_intdigest, coded.dictionary.to_pylist()), np.uint64, len(coded.dictionary))
+    hashes = np.fromiter(itertools.chain(map(xxhash.xxh64_intdigest, coded.dictionary.to_pylist()), [END]), np.uint64, len(coded.dictionary) + 1)
+    turn = np.argsort(hashes)
+    place = np.empty(len(turn), np.int64)
+    place[turn] = np.arange(len(turn))
     ends = np.cumsum(n + 1)
-    out = np.full(int(ends[-1]) if len(ends) else 0, END, np.uint64)
+    out = np.full(int(ends[-1]) if len(ends) else 0, place[-1], np.int64)
     keep = np.ones(len(out), bool)
     keep[ends - 1] = False
-    out[keep] = hashes[coded.indices.to_numpy()]
-    return out, ends
+    out[keep] = place[coded.indices.to_numpy()]
+    return hashes[turn], out, ends
 
 
 # -- n-grams as columns of ids -----------------------------------------------------------------------------------------
@@ -75,7 +79,13 @@ def packed(cols: list[np.ndarray]) -> list[np.ndarray]:
 def sorted_rows(cols: list[np.ndarray], runs: bool = False) -> tuple[np.ndarray, np.ndarray]:
     """(permutation that sorts the rows, which sorted rows differ from the one before)."""
     keys = packed(cols)
-    at = order(keys, len(keys), 0, runs)
+    if len(cols) == 3 and not runs:  # two numbers become one: the first's rank and the second
+        turn = np.argsort(keys[0])
+        rank, first = np.empty(len(turn), np.uint64), keys[0][turn]
+        rank[turn] = np.cumsum(_changed([first])).astype(np.uint64) if len(turn) else 0
+        at = np.argsort(rank << np.uint64(32) | keys[1])
+    else:
+        at = order(keys, len(keys), 0, runs)
     new = np.ones(len(at), bool)
     if len(at):
         new[1:] = np.logical_or.reduce([(k := key[at])[1:] != k[:-1] for key in keys])
@@ -370,8 +380,7 @@ def _points(docs: DataFrame, model: Model) -> dict[int, list[np.ndarray]]:
     def run(batches):
         for b in batches:
             for part in chunks(b):
-                hashes, ends = tokens(part.column(1))
-                uniq, inv = np.unique(hashes, return_inverse=True)
+                uniq, inv, ends = tokens(part.column(1))
                 starts = np.append(0, ends[:-1])
                 cols = model.grams(model.word_ids(uniq)[inv], starts, model.order)
                 pick = np.unique(np.concatenate([np.linspace(x, y - 1, min(SAMPLE_GRAMS, y - x)).astype(int) for x, y in zip(starts, ends, strict=True)]))
@@ -415,8 +424,8 @@ def train(docs: DataFrame, learn=lambda doc_id: not held_out(doc_id), folder: st
     def unigrams(batches):
         held = Gathered(lambda cols: np.searchsorted(_shard_of_hash(cols[0], n_vocab), np.arange(n_vocab + 1)), n_vocab)
         for part in each(batches):
-            keys, counts = np.unique(tokens(part.column(1))[0], return_counts=True)
-            held.parts.append([keys, counts.astype(np.uint64)])
+            keys, place, _ = tokens(part.column(1))
+            held.parts.append([keys, np.bincount(place, minlength=len(keys)).astype(np.uint64)])
             held.size += len(keys)
             if held.size >= held.most:
                 yield from held.rows()
@@ -441,8 +450,7 @@ def train(docs: DataFrame, learn=lambda doc_id: not held_out(doc_id), folder: st
     def highest(batches):
         held = Gathered(model.levels[n].cut, model.levels[n].shards)
         for part in each(batches):
-            hashes, ends = tokens(part.column(1))
-            uniq, inv = np.unique(hashes, return_inverse=True)
+            uniq, inv, ends = tokens(part.column(1))
             if held.add(_columns(model.grams(model.word_ids(uniq)[inv], np.append(0, ends[:-1]), n))):
                 yield from held.rows()
         yield from held.rows()
@@ -528,9 +536,8 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
     def run(batches):
         for batch in batches:
             for part in chunks(batch):
-                hashes, ends = tokens(part.column(1))
+                uniq, inv, ends = tokens(part.column(1))
                 starts = np.append(0, ends[:-1])
-                uniq, inv = np.unique(hashes, return_inverse=True)
                 ids = model.word_ids(uniq)
                 counts = np.zeros(len(uniq), np.int64)
                 counts[ids >= 0] = model.numbers("word-counts", ids[ids >= 0])
