@@ -1,6 +1,7 @@
 """Times the sieves with matching on the workload settings and prints one JSON line.
 
-BENCH_SF_DIR: folder of tables (default /root/testdata/sf0.1); BENCH_CPUS: local threads (default 8).
+BENCH_SF_DIR: folder of tables (default /root/testdata/sf0.1); BENCH_CPUS: local threads (default 8); BENCH_SETTINGS:
+settings by name, with commas (default all).
 The first setting's plans run once unmeasured; then the plans of every setting run in rounds, each in an order of its
 own, and the least time of a plan counts. Blocks and profiles are written before; a measured run goes from blocks to
 match decisions, and counts the comparisons that it makes.
@@ -27,7 +28,6 @@ def main() -> None:
     from pyspark.sql import Observation, SparkSession
     from pyspark.sql import functions as F
 
-    from pairsieve.functions.similarity import edit
     from pairsieve.operators import match, sieves
     from pairsieve.operators.blocking import with_token_hashes
     from pairsieve.plans import presets
@@ -70,9 +70,10 @@ def main() -> None:
         print(setting, suffix, {k: round(v, 2) for k, v in best.items()}, file=sys.stderr, flush=True)
         return best
 
-    for name, n in ROUNDS.items():
+    wanted = os.environ.get("BENCH_SETTINGS", ",".join(ROUNDS)).split(",")
+    for name, n in ((k, v) for k, v in ROUNDS.items() if k in wanted):
         s = SETTINGS[name]
-        profiles = written(with_token_hashes(s.profiles(spark, folder)).select("entity_id", "side", "tokens", F.element_at("attrs", "text").alias("text")), "profiles")
+        profiles = written(with_token_hashes(s.profiles(spark, folder)).select("entity_id", "side", "tokens"), "profiles")
         off = s.offered(spark, folder)
         out["offered"][name] = off.total
         plans = {k: (lambda k=k: decided(layers[k].select(off), profiles, s.mode)) for k in SIEVES}
@@ -88,10 +89,7 @@ def main() -> None:
             bare = rounds(name, {k: (lambda k=k: (layers[k].select(off), None)) for k in ("bloom", "hash_set", "nothing")}, 3, "_no_match")
             pair = off.total * 1e-6
             out["unit_costs"] = {"us_a_lookup": round((bare["bloom"] - bare["nothing"]) / pair, 3), "us_a_match": round((best["nothing"] - bare["nothing"]) / pair, 3)}
-            # whole texts, by edit distance: a comparison that costs far more than a lookup
-            few = profiles.where(F.length("text") < 1500)
-            rounds(name, {k: (lambda k=k: decided(layers[k].select(off), few, s.mode, edit, 0.5, "text")) for k in ("scalable", "hash_set", "nothing")}, 1, "_edit_distance")
-        if name in ("S3", "S4d"):
+        if name == "S4d":
             grid = {}
             cells = [("bloom", 1.0, q) for q in presets.GRID["bloom"]] + [("scalable", f, q) for f, q in presets.GRID["scalable"]]
             for kind, f, q in cells:

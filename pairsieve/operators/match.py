@@ -25,7 +25,8 @@ def scored(pairs: DataFrame, profiles: DataFrame, fn: str | Callable[[Column, Co
     right = profiles.where("side = 1") if mode == "clean_clean" else profiles
     left = left.select(F.col("entity_id").alias("i"), F.col(column).alias("__x"))
     right = right.select(F.col("entity_id").alias("j"), F.col(column).alias("__y"))
-    return pairs.join(left, "i").join(right, "j").select(*pairs.columns, f(F.col("__x"), F.col("__y")).alias("score"))
+    # few pairs would be broadcast to the profiles, which then are scanned, and scored, in a task or two
+    return pairs.join(left.hint("merge"), "i").join(right, "j").select(*pairs.columns, f(F.col("__x"), F.col("__y")).alias("score"))
 
 
 def decide(pairs: DataFrame, profiles: DataFrame, fn="jaccard", threshold: float = 0.5, column: str | None = None, mode: str = "dirty", out: str = "all") -> DataFrame:
