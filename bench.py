@@ -20,7 +20,7 @@ sys.path.insert(0, HERE)
 os.environ["PYTHONPATH"] = os.pathsep.join(filter(None, [HERE, os.environ.get("PYTHONPATH")]))
 
 #: Settings, and rounds for each; S2 offers 54 million pairs at sf0.1.
-ROUNDS = {"S3": 3, "S1": 3, "S4": 3, "S4d": 3, "S5": 3, "S2": 1}
+ROUNDS = {"S3": 3, "S1": 2, "S4": 3, "S4d": 3, "S5": 2, "S2": 1}
 SIEVES = ("bloom", "scalable", "common_block", "hash_set", "nothing")
 
 
