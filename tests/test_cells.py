@@ -9,6 +9,7 @@ from pairsieve.operators import blocking, cells, cleaning, pairs, sieves
 MANY = 600
 NAMES = [
     "b1_hash_set",
+    "b1_hash_set_window",
 ]
 
 
