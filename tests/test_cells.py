@@ -10,6 +10,9 @@ MANY = 600
 NAMES = [
     "b1_hash_set",
     "b1_hash_set_window",
+    "b2_lowest_common_intersect",
+    "b2_lowest_common_lookup",
+    "b2_lowest_common_prefix",
 ]
 
 
