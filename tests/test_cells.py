@@ -13,6 +13,7 @@ NAMES = [
     "b2_lowest_common_intersect",
     "b2_lowest_common_lookup",
     "b2_lowest_common_prefix",
+    "b3_nothing",
 ]
 
 
