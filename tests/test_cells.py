@@ -14,6 +14,7 @@ NAMES = [
     "b2_lowest_common_lookup",
     "b2_lowest_common_prefix",
     "b3_nothing",
+    "b5_weighted_cnp",
 ]
 
 
