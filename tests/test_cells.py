@@ -15,6 +15,7 @@ NAMES = [
     "b2_lowest_common_prefix",
     "b3_nothing",
     "b5_weighted_cnp",
+    "b5_weighted_wep",
 ]
 
 
