@@ -16,6 +16,7 @@ NAMES = [
     "b3_nothing",
     "b5_weighted_cnp",
     "b5_weighted_wep",
+    "c2_space",
 ]
 
 
