@@ -17,6 +17,7 @@ NAMES = [
     "b5_weighted_cnp",
     "b5_weighted_wep",
     "c2_space",
+    "c6_redundancy",
 ]
 
 
