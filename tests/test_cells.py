@@ -18,6 +18,7 @@ NAMES = [
     "b5_weighted_wep",
     "c2_space",
     "c6_redundancy",
+    "a5_min_by",
 ]
 
 
