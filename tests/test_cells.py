@@ -19,6 +19,7 @@ NAMES = [
     "c2_space",
     "c6_redundancy",
     "a5_min_by",
+    "a9_bitmap_fill",
 ]
 
 
