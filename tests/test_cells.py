@@ -20,6 +20,7 @@ NAMES = [
     "c6_redundancy",
     "a5_min_by",
     "a9_bitmap_fill",
+    "f2_md5_position",
 ]
 
 
