@@ -3,7 +3,7 @@
 import pytest
 
 
-@pytest.mark.parametrize("name", ["m9_size_grid", "m11_compound"])
+@pytest.mark.parametrize("name", ["m9_size_grid", "m11_compound", "o8_synthetic_pairs"])
 def test_reads_a_given_table(spark, sf, name):
     import duckdb
 
