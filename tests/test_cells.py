@@ -90,3 +90,14 @@ def test_pages_of_a_filter(spark):
     for m, k in ((40000, 3), (64, 2), (1 << 15, 1)):
         want, got = sieves.build_filter(off.pairs, m, k), cells.filter_pages(off, m, k)
         assert sorted((r.page, bytes(r.bits)) for r in got.collect()) == sorted((r.page, bytes(r.bits)) for r in want.collect())
+
+
+def test_self_join_of_one_key_has_many_tasks(spark, tmp_path):
+    import __spark_entry__ as E
+
+    d = str(tmp_path)
+    rows = [(n, 3, "A") for n in range(2000)] + [(5000, None, "A"), (5001, None, "A"), (5002, 4, None), (5003, 4, "B")]
+    spark.createDataFrame(rows, "c_custkey long, c_nationkey int, c_mktsegment string").write.parquet(f"{d}/customer.parquet")
+    got = E.queries()["j1_self_equi"](spark, d)
+    assert got.count() == 2000 * 1999 // 2 == got.distinct().where("i < j").count()
+    assert got.rdd.getNumPartitions() > 4
