@@ -18,7 +18,8 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group whose five-word shingles are alike by 0.8 or more, that with the smallest doc_id."""
+    """One document of each group whose five-word shingles are alike by 0.8 or more, that with the smallest doc_id; candidates
+    by SimHash and, for pairs beyond its bound, min-hash."""
     return near_copy_dedup(docs)
 
 

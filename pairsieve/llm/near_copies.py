@@ -1,16 +1,14 @@
 """Near copies by exact Jaccard similarity of word shingles.
 
-A text is the set of its shingles. Equal sets are one class. Classes that agree in all rows of one min-hash band are
-candidates; links to the smallest class of each bucket join them into groups without a row a pair. The shingles of a
-group's classes are then compared exactly, and only pairs of at least JACCARD link. SimHash would not do here: at
-similarity 0.8 two fingerprints are about 10 of 64 bits apart, give or take 3, so a bound that loses none of them
-hardly selects.
+A text is the set of its shingles. Equal sets are one class. Candidates are classes whose fingerprints the SimHash
+search links (simhash.py, on this module's shingles), and classes that agree in all rows of one min-hash band; links to
+the smallest class of each bucket join them into groups without a row a pair. The shingles of a group's classes are
+then compared exactly, and only pairs of at least JACCARD link. SimHash alone would lose pairs: at similarity 0.8 two
+fingerprints are about 10 of 64 bits apart, give or take 3, and a bound that wide hardly selects.
 """
 
 from __future__ import annotations
 
-from itertools import repeat
-
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute
@@ -19,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .components import components, forest
-from .simhash import SEED, representatives
+from .simhash import SEED, fingerprint_groups, hashes, majority, representatives
 from .store import bounded, forget, text_batches, written
 
 SHINGLE = 5
@@ -36,12 +34,7 @@ _MIX[0] |= np.uint64(1)
 
 def shingles(text: str | None, shingle: int = SHINGLE) -> np.ndarray:
     """Sorted distinct 64-bit hashes of the word shingles; of a text of fewer words, its words are one shingle."""
-    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
-    if not words:
-        return np.zeros(0, np.uint64)
-    n = len(words) - shingle + 1
-    grams = [b" ".join(words)] if n < 1 else map(b" ".join, zip(*(words[i:] for i in range(shingle)), strict=False))
-    return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, grams, repeat(SEED)), np.uint64, max(n, 1)))
+    return np.unique(hashes(text, shingle))
 
 
 def class_id(h: np.ndarray) -> int:
@@ -60,14 +53,17 @@ def band_keys(h: np.ndarray) -> np.ndarray:
 
 
 def prints(docs: DataFrame) -> DataFrame:
-    """(doc_id, cid, keys) for every row of docs."""
+    """(doc_id, cid, keys, fp) for every row of docs: class, band keys and SimHash fingerprint, all of the same shingles."""
 
     def run(batches):
         for b in batches:
-            sets = [shingles(t.as_py()) for t in b.column(1)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([class_id(h) for h in sets], pa.int64()), pa.array([band_keys(h) for h in sets], pa.list_(pa.int64()))], ["doc_id", "cid", "keys"])
+            all_ = [hashes(t.as_py(), SHINGLE) for t in b.column(1)]
+            fp = np.array([majority(h) for h in all_], np.uint64).view(np.int64)
+            sets = [np.unique(h) for h in all_]
+            cols = [b.column(0), pa.array([class_id(h) for h in sets], pa.int64()), pa.array([band_keys(h) for h in sets], pa.list_(pa.int64())), pa.array(fp)]
+            yield pa.RecordBatch.from_arrays(cols, ["doc_id", "cid", "keys", "fp"])
 
-    return text_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, cid long, keys array<long>")
+    return text_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, cid long, keys array<long>, fp long")
 
 
 def _nearest(key: np.ndarray, cid: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -82,8 +78,8 @@ def _nearest(key: np.ndarray, cid: np.ndarray) -> tuple[np.ndarray, np.ndarray,
 
 
 def candidate_groups(found: DataFrame) -> DataFrame:
-    """found(doc_id, cid, keys) -> (node, component) of classes that share a band with another, each group linked through
-    the smallest classes of its buckets.
+    """found(doc_id, cid, keys, fp) -> (node, component) of classes that share a band with another, or whose fingerprints
+    the SimHash search links, each group linked through the smallest classes of its buckets.
 
     A task links the classes of its own rows and passes on one row a key, so a key that a third of all rows have
     arrives as a row a task; links travel in the same shuffle.
@@ -132,7 +128,10 @@ def candidate_groups(found: DataFrame) -> DataFrame:
 
     sent = found.where("doc_id IS NOT NULL").select("cid", "keys").mapInArrow(local, schema)
     links = written(sent.repartition("key").sortWithinPartitions("key").mapInArrow(merge, "u long, v long").distinct(), "links")
-    groups = components(links)
+    # a class without shingles is alike nothing else
+    near = written(found.where("doc_id IS NOT NULL AND size(keys) > 0").select(F.col("cid").alias("doc_id"), "fp").distinct(), "simhash")
+    near = fingerprint_groups(near).select(F.col("doc_id").alias("u"), F.col("component_id").alias("v")).where("u <> v")
+    groups = components(links.union(near))
     forget(links)
     return groups.union(groups.select("component", "component").distinct()).toDF("node", "component")
 

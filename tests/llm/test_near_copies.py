@@ -71,3 +71,12 @@ def test_pipeline_stage_keeps_one_of_each_group(spark, rows, sf):
     given = sorted(tuple(r) for r in spark.read.parquet(f"{sf}/documents.parquet").select("doc_id", "text").collect())
     got = c.near_duplicates(spark, spark.read.parquet(f"{sf}/documents.parquet"), sf)
     assert sorted(r[0] for r in got.select("doc_id").collect()) == sorted({given[i][0] for i in brute(given)})
+
+
+def test_simhash_proposes_candidates(spark):
+    """Fingerprints within 3 bits make candidates of classes that share no band; one farther away stays alone."""
+    from pairsieve.llm.near_copies import candidate_groups
+
+    rows = [(1, 10, [1], 0b0), (2, 20, [2], 0b111), (3, 30, [3], 0b111111), (4, 40, [4], (1 << 40) - (1 << 20)), (5, 50, [], 0b1), (6, 60, [4], (1 << 62) - (1 << 45))]
+    found = spark.createDataFrame(rows, "doc_id long, cid long, keys array<long>, fp long")
+    assert {tuple(r) for r in candidate_groups(found).collect()} == {(10, 10), (20, 10), (30, 10), (40, 40), (60, 40)}
