@@ -29,7 +29,7 @@ def test_hashes_equal_those_of_columns(spark):
     assert hashing.PairDigests(ids).halves(places[:, 0], places[:, 1]).tolist() == want
 
 
-@pytest.mark.parametrize("name", ["c11_error_curve"])
+@pytest.mark.parametrize("name", ["c11_error_curve", "c12_similarity_by_position"])
 def test_no_pair_is_shuffled(spark, many, name):  # noqa: F811
     import __spark_entry__ as E
 
