@@ -59,7 +59,7 @@ def test_pairs_by_entity_and_in_order(spark, mode, lists, monkeypatch):
         n[o, i] = n.get((o, i), 0) + 1
     for tiles in (1, 3, None):
         assert {(r.o, r.i): r.n for r in walks.counts(off, tiles=tiles).collect()} == n
-    got = walks.in_order(off, 2, lambda g, p: (pa.RecordBatch.from_arrays([pa.array(np.full(len(i), g)), pa.array(i), pa.array(j)], ["g", "i", "j"]) for i, j in p), "g long, i long, j long").collect()
+    got = walks.in_order(off, 2, lambda g, p: (pa.RecordBatch.from_arrays([pa.array(np.full(len(j), g)), pa.array(np.repeat(i, n)), pa.array(j)], ["g", "i", "j"]) for i, n, j in p), "g long, i long, j long").collect()
     for g in range(2):
         assert [(r.i, r.j) for r in got if r.g == g] == [x[1:] for x in every]
     some = spark.createDataFrame([(i, j, (i + j) % 10 / 10) for _, i, j in firsts[::3]] + [(100, 101, 0.5)], "i long, j long, score double")
@@ -83,6 +83,46 @@ def test_pairs_by_entity_and_in_order(spark, mode, lists, monkeypatch):
         assert sorted(map(tuple, got.collect())) == curve
 
 
+SPACES = [sieves.Bloom(), sieves.Bloom(0.1, shards=40), sieves.Bloom(0.8, shards=400_000), sieves.Scalable(), sieves.Scalable(0.02, 0.3, sigma=1, shards=5), sieves.Scalable(0.1, 0.5, full_rule="count"), sieves.HashSet()]
+
+
+@pytest.mark.parametrize("sieve", SPACES, ids=str)
+def test_space_shuffles_no_pair(spark, many, sieve):  # noqa: F811
+    """Equal to what dictionaries fed with shuffled pairs report."""
+    from pairsieve.functions import bloom as B
+    from pairsieve.operators.sieves import KeySet, _sum, by_dictionary
+    from pairsieve.plans import planner
+    from pairsieve.plans.settings import SETTINGS
+
+    off = SETTINGS["S5"].offered(spark, many)
+    before = set(shuffled(spark))
+    got = sieve.space(off).collect()
+    most = MANY * (MANY - 1) // 4
+    if getattr(sieve, "shards", None) != 400_000:  # where not all shards have pairs, all pairs are looked at
+        assert sum(n for s, n in shuffled(spark).items() if s not in before) < most
+    if isinstance(sieve, sieves.HashSet):
+        want = by_dictionary(off.pairs, KeySet, planner.shards_for(off.total, 0.5), report=True)
+    elif isinstance(sieve, sieves.Bloom) and sieve.shards == 400_000:
+        n, (m, _) = off.pairs.select(keys.shard(F.col("i"), F.col("j"), 400_000, "xxhash")).distinct().count(), B.size(off.total / 400_000, 0.8)
+        assert [tuple(r) for r in got] == [(n * m, n * ((m + 7) // 8), 1)] and n < 400_000
+        return
+    else:
+        want = sieve._run(off, report=True)
+    assert got == _sum(want).collect() and got[0].bytes > 0
+
+
+@pytest.mark.parametrize("lists", [LISTS, {"a": [1]}, {}])
+def test_space_of_edge_blocks(spark, lists):
+    from pairsieve.operators.sieves import KeySet, _sum, by_dictionary
+    from pairsieve.plans import planner
+
+    for mode, side in (("dirty", None), ("clean_clean", SIDES)):
+        off = pairs.offer(cleaning.purge(blocks_of(spark, lists, side), mode), mode)
+        for sieve in (sieves.Bloom(), sieves.Scalable(0.1)):
+            assert sieve.space(off).collect() == _sum(sieve._run(off, report=True)).collect()
+        assert sieves.HashSet().space(off).collect() == _sum(by_dictionary(off.pairs, KeySet, planner.shards_for(off.total, 0.5), report=True)).collect()
+
+
 def test_marks_in_parts(spark, many, monkeypatch):  # noqa: F811
     """Many parts of positions, and positions sent in many pieces, give the same curve."""
     from pairsieve.plans.settings import SETTINGS
