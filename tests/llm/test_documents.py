@@ -7,6 +7,7 @@ import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 
@@ -426,6 +427,51 @@ def test_shard_look_up(monkeypatch, n):
     assert max(want.values()) > 2**3 and not K.look_up(K.shard_arrays([c[:0] for c in cols[:-1]], cols[-1][:0]), [asked[:, i] for i in range(n)])[0].any()
 
 
+@pytest.mark.parametrize("kind", ["string", "large_string"])
+def test_words_are_cut_as_bytes(kind):
+    """Words and their numbers as bytes.split gives them, for odd texts and slices of arrays."""
+    from pairsieve.llm import kneser_ney as K
+
+    texts = [None, "", "  ", "A b", "b", " c\x0b\x0cD\r\n", None, "É x\x85y\x1c\u3000Z", "a\x00b A\x00B", "", " ", "last", "x" * 70 + " " + "Y" * 70]
+    whole = pa.array(texts, kind)
+    for a in range(len(texts) + 1):
+        for b in range(a, len(texts) + 1):
+            want = [(t or "").encode().lower().split() for t in texts[a:b]]
+            words, n = K.split(whole.slice(a, b - a))
+            assert words.to_pylist() == [w for ws in want for w in ws] and n.tolist() == [len(ws) for ws in want]
+
+
+def test_short_words_are_hashed_side_by_side(monkeypatch):
+    """Every length gives XXH64's digest, and no call is made for a word under 32 bytes."""
+    from pairsieve.llm import kneser_ney as K
+
+    rng, calls, real = np.random.default_rng(3), [], K.xxhash.xxh64_intdigest
+    words = [bytes(rng.integers(97, 256, size, np.uint8)) for size in range(100) for _ in range(3)]
+    assert K.digests(pa.array(words, pa.large_binary())).tolist() == [real(w) for w in words]
+    monkeypatch.setattr(K.xxhash, "xxh64_intdigest", lambda w: calls.append(w) or real(w))
+    hashes, place, ends = K.tokens(pa.array(["one Two " + "z" * 40, None, "two"]))
+    assert calls == [b"z" * 40]
+    assert hashes[place].tolist() == [*map(real, (b"one", b"two", b"z" * 40)), K.END, K.END, real(b"two"), K.END] and ends.tolist() == [4, 5, 7]
+
+
+@pytest.mark.parametrize("most", [(3, 5, 4), (1 << 15, 1 << 16, 1 << 14), (1 << 20, 1 << 21, 1 << 21), (1 << 31, 1 << 31, 1 << 31), (1 << 63,), (1 << 20,) * 4])
+def test_rows_sorted_as_one_number_or_more(most):
+    """Keys with a place below, ranks, whole keys, and rows beyond 64 bits."""
+    from pairsieve.llm import kneser_ney as K
+
+    rng = np.random.default_rng(4)
+    rows = np.concatenate([rng.integers(0, most, (2000, len(most)), np.int64, endpoint=False), np.array([most]) - 1, np.zeros((1, len(most)), np.int64)]) + 7 * (max(most) < 1 << 63)
+    rows = np.concatenate([rows, rows[::3]])
+    cols = [rows[:, i].copy() for i in range(len(most))]
+    want, counts = np.unique(rows, axis=0, return_counts=True)
+    for runs in (False, True):
+        at, new = K.sorted_rows(cols, runs)
+        assert (rows[at][new] == want).all() and sorted(at.tolist()) == list(range(len(rows))) and np.diff(np.append(np.nonzero(new)[0], len(at))).tolist() == counts.tolist()
+    *got, n = K.counted(cols)
+    assert (np.stack(got, 1) == want).all() and n.tolist() == counts.tolist()
+    assert not len(K.counted([c[:0] for c in cols])[0]) and not len(K.sorted_rows([c[:0] for c in cols])[0])
+
+
 def test_model_beats_unigrams_on_held_out_text(spark, sf):
     from pairsieve.llm.kneser_ney import op10_lm
 
