@@ -99,3 +99,52 @@ def test_confirmed_wordings_match_brute_force(seed):
         assert any(x < b and a < y for x, y in spans.get(name, [])), (name, text)
     for name, each in spans.items():
         assert all(any(x < b and a < y for a, b, _ in got) for x, y in each), (name, each, got, text)
+
+
+@pytest.mark.parametrize("name, text", [
+    ("LGPL-3.0-only", "work This version under the Lesser plain This zzz work zzz is licensed under zzz the GNU Lesser General Public License, zzz zzz zzz zzz zzz version zzz 3. plain plain version work license"),
+    ("CC-BY-SA-4.0", "This Creative Creative plain plain plain plain This zzz work is licensed zzz zzz zzz under a zzz zzz zzz Creative Commons zzz Attribution-ShareAlike zzz 4.0 zzz International License. plain is Commons license"),
+    ("CC-BY-4.0", "Available under CC BY 4.0."),
+])
+def test_places_beside_stray_words_of_a_template(name, text):
+    """Stray words around a place that has others put in between, and a place without the word "license"."""
+    assert names(text) == [name]
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_every_span_with_enough_words_in_order_meets_a_notice(seed):
+    """Against a count of common words in order that is made here, over every span."""
+    import random
+
+    from pairsieve.llm.licenses import SPREAD, TELLING, WORDING
+
+    rng = random.Random(seed)
+    short = {n: tuple(t for t in ts if len(normal(t)) <= 11) for n, ts in TEMPLATES.items()}
+    scanner = Scanner({n: ts for n, ts in short.items() if ts})
+    text = []
+    for _ in range(3):
+        words = normal(rng.choice([t for ts in short.values() for t in ts]))
+        text += rng.choices(words, k=rng.randrange(6)) + ["plain"] * rng.randrange(4)
+        for _ in range(rng.randrange(len(words))):
+            words.insert(rng.randrange(1, len(words)), "zzz")
+        text += words + rng.choices(words, k=rng.randrange(4))
+    got = [(len(" ".join(text)[:a].split()), len(" ".join(text)[:b].split())) for a, b, *_ in scanner.scan(" ".join(text))]
+
+    def enough(template, words):
+        # the most words in common in order, telling ones first
+        row = [(0, 0)] * (len(template) + 1)
+        for w in words:
+            new = [(0, 0)]
+            for j, t in enumerate(template):
+                told = bool(TELLING.fullmatch(t))
+                new.append(max(row[j + 1], new[j], (row[j][0] + told, row[j][1] + (not told)) if t == w else (0, 0)))
+            row = new
+        told = sum(bool(TELLING.fullmatch(t)) for t in template)
+        return row[-1][0] == told and sum(row[-1]) >= WORDING * len(template)
+
+    for _, template, _ in scanner.each:
+        for a in range(len(text)):
+            if enough(template, text[a : a + SPREAD * len(template)]):
+                b = next(b for b in range(a + 1, len(text) + 1) if enough(template, text[a:b]))
+                assert any(x < b and a < y for x, y in got), (template, a, b, got, text)
+    assert len(got) >= 1
