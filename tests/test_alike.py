@@ -48,3 +48,21 @@ def test_truth_shuffles_no_pair(spark, tmp_path):
     before = set(shuffled(spark))
     assert truth(spark, str(tmp_path), SETTINGS["S5"]).count() == 19900
     assert sum(n for s, n in shuffled(spark).items() if s not in before) < 19900
+
+
+def test_words_of_unlike_sets_are_not_compared(spark, tmp_path, monkeypatch):
+    """Of 79,800 pairs of sets that share a third of their words, those that are alike, and hardly any other, are looked into."""
+    rng = random.Random(5)
+
+    def words(n):
+        return [rng.randrange(-(2**63), 2**63) for _ in range(n)]
+
+    often, copied = words(50), words(100)
+    rows = [(k, 0, 150, sorted(often + (words(100) if k % 40 else copied))) for k in range(400)]
+    path = str(tmp_path / "sets")
+    spark.createDataFrame(rows, "entity_id long, side byte, n int, h array<long>").coalesce(1).write.parquet(path)
+    tile, looked = alike._Tile(path), []
+    monkeypatch.setattr(alike, "_common", lambda a, b, i, j, do=alike._common: looked.append(len(i)) or do(a, b, i, j))
+    got = sorted((int(tile.ids[x]), int(tile.ids[y])) for i, j, _ in alike._compare(tile, tile, True, 0.5) for x, y in zip(i, j, strict=True))
+    same = range(0, 400, 40)
+    assert got == [(x, y) for x in same for y in same if x < y] and sum(looked) < 500

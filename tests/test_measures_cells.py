@@ -47,3 +47,25 @@ def test_rounds_of_positions(spark, many, monkeypatch):
 
     got = sieves.accepted(off, some, B.size(off.total, 0.5)[0])
     assert {tuple(r) for r in got.collect()} == {r for r in want if r[1] < 20}
+
+
+def test_filter_and_acceptance_make_no_row_of_a_pair(spark, many, monkeypatch):
+    """Filters of blocks equal those of pairs, and only blocks up to the last of the pairs in question are gone through."""
+    from pyspark.sql import functions as F
+
+    from pairsieve.operators import sieves, walks
+    from pairsieve.plans.settings import SETTINGS
+
+    off = SETTINGS["S5"].offered(spark, many)
+    for m, part in ((17, 1 << 15), (70_000, 1 << 15), (258_769, 1 << 25)):
+        monkeypatch.setattr(walks, "PART", part)
+        before = set(shuffled(spark))
+        got = sorted((r.page, bytes(r.bits)) for r in sieves.build_filter(off, m, 1).collect())
+        assert sum(n for s, n in shuffled(spark).items() if s not in before) < MANY * (MANY - 1) // 8
+        assert got == sorted((r.page, bytes(r.bits)) for r in sieves.build_filter(off.pairs, m, 1).collect())
+    some = off.pairs.where("i < 40 AND o < 5").groupBy("i", "j").agg(F.min("o").alias("o"))
+    gone = []
+    monkeypatch.setattr(walks, "at_positions", lambda o, *a, do=walks.at_positions: gone.append(o.blocks.agg(F.max("o")).first()[0]) or do(o, *a))
+    want = {tuple(r) for r in sieves.bloom_relational(off.pairs, 70_000, 1).select("o", "i", "j").join(some, ["o", "i", "j"], "left_semi").collect()}
+    assert {(r.o, r.i, r.j) for r in sieves.accepted(off, some, 70_000).collect()} == want
+    assert len(gone) == 1 and gone[0] == some.agg(F.max("o")).first()[0] < off.blocks.agg(F.max("o")).first()[0]
