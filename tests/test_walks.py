@@ -133,3 +133,17 @@ def test_marks_in_parts(spark, many, monkeypatch):  # noqa: F811
     monkeypatch.setattr(walks, "SORTED", 5000)
     assert sorted(map(tuple, measures.filtered_curve(off, 100_003).collect())) == want
     assert sum(r[1] for r in want) == len({int(hashlib.md5(b"%d:%d" % (i, j)).hexdigest()[:14], 16) % 100_003 for i in range(MANY) for j in range(i + 1, MANY)})
+
+
+@pytest.mark.parametrize("mode", ["dirty", "clean_clean"])
+@pytest.mark.parametrize("lists", [LISTS, {"a": [1]}, {}])
+def test_first_common_blocks_in_tasks(spark, mode, lists):
+    """Pairs are in the first block of both lists, and no plan of Spark's joins members with members."""
+    off = pairs.offer(cleaning.purge(blocks_of(spark, lists, SIDES if mode == "clean_clean" else None), mode), mode)
+    want = sorted(map(tuple, sieves.exact_set(off.pairs).select("o", "i", "j").collect()))
+    for tiles in (1, 3, None):
+        assert sorted(map(tuple, walks.first_common(off, tiles).collect())) == want
+    got = sieves.lowest_common_block(off.labelled, "intersect")
+    assert got.columns == ["o", "block_key", "i", "j"] and "array_intersect" not in got._jdf.queryExecution().toString()
+    assert sorted(tuple(r) for r in got.select("o", "i", "j").collect()) == want
+    assert sorted(map(tuple, off.keyed(got).select("block_key", "i", "j").collect())) == sorted((r.block_key, r.i, r.j) for r in off.keyed(sieves.exact_set(off.pairs)).collect())
